@@ -10,6 +10,11 @@ chain is checked on the pair. In general the first segment differs in at most t/
 
 Copies share a fingerprint and are one vertex from the start, so no group is ever expanded into its pairs.
 
+For keeping one document of each group, fingerprints of the sets of single words serve as the net: editing a word
+changes one feature in place of five. A link counts only if the texts' sets of five-word shingles have a Jaccard
+similarity of 0.8 or more; each text is held against its nearest and its least neighbour, so the check stays linear
+however large a group is.
+
 Defined results: a null or empty text has fingerprint zero and links like any other; with fewer words than a shingle
 has, all words are one shingle; repeated rows fall together; a null doc_id never names a component that has another;
 an empty table gives an empty result; extra columns are ignored by `components` and kept by `one_of_each`.
@@ -39,9 +44,11 @@ def shingles(text: str | None, n: int = 3) -> list[bytes]:
     return [b" ".join(x) for x in zip(*(words[k:] for k in range(n)), strict=False)]
 
 
-def fingerprint(text: str | None, n: int = 3) -> int:
-    """64 bits; each is 1 if it is set in over half of the shingles' hashes."""
+def fingerprint(text: str | None, n: int = 3, once: bool = False) -> int:
+    """64 bits; each is 1 if it is set in over half of the shingles' hashes. once: repeats don't count."""
     found = shingles(text, n)
+    if once:
+        found = list(dict.fromkeys(found))
     if not found:
         return 0
     total = np.zeros(64, dtype=np.int64)
@@ -51,16 +58,18 @@ def fingerprint(text: str | None, n: int = 3) -> int:
     return int(np.packbits(total * 2 > len(found), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(docs: DataFrame, n: int = 3) -> DataFrame:
-    """doc_id and fp, the fingerprint as a signed long, staged."""
+def fingerprints(docs: DataFrame, n: int = 3, once: bool = False) -> DataFrame:
+    """doc_id, fp, the fingerprint as a signed long, and a hash of the text, staged."""
 
     def run(batches):
         for batch in batches:
             texts = batch.column(1)
-            bits = np.fromiter((fingerprint(t.as_py(), n) for t in texts), dtype=np.uint64, count=len(texts))
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(bits.view(np.int64))], names=["doc_id", "fp"])
+            bits = np.fromiter((fingerprint(t.as_py(), n, once) for t in texts), dtype=np.uint64, count=len(texts))
+            own = [batch.column(0).cast(pa.int64()), pa.array(bits.view(np.int64)), batch.column(2)]
+            yield pa.RecordBatch.from_arrays(own, names=["doc_id", "fp", "text_hash"])
 
-    return stage(docs.select("doc_id", "text").mapInArrow(run, "doc_id long, fp long"), "simhash_fp")
+    rows = docs.select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash"))
+    return stage(rows.mapInArrow(run, "doc_id long, fp long, text_hash long"), "simhash_fp")
 
 
 def segments(m: int) -> list[tuple[int, int]]:
@@ -169,3 +178,51 @@ def components(docs: DataFrame, n: int = 3, t: int = 2, m: int = 3) -> DataFrame
     return fps.join(named, "fp").select(
         "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
     )
+
+
+def jaccard(one: str | None, other: str | None, n: int = 5) -> float:
+    """Similarity of the sets of n-word shingles; two texts without words are alike."""
+    a, b = set(shingles(one, n)), set(shingles(other, n))
+    return len(a & b) / len(a | b) if a or b else 1.0
+
+
+def alike(docs: DataFrame, pairs: DataFrame, n: int = 5, least: float = 0.8) -> DataFrame:
+    """The pairs (u, v) of doc_ids whose texts are similar enough."""
+    texts = docs.select("doc_id", "text")
+
+    def run(batches):
+        for batch in batches:
+            u, v, one, other = (batch.column(k).to_pylist() for k in range(4))
+            kept = [(x, y) for x, y, a, b in zip(u, v, one, other, strict=True) if jaccard(a, b, n) >= least]
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in kept], pa.int64()) for k in (0, 1)], names=["u", "v"])
+
+    first = pairs.join(texts.select(F.col("doc_id").alias("u"), F.col("text").alias("one")), "u")
+    both = first.join(texts.select(F.col("doc_id").alias("v"), F.col("text").alias("other")), "v")
+    return both.select("u", "v", "one", "other").mapInArrow(run, "u long, v long")
+
+
+def one_of_each(docs: DataFrame, t: int = 6, m: int = 7, n: int = 5, least: float = 0.8) -> DataFrame:
+    """docs without all but the smallest doc_id of each group of copies and near copies.
+
+    Rows without a doc_id stay. Rows that repeat a doc_id are copies, the first of them stays.
+    """
+    fps = fingerprints(docs.where(F.col("doc_id").isNotNull()), 1, once=True)
+    texts = stage(fps.groupBy("fp", "text_hash").agg(F.min("doc_id").alias("id")), "near_texts")
+    points = stage(texts.groupBy("fp").agg(F.min("id").alias("id")), "near_points")
+    linked = links(points.select("fp"), t, m)
+    apart = F.bit_count(F.col("u").bitwiseXOR(F.col("v")))
+    both = stage(linked.select("u", "v", apart.alias("d")), "near_links")
+    by_id = lambda side: points.select(F.col("fp").alias(side), F.col("id").alias(f"{side}_id"))
+    named = both.join(by_id("u"), "u").join(by_id("v"), "v").select(F.col("u_id").alias("a"), F.col("v_id").alias("b"), "d")
+    sides = named.unionByName(named.select(F.col("b").alias("a"), F.col("a").alias("b"), "d"))
+    chosen = sides.groupBy("a").agg(F.min(F.struct("d", "b")).alias("near"), F.min("b").alias("low"))
+    pairs = chosen.select("a", F.col("near.b").alias("b")).unionByName(chosen.select("a", F.col("low").alias("b")))
+    same = texts.join(points.select("fp", F.col("id").alias("low")), "fp").where("id <> low").select(F.col("id").alias("a"), F.col("low").alias("b"))
+    wanted = stage(
+        pairs.unionByName(same).select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct(), "near_pairs"
+    )
+    roots = connect(alike(docs, wanted, n, least)).where("node <> root")
+    # A text stays if no link leads to a smaller one; its first document stands for it.
+    stays = texts.join(roots.select(F.col("node").alias("id")), "id", "left_anti").select(F.col("id").alias("doc_id"))
+    kept = docs.where(F.col("doc_id").isNotNull()).join(stage(stays, "near_stays"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return kept.select(*docs.columns).unionByName(docs.where(F.col("doc_id").isNull()))
