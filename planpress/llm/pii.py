@@ -193,19 +193,33 @@ def _limited(df: DataFrame, small: int) -> DataFrame:
 def disclosing_pairs(docs: DataFrame, found: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataFrame:
     """(entity, term) pairs over the disclosure threshold. found has a row per document with spans and near."""
     held = found.where(F.size("near") > 0)
-    pairs = stage(
-        held.select(F.explode(F.array_distinct(F.transform("near", lambda t: F.struct(t["entity"], t["term"])))).alias("p"))
-        .groupBy("p.entity", "p.term")
-        .agg(F.count(F.lit(1)).alias("both"))
-        .where(F.col("both") >= support),
-        "pii_pairs",
-    )
+    total = F.lit(float(found.count()))
+    square = lambda c: F.col(c).cast("double") * F.col(c)
     entities = (
         found.where(F.size("spans") > 0)
         .select(F.explode(F.array_distinct(F.transform("spans", lambda s: s["entity"]))).alias("entity"))
         .groupBy("entity")
         .agg(F.count(F.lit(1)).alias("with_entity"))
     )
+    # A term is in at least as many documents as have it near an entity: pairs that fail by this bound need no count.
+    beside = (
+        held.select(F.explode(F.array_distinct(F.transform("near", lambda t: t["term"]))).alias("term"))
+        .groupBy("term")
+        .agg(F.count(F.lit(1)).alias("beside"))
+    )
+    counted = (
+        held.select(F.explode(F.array_distinct(F.transform("near", lambda t: F.struct(t["entity"], t["term"])))).alias("p"))
+        .groupBy("p.entity", "p.term")
+        .agg(F.count(F.lit(1)).alias("both"))
+        .where(F.col("both") >= support)
+    )
+    pairs = stage(
+        counted.join(entities, "entity")
+        .join(beside, "term")
+        .where(total * square("both") >= square("beside") * F.col("with_entity"))
+        .drop("beside"),
+        "pii_pairs",
+    )
     wanted = stage(pairs.select("term").distinct(), "pii_terms")
     words = F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))
     terms = (
@@ -214,11 +228,8 @@ def disclosing_pairs(docs: DataFrame, found: DataFrame, support: int = SUPPORT,
         .groupBy("term")
         .agg(F.count(F.lit(1)).alias("with_term"))
     )
-    total = F.lit(float(found.count()))
-    square = lambda c: F.col(c).cast("double") * F.col(c)
     return (
-        pairs.join(entities, "entity")
-        .join(terms, "term")
+        pairs.join(terms, "term")
         .where(total * square("both") >= square("with_term") * F.col("with_entity"))
         .select("entity", "term")
     )
