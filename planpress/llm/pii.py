@@ -224,9 +224,9 @@ def disclosing_pairs(docs: DataFrame, found: DataFrame, support: int = SUPPORT,
     words = F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))
     terms = (
         docs.select(F.explode(words).alias("term"))
-        .join(_limited(wanted, small), "term", "left_semi")
         .groupBy("term")
         .agg(F.count(F.lit(1)).alias("with_term"))
+        .join(_limited(wanted, small), "term", "left_semi")
     )
     return (
         pairs.join(terms, "term")
@@ -267,7 +267,7 @@ def detect(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataF
     pairs = stage(disclosing_pairs(docs, found, support, small), "pii_disclosing")
     key = ["text_hash", "n_chars"]
     # Equal texts have equal spans: one copy of each text is widened.
-    extra = (
+    extra = stage(
         found.where(F.size("near") > 0)
         .groupBy(*key)
         .agg(F.first("near").alias("near"))
@@ -275,7 +275,8 @@ def detect(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataF
         .select(*key, "t.entity", "t.term", "t.start", "t.end")
         .join(_limited(pairs, small), ["entity", "term"], "left_semi")
         .groupBy(*key)
-        .agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("terms"))
+        .agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("terms")),
+        "pii_extra",
     )
     named = F.transform(
         F.coalesce("terms", F.array().cast("array<struct<start:bigint,end:bigint>>")),
@@ -283,7 +284,7 @@ def detect(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataF
     )
     base = F.transform("spans", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
     return (
-        found.join(extra, key, "left")
+        found.join(_limited(extra, small), key, "left")
         .withColumn("base", base)
         .withColumn("all", F.concat("base", named))
         .select(
