@@ -226,7 +226,8 @@ def disclosing_pairs(docs: DataFrame, found: DataFrame, support: int = SUPPORT,
         docs.select(F.explode(words).alias("term"))
         .groupBy("term")
         .agg(F.count(F.lit(1)).alias("with_term"))
-        .join(_limited(wanted, small), "term", "left_semi")
+        # An inner join: a semi join would be pushed below the counting, to every word.
+        .join(_limited(wanted, small), "term")
     )
     return (
         pairs.join(terms, "term")
