@@ -44,6 +44,10 @@ DEPTH = 64
 GAP = 0xFF  # no UTF-8 text has this byte
 #: Bytes of text in a block, and of text behind each partition of hashes.
 BLOCK_BYTES = 4 << 20
+#: Positions of a block that are looked at together.
+RANGE = 1 << 19
+#: Partitions of stretches for each block.
+FINER = 4
 NULL_ID = 2**63 - 1
 
 MESSAGE = "kind int, at long, peer long, payload binary"
@@ -140,13 +144,24 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 
 class Block:
-    """The texts of a block side by side, and the runs of windows with one minimiser."""
+    """The texts of a block side by side, and the runs of windows with one minimiser.
+
+    Positions are looked at in ranges, so memory beyond the texts doesn't grow with the block or with a long text.
+    """
 
     def __init__(self, texts: list[bytes], length: int = LENGTH):
         self.sizes = np.fromiter(map(len, texts), dtype=np.int64, count=len(texts))
         self.starts = np.cumsum(self.sizes + 1) - self.sizes - 1
         self.data = bytes([GAP]).join(texts) + bytes([GAP]) * (GRAM + length)
-        grams = np.ndarray((len(self.data) - GRAM + 1,), dtype="<u8", buffer=self.data, strides=(1,))
+        total = int(self.starts[-1] + self.sizes[-1]) if len(texts) else 0
+        parts = [self._runs(at, min(at + RANGE, total), length) for at in range(0, total, RANGE)]
+        kinds = (np.int32, np.int64, np.int64, np.uint64)
+        joined = [np.concatenate([p[k] for p in parts]) if parts else np.zeros(0, kind) for k, kind in enumerate(kinds)]
+        self.run_doc, self.run_from, self.run_to, self.run_key = joined
+
+    def _runs(self, low: int, high: int, length: int) -> tuple[np.ndarray, ...]:
+        """Runs of the windows that start in [low, high): document, first byte, end, and key."""
+        grams = np.ndarray((high - low + length - GRAM,), dtype="<u8", buffer=self.data, offset=low, strides=(1,))
         least = _mix(grams.astype(np.uint64))
         width, want = 1, length - GRAM + 1
         while width * 2 <= want:
@@ -154,20 +169,20 @@ class Block:
             width *= 2
         if width < want:
             least = np.minimum(least[: len(least) - (want - width)], least[want - width :])
-        windows = np.maximum(self.sizes - length + 1, 0)
-        self.doc = np.repeat(np.arange(len(texts), dtype=np.int32), windows)
+        near = slice(int(np.searchsorted(self.starts, low, side="right")) - 1, int(np.searchsorted(self.starts, high)))
+        first = np.maximum(self.starts[near], low)
+        last = np.minimum(self.starts[near] + self.sizes[near] - length + 1, high)
+        windows = np.maximum(last - first, 0)
+        doc = np.repeat(np.arange(near.start, near.stop, dtype=np.int32), windows)
         ends = np.cumsum(windows)
-        place = np.arange(int(ends[-1]) if len(ends) else 0, dtype=np.int64) + np.repeat(self.starts - (ends - windows), windows)
+        place = np.arange(len(doc), dtype=np.int32) + np.repeat((first - low - (ends - windows)).astype(np.int32), windows)
         value = least[place]
         new = np.ones(len(place), dtype=bool)
-        new[1:] = (value[1:] != value[:-1]) | (self.doc[1:] != self.doc[:-1])
-        first = np.flatnonzero(new)
-        last = np.append(first[1:], len(place)) - 1
-        self.run_doc = self.doc[first]
-        self.run_from = place[first]
-        self.run_to = place[last] + length  # exclusive, in bytes
-        self.run_key = _mix(value[first] + _U8(0x632BE59BD9B4E019)) if len(first) else np.zeros(0, np.uint64)
-        del self.doc
+        new[1:] = (value[1:] != value[:-1]) | (doc[1:] != doc[:-1])
+        heads = np.flatnonzero(new)
+        tails = np.append(heads[1:], len(place))[: len(heads)] - 1
+        key = _mix(value[heads] + _U8(0x632BE59BD9B4E019))
+        return doc[heads], place[heads].astype(np.int64) + low, place[tails].astype(np.int64) + low + length, key
 
     def keys(self) -> tuple[np.ndarray, np.ndarray]:
         """Different minimisers in order, and whether two documents of the block have it."""
@@ -315,10 +330,11 @@ def _cut(parts: int, length: int):
         if len(left):
             # The block that is left holds the touched documents alone, so its runs are numbered anew.
             kept = [texts[k] for k in left]
-            rest, bits = Block(kept, length), wanted[touched[block.run_doc]]
+            rest = Block(kept, length)
+            bits = np.isin(rest.run_key, keys[repeated])
             out.append(_message(TEXT, at, -1, _pack_arrays(ids[left], sizes[left], b"".join(kept))))
             out.append(_message(LEAST, at, -2, np.packbits(bits).tobytes()))
-            for p, found in _stretches(rest, bits, parts).items():
+            for p, found in _stretches(rest, bits, parts * FINER).items():
                 lens = np.fromiter(map(len, found), dtype="<i4", count=len(found))
                 least = np.array([min(ids[left[rest.run_doc[r]]] for r in runs) for runs in found.values()], dtype="<i8")
                 out.append(_message(STRETCH, p, at, _pack_arrays(lens, least, b"".join(found))))
@@ -356,7 +372,7 @@ def _resolve(parts: int, length: int):
         block = Block(texts, length)
         wanted = np.unpackbits(np.frombuffer(replies.pop(-2), np.uint8), count=len(block.run_key)).astype(bool)
         change = np.zeros(len(block.data) + 1, dtype=np.int32)
-        for p, found in _stretches(block, wanted, parts).items():
+        for p, found in _stretches(block, wanted, parts * FINER).items():
             least = np.frombuffer(_unpack_arrays(replies[p])[0], "<i8")
             at_window = 0
             for stretch, runs in found.items():
