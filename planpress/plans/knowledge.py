@@ -149,14 +149,15 @@ def facts_from_data(
 
 
 def distinct_values(df: DataFrame, columns: list[str]) -> dict[str, tuple]:
-    """Sorted values of columns that have few; at most DICTIONARY rows of each come to the driver."""
+    """Sorted values of columns that are known to have few, in one pass; DICTIONARY of each come to the driver at most."""
+    if not columns:
+        return {}
+    row = df.agg(*[F.collect_set(c).alias(c) for c in columns]).first()
     out = {}
     for c in columns:
         kind = kind_of(df.schema[c].dataType)
-        rows = df.select(c).where(F.col(c).isNotNull()).distinct().limit(DICTIONARY + 1).collect()
-        if len(rows) <= DICTIONARY:
-            raw = [r[0] for r in rows]
-            out[c] = tuple(sorted(raw if kind == "string" else (_number(x, kind) for x in raw)))
+        if len(row[c]) <= DICTIONARY:
+            out[c] = tuple(sorted(row[c] if kind == "string" else (_number(x, kind) for x in row[c])))
     return out
 
 
