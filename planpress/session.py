@@ -65,3 +65,10 @@ def drop(spark: SparkSession, path: str) -> None:
     """Delete a path in the shared folder."""
     hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
+
+
+def sliced(batches, rows: int = 512):
+    """Arrow batches in short stretches: what a task builds from texts at once stays small, whatever the batch size."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
