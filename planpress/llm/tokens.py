@@ -36,8 +36,8 @@ MAGIC = b"PPIDS1\0\0"
 VOCABULARY = 50257
 END_ID = 0
 BLOCK = 2048
-#: Blocks that are coded side by side: 4096 * 2048 ids, about 100 MB of model.
-LANES = 4096
+#: Blocks that are coded side by side: 2048 * 2048 ids, about 40 MB of model.
+LANES = 2048
 
 _BITS = 28
 _TOP, _LEAST = np.uint64(1 << 48), np.uint64(1 << 32)
@@ -118,17 +118,16 @@ def encode_blocks(ids: np.ndarray) -> list[bytes]:
     """One byte string for each block of 2048 ids (the last may be shorter)."""
     law = fixed_law()
     blocks = -(-len(ids) // BLOCK)
-    grid = np.zeros((BLOCK, blocks), dtype=np.int64)
-    padded = np.zeros(blocks * BLOCK, dtype=np.int64)
+    padded = np.zeros(blocks * BLOCK, dtype=np.uint16)
     padded[: len(ids)] = ids
-    grid[:] = padded.reshape(blocks, BLOCK).T
+    grid = np.ascontiguousarray(padded.reshape(blocks, BLOCK).T)
     tail = len(ids) - (blocks - 1) * BLOCK
     model = Model(blocks)
     low, size = np.zeros(blocks, dtype=np.uint64), np.full(blocks, 0xFFFFFFFFFFFFFFFF, dtype=np.uint64)
     out_lane, out_word = [], []
 
     def emit(lanes: np.ndarray) -> None:
-        out_lane.append(lanes)
+        out_lane.append(lanes.astype(np.uint16))
         out_word.append((low[lanes] >> _U(48)).astype(np.uint16))
         low[lanes] <<= _U(16)
         size[lanes] <<= _U(16)
@@ -137,7 +136,7 @@ def encode_blocks(ids: np.ndarray) -> list[bytes]:
         n = blocks if step < tail else blocks - 1
         if not n:
             break
-        now = grid[step, :n]
+        now = grid[step, :n].astype(np.int64)
         start, width = _interval(model.predict(n), now, law)
         unit = size[:n] >> _U(_BITS)
         low[:n] += unit * start
@@ -160,7 +159,7 @@ def encode_blocks(ids: np.ndarray) -> list[bytes]:
     lane, word = np.concatenate(out_lane), np.concatenate(out_word)
     order = np.argsort(lane, kind="stable")
     data = word[order].astype("<u2").tobytes()
-    ends = np.cumsum(np.bincount(lane, minlength=blocks)) * 2
+    ends = np.cumsum(np.bincount(lane.astype(np.int64), minlength=blocks)) * 2
     return [data[a:b] for a, b in zip(np.concatenate([[0], ends[:-1]]), ends, strict=True)]
 
 
@@ -178,7 +177,7 @@ def decode_blocks(parts: list[bytes], total: int) -> np.ndarray:
         code = code << _U(16) | words[at + k]
     at = at + 4
     low, size = np.zeros(blocks, dtype=np.uint64), np.full(blocks, 0xFFFFFFFFFFFFFFFF, dtype=np.uint64)
-    grid = np.zeros((BLOCK, blocks), dtype=np.int32)
+    grid = np.zeros((BLOCK, blocks), dtype=np.uint16)
     model = Model(blocks)
     for step in range(BLOCK):
         n = blocks if step < tail else blocks - 1
@@ -278,7 +277,7 @@ def read_ids(path: str):
         index = f.read(index_bytes)
         groups = [struct.unpack("<QQ", f.read(16)) for _ in range(n_groups)]
         docs = np.frombuffer(zstandard.ZstdDecompressor().decompress(index), "<i8").reshape(-1, 3) if n_docs else np.zeros((0, 3))
-        held, at = np.zeros(0, dtype=np.int32), 0
+        held, at = np.zeros(0, dtype=np.uint16), 0
         waiting = iter(groups)
         for doc_id, is_null, n in docs.tolist():
             while len(held) - at < n:
@@ -314,7 +313,7 @@ class PieceEncoder:
     together.
     """
 
-    def __init__(self, path: str, keep: int = 600_000):
+    def __init__(self, path: str, keep: int = 250_000):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
