@@ -5,7 +5,7 @@ gives the longest run ending there that some item has. A run of ten words, or a
 words inside are marked. Spans beyond the length limit are removed; documents that are mostly such spans go.
 
 The items are broadcast, but only in automata of a checked size: beyond `max_words` they are split by item over several
-automata, each with a narrow pass of its own that adds its marks.
+automata, each with a narrow pass of its own that adds its marks; one automaton at a time is on the driver.
 
 Defined results: a null text has no words; an item without words matches nothing; repeated rows and equal item_ids are
 handled row by row (an item_id is listed once); an empty table of documents gives an empty result and an empty
@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from planpress.session import sliced
+
 WINDOW = 10
 #: Words of items in one automaton, about 200 bytes each in memory.
 MAX_WORDS = 1_000_000
@@ -146,17 +148,17 @@ class ItemAutomaton:
         return [tuple(x) for x in spans], items
 
 
-def automata(benchmark: DataFrame, window: int = WINDOW, max_words: int = MAX_WORDS):
-    """The items' automata one after another, each of at most max_words words (one item may be longer)."""
+def benchmark_parts(benchmark: DataFrame, max_words: int = MAX_WORDS):
+    """The items in parts of at most max_words words (one item may be longer); there always is a part."""
     part, held = [], 0
     for row in benchmark.select("item_id", "text").toLocalIterator():
         n = len(words_of(row.text))
         if part and held + n > max_words:
-            yield ItemAutomaton(part, window)
+            yield part
             part, held = [], 0
         part.append((row.item_id, row.text))
         held += n
-    yield ItemAutomaton(part, window)
+    yield part
 
 
 def united(spans) -> list[tuple[int, int]]:
@@ -173,57 +175,61 @@ def united(spans) -> list[tuple[int, int]]:
 MARKED = "__starts array<int>, __ends array<int>, __items array<string>"
 
 
-def marked(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, max_words: int = MAX_WORDS) -> DataFrame:
-    """docs (with a text column) and the marks of all automata: one narrow pass for each, none holds two."""
+def marked(docs: DataFrame, benchmark: DataFrame, finish, schema, window: int = WINDOW, max_words: int = MAX_WORDS) -> DataFrame:
+    """docs (with a text column) with the marks of all automata, through finish(batch, starts, ends, items).
+
+    Each automaton has a narrow pass of its own, none holds two; the last pass also finishes, so one automaton is one
+    pass and nothing is carried along.
+    """
     spark = docs.sparkSession
     at = docs.columns.index("text")
     none = [F.array().cast(kind).alias(name) for name, kind in (x.split() for x in MARKED.split(", "))]
-    out = docs.select("*", *none)
-    schema = out.schema
-    for automaton in automata(benchmark, window, max_words):
-        shared = spark.sparkContext.broadcast(automaton)
-
-        def run(batches, shared=shared):
-            for batch in batches:
+    made = list(benchmark_parts(benchmark, max_words))
+    out = docs if len(made) == 1 else docs.select("*", *none)
+    carried = out.schema
+    for number, part in enumerate(made):
+        shared = spark.sparkContext.broadcast(ItemAutomaton(part, window))
+        last = number == len(made) - 1
+
+        def run(batches, shared=shared, last=last):
+            for batch in sliced(batches):
                 found = [shared.value.match(words_of(t.as_py())) for t in batch.column(at)]
-                old = zip(*(batch.column(k).to_pylist() for k in range(batch.num_columns - 3, batch.num_columns)), strict=True)
-                both = [(united([*zip(a, b, strict=True), *spans]) if a else spans, ids | set(c)) for (spans, ids), (a, b, c) in zip(found, old, strict=True)]
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        *batch.columns[:-3],
-                        pa.array([[a for a, _ in x] for x, _ in both], pa.list_(pa.int32())),
-                        pa.array([[b for _, b in x] for x, _ in both], pa.list_(pa.int32())),
-                        pa.array([sorted(x) for _, x in both], pa.list_(pa.string())),
-                    ],
-                    names=batch.schema.names,
-                )
-
-        out = out.mapInArrow(run, schema)
+                if len(made) > 1:
+                    old = zip(*(batch.column(k).to_pylist() for k in range(batch.num_columns - 3, batch.num_columns)), strict=True)
+                    found = [(united([*zip(a, b, strict=True), *spans]), ids | set(c)) for (spans, ids), (a, b, c) in zip(found, old, strict=True)]
+                    batch = pa.RecordBatch.from_arrays(batch.columns[:-3], names=batch.schema.names[:-3])
+                starts, ends = ([[x[k] for x in spans] for spans, _ in found] for k in (0, 1))
+                items = [sorted(ids) for _, ids in found]
+                if last:
+                    yield finish(batch, starts, ends, items)
+                else:
+                    marks = [pa.array(starts, pa.list_(pa.int32())), pa.array(ends, pa.list_(pa.int32())), pa.array(items, pa.list_(pa.string()))]
+                    yield pa.RecordBatch.from_arrays([*batch.columns, *marks], names=carried.names)
+
+        out = out.mapInArrow(run, schema if last else carried)
     return out
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, max_words: int = MAX_WORDS) -> DataFrame:
     """Per document: words, hit words, and the items with occurring windows."""
 
-    def run(batches):
-        for batch in batches:
-            n_words = [len(words_of(t.as_py())) for t in batch.column(1)]
-            starts, ends, items = (batch.column(k).to_pylist() for k in (2, 3, 4))
-            n_hit = [sum(b) - sum(a) for a, b in zip(starts, ends, strict=True)]
-            yield pa.RecordBatch.from_arrays(
-                [
-                    batch.column(0).cast(pa.int64()),
-                    pa.array(n_words, pa.int64()),
-                    pa.array(n_hit, pa.int64()),
-                    pa.array([len(x) for x in items], pa.int64()),
-                    pa.array([hashlib.sha256(",".join(x).encode()).hexdigest() for x in items], pa.string()),
-                    pa.array([x > 0 for x in n_hit], pa.bool_()),
-                ],
-                names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"],
-            )
+    def finish(batch, starts, ends, items):
+        n_words = [len(words_of(t.as_py())) for t in batch.column(1)]
+        n_hit = [sum(b) - sum(a) for a, b in zip(starts, ends, strict=True)]
+        return pa.RecordBatch.from_arrays(
+            [
+                batch.column(0).cast(pa.int64()),
+                pa.array(n_words, pa.int64()),
+                pa.array(n_hit, pa.int64()),
+                pa.array([len(x) for x in items], pa.int64()),
+                pa.array([hashlib.sha256(",".join(x).encode()).hexdigest() for x in items], pa.string()),
+                pa.array([x > 0 for x in n_hit], pa.bool_()),
+            ],
+            names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"],
+        )
 
     kinds = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
-    return marked(docs.select("doc_id", "text"), benchmark, window, max_words).mapInArrow(run, kinds)
+    return marked(docs.select("doc_id", "text"), benchmark, finish, kinds, window, max_words)
 
 
 def cut(text: str, spans: list[tuple[int, int]]) -> str:
@@ -257,24 +263,22 @@ def cleaned(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, coverag
     at = docs.columns.index("text")
     n_chars = docs.columns.index("n_chars") if "n_chars" in docs.columns else None
 
-    def run(batches):
-        for batch in batches:
-            keep, texts, sizes = [], [], []
-            spans_of = zip(batch.column(batch.num_columns - 3).to_pylist(), batch.column(batch.num_columns - 2).to_pylist(), strict=True)
-            for k, (text, (starts, ends)) in enumerate(zip(batch.column(at), spans_of, strict=True)):
-                text = text.as_py()
-                if starts:
-                    if sum(ends) - sum(starts) > coverage * len(words_of(text)):
-                        continue
-                    text = cut(text, list(zip(starts, ends, strict=True)))
-                keep.append(k)
-                texts.append(text)
-                sizes.append(len(text) if starts else None)
-            columns = list(batch.take(pa.array(keep, pa.int64())).columns[:-3])
-            columns[at] = pa.array(texts, batch.schema.field(at).type)
-            if n_chars is not None:
-                old = columns[n_chars].to_pylist()
-                columns[n_chars] = pa.array([o if n is None else n for o, n in zip(old, sizes, strict=True)], batch.schema.field(n_chars).type)
-            yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names[:-3])
-
-    return marked(docs, benchmark, window, max_words).mapInArrow(run, docs.schema)
+    def finish(batch, starts, ends, items):
+        keep, texts, sizes = [], [], []
+        for k, (text, a, b) in enumerate(zip(batch.column(at), starts, ends, strict=True)):
+            text = text.as_py()
+            if a:
+                if sum(b) - sum(a) > coverage * len(words_of(text)):
+                    continue
+                text = cut(text, list(zip(a, b, strict=True)))
+            keep.append(k)
+            texts.append(text)
+            sizes.append(len(text) if a else None)
+        columns = list(batch.take(pa.array(keep, pa.int64())).columns)
+        columns[at] = pa.array(texts, batch.schema.field(at).type)
+        if n_chars is not None:
+            old = columns[n_chars].to_pylist()
+            columns[n_chars] = pa.array([o if n is None else n for o, n in zip(old, sizes, strict=True)], batch.schema.field(n_chars).type)
+        return pa.RecordBatch.from_arrays(columns, names=batch.schema.names)
+
+    return marked(docs, benchmark, finish, docs.schema, window, max_words)

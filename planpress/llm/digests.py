@@ -27,7 +27,7 @@ BUCKETS = 128
 #: Differences of bodies, length codes and quartile ratios add up; unrelated texts reach the bound.
 BOUND = 160
 #: Documents are digested together up to so many bytes.
-CHUNK = 4 << 20
+CHUNK = 1 << 20
 # Offsets of the second and third byte of each triplet from the window's first byte.
 TRIPLETS = ((1, 2), (1, 3), (2, 4))
 

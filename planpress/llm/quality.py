@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planpress.session import stage
+from planpress.session import sliced, stage
 
 BUCKETS = 1 << 18
 #: Labelled rows that are used at most: the bound of the sample the classifier is fitted on.
@@ -44,7 +44,7 @@ DEVIATIONS = (1.5, 2.0, 2.5, 3.0, 3.5, 4.0, 5.0, 6.0)
 SHARPNESS = 100.0
 SEED = 20
 #: Tokens a task remembers.
-MEMORY = 300_000
+MEMORY = 200_000
 
 # Letters and digits, lower-cased; the bytes of non-ASCII characters count as letters.
 _LETTERS = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -120,7 +120,7 @@ def count_models(docs: DataFrame, target_ids: set[int], buckets: int = BUCKETS)
 
     def run(batches):
         features, raw, target = Features(buckets), np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
-        for batch in batches:
+        for batch in sliced(batches):
             found = [features(text.as_py())[0] for text in batch.column(1)]
             mine = [f for f, doc_id in zip(found, batch.column(0).to_pylist(), strict=True) if doc_id in shared.value]
             for counts, parts in ((raw, found), (target, mine)):
@@ -189,7 +189,7 @@ def weights(docs: DataFrame, judge: Judge) -> DataFrame:
 
     def run(batches):
         features = Features(len(shared.value.raw))
-        for batch in batches:
+        for batch in sliced(batches):
             done = [shared.value(features, d, t.as_py()) for d, t in zip(batch.column(key).to_pylist(), batch.column(at), strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns, pa.array([w[0] for w, _ in done], pa.float64()), pa.array([n for _, n in done], pa.int64())],
@@ -247,7 +247,7 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, buckets: int
     def score(batches):
         judge, sample = shared.value
         features = Features(buckets)
-        for batch in batches:
+        for batch in sliced(batches):
             ids = batch.column(0).to_pylist()
             mine = [(d, judge(features, d, batch.column(1)[k].as_py())[0]) for k, d in enumerate(ids) if d in sample]
             yield pa.RecordBatch.from_arrays(

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from planpress.session import stage
+from planpress.session import sliced, stage
 
 SEED = 42
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -62,7 +62,7 @@ def fingerprints(docs: DataFrame, n: int = 3, once: bool = False) -> DataFrame:
     """doc_id, fp, the fingerprint as a signed long, and a hash of the text, staged."""
 
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             texts = batch.column(1)
             bits = np.fromiter((fingerprint(t.as_py(), n, once) for t in texts), dtype=np.uint64, count=len(texts))
             own = [batch.column(0).cast(pa.int64()), pa.array(bits.view(np.int64)), batch.column(2)]
@@ -191,7 +191,7 @@ def alike(docs: DataFrame, pairs: DataFrame, n: int = 5, least: float = 0.8) ->
     texts = docs.select("doc_id", "text")
 
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             u, v, one, other = (batch.column(k).to_pylist() for k in range(4))
             kept = [(x, y) for x, y, a, b in zip(u, v, one, other, strict=True) if jaccard(a, b, n) >= least]
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in kept], pa.int64()) for k in (0, 1)], names=["u", "v"])
