@@ -243,7 +243,11 @@ def _texts(data: bytes, sizes: np.ndarray) -> list[bytes]:
 def _pack(parts: int, length: int):
     def run(group: pa.Table) -> pa.Table:
         block = group.column("at")[0].as_py()
-        rows = sorted(zip(group.column("doc_id").to_pylist(), (t.encode() for t in group.column("text").to_pylist()), strict=True))
+        ids, texts, firsts = (group.column(k).to_pylist() for k in ("doc_id", "text", "first"))
+        # A row with `first` names the document, with its text's digest, that stands for all equal texts.
+        kept = {(d, sha) for d, sha in zip(ids, firsts, strict=True) if sha is not None}
+        coded = ((d, t.encode()) for d, t in zip(ids, texts, strict=True) if t is not None)
+        rows = sorted((d, t) for d, t in coded if (d, hashlib.sha256(t).hexdigest()) in kept)
         texts = [t for _, t in rows]
         ids = np.array([d for d, _ in rows], dtype="<i8")
         sizes = np.array([len(t) for t in texts], dtype="<i8")
@@ -430,10 +434,13 @@ def removed(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLOCK_BYTE
     total = firsts.agg(F.sum("n_bytes")).first()[0] or 0
     parts = max(1, -(-total // block_bytes))
     at = F.pmod(F.xxhash64("doc_id"), F.lit(parts)).alias("at")
-    whole = source.select("doc_id", "text", F.sha2("text", 256).alias("sha")).join(firsts.select("doc_id", "sha"), ["doc_id", "sha"], "left_semi")
+    # Texts move once: the narrow list of firsts comes to the blocks in place of a join.
+    whole = source.select(at, "doc_id", "text", F.lit(None).cast("string").alias("first")).unionByName(
+        firsts.select(at, "doc_id", F.lit(None).cast("string").alias("text"), F.col("sha").alias("first"))
+    )
     packed_at, cut_at = scratch(spark, "sub_packed"), scratch(spark, "sub_cut")
 
-    whole.select(at, "doc_id", "text").groupBy("at").applyInArrow(_pack(parts, length), MESSAGE).write.parquet(packed_at)
+    whole.groupBy("at").applyInArrow(_pack(parts, length), MESSAGE).write.parquet(packed_at)
     release(spark)
     packed = spark.read.schema(MESSAGE).parquet(packed_at)
     replies = _of(packed, HASHES).groupBy("at").applyInArrow(_repeated, MESSAGE)
