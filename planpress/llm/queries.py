@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from planpress.llm import decontaminate, digests, mixing, pii, quality, sharding, simhash, substrings, tokens, warc
+from planpress.llm import decontaminate, digests, mixing, oracles, pii, quality, sharding, simhash, substrings, tokens, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -72,3 +72,7 @@ def queries() -> dict:
         op10_context_range_coder,
     )
     return {f.__name__: f for f in own}
+
+
+def oracle_sql() -> dict[str, str]:
+    return oracles.oracle_sql()

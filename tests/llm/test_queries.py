@@ -123,3 +123,10 @@ def test_quality_resampling(spark, small):
     bad = [d for d, g in labels.items() if not g]
     assert sum(d in kept for d in good) >= 0.95 * len(good)
     assert sum(d in kept for d in bad) <= 0.25 * len(bad)
+
+
+@pytest.mark.parametrize("name", list(Q.oracle_sql()))
+def test_same_as_sql(spark, small, name):
+    from tests import oracle
+
+    assert oracle.differ(spark, small, Q.queries()[name], Q.oracle_sql()[name]) is None
