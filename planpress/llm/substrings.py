@@ -8,7 +8,7 @@ first by one byte to the left; a boundary between two neighbours gets its common
 reached, so lengths come out in growing order and the expansion stops at 50. What is still joined then shares 50 bytes,
 and the least doc_id of each such group decides.
 
-Between tasks, strings meet by the least hash of the 8-byte grams in a window (its minimiser), which equal windows have
+Between tasks, strings meet by the least hash of the 16-byte grams in a window (its minimiser), which equal windows have
 in common:
 
 1. `_pack`: texts, each different one once, form blocks; a block sends the hashes of its minimisers.
@@ -38,7 +38,8 @@ from pyspark.sql import functions as F
 from planpress.session import drop, release, scratch, stage
 
 LENGTH = 50
-GRAM = 8
+#: Bytes of a gram, whole words of eight: short ones are common in any language and would make all text a candidate.
+GRAM = 16
 #: Sorting depth of the transform; patterns may be as long.
 DEPTH = 64
 GAP = 0xFF  # no UTF-8 text has this byte
@@ -161,8 +162,11 @@ class Block:
 
     def _runs(self, low: int, high: int, length: int) -> tuple[np.ndarray, ...]:
         """Runs of the windows that start in [low, high): document, first byte, end, and key."""
-        grams = np.ndarray((high - low + length - GRAM,), dtype="<u8", buffer=self.data, offset=low, strides=(1,))
-        least = _mix(grams.astype(np.uint64))
+        count = high - low + length - GRAM
+        least = np.zeros(count, dtype=np.uint64)
+        for at in range(low, low + GRAM, 8):
+            word = np.ndarray((count,), dtype="<u8", buffer=self.data, offset=at, strides=(1,))
+            least = _mix(least * _U8(0x94D049BB133111EB) + word)
         width, want = 1, length - GRAM + 1
         while width * 2 <= want:
             least = np.minimum(least[:-width], least[width:])
@@ -304,10 +308,11 @@ def _load(group: pa.Table) -> tuple[int, np.ndarray, np.ndarray, list[bytes], di
 def _stretches(block: Block, wanted: np.ndarray, parts: int) -> dict[int, dict[bytes, list[int]]]:
     """By partition: the different stretches of the wanted runs, each with its runs, in order of appearance."""
     out: dict[int, dict[bytes, list[int]]] = {}
-    part = _parts_of(block.run_key, parts)
-    for run in np.flatnonzero(wanted):
-        stretch = block.data[block.run_from[run] : block.run_to[run]]
-        out.setdefault(int(part[run]), {}).setdefault(stretch, []).append(int(run))
+    chosen = np.flatnonzero(wanted)
+    places = (_parts_of(block.run_key[chosen], parts), block.run_from[chosen], block.run_to[chosen], chosen)
+    data = block.data
+    for part, start, stop, run in zip(*(x.tolist() for x in places), strict=True):
+        out.setdefault(part, {}).setdefault(data[start:stop], []).append(run)
     return out
 
 
@@ -338,9 +343,10 @@ def _cut(parts: int, length: int):
             bits = np.isin(rest.run_key, keys[repeated])
             out.append(_message(TEXT, at, -1, _pack_arrays(ids[left], sizes[left], b"".join(kept))))
             out.append(_message(LEAST, at, -2, np.packbits(bits).tobytes()))
+            owner = ids[left][rest.run_doc].tolist()
             for p, found in _stretches(rest, bits, parts * FINER).items():
                 lens = np.fromiter(map(len, found), dtype="<i4", count=len(found))
-                least = np.array([min(ids[left[rest.run_doc[r]]] for r in runs) for runs in found.values()], dtype="<i8")
+                least = np.array([min(owner[r] for r in runs) for runs in found.values()], dtype="<i8")
                 out.append(_message(STRETCH, p, at, _pack_arrays(lens, least, b"".join(found))))
         return _table(out)
 
@@ -375,21 +381,28 @@ def _resolve(parts: int, length: int):
         at, ids, sizes, texts, replies = _load(group)
         block = Block(texts, length)
         wanted = np.unpackbits(np.frombuffer(replies.pop(-2), np.uint8), count=len(block.run_key)).astype(bool)
-        change = np.zeros(len(block.data) + 1, dtype=np.int32)
+        owner, begins = ids[block.run_doc].tolist(), block.run_from.tolist()
+        opened, closed = [], []
         for p, found in _stretches(block, wanted, parts * FINER).items():
             least = np.frombuffer(_unpack_arrays(replies[p])[0], "<i8")
-            at_window = 0
-            for stretch, runs in found.items():
-                n = len(stretch) - length + 1
-                low = least[at_window : at_window + n]
-                at_window += n
+            counts = np.fromiter(map(len, found), dtype=np.int64, count=len(found)) - length + 1
+            heads = np.cumsum(counts) - counts
+            bounds = (np.minimum.reduceat(least, heads), np.maximum.reduceat(least, heads), heads, counts)
+            for runs, (low, high, head, count) in zip(found.values(), zip(*(x.tolist() for x in bounds), strict=True), strict=True):
                 for r in runs:
-                    hit = np.flatnonzero(low < ids[block.run_doc[r]])
-                    if len(hit):
-                        start = int(block.run_from[r])
-                        # Windows of a run are next to each other, so covered bytes are too, but for holes.
-                        np.add.at(change, start + hit, 1)
-                        np.add.at(change, start + hit + length, -1)
+                    if low >= owner[r]:
+                        continue
+                    if high < owner[r]:
+                        # All windows of the run go, and they are next to each other.
+                        opened.append(begins[r])
+                        closed.append(begins[r] + count - 1 + length)
+                    else:
+                        hit = np.flatnonzero(least[head : head + count] < owner[r]) + begins[r]
+                        opened += hit.tolist()
+                        closed += (hit + length).tolist()
+        change = np.zeros(len(block.data) + 1, dtype=np.int32)
+        np.add.at(change, np.array(opened, dtype=np.int64), 1)
+        np.add.at(change, np.array(closed, dtype=np.int64), -1)
         gone = np.cumsum(change)[:-1] > 0
         data = np.frombuffer(block.data, dtype=np.uint8)
         removed, spans, shas = [], [], []
