@@ -11,7 +11,7 @@ step of all. Coder and decoder run the same model.
 File layout: magic, then groups of blocks, then the documents' ids and lengths, then a footer with their places.
 
 Defined results: a null text counts as empty, and so does an empty one: its only id is the end id 0; rows with equal
-doc_ids stand in the order of their texts; null doc_ids come first; an empty table gives no file and an empty result;
+doc_ids stand in the order of a hash of their texts; null doc_ids come first; an empty table gives no file and an empty result;
 extra columns are ignored.
 """
 
@@ -394,7 +394,8 @@ def write_files(docs: DataFrame, folder: str, tokenizer: str, partitions: int |
         if writer:
             yield pa.RecordBatch.from_pydict({"part": pa.array([task.partitionId()], pa.int32()), "file": [name], "n": pa.array([writer.close()], pa.int64())})
 
-    order = [F.col("doc_id"), F.col("text")]
+    # Bounds of the ranges are drawn from these keys on the driver: a hash stands for the text.
+    order = [F.col("doc_id"), F.xxhash64("text")]
     lined = (
         docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"))
         .repartitionByRange(partitions, *order)
