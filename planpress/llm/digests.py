@@ -8,7 +8,7 @@ The edited text of a document ends with the beginning of the next document, by f
 brings neighbours together; only the documents at the edges of partitions, two for each, meet in a second step.
 
 Defined results: a null text counts as empty; the empty text has the digest of no triplets; among equal doc_ids the
-order is by text, and null doc_ids come last; a single document is its own next one; an empty table gives an empty
+order is by a hash of the text, and null doc_ids come last; a single document is its own next one; an empty table gives an empty
 result; extra columns are ignored.
 """
 
@@ -190,7 +190,8 @@ def compare_with_next(docs: DataFrame, partitions: int | None = None) -> DataFra
             for doc_id, text, after in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 yield _rows(0, [(doc_id, text, after)])
 
-    order = [F.col("doc_id").desc_nulls_last(), F.col("text")]
+    # Bounds of the ranges are drawn from these keys on the driver: a hash stands for the text.
+    order = [F.col("doc_id").desc_nulls_last(), F.xxhash64("text")]
     lined = (
         docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"))
         .repartitionByRange(partitions, *order)
