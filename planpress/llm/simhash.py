@@ -201,6 +201,66 @@ def alike(docs: DataFrame, pairs: DataFrame, n: int = 5, least: float = 0.8) ->
     return both.select("u", "v", "one", "other").mapInArrow(run, "u long, v long")
 
 
+def _nearest(fps: np.ndarray, ids: np.ndarray, t: int):
+    """Of the members of a bucket, each one's nearest and its least neighbour within t, and how far the nearest is.
+
+    Members come by growing id, so the first of equals has the least. Works in strips, so memory is linear.
+    """
+    for at in range(0, len(fps), 256):
+        apart = np.bitwise_count(fps[at : at + 256, None] ^ fps[None, :])
+        own = np.arange(len(apart))
+        apart[own, own + at] = 255
+        near = apart.argmin(1)
+        far = apart[own, near]
+        has = np.flatnonzero(far <= t)
+        if len(has):
+            least = (apart[has] <= t).argmax(1)
+            yield ids[at + has], ids[near[has]], far[has]
+            yield ids[at + has], ids[least], apart[has, least]
+
+
+def neighbours(points: DataFrame, t: int, m: int) -> DataFrame:
+    """(a, b, d): for each point, by id, its nearest and its least neighbours among those that share a chain's key.
+
+    points has fp and id. All links of a dense group would be as many as its pairs; this gives two for each point and
+    key. m must exceed t, so that a chain starts with an equal segment.
+    """
+    if m <= t:
+        raise ValueError("chains must start with an equal segment")
+    store, _ = chain_keys(F.col("fp"), t, m)
+    rows = points.select("fp", "id", F.explode(store).alias("k")).select(
+        (F.shiftleft(F.col("k.chain").cast("long"), 48) + F.col("k.key")).alias("key"), "fp", "id"
+    )
+
+    def run(batches):
+        held = [np.zeros(0, np.int64)] * 3
+        for batch in _with_end(batches):
+            if batch is not None:
+                new = [np.asarray(batch.column(k)) for k in range(3)]
+                held = [np.concatenate(x) for x in zip(held, new, strict=True)]
+            keys, fps, ids = held
+            if not len(keys):
+                continue
+            heads = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+            ends = np.append(heads[1:], len(keys))
+            # The last run may go on in the next batch.
+            whole = len(heads) if batch is None else len(heads) - 1
+            many = np.flatnonzero(ends[:whole] - heads[:whole] > 1)
+            found = [x for k in many.tolist() for x in _nearest(fps[heads[k] : ends[k]].view(np.uint64), ids[heads[k] : ends[k]], t)]
+            rest = ends[whole - 1] if whole else 0
+            held = [x[rest:] for x in held]
+            if found:
+                a, b, d = (np.concatenate(x) for x in zip(*found, strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(d.astype(np.int32))], names=["a", "b", "d"])
+
+    return rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "a long, b long, d int")
+
+
+def _with_end(batches):
+    yield from batches
+    yield None
+
+
 def one_of_each(docs: DataFrame, t: int = 6, m: int = 7, n: int = 5, least: float = 0.8) -> DataFrame:
     """docs without all but the smallest doc_id of each group of copies and near copies.
 
@@ -209,13 +269,7 @@ def one_of_each(docs: DataFrame, t: int = 6, m: int = 7, n: int = 5, least: floa
     fps = fingerprints(docs.where(F.col("doc_id").isNotNull()), 1, once=True)
     texts = stage(fps.groupBy("fp", "text_hash").agg(F.min("doc_id").alias("id")), "near_texts")
     points = stage(texts.groupBy("fp").agg(F.min("id").alias("id")), "near_points")
-    linked = links(points.select("fp"), t, m)
-    apart = F.bit_count(F.col("u").bitwiseXOR(F.col("v")))
-    both = stage(linked.select("u", "v", apart.alias("d")), "near_links")
-    by_id = lambda side: points.select(F.col("fp").alias(side), F.col("id").alias(f"{side}_id"))
-    named = both.join(by_id("u"), "u").join(by_id("v"), "v").select(F.col("u_id").alias("a"), F.col("v_id").alias("b"), "d")
-    sides = named.unionByName(named.select(F.col("b").alias("a"), F.col("a").alias("b"), "d"))
-    chosen = sides.groupBy("a").agg(F.min(F.struct("d", "b")).alias("near"), F.min("b").alias("low"))
+    chosen = neighbours(points, t, m).groupBy("a").agg(F.min(F.struct("d", "b")).alias("near"), F.min("b").alias("low"))
     pairs = chosen.select("a", F.col("near.b").alias("b")).unionByName(chosen.select("a", F.col("low").alias("b")))
     same = texts.join(points.select("fp", F.col("id").alias("low")), "fp").where("id <> low").select(F.col("id").alias("a"), F.col("low").alias("b"))
     wanted = stage(

@@ -260,3 +260,21 @@ def test_pipeline_stages(spark, tiny):
         assert step(spark, docs.limit(0), tiny).columns == docs.columns
     out = P.run(spark, tiny)
     assert out.columns == [*docs.columns, "shard"] and 0 < out.count() <= 3 * docs.count()
+
+
+def test_nearest_and_least_neighbours(spark):
+    import random
+
+    rnd = random.Random(5)
+    base = [rnd.getrandbits(64) for _ in range(6)]
+    points = sorted({b ^ sum(1 << k for k in rnd.sample(range(64), rnd.randint(0, 5))) for b in base for _ in range(60)})
+    signed = {k: x - (1 << 64) if x >> 63 else x for k, x in enumerate(points)}
+    df = spark.createDataFrame([(x, k) for k, x in signed.items()], "fp long, id long")
+    near, least = {}, {}
+    for r in simhash.neighbours(df, 6, 7).collect():
+        assert (points[r.a] ^ points[r.b]).bit_count() == r.d <= 6
+        near[r.a] = min(near.get(r.a, 99), r.d)
+        least[r.a] = min(least.get(r.a, 10**9), r.b)
+    for k, x in enumerate(points):
+        apart = {j: (x ^ y).bit_count() for j, y in enumerate(points) if j != k and (x ^ y).bit_count() <= 6}
+        assert near.get(k) == min(apart.values(), default=None) and least.get(k) == min(apart, default=None)
