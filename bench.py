@@ -43,7 +43,7 @@ def main() -> None:
     rates = {f: measures.throughput(spark, sf_dir, "w01", f) for f in families.FAMILIES}
     supplier = {}
     for letter in families.SUPPLIER_PLANS:
-        df, workload, facts = catalogue.prepared(spark, sf_dir, "x21_literal")
+        df, workload, facts = catalogue.prepared(spark, sf_dir, "x21_bounded")
         from planpress.plans import knowledge
 
         raw = knowledge.raw_bytes(df).first().raw_bytes

@@ -338,10 +338,7 @@ def sorted_norm_starts(spark, sf_dir):
     df = W.result(spark, sf_dir, "w03")
     order = W.WORKLOADS["w03"].order
     table = execute(CompressionPlan.of(O("sorted_normalize", "o_orderkey", "o_orderdate", "o_orderpriority", keys=("o_orderkey",))), df, order, partitions=1)
-    bits = table.pages.select("page_id", F.explode(F.sequence(F.lit(0), F.col("n_rows") - 1)).alias("slot"), F.hex("`b:__starts_0`").alias("h"))
-    byte = F.conv(F.substring(F.col("h"), (F.expr("slot div 8") * 2 + 1).cast("int"), F.lit(2)), 16, 10).cast("int")
-    bit = F.call_function("shiftright", byte, (7 - F.col("slot") % 8).cast("int")).bitwiseAND(F.lit(1))
-    starts = bits.select((F.col("page_id") * 4096 + F.col("slot")).cast("long").alias("row_no"), bit.cast("int").alias("starts"))
+    starts = access.starts_of(table).select((F.col("page_id") * 4096 + F.col("slot")).cast("long").alias("row_no"), "starts")
     keys = execute(CompressionPlan(), df, order, partitions=1)
     rows = spark.range(df.count()).select(F.col("id").alias("row_no"))
     named = access.fetch_rows(keys, rows, ["o_orderkey"])

@@ -339,3 +339,25 @@ def unpack_plain(data: bytes, kind: str) -> Vector:
         return P.unpack_strings(data)
     count, at = P.read_varint(data, 0)
     return np.frombuffer(data, "<i4" if kind in ("int32", "date") else "<i8", count, at).astype(np.int64)
+
+
+# --- first rows of runs ----------------------------------------------------------------------------------------------
+
+
+def pack_starts(starts: np.ndarray, coarse: bool = False) -> bytes:
+    """A bitmap, or the lengths of the runs where that is shorter; deflated if the run's columns are coarse anyway."""
+    lengths = np.diff(np.append(np.flatnonzero(starts), len(starts)))
+    options = [b"\0" + P.bitmap(starts), b"\1" + pack_codes(lengths)]
+    if coarse:
+        options += [bytes([o[0] | 2]) + entropy.lz77_deflate(o[1:]) for o in options]
+    return min(options, key=len)
+
+
+def unpack_starts(data: bytes, count: int) -> np.ndarray:
+    body = entropy.lz77_inflate(data[1:]) if data[0] & 2 else data[1:]
+    if not data[0] & 1:
+        return P.flags_of(body, count)
+    starts = np.zeros(count + 1, dtype=bool)
+    lengths = unpack_codes(body)
+    starts[np.cumsum(lengths) - lengths] = True
+    return starts[:count]

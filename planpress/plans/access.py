@@ -67,3 +67,21 @@ def block_relation(table: CompressedTable) -> DataFrame:
 def column_of(table: CompressedTable, column: str) -> DataFrame:
     """One column; the others' blocks are not read."""
     return decompress(table, [column])
+
+
+def starts_of(table: CompressedTable, number: int = 0) -> DataFrame:
+    """page_id, slot and 1 for the first rows of a run operator's runs."""
+    import numpy as np
+    import pyarrow as pa
+
+    from planpress.operators.methods import unpack_starts
+
+    def run(batches):
+        for batch in batches:
+            for row in batch.to_pylist():
+                flags = unpack_starts(row[f"b:__starts_{number}"], row["n_rows"])
+                n = len(flags)
+                columns = [pa.array(np.full(n, row["page_id"])), pa.array(np.arange(n, dtype=np.int32)), pa.array(flags.astype(np.int32))]
+                yield pa.RecordBatch.from_arrays(columns, names=["page_id", "slot", "starts"])
+
+    return table.pages.select("page_id", "n_rows", f"`b:__starts_{number}`").mapInArrow(run, "page_id long, slot int, starts int")

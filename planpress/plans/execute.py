@@ -65,8 +65,9 @@ def to_vector(column: pa.Array, kind: str) -> tuple[np.ndarray | list, np.ndarra
         sink = [pa.RecordBatch.from_arrays([column.slice(k, 1)], names=["x"]) for k in range(len(column))]
         return [x.serialize().to_pybytes() if not n else b"" for x, n in zip(sink, nulls, strict=True)], nulls
     if kind.startswith("decimal"):
-        scale = int(kind[8:-1])
-        return np.array([int(x.scaleb(scale)) if x is not None else 0 for x in column.to_pylist()], dtype=np.int64), nulls
+        # Sixteen bytes each, the low ones first; up to 18 digits fit the low eight.
+        words = np.frombuffer(column.buffers()[1], "<i8")[2 * column.offset : 2 * (column.offset + len(column)) : 2]
+        return np.where(nulls, 0, words), nulls
     if kind == "double":
         bits = column.cast(pa.float64()).fill_null(0.0).to_numpy(zero_copy_only=False)
         return bits.astype(np.float64).view(np.int64), nulls
@@ -90,10 +91,9 @@ def from_vector(v, nulls: np.ndarray, kind: str, want: pa.DataType) -> pa.Array:
         parts = [pa.nulls(1, want) if n else pa.ipc.read_record_batch(pa.py_buffer(x), field).column(0) for x, n in zip(v, nulls, strict=True)]
         return pa.concat_arrays(parts) if parts else pa.array([], want)
     if kind.startswith("decimal"):
-        from decimal import Decimal
-
-        scale = int(kind[8:-1])
-        return pa.array([None if n else Decimal(int(x)).scaleb(-scale) for x, n in zip(v.tolist(), nulls, strict=True)], want)
+        words = np.stack([v, v >> 63], axis=1).astype("<i8")
+        valid = None if mask is None else pa.py_buffer(np.packbits(~nulls, bitorder="little").tobytes())
+        return pa.Array.from_buffers(want, len(v), [valid, pa.py_buffer(words.tobytes())])
     if kind == "double":
         return pa.array(v.view(np.float64), pa.float64(), mask=mask).cast(want)
     base = pa.array(v, pa.int64(), mask=mask)
@@ -155,7 +155,8 @@ class PageCodec:
             vectors[c], nulls[c] = to_vector(array, kinds[c])
         for k, op in enumerate(self.run_ops()):
             starts = run_starts(vectors, nulls, op.get("keys") or op.columns, n)
-            out[f"__starts_{k}"] = P.bitmap(starts)
+            coarse = any(self.plan.of_column(c, "coarse") for c in op.columns)
+            out[f"__starts_{k}"] = M.pack_starts(starts, coarse)
             for c in op.columns:
                 index[c] = np.flatnonzero(starts)
         for c in self.names:
@@ -194,7 +195,7 @@ class PageCodec:
                     blobs |= dict(zip(op.columns, P.split_parts(data, len(op.columns)), strict=True))
                 else:
                     blobs[op.columns[0]] = data
-        starts = {c: np.cumsum(P.flags_of(blobs[f"__starts_{k}"], n)) - 1 for k, op in enumerate(self.run_ops()) for c in op.columns if c in self._needed(wanted)}
+        starts = {c: np.cumsum(M.unpack_starts(blobs[f"__starts_{k}"], n)) - 1 for k, op in enumerate(self.run_ops()) for c in op.columns if c in self._needed(wanted)}
         first = {c: np.flatnonzero(np.diff(s, prepend=-1)) for c, s in starts.items()}
         for c in self._needed(wanted):
             known[c] = self._decode_column(c, blobs[c], known, n, starts.get(c), first.get(c))

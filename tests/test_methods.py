@@ -133,7 +133,7 @@ def test_money_and_other_types():
 
 def test_runs_restart_at_pages_and_are_kept_once():
     blobs = trip(T.LongType(), [7] * 4000, O("group", "c"))
-    assert len(blobs["c"]) < 16 and len(blobs["__starts_0"]) == 500
+    assert len(blobs["c"]) < 16 and len(blobs["__starts_0"]) < 10
 
 
 @given(st.lists(st.none() | LONGS, max_size=60))
