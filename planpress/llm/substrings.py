@@ -68,7 +68,7 @@ def sorted_positions(text: np.ndarray) -> np.ndarray:
         key = key << _U8(8) | ring[k : k + n].astype(np.uint64)
     span = 8
     while True:
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         if span >= DEPTH:
             return order
         ordered = key[order]
@@ -203,8 +203,8 @@ class Block:
 
 
 def _short(keys: np.ndarray) -> bytes:
-    """The low five bytes of each key; the partition stands for the rest. A chance match costs time only."""
-    return keys.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :5].tobytes()
+    """The low four bytes of each key; the partition stands for more. A chance match costs time only."""
+    return keys.astype("<u4").tobytes()
 
 
 def _parts_of(keys: np.ndarray, parts: int) -> np.ndarray:
@@ -225,10 +225,10 @@ def _table(rows: list[dict]) -> pa.Table:
     return pa.Table.from_pylist(rows, _SCHEMA)
 
 
-def _pack_arrays(*arrays: np.ndarray | bytes) -> bytes:
+def _pack_arrays(*arrays: np.ndarray | bytes, level: int = 3) -> bytes:
     parts = [a if isinstance(a, bytes) else a.tobytes() for a in arrays]
     head = np.array([len(parts), *map(len, parts)], dtype="<i8").tobytes()
-    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(parts))
+    return zstandard.ZstdCompressor(level=level).compress(head + b"".join(parts))
 
 
 def _unpack_arrays(payload: bytes) -> list[bytes]:
@@ -255,7 +255,7 @@ def _pack(parts: int, length: int):
         texts = [t for _, t in rows]
         ids = np.array([d for d, _ in rows], dtype="<i8")
         sizes = np.array([len(t) for t in texts], dtype="<i8")
-        out = [_message(TEXT, block, -1, _pack_arrays(ids, sizes, b"".join(texts)))]
+        out = [_message(TEXT, block, -1, _pack_arrays(ids, sizes, b"".join(texts), level=6))]
         keys, twice = Block(texts, length).keys()
         part = _parts_of(keys, parts)
         for p in np.unique(part):
@@ -270,16 +270,14 @@ def _repeated(group: pa.Table) -> pa.Table:
     part = group.column("at")[0].as_py()
     senders = group.column("peer").to_pylist()
     payloads = group.column("payload").to_pylist()
-    # n keys take 5n bytes and their flags n/8.
-    counts = [next(n for n in range(len(p) * 8 // 41, len(p) // 5 + 1) if 5 * n + (n + 7) // 8 == len(p)) for p in payloads]
+    # n keys take 4n bytes and their flags n/8.
+    counts = [next(n for n in range(max(0, len(p) * 8 // 33 - 1), len(p) // 4 + 1) if 4 * n + (n + 7) // 8 == len(p)) for p in payloads]
     keys, flags = [], []
     for p, n in zip(payloads, counts, strict=True):
-        wide = np.zeros((n, 8), dtype=np.uint8)
-        wide[:, :5] = np.frombuffer(p, np.uint8, 5 * n).reshape(n, 5)
-        keys.append(wide.reshape(-1).view("<u8"))
-        flags.append(np.unpackbits(np.frombuffer(p, np.uint8, -1, 5 * n), count=n).astype(bool))
+        keys.append(np.frombuffer(p, "<u4", n))
+        flags.append(np.unpackbits(np.frombuffer(p, np.uint8, -1, 4 * n), count=n).astype(bool))
     every, flag = np.concatenate(keys), np.concatenate(flags)
-    order = np.argsort(every, kind="stable")
+    order = np.argsort(every)
     ordered = every[order]
     equal = ordered[1:] == ordered[:-1]
     hit = flag[order]
