@@ -121,7 +121,7 @@ _METHODS: dict[str, tuple[str, Callable[[DataFrame], list[Operator]], tuple[str,
     "nibble": ("SELECT s_suppkey, s_phone FROM su", lambda d: [O("nibble", "s_phone", alphabet="0123456789-")], ("s_suppkey",)),
     "char_code": ("SELECT s_suppkey, s_phone FROM su", lambda d: [O("char_code", "s_phone", alphabet="0123456789-")], ("s_suppkey",)),
     "affix_int": ("SELECT c_custkey, c_name FROM cu", lambda d: [O("affix_int", "c_name", prefix="Customer#", digits=9)], ("c_custkey",)),
-    "lz77_tokens": ("SELECT page_id, html FROM pages", lambda d: [O("lz77", "html", backend="tokens")], ("page_id",)),
+    "lz77_pure": ("SELECT page_id, html FROM pages", lambda d: [O("lz77", "html", backend="tokens")], ("page_id",)),
     "lz77_deflate": ("SELECT page_id, html FROM pages", lambda d: [O("lz77", "html")], ("page_id",)),
     "lz77_fixed": ("SELECT page_id, html FROM pages", lambda d: [O("lz77", "html", backend="fixed", level=1)], ("page_id",)),
     "lz78": ("SELECT page_id, html FROM pages", lambda d: [O("lz78", "html")], ("page_id",)),
@@ -786,6 +786,36 @@ def family_ratios_w10(spark, sf_dir):
     return spark.createDataFrame(sorted(found.items()), "family string, ratio double")
 
 
+@query(None)
+def abl_grouping(spark, sf_dir):
+    """What grouping and sorted normalisation are worth, without and with a codec behind them."""
+    rows = []
+    for name in ("w03", "w07", "w10", "w16"):
+        found = measures.ratios(spark, sf_dir, name, ("FINE", "FINE_NOGROUP", "FINE_COLUMN_LZ", "FINE_COLUMN_LZ_NOGROUP"))
+        rows.append((name, found["FINE"] / found["FINE_NOGROUP"], found["FINE_COLUMN_LZ"] / found["FINE_COLUMN_LZ_NOGROUP"]))
+    return spark.createDataFrame(rows, "workload string, fine double, fine_column_lz double")
+
+
+@query(None)
+def opt_rules(spark, sf_dir):
+    """Plans looked at and cost with each rule of the heuristic switched off."""
+    problem, catalog = toy_problem(1)
+    rows = []
+    for off in ("none", *sorted(optimize.RULES)):
+        found = optimize.optimize_heuristic(problem, catalog, rules=optimize.RULES - {off})
+        rows.append((off, found.trace.enumerated, found.cost.cost, found.plan.canonical().short()))
+    return spark.createDataFrame(rows, "off string, enumerated int, cost double, plan string")
+
+
+@query(None)
+def parquet_sizes(spark, sf_dir):
+    """Parquet's own codecs on a result, beside the plan of the heuristic."""
+    df, workload, facts = prepared(spark, sf_dir, "w10")
+    rows = [(c, measures.parquet_bytes(df, c)) for c in ("snappy", "gzip", "zstd")]
+    size = families.build("FINE_COLUMN_LZ", df, facts, workload, workload.order).stats().first().compressed_bytes
+    return spark.createDataFrame([*rows, ("FINE_COLUMN_LZ", size)], "form string, bytes long")
+
+
 # --- relational operators around the methods -------------------------------------------------------------------------
 
 _RELATIONAL = {

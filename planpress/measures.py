@@ -63,3 +63,20 @@ def summarize(rows: list[dict[str, float]], rate: float = 7075.0) -> dict[str, f
 
 def client_storage(compressed_bytes: int, program_bytes: int) -> int:
     return compressed_bytes + program_bytes
+
+
+def parquet_bytes(df: DataFrame, codec: str) -> int:
+    """What Parquet with a codec of its own takes, footers included."""
+    from planpress.session import scratch
+
+    path = scratch(df.sparkSession, f"parquet_{codec}")
+    df.write.option("compression", codec).parquet(path)
+    files = df.sparkSession.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path)
+    return files.agg({"length": "sum"}).first()[0] or 0
+
+
+def access_seconds(table, rows: DataFrame, columns: list[str] | None = None) -> float:
+    """Seconds to fetch tuples by their numbers."""
+    from planpress.plans.access import fetch_rows
+
+    return timed(fetch_rows(table, rows, columns))
