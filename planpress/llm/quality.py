@@ -22,6 +22,7 @@ text; an empty table gives an empty result; extra columns are kept by `kept_docu
 from __future__ import annotations
 
 import re
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -44,7 +45,7 @@ DEVIATIONS = (1.5, 2.0, 2.5, 3.0, 3.5, 4.0, 5.0, 6.0)
 SHARPNESS = 100.0
 SEED = 20
 #: Tokens a task remembers.
-MEMORY = 200_000
+MEMORY = 400_000
 
 # Letters and digits, lower-cased; the bytes of non-ASCII characters count as letters.
 _LETTERS = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -55,19 +56,31 @@ _U = np.uint64
 
 
 class _Tokens(dict):
-    """Token to row of a table of hashes: of the token, its word, the word's beginning, and its shape."""
+    """Token to its place in a table of four hashes each: of the token, its word, the word's beginning, its shape."""
 
     def __init__(self):
         super().__init__()
-        self.table = np.zeros((MEMORY, 4), dtype=np.uint64)
+        self.table = array("Q")
+
+    def clear(self) -> None:
+        super().clear()
+        self.table = array("Q")
 
     def __missing__(self, token: bytes) -> int:
-        word = token.translate(_LETTERS, _MARKS)
-        shape = _REPEATS.sub(rb"\1", token.translate(_SHAPE)) if len(token) < 64 else b"long"
+        if token.isalpha() and token.islower():
+            word, shape = token, b"a"
+        else:
+            word = token.translate(_LETTERS, _MARKS)
+            shape = _REPEATS.sub(rb"\1", token.translate(_SHAPE)) if len(token) < 64 else b"long"
         row = self[token] = len(self)
-        self.table[row] = [xxhash.xxh64_intdigest(x, SEED + k) for k, x in enumerate((token, word, word[:5], shape))]
+        h = xxhash.xxh64_intdigest
+        self.table.extend((h(token, SEED), h(word, SEED + 1), h(word[:5], SEED + 2), h(shape, SEED + 3)))
         return row
 
+    def rows(self, places: np.ndarray) -> np.ndarray:
+        """Copies, so that the table may grow again."""
+        return np.frombuffer(self.table, dtype=np.uint64).reshape(-1, 4)[places]
+
 
 @lru_cache(maxsize=1)
 def _tokens() -> _Tokens:
@@ -76,29 +89,41 @@ def _tokens() -> _Tokens:
 
 
 class Features:
-    """Buckets of a text's n-grams and how often it has each."""
+    """Buckets of texts' n-grams and how often each text has them."""
 
     def __init__(self, buckets: int = BUCKETS):
         self.tokens, self.shift = _tokens(), _U(64 - (buckets.bit_length() - 1))
 
-    def __call__(self, text: str | None) -> tuple[np.ndarray, np.ndarray]:
-        split = (text or "").encode().split()
+    def _rows(self, split: list[bytes]) -> np.ndarray:
+        """Rows of the table for tokens; it has room for those of a stretch, whatever they are."""
         parts = []
-        # The table has room for the tokens of a stretch, whatever they are.
         for at in range(0, len(split), MEMORY // 4):
             part = split[at : at + MEMORY // 4]
             if len(self.tokens) + len(part) > MEMORY:
                 self.tokens.clear()
             rows = np.fromiter(map(self.tokens.__getitem__, part), dtype=np.int64, count=len(part))
-            parts.append(self.tokens.table[rows])
-        if not parts:
-            return np.zeros(0, np.int32), np.zeros(0, np.int64)
-        token, word, begin, shape = np.concatenate(parts).T
-        same = (token[1:] == token[:-1]).astype(np.uint64)
-        pair = word[:-1] * _U(0x9E3779B97F4A7C15) + word[1:] * _U(0xC2B2AE3D27D4EB4F)
-        form = shape[:-1] * _U(0x9E3779B97F4A7C15) + shape[1:] * _U(0xD6E8FEB86659FD93) + same * _U(0x94D049BB133111EB)
+            parts.append(self.tokens.rows(rows))
+        return np.concatenate(parts) if parts else np.zeros((0, 4), np.uint64)
+
+    def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Document numbers, buckets, and how often the document has the bucket; each pair once."""
+        split = [(t or "").encode().split() for t in texts]
+        sizes = np.fromiter(map(len, split), dtype=np.int64, count=len(split))
+        token, word, begin, shape = self._rows([x for tokens in split for x in tokens]).T
+        doc = np.repeat(np.arange(len(split), dtype=np.int64), sizes)
+        inside = np.flatnonzero(doc[1:] == doc[:-1])
+        after = inside + 1
+        same = (token[after] == token[inside]).astype(np.uint64)
+        pair = word[inside] * _U(0x9E3779B97F4A7C15) + word[after] * _U(0xC2B2AE3D27D4EB4F)
+        form = shape[inside] * _U(0x9E3779B97F4A7C15) + shape[after] * _U(0xD6E8FEB86659FD93) + same * _U(0x94D049BB133111EB)
         every = np.concatenate([word, pair ^ pair >> _U(29), begin, shape, form ^ form >> _U(31)])
-        return np.unique((every * _U(0xFF51AFD7ED558CCD) >> self.shift).astype(np.int32), return_counts=True)
+        owner = np.concatenate([doc, doc[inside], doc, doc, doc[inside]])
+        bits = 64 - int(self.shift)
+        # A few dozen documents make narrow keys, which sort much faster.
+        kind = np.int32 if len(split) << bits < 1 << 31 else np.int64
+        key = owner.astype(kind) << bits | (every * _U(0xFF51AFD7ED558CCD) >> self.shift).astype(kind)
+        found, times = np.unique(key, return_counts=True)
+        return found >> bits, found & ((1 << bits) - 1), times
 
 
 def labelled_sample(labels: DataFrame, bound: int = LABELLED) -> dict[int, bool]:
@@ -120,12 +145,11 @@ def count_models(docs: DataFrame, target_ids: set[int], buckets: int = BUCKETS)
 
     def run(batches):
         features, raw, target = Features(buckets), np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
-        for batch in sliced(batches):
-            found = [features(text.as_py())[0] for text in batch.column(1)]
-            mine = [f for f, doc_id in zip(found, batch.column(0).to_pylist(), strict=True) if doc_id in shared.value]
-            for counts, parts in ((raw, found), (target, mine)):
-                if parts:
-                    counts += np.bincount(np.concatenate(parts), minlength=buckets)
+        for batch in sliced(batches, 64):
+            doc, found, _ = features(batch.column(1).to_pylist())
+            mine = np.array([d in shared.value for d in batch.column(0).to_pylist()], dtype=bool)
+            raw += np.bincount(found, minlength=buckets)
+            target += np.bincount(found[mine[doc]], minlength=buckets)
         if raw.any():
             pieces = [(k, raw[k : k + width].tobytes(), target[k : k + width].tobytes()) for k in range(0, buckets, width)]
             at, a, b = zip(*pieces, strict=True)
@@ -153,16 +177,6 @@ def target_share(raw: np.ndarray, target: np.ndarray) -> float:
     return float(ratio[order][np.searchsorted(np.cumsum(weight[order]), weight.sum() / 2)])
 
 
-def log_weight(found: np.ndarray, times: np.ndarray, raw: np.ndarray, target: np.ndarray, share: float, own: int, z) -> list[float]:
-    """A document's log weight for each z. own: 1 if the document is in the target counts."""
-    seen = target[found] - own
-    expected = share * (raw[found] - 1)
-    apart = (expected - seen) / np.sqrt(expected + 1)
-    worth = times * np.log((seen + PRIOR) / (expected + PRIOR))
-    size = np.sqrt(times.sum() + 25)
-    return [float(worth[apart > limit].sum() / size) for limit in z]
-
-
 def gumbel(doc_id: Column, text: Column, seed: int = SEED) -> Column:
     """A Gumbel number that depends on the document and the seed alone."""
     h = F.xxhash64(F.coalesce(doc_id.cast("string"), text, F.lit("")), F.lit(seed))
@@ -177,9 +191,17 @@ class Judge:
         self.raw, self.target, self.members, self.z = raw.astype(np.int64), target.astype(np.int64), members, z
         self.share = target_share(raw, target)
 
-    def __call__(self, features: Features, doc_id: int | None, text: str | None) -> tuple[list[float], int]:
-        found, times = features(text)
-        return log_weight(found, times, self.raw, self.target, self.share, int(doc_id in self.members), self.z), int(times.sum())
+    def __call__(self, features: Features, ids: list[int | None], texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """Log weights, a row for each document and a column for each z, and the documents' numbers of n-grams."""
+        doc, found, times = features(texts)
+        own = np.array([d in self.members for d in ids], dtype=np.int64)
+        seen = self.target[found] - own[doc]
+        expected = self.share * (self.raw[found] - 1)
+        apart = (expected - seen) / np.sqrt(expected + 1)
+        worth = times * np.log((seen + PRIOR) / (expected + PRIOR))
+        sizes = np.bincount(doc, weights=times, minlength=len(texts))
+        sums = [np.bincount(doc, weights=np.where(apart > z, worth, 0.0), minlength=len(texts)) for z in self.z]
+        return np.stack(sums, axis=1) / np.sqrt(sizes + 25)[:, None], sizes.astype(np.int64)
 
 
 def weights(docs: DataFrame, judge: Judge) -> DataFrame:
@@ -189,10 +211,10 @@ def weights(docs: DataFrame, judge: Judge) -> DataFrame:
 
     def run(batches):
         features = Features(len(shared.value.raw))
-        for batch in sliced(batches):
-            done = [shared.value(features, d, t.as_py()) for d, t in zip(batch.column(key).to_pylist(), batch.column(at), strict=True)]
+        for batch in sliced(batches, 64):
+            found, sizes = shared.value(features, batch.column(key).to_pylist(), batch.column(at).to_pylist())
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns, pa.array([w[0] for w, _ in done], pa.float64()), pa.array([n for _, n in done], pa.int64())],
+                [*batch.columns, pa.array(np.ascontiguousarray(found[:, 0])), pa.array(sizes)],
                 names=[*batch.schema.names, "log_weight", "n_features"],
             )
 
@@ -247,12 +269,12 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, buckets: int
     def score(batches):
         judge, sample = shared.value
         features = Features(buckets)
-        for batch in sliced(batches):
-            ids = batch.column(0).to_pylist()
-            mine = [(d, judge(features, d, batch.column(1)[k].as_py())[0]) for k, d in enumerate(ids) if d in sample]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([d for d, _ in mine], pa.int64()), pa.array([w for _, w in mine], pa.list_(pa.float64()))], names=["doc_id", "w"]
-            )
+        for batch in sliced(batches, 64):
+            batch = batch.filter(pa.array([d in sample for d in batch.column(0).to_pylist()], pa.bool_()))
+            if batch.num_rows:
+                ids = batch.column(0).to_pylist()
+                found, _ = judge(features, ids, batch.column(1).to_pylist())
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(found.tolist(), pa.list_(pa.float64()))], names=["doc_id", "w"])
 
     # One row for each document of the bounded sample.
     rows = docs.select("doc_id", "text").mapInArrow(score, "doc_id long, w array<double>").collect()
