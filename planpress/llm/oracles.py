@@ -81,5 +81,68 @@ FROM d LEFT JOIN marks USING (doc_id) LEFT JOIN named USING (doc_id)
 """
 
 
+def _hits(kind: str, order: int, pattern: str, test: str) -> str:
+    """Matches of a kind with their places: lengths of the text between matches add up."""
+    return (
+        f"SELECT doc_id, '{kind}' AS kind, {order} AS ord, hits[i] AS hit, gaps[i] AS before, gaps[i + 1] AS behind,"
+        " LIST_SUM(LIST_TRANSFORM(gaps[1:i], lambda x: LENGTH(x))) + COALESCE(LIST_SUM(LIST_TRANSFORM(hits[1:i - 1], lambda x: LENGTH(x))), 0) AS start"
+        f" FROM (SELECT doc_id, hits, gaps, UNNEST(RANGE(1, LEN(hits) + 1)) AS i FROM (SELECT doc_id, REGEXP_EXTRACT_ALL(t, '{pattern}') AS hits,"
+        f" STRING_SPLIT_REGEX(t, '{pattern}') AS gaps FROM d) a WHERE LEN(hits) > 0) b WHERE {test}"
+    )
+
+
+_DIGITS = "REGEXP_REPLACE(hits[i], '[^0-9]', '', 'g')"
+_PART = "LTRIM(x, '0')"
+_IP = f"LIST_BOOL_AND(LIST_TRANSFORM(STRING_SPLIT(hits[i], '.'), lambda x: LENGTH({_PART}) <= 3 AND COALESCE(TRY_CAST({_PART} AS INTEGER), 0) <= 255))"
+_DIGIT = f"CAST(SUBSTR({_DIGITS}, CAST(LENGTH({_DIGITS}) - k AS INTEGER), 1) AS INTEGER)"
+_LUHN = (
+    f"LENGTH({_DIGITS}) BETWEEN 13 AND 19 AND LIST_SUM(LIST_TRANSFORM(RANGE(LENGTH({_DIGITS})), lambda k: CASE WHEN k % 2 = 0 THEN {_DIGIT}"
+    f" WHEN {_DIGIT} > 4 THEN 2 * {_DIGIT} - 9 ELSE 2 * {_DIGIT} END)) % 10 = 0"
+)
+
+_TERM = r"\p{L}{3,}"
+_NEAR = (
+    "SELECT doc_id, entity, LOWER(words[i]) AS term, base + LIST_SUM(LIST_TRANSFORM(gaps[1:i], lambda x: LENGTH(x)))"
+    " + COALESCE(LIST_SUM(LIST_TRANSFORM(words[1:i - 1], lambda x: LENGTH(x))), 0) AS a, LENGTH(words[i]) AS n"
+    " FROM (SELECT doc_id, entity, base, words, gaps, UNNEST(RANGE(1, LEN(words) + 1)) AS i FROM"
+    f" (SELECT doc_id, entity, base, REGEXP_EXTRACT_ALL(c, '{_TERM}') AS words, STRING_SPLIT_REGEX(c, '{_TERM}') AS gaps FROM contexts) x WHERE LEN(words) > 0) y"
+)
+
+#: Identifiers by pattern, then the terms beside them that disclose them.
+PII = rf"""
+WITH d AS (SELECT doc_id, COALESCE(text, '') AS t FROM documents),
+spans AS (
+  {_hits("email", 1, r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", "true")} UNION ALL
+  {_hits("ip", 2, r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+", _IP)} UNION ALL
+  {_hits("card", 3, r"[0-9](?:[ -]?[0-9])+", _LUHN)} UNION ALL
+  {_hits("phone", 4, r"\+[0-9][ ().0-9-]+[0-9]", f"LENGTH({_DIGITS}) BETWEEN 9 AND 15")}
+), named AS (
+  SELECT *, start + LENGTH(hit) AS stop, kind || ':' || CASE kind WHEN 'email' THEN LOWER(hit) WHEN 'ip' THEN hit
+    ELSE REGEXP_REPLACE(hit, '[^0-9]', '', 'g') END AS entity FROM spans
+), contexts AS (
+  SELECT doc_id, entity, start - LENGTH(c) AS base, c FROM (SELECT *, REGEXP_REPLACE(RIGHT(before, 65), '^\p{{L}}*', '') AS c FROM named) l
+  UNION ALL SELECT doc_id, entity, stop AS base, REGEXP_REPLACE(LEFT(behind, 65), '\p{{L}}*$', '') AS c FROM named
+), near AS (
+  SELECT * FROM ({_NEAR}) z WHERE NOT EXISTS (SELECT 1 FROM named s WHERE s.doc_id = z.doc_id AND s.start < z.a + z.n AND z.a < s.stop)
+), pairs AS (SELECT entity, term, COUNT(DISTINCT doc_id) AS together FROM near GROUP BY entity, term HAVING COUNT(DISTINCT doc_id) >= 3),
+entities AS (SELECT entity, COUNT(DISTINCT doc_id) AS with_entity FROM named GROUP BY entity),
+terms AS (SELECT term, COUNT(*) AS with_term FROM (SELECT UNNEST(LIST_DISTINCT(REGEXP_EXTRACT_ALL(LOWER(t), '{_TERM}'))) AS term FROM d) w GROUP BY term),
+disclosing AS (
+  SELECT entity, term FROM pairs JOIN entities USING (entity) JOIN terms USING (term)
+  WHERE (SELECT COUNT(*) FROM d)::DOUBLE * (together::DOUBLE * together) >= (with_term::DOUBLE * with_term) * with_entity
+), widened AS (
+  SELECT doc_id, STRING_AGG('term:' || CAST(a AS VARCHAR) || ':' || CAST(a + n AS VARCHAR), ',' ORDER BY a, a + n) AS extra
+  FROM (SELECT DISTINCT doc_id, a, n FROM near JOIN disclosing USING (entity, term)) e GROUP BY doc_id
+), found AS (
+  SELECT doc_id, COUNT(*) FILTER (WHERE kind = 'email') AS e, COUNT(*) FILTER (WHERE kind = 'ip') AS i, COUNT(*) FILTER (WHERE kind = 'card') AS c,
+    COUNT(*) FILTER (WHERE kind = 'phone') AS p, STRING_AGG(kind || ':' || CAST(start AS VARCHAR) || ':' || CAST(stop AS VARCHAR), ',' ORDER BY ord, start) AS base
+  FROM named GROUP BY doc_id
+)
+SELECT d.doc_id AS doc_id, COALESCE(e, 0) AS n_email, COALESCE(i, 0) AS n_ip, COALESCE(c, 0) AS n_card, COALESCE(p, 0) AS n_phone,
+  SHA256(COALESCE(base, '')) AS base_sha256, COALESCE(base, '') || COALESCE(',' || extra, '') AS spans
+FROM d LEFT JOIN found USING (doc_id) LEFT JOIN widened USING (doc_id)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op4_seekable_warc": WARC, "op7_systematic_mix": MIX, "op9_item_automaton": LEAKS}
+    return {"op2_personal_data": PII, "op4_seekable_warc": WARC, "op7_systematic_mix": MIX, "op9_item_automaton": LEAKS}
