@@ -18,15 +18,17 @@ HEADLINE = (
     "x21_bounded x21_literal w01 w03 w09 w10 w16 rt_heuristic rt_whole_lz_w01 rt_column_lz_w01 rt_fine_w01 rt_fine_column_lz_w01"
     " rt_supplier_a rt_supplier_b fetch_random_1000 enc_calendar sorted_norm_starts st_roundtrip"
 ).split()
-COMPARED = ("w03", "w06", "w10", "w12", "w16")
+#: Seconds after which no further workload is compared.
+COMPARE_FOR = 150
 
 
 def main() -> None:
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = os.environ.get("BENCH_CPUS", "8")
     from planpress import catalogue, measures
-    from planpress.plans import families
+    from planpress.plans import families, knowledge
     from planpress.session import build
+    from planpress.sources import workloads
 
     spark = build(cpus, "bench", spark__checkpoint__dir=tempfile.mkdtemp(prefix="planpress-bench-"))
     spark.sparkContext.setLogLevel("ERROR")
@@ -36,16 +38,15 @@ def main() -> None:
             began = time.perf_counter()
             catalogue.QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
             seconds[name] = round(time.perf_counter() - began, 3)
-    means: dict[str, float] = {}
-    for name in COMPARED:
-        for family, ratio in measures.ratios(spark, sf_dir, name).items():
-            means[family] = means.get(family, 0.0) + ratio / len(COMPARED)
+    found, began = {}, time.perf_counter()
+    for name in workloads.SEVENTEEN:
+        if time.perf_counter() - began < COMPARE_FOR:
+            found[name] = measures.ratios(spark, sf_dir, name)
+    means = {f: sum(r[f] for r in found.values()) / len(found) for f in families.FAMILIES}
     rates = {f: measures.throughput(spark, sf_dir, "w01", f) for f in families.FAMILIES}
     supplier = {}
     for letter in families.SUPPLIER_PLANS:
         df, workload, facts = catalogue.prepared(spark, sf_dir, "x21_bounded")
-        from planpress.plans import knowledge
-
         raw = knowledge.raw_bytes(df).first().raw_bytes
         size = families.build_supplier(letter, df, facts, workload.order).stats().first().compressed_bytes
         supplier[letter] = round(raw / size, 3)
@@ -57,6 +58,7 @@ def main() -> None:
         "queries": seconds,
         "sf": os.path.basename(os.path.normpath(sf_dir)).removeprefix("sf"),
         "mean_ratio": {k: round(v, 3) for k, v in means.items()},
+        "workloads_compared": len(found),
         "w01_rates": {f: {k: round(v, 3) for k, v in r.items()} for f, r in rates.items()},
         "supplier_ratio": supplier,
     }

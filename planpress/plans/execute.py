@@ -289,12 +289,17 @@ class CompressedTable:
 
 
 def in_order(df: DataFrame, order: tuple[str, ...], partitions: int | None = None) -> DataFrame:
-    """Rows sorted by the order and then all other columns, over range partitions: the same pages on every retry."""
+    """Rows sorted by the order and then all other columns, over range partitions: the same pages on every retry.
+
+    Bounds of the ranges are drawn on the driver from the order's columns and one hash of the others, so they stay small
+    however wide rows are, and a hot key is split. Rows that tie in the order and fall into different ranges stand by
+    the hash.
+    """
     kinds = {f.name: f.dataType for f in df.schema.fields}
     rest = [c for c in df.columns if c not in order and not isinstance(kinds[c], (T.MapType, T.VariantType))]
-    keys = [*order, *rest]
-    ranged = df.repartitionByRange(partitions, *keys) if partitions else df.repartitionByRange(*keys)
-    return ranged.sortWithinPartitions(*keys)
+    bounds = [*(F.col(c) for c in order), *([F.xxhash64(*rest)] if rest else [])]
+    ranged = df.repartitionByRange(partitions, *bounds) if partitions else df.repartitionByRange(*bounds)
+    return ranged.sortWithinPartitions(*order, *rest)
 
 
 def cut_pages(batches, rows: int):
