@@ -45,6 +45,8 @@ DEPTH = 64
 GAP = 0xFF  # no UTF-8 text has this byte
 #: Bytes of text in a block, and of text behind each partition of hashes.
 BLOCK_BYTES = 4 << 20
+#: Bytes of a minimiser's hash that are sent. With three, one in seventy of the keys behind 4 MB matches by chance.
+KEY_BYTES = 3
 #: Positions of a block that are looked at together.
 RANGE = 1 << 19
 #: Partitions of stretches for each block.
@@ -203,8 +205,8 @@ class Block:
 
 
 def _short(keys: np.ndarray) -> bytes:
-    """The low four bytes of each key; the partition stands for more. A chance match costs time only."""
-    return keys.astype("<u4").tobytes()
+    """The low bytes of each key; the partition stands for more. A chance match costs time only."""
+    return keys.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :KEY_BYTES].tobytes()
 
 
 def _parts_of(keys: np.ndarray, parts: int) -> np.ndarray:
@@ -270,12 +272,15 @@ def _repeated(group: pa.Table) -> pa.Table:
     part = group.column("at")[0].as_py()
     senders = group.column("peer").to_pylist()
     payloads = group.column("payload").to_pylist()
-    # n keys take 4n bytes and their flags n/8.
-    counts = [next(n for n in range(max(0, len(p) * 8 // 33 - 1), len(p) // 4 + 1) if 4 * n + (n + 7) // 8 == len(p)) for p in payloads]
+    # n keys take KEY_BYTES each and their flags n/8.
+    least = 8 * KEY_BYTES + 1
+    counts = [next(n for n in range(max(0, len(p) * 8 // least - 1), len(p) // KEY_BYTES + 1) if KEY_BYTES * n + (n + 7) // 8 == len(p)) for p in payloads]
     keys, flags = [], []
     for p, n in zip(payloads, counts, strict=True):
-        keys.append(np.frombuffer(p, "<u4", n))
-        flags.append(np.unpackbits(np.frombuffer(p, np.uint8, -1, 4 * n), count=n).astype(bool))
+        wide = np.zeros((n, 4), dtype=np.uint8)
+        wide[:, :KEY_BYTES] = np.frombuffer(p, np.uint8, KEY_BYTES * n).reshape(n, KEY_BYTES)
+        keys.append(wide.reshape(-1).view("<u4"))
+        flags.append(np.unpackbits(np.frombuffer(p, np.uint8, -1, KEY_BYTES * n), count=n).astype(bool))
     every, flag = np.concatenate(keys), np.concatenate(flags)
     order = np.argsort(every)
     ordered = every[order]
