@@ -12,8 +12,8 @@ Copies share a fingerprint and are one vertex from the start, so no group is eve
 
 For keeping one document of each group, fingerprints of the sets of single words serve as the net: editing a word
 changes one feature in place of five. A link counts only if the texts' sets of five-word shingles have a Jaccard
-similarity of 0.8 or more; each text is held against its nearest and its least neighbour, so the check stays linear
-however large a group is.
+similarity of 0.8 or more. Each text is first held against its nearest and its least neighbour, which joins most of a
+large group by few checks; then every pair of the net whose texts aren't joined yet is checked.
 
 Defined results: a null or empty text has fingerprint zero and links like any other; with fewer words than a shingle
 has, all words are one shingle; repeated rows fall together; a null doc_id never names a component that has another;
@@ -33,6 +33,10 @@ from pyspark.sql import functions as F
 from planpress.session import sliced, stage
 
 SEED = 42
+#: 64-bit words of a sketch.
+SKETCH = 8
+#: Characters of the texts whose shingles a task keeps at once while it checks pairs.
+HELD = 1 << 22
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
 
@@ -72,6 +76,42 @@ def fingerprints(docs: DataFrame, n: int = 3, once: bool = False) -> DataFrame:
     return stage(rows.mapInArrow(run, "doc_id long, fp long, text_hash long"), "simhash_fp")
 
 
+def _hashed(words: list[bytes], n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the distinct words and of the distinct n-word shingles, as `shingles` cuts them."""
+    own = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in words), dtype=np.uint64, count=len(words))
+    runs = min(n, len(words))
+    held = np.full(len(words) - runs + 1 if runs else 0, runs, dtype=np.uint64)
+    for k in range(runs):
+        held = held * np.uint64(0x9E3779B97F4A7C15) + own[k : k + len(held)]
+        held ^= held >> np.uint64(29)
+    held *= np.uint64(0xBF58476D1CE4E5B9)
+    return np.unique(own), np.unique(held ^ held >> np.uint64(32))
+
+
+def profiles(docs: DataFrame, n: int = 5) -> DataFrame:
+    """doc_id, hash of the text, fp of its set of words, number of its n-word shingles and their sketch, staged.
+
+    A bit of a sketch is the parity of the shingles that fall on it. Two sketches differ in no more bits than the sets
+    in shingles, so they tell for certain that two texts are too far apart, and never turn away a similar one.
+    """
+
+    def run(batches):
+        for batch in sliced(batches):
+            fps, sizes, sketches = [], [], []
+            for text in batch.column(1):
+                words, sets = _hashed((text.as_py() or "").encode().translate(LOWER).split(), n)
+                set_bits = np.unpackbits(words.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+                fps.append(np.packbits(set_bits * 2 > len(words), bitorder="little").view("<i8")[0] if len(words) else 0)
+                sizes.append(len(sets))
+                spread = np.bincount((sets >> np.uint64(55)).astype(np.int64), minlength=64 * SKETCH) & 1
+                sketches.append(np.packbits(spread.astype(np.uint8)).tobytes())
+            own = [batch.column(0).cast(pa.int64()), batch.column(2), pa.array(fps, pa.int64()), pa.array(sizes, pa.int64()), pa.array(sketches, pa.binary())]
+            yield pa.RecordBatch.from_arrays(own, names=["doc_id", "text_hash", "fp", "size", "sketch"])
+
+    rows = docs.select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash"))
+    return stage(rows.mapInArrow(run, "doc_id long, text_hash long, fp long, size long, sketch binary"), "near_profiles")
+
+
 def segments(m: int) -> list[tuple[int, int]]:
     """Shift and width of each of m segments of 64 bits."""
     cuts = [64 * k // m for k in range(m + 1)]
@@ -182,8 +222,12 @@ def components(docs: DataFrame, n: int = 3, t: int = 2, m: int = 3) -> DataFrame
 
 def jaccard(one: str | None, other: str | None, n: int = 5) -> float:
     """Similarity of the sets of n-word shingles; two texts without words are alike."""
-    a, b = set(shingles(one, n)), set(shingles(other, n))
-    return len(a & b) / len(a | b) if a or b else 1.0
+    return _share(set(shingles(one, n)), set(shingles(other, n)))
+
+
+def _share(a: set, b: set) -> float:
+    both = len(a & b)
+    return both / (len(a) + len(b) - both) if a or b else 1.0
 
 
 def alike(docs: DataFrame, pairs: DataFrame, n: int = 5, least: float = 0.8) -> DataFrame:
@@ -191,9 +235,22 @@ def alike(docs: DataFrame, pairs: DataFrame, n: int = 5, least: float = 0.8) ->
     texts = docs.select("doc_id", "text")
 
     def run(batches):
+        # A text of a large group comes in many pairs.
+        sets, held = {}, 0
+
+        def known(text):
+            nonlocal held
+            if text not in sets:
+                if held > HELD:
+                    sets.clear()
+                    held = 0
+                sets[text] = set(shingles(text, n))
+                held += len(text or "")
+            return sets[text]
+
         for batch in sliced(batches):
             u, v, one, other = (batch.column(k).to_pylist() for k in range(4))
-            kept = [(x, y) for x, y, a, b in zip(u, v, one, other, strict=True) if jaccard(a, b, n) >= least]
+            kept = [(x, y) for x, y, a, b in zip(u, v, one, other, strict=True) if _share(known(a), known(b)) >= least]
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in kept], pa.int64()) for k in (0, 1)], names=["u", "v"])
 
     first = pairs.join(texts.select(F.col("doc_id").alias("u"), F.col("text").alias("one")), "u")
@@ -233,50 +290,116 @@ def neighbours(points: DataFrame, t: int, m: int) -> DataFrame:
     )
 
     def run(batches):
-        held = [np.zeros(0, np.int64)] * 3
-        for batch in _with_end(batches):
-            if batch is not None:
-                new = [np.asarray(batch.column(k)) for k in range(3)]
-                held = [np.concatenate(x) for x in zip(held, new, strict=True)]
-            keys, fps, ids = held
-            if not len(keys):
-                continue
-            heads = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-            ends = np.append(heads[1:], len(keys))
-            # The last run may go on in the next batch.
-            whole = len(heads) if batch is None else len(heads) - 1
-            many = np.flatnonzero(ends[:whole] - heads[:whole] > 1)
-            found = [x for k in many.tolist() for x in _nearest(fps[heads[k] : ends[k]].view(np.uint64), ids[heads[k] : ends[k]], t)]
-            rest = ends[whole - 1] if whole else 0
-            held = [x[rest:] for x in held]
-            if found:
-                a, b, d = (np.concatenate(x) for x in zip(*found, strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(d.astype(np.int32))], names=["a", "b", "d"])
+        for a, b, d in _by_key(batches, lambda fps, ids: list(_nearest(fps.view(np.uint64), ids, t))):
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(d.astype(np.int32))], names=["a", "b", "d"])
 
     return rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "a long, b long, d int")
 
 
+def _by_key(batches, use):
+    """What use(columns) finds in each run of a key of two rows and more, joined; the key is the first column."""
+    held = None
+    for batch in _with_end(batches):
+        if batch is not None:
+            new = [_array(batch.column(k)) for k in range(batch.num_columns)]
+            held = new if held is None else [np.concatenate(x) for x in zip(held, new, strict=True)]
+        if held is None or not len(held[0]):
+            continue
+        keys, *rest = held
+        heads = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+        ends = np.append(heads[1:], len(keys))
+        # The last run may go on in the next batch.
+        whole = len(heads) if batch is None else len(heads) - 1
+        many = np.flatnonzero(ends[:whole] - heads[:whole] > 1)
+        found, rows = [], 0
+        for k in many.tolist():
+            for x in use(*(c[heads[k] : ends[k]] for c in rest)):
+                found.append(x)
+                rows += len(x[0])
+                if rows > 1 << 16:
+                    yield tuple(np.concatenate(y) for y in zip(*found, strict=True))
+                    found, rows = [], 0
+        done = ends[whole - 1] if whole else 0
+        held = [x[done:] for x in held]
+        if found:
+            yield tuple(np.concatenate(y) for y in zip(*found, strict=True))
+
+
+def _array(column: pa.Array) -> np.ndarray:
+    if pa.types.is_binary(column.type):
+        return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint64).reshape(-1, SKETCH)
+    return np.asarray(column)
+
+
 def _with_end(batches):
     yield from batches
     yield None
 
 
+def _remaining(fps, ids, roots, sizes, sketches, t: int, least: float):
+    """Pairs of a bucket that no link joins yet and that may be similar enough. Works in strips."""
+    if (roots == roots[0]).all():
+        return
+    wide = max(1, min(256, (1 << 21) // len(ids)))
+    far = (1 - least) / (1 + least)
+    for at in range(0, len(ids), wide):
+        part = slice(at, at + wide)
+        open_ = roots[part, None] != roots[None, :]
+        open_ &= np.bitwise_count(fps[part, None] ^ fps[None, :]) <= t
+        open_ &= np.minimum(sizes[part, None], sizes[None, :]) >= least * np.maximum(sizes[part, None], sizes[None, :]) - 1e-6
+        one, other = np.nonzero(open_)
+        one += at
+        one, other = (x[one < other] for x in (one, other))
+        for k in range(0, len(one), 1 << 16):
+            a, b = one[k : k + (1 << 16)], other[k : k + (1 << 16)]
+            apart = np.bitwise_count(sketches[a] ^ sketches[b]).sum(1, dtype=np.int64)
+            near = apart <= far * (sizes[a] + sizes[b]) + 1e-6
+            if near.any():
+                yield ids[a[near]], ids[b[near]]
+
+
+def remaining(points: DataFrame, t: int, m: int, least: float) -> DataFrame:
+    """(u, v), u < v, repeated: all pairs within t of different roots, without those whose sets are surely too far apart.
+
+    points has fp, id, root, size and sketch.
+    """
+    store, _ = chain_keys(F.col("fp"), t, m)
+    keys = F.transform(store, lambda k: F.shiftleft(k["chain"].cast("long"), 48) + k["key"])
+    rows = points.select(F.explode(keys).alias("key"), "fp", "id", "root", "size", "sketch")
+
+    def run(batches):
+        use = lambda fps, ids, *rest: _remaining(fps.view(np.uint64), ids, *rest, t, least)
+        for u, v in _by_key(batches, use):
+            yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], names=["u", "v"])
+
+    return rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "u long, v long")
+
+
 def one_of_each(docs: DataFrame, t: int = 6, m: int = 7, n: int = 5, least: float = 0.8) -> DataFrame:
     """docs without all but the smallest doc_id of each group of copies and near copies.
 
     Rows without a doc_id stay. Rows that repeat a doc_id are copies, the first of them stays.
     """
-    fps = fingerprints(docs.where(F.col("doc_id").isNotNull()), 1, once=True)
-    texts = stage(fps.groupBy("fp", "text_hash").agg(F.min("doc_id").alias("id")), "near_texts")
+    named = docs.where(F.col("doc_id").isNotNull())
+    own = F.min(F.struct("doc_id", "size", "sketch")).alias("own")
+    texts = stage(
+        profiles(named, n).groupBy("fp", "text_hash").agg(own).select("fp", F.col("own.doc_id").alias("id"), "own.size", "own.sketch"), "near_texts"
+    )
     points = stage(texts.groupBy("fp").agg(F.min("id").alias("id")), "near_points")
+    # First the links that join most of a group, as many as its texts.
     chosen = neighbours(points, t, m).groupBy("a").agg(F.min(F.struct("d", "b")).alias("near"), F.min("b").alias("low"))
     pairs = chosen.select("a", F.col("near.b").alias("b")).unionByName(chosen.select("a", F.col("low").alias("b")))
     same = texts.join(points.select("fp", F.col("id").alias("low")), "fp").where("id <> low").select(F.col("id").alias("a"), F.col("low").alias("b"))
     wanted = stage(
         pairs.unionByName(same).select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct(), "near_pairs"
     )
-    roots = connect(alike(docs, wanted, n, least)).where("node <> root")
+    sure = stage(alike(named, wanted, n, least), "near_sure")
+    roots = connect(sure).where("node <> root")
+    # Then every other pair of the net whose texts aren't joined yet.
+    placed = texts.join(roots.select(F.col("node").alias("id"), "root"), "id", "left").withColumn("root", F.coalesce("root", "id"))
+    rest = stage(remaining(placed, t, m, least).distinct().join(wanted, ["u", "v"], "left_anti"), "near_rest")
+    roots = connect(sure.unionByName(alike(named, rest, n, least))).where("node <> root")
     # A text stays if no link leads to a smaller one; its first document stands for it.
     stays = texts.join(roots.select(F.col("node").alias("id")), "id", "left_anti").select(F.col("id").alias("doc_id"))
-    kept = docs.where(F.col("doc_id").isNotNull()).join(stage(stays, "near_stays"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    kept = named.join(stage(stays, "near_stays"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
     return kept.select(*docs.columns).unionByName(docs.where(F.col("doc_id").isNull()))

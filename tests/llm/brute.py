@@ -64,6 +64,23 @@ def roots(points, linked):
     return {d: root(d) for d in ids}
 
 
+def shingle_set(text, n=5):
+    words = lower(text).split()
+    return {" ".join(words[k : k + n]) for k in range(max(1, len(words) - n + 1))} if words else set()
+
+
+def kept_of_copies(docs, linked=lambda a, b: True):
+    """Ids that stay if texts are held against all others. docs: {doc_id: text}; linked(a, b) tells which texts may meet."""
+    sets = {d: shingle_set(t) for d, t in docs.items()}
+
+    def near(a, b):
+        x, y = sets[a], sets[b]
+        return linked(docs[a], docs[b]) and (5 * len(x & y) >= 4 * len(x | y))
+
+    found = roots({d: d for d in docs}, near)
+    return sorted(d for d, r in found.items() if d == r)
+
+
 def repeats(docs, length=50):
     """docs: {doc_id: bytes} -> {doc_id: (n, removed, spans, sha of the rest)}."""
     least = {}
