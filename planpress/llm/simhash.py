@@ -11,7 +11,8 @@ chain is checked on the pair. In general the first segment differs in at most t/
 Copies share a fingerprint and are one vertex from the start, so no group is ever expanded into its pairs.
 
 For keeping one document of each group, fingerprints of the sets of single words serve as the net: editing a word
-changes one feature in place of five. A link counts only if the texts' sets of five-word shingles have a Jaccard
+changes one feature in place of five. Copies with a tail cut off or added lie farther apart, so texts meet as well if
+the least hashes of their shingles agree in a band. A link counts only if the texts' sets of five-word shingles have a Jaccard
 similarity of 0.8 or more. Each text is first held against its nearest and its least neighbour, which joins most of a
 large group by few checks; then every pair of the net whose texts aren't joined yet is checked.
 
@@ -35,6 +36,9 @@ from planpress.session import sliced, stage
 SEED = 42
 #: 64-bit words of a sketch.
 SKETCH = 8
+#: Bands of least hashes and their length: at a similarity of 0.8 all bands differ in 3 of 100,000 pairs.
+BANDS, ROWS = 20, 4
+_mix = np.random.default_rng(SEED).integers(0, 1 << 63, (2, BANDS * ROWS, 1), dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 #: Characters of the texts whose shingles a task keeps at once while it checks pairs.
 HELD = 1 << 22
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -88,8 +92,20 @@ def _hashed(words: list[bytes], n: int) -> tuple[np.ndarray, np.ndarray]:
     return np.unique(own), np.unique(held ^ held >> np.uint64(32))
 
 
+def _bands(sets: np.ndarray) -> np.ndarray:
+    """A negative key for each band: alike in it are texts whose sets have the same least hashes in all its rows."""
+    least = np.full((BANDS * ROWS, 1), np.iinfo(np.uint64).max)
+    for at in range(0, len(sets), 2048):
+        least = np.minimum(least, ((sets[None, at : at + 2048] ^ _mix[0]) * _mix[1]).min(1, keepdims=True))
+    keys = np.arange(1, BANDS + 1, dtype=np.uint64)
+    for row in least.reshape(BANDS, ROWS).T:
+        keys = (keys ^ row) * np.uint64(0x9E3779B97F4A7C15)
+        keys ^= keys >> np.uint64(32)
+    return (keys | np.uint64(1 << 63)).view(np.int64)
+
+
 def profiles(docs: DataFrame, n: int = 5) -> DataFrame:
-    """doc_id, hash of the text, fp of its set of words, number of its n-word shingles and their sketch, staged.
+    """doc_id, hash of the text, fp of its set of words, number of its n-word shingles, their sketch and bands, staged.
 
     A bit of a sketch is the parity of the shingles that fall on it. Two sketches differ in no more bits than the sets
     in shingles, so they tell for certain that two texts are too far apart, and never turn away a similar one.
@@ -97,7 +113,7 @@ def profiles(docs: DataFrame, n: int = 5) -> DataFrame:
 
     def run(batches):
         for batch in sliced(batches):
-            fps, sizes, sketches = [], [], []
+            fps, sizes, sketches, bands = [], [], [], []
             for text in batch.column(1):
                 words, sets = _hashed((text.as_py() or "").encode().translate(LOWER).split(), n)
                 set_bits = np.unpackbits(words.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
@@ -105,11 +121,13 @@ def profiles(docs: DataFrame, n: int = 5) -> DataFrame:
                 sizes.append(len(sets))
                 spread = np.bincount((sets >> np.uint64(55)).astype(np.int64), minlength=64 * SKETCH) & 1
                 sketches.append(np.packbits(spread.astype(np.uint8)).tobytes())
-            own = [batch.column(0).cast(pa.int64()), batch.column(2), pa.array(fps, pa.int64()), pa.array(sizes, pa.int64()), pa.array(sketches, pa.binary())]
-            yield pa.RecordBatch.from_arrays(own, names=["doc_id", "text_hash", "fp", "size", "sketch"])
+                bands.append(_bands(sets))
+            own = [batch.column(0).cast(pa.int64()), batch.column(2), pa.array(fps, pa.int64()), pa.array(sizes, pa.int64())]
+            own += [pa.array(sketches, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(own, names=["doc_id", "text_hash", "fp", "size", "sketch", "bands"])
 
     rows = docs.select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash"))
-    return stage(rows.mapInArrow(run, "doc_id long, text_hash long, fp long, size long, sketch binary"), "near_profiles")
+    return stage(rows.mapInArrow(run, "doc_id long, text_hash long, fp long, size long, sketch binary, bands array<long>"), "near_profiles")
 
 
 def segments(m: int) -> list[tuple[int, int]]:
@@ -290,7 +308,7 @@ def neighbours(points: DataFrame, t: int, m: int) -> DataFrame:
     )
 
     def run(batches):
-        for a, b, d in _by_key(batches, lambda fps, ids: list(_nearest(fps.view(np.uint64), ids, t))):
+        for a, b, d in _by_key(batches, lambda keys, fps, ids: _nearest(fps.view(np.uint64), ids, t)):
             yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(d.astype(np.int32))], names=["a", "b", "d"])
 
     return rows.repartition("key").sortWithinPartitions("key", "id").mapInArrow(run, "a long, b long, d int")
@@ -305,7 +323,7 @@ def _by_key(batches, use):
             held = new if held is None else [np.concatenate(x) for x in zip(held, new, strict=True)]
         if held is None or not len(held[0]):
             continue
-        keys, *rest = held
+        keys = held[0]
         heads = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
         ends = np.append(heads[1:], len(keys))
         # The last run may go on in the next batch.
@@ -313,7 +331,7 @@ def _by_key(batches, use):
         many = np.flatnonzero(ends[:whole] - heads[:whole] > 1)
         found, rows = [], 0
         for k in many.tolist():
-            for x in use(*(c[heads[k] : ends[k]] for c in rest)):
+            for x in use(*(c[heads[k] : ends[k]] for c in held)):
                 found.append(x)
                 rows += len(x[0])
                 if rows > 1 << 16:
@@ -336,39 +354,63 @@ def _with_end(batches):
     yield None
 
 
-def _remaining(fps, ids, roots, sizes, sketches, t: int, least: float):
-    """Pairs of a bucket that no link joins yet and that may be similar enough. Works in strips."""
-    if (roots == roots[0]).all():
-        return
-    wide = max(1, min(256, (1 << 21) // len(ids)))
+def _strips(keys, fps, sizes, sketches, t: int, least: float, differ):
+    """Pairs (a, b, distance of sketches) of a bucket that differ() allows and that may be similar enough, in strips.
+
+    Each pair comes once, in the strip of the later one. In a bucket of a chain only pairs within t bits count.
+    """
+    wide = max(1, min(256, (1 << 21) // len(fps)))
     far = (1 - least) / (1 + least)
-    for at in range(0, len(ids), wide):
-        part = slice(at, at + wide)
-        open_ = roots[part, None] != roots[None, :]
-        open_ &= np.bitwise_count(fps[part, None] ^ fps[None, :]) <= t
-        open_ &= np.minimum(sizes[part, None], sizes[None, :]) >= least * np.maximum(sizes[part, None], sizes[None, :]) - 1e-6
-        one, other = np.nonzero(open_)
+    for at in range(0, len(fps), wide):
+        to = min(at + wide, len(fps))
+        part, before = slice(at, to), slice(0, to)
+        ok = differ(part, before) & (np.arange(at, to)[:, None] > np.arange(to)[None, :])
+        if keys[0] >= 0:
+            ok &= np.bitwise_count(fps[part, None] ^ fps[None, before]) <= t
+        ok &= np.minimum(sizes[part, None], sizes[None, before]) >= least * np.maximum(sizes[part, None], sizes[None, before]) - 1e-6
+        one, other = np.nonzero(ok)
         one += at
-        one, other = (x[one < other] for x in (one, other))
         for k in range(0, len(one), 1 << 16):
             a, b = one[k : k + (1 << 16)], other[k : k + (1 << 16)]
             apart = np.bitwise_count(sketches[a] ^ sketches[b]).sum(1, dtype=np.int64)
             near = apart <= far * (sizes[a] + sizes[b]) + 1e-6
             if near.any():
-                yield ids[a[near]], ids[b[near]]
+                yield a[near], b[near], apart[near]
+
+
+def _some(keys, fps, ids, roots, sizes, sketches, t: int, least: float):
+    """For each text of a bucket the earlier and the later one with the nearest sketch, if they may be similar enough."""
+    best = np.full((2, len(ids)), 1 << 40)
+    whom = np.zeros((2, len(ids)), np.int64)
+    every = lambda part, before: np.ones((part.stop - part.start, before.stop), bool)
+    for a, b, apart in _strips(keys, fps, sizes, sketches, t, least, every):
+        for side, (x, y) in enumerate(((a, b), (b, a))):
+            order = np.lexsort((y, apart, x))
+            own, first = np.unique(x[order], return_index=True)
+            d, to = apart[order][first], y[order][first]
+            better = d < best[side, own]
+            best[side, own[better]], whom[side, own[better]] = d[better], to[better]
+    for side in (0, 1):
+        has = np.flatnonzero(best[side] < 1 << 40)
+        if len(has):
+            yield np.minimum(ids[has], ids[whom[side, has]]), np.maximum(ids[has], ids[whom[side, has]])
 
 
-def remaining(points: DataFrame, t: int, m: int, least: float) -> DataFrame:
-    """(u, v), u < v, repeated: all pairs within t of different roots, without those whose sets are surely too far apart.
+def _remaining(keys, fps, ids, roots, sizes, sketches, t: int, least: float):
+    """All pairs of a bucket that no link joins yet and that may be similar enough."""
+    if (roots == roots[0]).all():
+        return
+    differ = lambda part, before: roots[part, None] != roots[None, before]
+    for a, b, _ in _strips(keys, fps, sizes, sketches, t, least, differ):
+        yield ids[b], ids[a]
 
-    points has fp, id, root, size and sketch.
-    """
-    store, _ = chain_keys(F.col("fp"), t, m)
-    keys = F.transform(store, lambda k: F.shiftleft(k["chain"].cast("long"), 48) + k["key"])
+
+def bucket_pairs(points: DataFrame, keys: Column, find, t: int, least: float) -> DataFrame:
+    """(u, v), u < v, repeated: what find gives for each key's texts. points has fp, id, root, size and sketch."""
     rows = points.select(F.explode(keys).alias("key"), "fp", "id", "root", "size", "sketch")
 
     def run(batches):
-        use = lambda fps, ids, *rest: _remaining(fps.view(np.uint64), ids, *rest, t, least)
+        use = lambda keys, fps, *rest: find(keys, fps.view(np.uint64), *rest, t, least)
         for u, v in _by_key(batches, use):
             yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], names=["u", "v"])
 
@@ -381,23 +423,25 @@ def one_of_each(docs: DataFrame, t: int = 6, m: int = 7, n: int = 5, least: floa
     Rows without a doc_id stay. Rows that repeat a doc_id are copies, the first of them stays.
     """
     named = docs.where(F.col("doc_id").isNotNull())
-    own = F.min(F.struct("doc_id", "size", "sketch")).alias("own")
+    own = F.min(F.struct("doc_id", "size", "sketch", "bands")).alias("own")
     texts = stage(
-        profiles(named, n).groupBy("fp", "text_hash").agg(own).select("fp", F.col("own.doc_id").alias("id"), "own.size", "own.sketch"), "near_texts"
+        profiles(named, n).groupBy("fp", "text_hash").agg(own).select("fp", F.col("own.doc_id").alias("id"), "own.size", "own.sketch", "own.bands"), "near_texts"
     )
     points = stage(texts.groupBy("fp").agg(F.min("id").alias("id")), "near_points")
     # First the links that join most of a group, as many as its texts.
     chosen = neighbours(points, t, m).groupBy("a").agg(F.min(F.struct("d", "b")).alias("near"), F.min("b").alias("low"))
     pairs = chosen.select("a", F.col("near.b").alias("b")).unionByName(chosen.select("a", F.col("low").alias("b")))
     same = texts.join(points.select("fp", F.col("id").alias("low")), "fp").where("id <> low").select(F.col("id").alias("a"), F.col("low").alias("b"))
-    wanted = stage(
-        pairs.unionByName(same).select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct(), "near_pairs"
-    )
+    netted = pairs.unionByName(same).select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v"))
+    some = bucket_pairs(texts.withColumn("root", F.col("id")), F.col("bands"), _some, t, least)
+    wanted = stage(netted.unionByName(some).distinct(), "near_pairs")
     sure = stage(alike(named, wanted, n, least), "near_sure")
     roots = connect(sure).where("node <> root")
     # Then every other pair of the net whose texts aren't joined yet.
     placed = texts.join(roots.select(F.col("node").alias("id"), "root"), "id", "left").withColumn("root", F.coalesce("root", "id"))
-    rest = stage(remaining(placed, t, m, least).distinct().join(wanted, ["u", "v"], "left_anti"), "near_rest")
+    chains = F.transform(chain_keys(F.col("fp"), t, m)[0], lambda k: F.shiftleft(k["chain"].cast("long"), 48) + k["key"])
+    every = bucket_pairs(placed, F.concat(chains, "bands"), _remaining, t, least)
+    rest = stage(every.distinct().join(wanted, ["u", "v"], "left_anti"), "near_rest")
     roots = connect(sure.unionByName(alike(named, rest, n, least))).where("node <> root")
     # A text stays if no link leads to a smaller one; its first document stands for it.
     stays = texts.join(roots.select(F.col("node").alias("id")), "id", "left_anti").select(F.col("id").alias("doc_id"))

@@ -56,3 +56,18 @@ def test_profiles(spark):
     for r in simhash.profiles(df).collect():
         assert r.fp % 2**64 == simhash.fingerprint(docs[r.doc_id], 1, once=True)
         assert r.size == len(set(simhash.shingles(docs[r.doc_id], 5)))
+
+
+def test_cut_and_extended_copies_are_found(spark):
+    rnd = random.Random(4)
+    rows = []
+    for _ in range(60):
+        words = text(rnd, rnd.randint(100, 600))
+        extra = [f"x{rnd.randrange(3000)}" for _ in words]
+        for share in (0.02, 0.08, 0.15, 0.19, 0.3):
+            part = int(share * len(words))
+            rows.append(rnd.choice([words[: len(words) - part], words + extra[:part], words[part:]]))
+    rnd.shuffle(rows)
+    docs = {k: " ".join(x) for k, x in enumerate(rows)}
+    df = spark.createDataFrame(list(docs.items()), "doc_id long, text string").repartition(3)
+    assert sorted(r.doc_id for r in simhash.one_of_each(df).collect()) == brute.kept_of_copies(docs)
