@@ -1,8 +1,9 @@
 r"""Personal data and the terms that give it away.
 
-Direct identifiers are found by pattern, kind by kind. Then information theory widens the net: the terms that stand
-near an identifier are counted over the corpus, and a term whose pointwise mutual information with the identifier
-reaches half of the identifier's own information content discloses it and is removed as well:
+Direct identifiers are found by pattern, kind by kind. Then information theory widens the net: the terms of the
+documents that have an identifier are counted over the corpus, and a term whose pointwise mutual information with the
+identifier reaches half of the identifier's own information content discloses it. Wherever it stands in a document that
+has the identifier, it is removed as well:
 
     PMI(term; entity) >= 1/2 IC(entity)   <=>   N * c(term, entity)^2 >= c(term)^2 * c(entity)
 
@@ -33,7 +34,6 @@ PATTERNS = {
 }
 #: A text without this has no match of the kind.
 NEEDS = {"email": "@", "ip": ".", "phone": "+"}
-CONTEXT = 64
 SUPPORT = 3
 TERM = r"\p{L}{3,}"
 #: Rows up to which a staged table is broadcast.
@@ -97,11 +97,12 @@ def entity(kind: str, match: Column) -> Column:
     return F.concat(F.lit(f"{kind}:"), match if kind == "ip" else _digits(match))
 
 
-SPAN = "array<struct<kind:string,start:bigint,end:bigint,entity:string,left:string,right:string>>"
+SPAN = "array<struct<kind:string,start:bigint,end:bigint,entity:string>>"
+KEY = ["text_hash", "n_chars"]
 
 
 def base_spans(text: Column, kind: str) -> Column:
-    """The kind's spans, by start, with what they stand for and the text around each."""
+    """The kind's spans, by start, with what they stand for."""
     pattern = F.lit(PATTERNS[kind])
     parts = F.struct(
         F.split(text, PATTERNS[kind], -1).alias("gaps"),
@@ -119,8 +120,6 @@ def base_spans(text: Column, kind: str) -> Column:
             F.arrays_zip(
                 starts.alias("start"),
                 p["hits"].alias("hit"),
-                F.slice(p["gaps"], 1, F.size(p["hits"])).alias("left"),
-                F.slice(p["gaps"], 2, F.size(p["hits"]) + 1).alias("right"),
             ),
             lambda z: F.transform(
                 F.filter(z, lambda x: valid(kind, x["hit"])),
@@ -129,8 +128,6 @@ def base_spans(text: Column, kind: str) -> Column:
                     x["start"].alias("start"),
                     (x["start"] + F.length(x["hit"])).alias("end"),
                     entity(kind, x["hit"]).alias("entity"),
-                    F.substring(x["left"], -(CONTEXT + 1), CONTEXT + 1).alias("left"),
-                    F.substring(x["right"], 1, CONTEXT + 1).alias("right"),
                 ),
             ),
         )
@@ -142,41 +139,27 @@ def base_spans(text: Column, kind: str) -> Column:
     return F.coalesce(found, none)
 
 
-def _terms(context: Column, start: Column, cut: str) -> Column:
-    """Terms of a short text with their places; one that the text's edge may have cut is left out."""
-    text = F.regexp_replace(context, cut, "")
-    shift = start + (F.length(context) - F.length(text) if cut.startswith("^") else F.lit(0))
+def _words(text: Column) -> Column:
+    return F.array_distinct(F.transform(F.regexp_extract_all(text, F.lit(TERM), F.lit(0)), F.lower))
+
+
+def places(text: Column, terms: Column) -> Column:
+    """(start, end) of every occurrence of the terms."""
     parts = F.struct(F.split(text, TERM, -1).alias("gaps"), F.regexp_extract_all(text, F.lit(TERM), F.lit(0)).alias("hits"))
 
     def placed(p: Column) -> Column:
         gaps = F.slice(p["gaps"], 1, F.size(p["hits"]))
         steps = F.zip_with(gaps, p["hits"], lambda g, h: (F.length(g) + F.length(h)).cast("bigint"))
-        return F.zip_with(
+        every = F.zip_with(
             F.zip_with(_before(steps), gaps, lambda b, g: b + F.length(g)),
             p["hits"],
-            lambda s, h: F.struct(
-                F.lower(h).alias("term"), (shift + s).alias("start"), (shift + s + F.length(h)).alias("end")
-            ),
-        )
-
-    return _let(parts, placed)
-
-
-def near_terms(spans: Column) -> Column:
-    """(entity, term, start, end) for the terms around each span that no span overlaps."""
-
-    def around(s: Column) -> Column:
-        left_start = s["start"] - F.length(s["left"])
-        both = F.concat(
-            _terms(s["left"], left_start, r"^\p{L}*"),
-            _terms(s["right"], s["end"], r"\p{L}*$"),
+            lambda s, h: F.struct(F.lower(h).alias("term"), s.alias("start"), (s + F.length(h)).alias("end")),
         )
         return F.transform(
-            both, lambda t: F.struct(s["entity"].alias("entity"), t["term"], t["start"].alias("start"), t["end"].alias("end"))
+            F.filter(every, lambda t: F.array_contains(terms, t["term"])), lambda t: F.struct(t["start"].alias("start"), t["end"].alias("end"))
         )
 
-    free = lambda t: ~F.exists(spans, lambda s: (s["start"] < t["end"]) & (t["start"] < s["end"]))
-    return F.filter(F.flatten(F.transform(spans, around)), free)
+    return _let(parts, placed)
 
 
 def _joined(spans: Column) -> Column:
@@ -190,54 +173,58 @@ def _limited(df: DataFrame, small: int) -> DataFrame:
     return F.broadcast(df) if df.count() <= small else df
 
 
-def disclosing_pairs(docs: DataFrame, found: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataFrame:
-    """(entity, term) pairs over the disclosure threshold. found has a row per document with spans and near."""
-    held = found.where(F.size("near") > 0)
+def _keyed(docs: DataFrame) -> DataFrame:
+    text = F.coalesce(F.col("text"), F.lit(""))
+    return docs.select(F.xxhash64(text).alias("text_hash"), F.length(text).alias("n_chars"), text.alias("text"))
+
+
+def disclosures(docs: DataFrame, found: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataFrame:
+    """For each text that has some, by its key, the places of the terms that disclose one of its entities.
+
+    Equal texts are counted as documents, but looked at once.
+    """
     total = F.lit(float(found.count()))
     square = lambda c: F.col(c).cast("double") * F.col(c)
-    entities = (
-        found.where(F.size("spans") > 0)
-        .select(F.explode(F.array_distinct(F.transform("spans", lambda s: s["entity"]))).alias("entity"))
-        .groupBy("entity")
-        .agg(F.count(F.lit(1)).alias("with_entity"))
-    )
-    # A term is in at least as many documents as have it near an entity: pairs that fail by this bound need no count.
-    beside = (
-        held.select(F.explode(F.array_distinct(F.transform("near", lambda t: t["term"]))).alias("term"))
-        .groupBy("term")
-        .agg(F.count(F.lit(1)).alias("beside"))
+    each = found.where(F.size("spans") > 0).select(*KEY, F.explode(F.array_distinct(F.transform("spans", lambda s: s["entity"]))).alias("entity"))
+    # A pair is in no more documents than its entity or its term: what is too rare for the support needs no pairs.
+    often = stage(each.groupBy("entity").agg(F.count(F.lit(1)).alias("with_entity")).where(F.col("with_entity") >= support), "pii_entities")
+    owned = stage(
+        each.join(_limited(often, small), "entity").groupBy(*KEY, "entity", "with_entity").agg(F.count(F.lit(1)).alias("copies")), "pii_owned"
     )
+    holders = stage(owned.select(*KEY).distinct(), "pii_holders")
+    texts = stage(_keyed(docs).join(_limited(holders, small), KEY).groupBy(*KEY).agg(F.first("text").alias("text")), "pii_texts")
+    terms = stage(texts.select(*KEY, F.explode(_words(F.col("text"))).alias("term")), "pii_terms")
     counted = (
-        held.select(F.explode(F.array_distinct(F.transform("near", lambda t: F.struct(t["entity"], t["term"])))).alias("p"))
-        .groupBy("p.entity", "p.term")
-        .agg(F.count(F.lit(1)).alias("both"))
-        .where(F.col("both") >= support)
-    )
-    pairs = stage(
-        counted.join(entities, "entity")
-        .join(beside, "term")
-        .where(total * square("both") >= square("beside") * F.col("with_entity"))
-        .drop("beside"),
-        "pii_pairs",
-    )
-    wanted = stage(pairs.select("term").distinct(), "pii_terms")
-    words = F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))
-    terms = (
-        docs.select(F.explode(words).alias("term"))
+        _keyed(docs)
+        .select(F.explode(_words(F.col("text"))).alias("term"))
         .groupBy("term")
         .agg(F.count(F.lit(1)).alias("with_term"))
+        .where(F.col("with_term") >= support)
         # An inner join: a semi join would be pushed below the counting, to every word.
-        .join(_limited(wanted, small), "term")
+        .join(_limited(stage(terms.select("term").distinct(), "pii_wanted"), small), "term")
     )
-    return (
-        pairs.join(terms, "term")
-        .where(total * square("both") >= square("with_term") * F.col("with_entity"))
-        .select("entity", "term")
+    inside = stage(terms.join(_limited(stage(counted, "pii_counted"), small), "term"), "pii_inside")
+    pairs = stage(
+        inside.join(owned, KEY)
+        # both is at most with_entity
+        .where(total * F.col("with_entity") >= square("with_term"))
+        .groupBy("entity", "term", "with_entity", "with_term")
+        .agg(F.sum("copies").alias("both"))
+        .where((F.col("both") >= support) & (total * square("both") >= square("with_term") * F.col("with_entity")))
+        .select("entity", "term"),
+        "pii_disclosing",
     )
+    marked = (
+        inside.select(*KEY, "term")
+        .join(owned.join(_limited(pairs, small), "entity").select(*KEY, "term").distinct(), [*KEY, "term"])
+        .groupBy(*KEY)
+        .agg(F.collect_set("term").alias("terms"))
+    )
+    return stage(texts.join(marked, KEY).select(*KEY, places(F.col("text"), F.col("terms")).alias("terms")), "pii_places")
 
 
 def scan(docs: DataFrame) -> DataFrame:
-    """Spans of the four kinds and the terms near them, per document, staged."""
+    """Spans of the four kinds, per document, staged."""
     text = F.coalesce(F.col("text"), F.lit(""))
     by_kind = docs.select("doc_id", text.alias("text")).select(
         "doc_id",
@@ -252,40 +239,24 @@ def scan(docs: DataFrame) -> DataFrame:
         *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS],
         F.concat(*KINDS).alias("spans"),
     )
-    plain = lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), s["entity"].alias("entity"))
-    none = F.array().cast("array<struct<entity:string,term:string,start:bigint,end:bigint>>")
-    return stage(
-        narrow.withColumn("near", F.when(F.size("spans") > 0, near_terms(F.col("spans"))).otherwise(none)).withColumn(
-            "spans", F.transform("spans", plain)
-        ),
-        "pii_found",
-    )
+    return stage(narrow, "pii_found")
 
 
 def detect(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataFrame:
     """Per document: counts by kind, the base spans' digest, all spans, and the spans as an array."""
     found = scan(docs)
-    pairs = stage(disclosing_pairs(docs, found, support, small), "pii_disclosing")
-    key = ["text_hash", "n_chars"]
-    # Equal texts have equal spans: one copy of each text is widened.
-    extra = stage(
-        found.where(F.size("near") > 0)
-        .groupBy(*key)
-        .agg(F.first("near").alias("near"))
-        .select(*key, F.explode("near").alias("t"))
-        .select(*key, "t.entity", "t.term", "t.start", "t.end")
-        .join(_limited(pairs, small), ["entity", "term"], "left_semi")
-        .groupBy(*key)
-        .agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("terms")),
-        "pii_extra",
-    )
+    key = KEY
+    extra = disclosures(docs, found, support, small)
+    if (extra.agg(F.sum(F.size("terms"))).first()[0] or 0) <= small:
+        extra = F.broadcast(extra)
+    free = lambda t: ~F.exists("spans", lambda s: (s["start"] < t["end"]) & (t["start"] < s["end"]))
     named = F.transform(
-        F.coalesce("terms", F.array().cast("array<struct<start:bigint,end:bigint>>")),
+        F.filter(F.coalesce("terms", F.array().cast("array<struct<start:bigint,end:bigint>>")), free),
         lambda t: F.struct(F.lit("term").alias("kind"), t["start"].alias("start"), t["end"].alias("end")),
     )
     base = F.transform("spans", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
     return (
-        found.join(_limited(extra, small), key, "left")
+        found.join(extra, key, "left")
         .withColumn("base", base)
         .withColumn("all", F.concat("base", named))
         .select(
