@@ -1,18 +1,13 @@
 """Token ids in files, by an adaptive context-mixing range coder.
 
-Ids are cut into blocks of 2048 that are modelled anew and checked by themselves. Three predictions, the id that last
-followed the same two ids (order 2), the one that last followed the same id (order 1) and the most persistent id of the
-block (order 0), share the range with a fixed law over all ids; how much each gets depends on how often it was right in
-its context. One step of a carry-less range coder writes an id.
+Texts become ids by the tokenizers library (`pieces`), and ids go into blocks that are modelled anew, coded and checked by
+themselves (`rangecoder`).
 
-Blocks don't depend on each other, so a task codes thousands of them side by side: one numpy operation does the same
-step of all. Coder and decoder run the same model.
-
-File layout: magic, then groups of blocks, then the documents' ids and lengths, then a footer with their places.
+File layout: magic, then blocks, then the documents' ids and lengths, then a footer with the places of the blocks.
 
 Defined results: a null text counts as empty, and so does an empty one: its only id is the end id 0; rows with equal
 doc_ids stand in the order of a hash of their texts; null doc_ids come first; an empty table gives no file and an empty result;
-extra columns are ignored.
+extra columns are ignored; a tokenizer with more than 65,536 ids is refused.
 """
 
 from __future__ import annotations
@@ -21,356 +16,127 @@ import re
 import struct
 import uuid
 import zlib
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from planpress.llm.pieces import encoder_of
+from planpress.llm.rangecoder import LANES, STEPS, decode_block, encode_block
 from planpress.llm.warc import open_store
 from planpress.session import scratch, stage
 
-MAGIC = b"PPIDS1\0\0"
-VOCABULARY = 50257
+MAGIC = b"PPIDS2\0\0"
 END_ID = 0
-BLOCK = 2048
-#: Blocks that are coded side by side: 2048 * 2048 ids, about 40 MB of model.
-LANES = 2048
-
-_BITS = 28
-_TOP, _LEAST = np.uint64(1 << 48), np.uint64(1 << 32)
-_ONE1, _ONE2 = 1024, 4096  # slots of the order-1 and order-2 tables of a block
-_U = np.uint64
-
-
-def fixed_law(vocabulary: int = VOCABULARY) -> np.ndarray:
-    """Cumulative counts over 2^20: ids come in order of merging, so early ones are more frequent."""
-    weight = 1.0 / (np.arange(vocabulary) + 300.0)
-    counts = np.maximum(1, (weight / weight.sum() * ((1 << 20) - vocabulary)).astype(np.int64) + 1)
-    counts[0] += (1 << 20) - counts.sum()
-    return np.concatenate([[0], np.cumsum(counts)]).astype(np.uint64)
-
-
-#: What predictions share of the whole 2^28; the rest leaves every id of the fixed law at least one part.
-_BUDGET = np.uint64((1 << _BITS) - (1 << 20))
-#: Shares in 1/1024 by confidence 0 to 7: order 2, then of what is left order 1, then order 0.
-_SHARE = (np.array([0.02, 0.45, 0.7, 0.82, 0.9, 0.94, 0.96, 0.975]) * (1 << 10)).astype(np.uint64)
-_SHARE0 = (np.array([0.01, 0.03, 0.05, 0.08, 0.1, 0.12, 0.14, 0.16]) * (1 << 10)).astype(np.uint64)
-
-
-class Model:
-    """The predictions of many blocks at once."""
-
-    def __init__(self, lanes: int):
-        self.rows = np.arange(lanes)
-        self.base1, self.base2 = self.rows * _ONE1, self.rows * _ONE2
-        # An entry holds id * 8 + confidence.
-        self.table1 = np.zeros(lanes * _ONE1, dtype=np.int32)
-        self.table2 = np.zeros(lanes * _ONE2, dtype=np.int32)
-        self.zero = np.zeros(lanes, dtype=np.int32)
-        self.last = np.zeros(lanes, dtype=np.int64)
-        self.last2 = np.zeros(lanes, dtype=np.int64)
-
-    def predict(self, n: int):
-        """Predicted ids and the ends of their shares, for the first n lanes."""
-        self.at1 = self.base1[:n] + (self.last[:n] * 0x9E3B >> 4 & (_ONE1 - 1))
-        self.at2 = self.base2[:n] + ((self.last[:n] * 0x9E3B + self.last2[:n] * 0x5F35) >> 3 & (_ONE2 - 1))
-        self.e1, self.e2, self.e0 = self.table1[self.at1], self.table2[self.at2], self.zero[:n]
-        end2 = (_BUDGET >> _U(10)) * _SHARE[self.e2 & 7]
-        end1 = end2 + ((_BUDGET - end2) >> _U(10)) * _SHARE[self.e1 & 7]
-        end0 = end1 + ((_BUDGET - end1) >> _U(10)) * _SHARE0[self.e0 & 7]
-        return self.e2 >> 3, self.e1 >> 3, self.e0 >> 3, end2, end1, end0
-
-    def update(self, ids: np.ndarray) -> None:
-        n = len(ids)
-        ids = ids.astype(np.int32)
-        for table, at, entry in ((self.table1, self.at1, self.e1), (self.table2, self.at2, self.e2)):
-            table[at] = _next_entry(entry, ids)
-        self.zero[:n] = _next_entry(self.e0, ids)
-        self.last2[:n] = self.last[:n]
-        self.last[:n] = ids
-
-
-def _next_entry(entry: np.ndarray, ids: np.ndarray) -> np.ndarray:
-    """Right: more confident. Wrong: less, and replaced once there is little left."""
-    trust = entry & 7
-    right = entry >> 3 == ids
-    weak = trust <= 1
-    return np.where(right, entry + (trust < 7), np.where(weak, ids * 8 + 1, entry - (trust + 1 >> 1)))
-
-
-def _interval(model_out, ids: np.ndarray, law: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Start and size of an id's part of 2^28. The first prediction that is right takes it."""
-    p2, p1, p0, end2, end1, end0 = model_out
-    is2, is1, is0 = p2 == ids, p1 == ids, p0 == ids
-    rest = _U(1 << _BITS) - end0
-    low = end0 + (law[ids] * rest >> _U(20))
-    high = end0 + (law[ids + 1] * rest >> _U(20))
-    zero = np.zeros_like(end2)
-    start = np.where(is2, zero, np.where(is1, end2, np.where(is0, end1, low)))
-    stop = np.where(is2, end2, np.where(is1, end1, np.where(is0, end0, high)))
-    return start, stop - start
-
-
-def encode_blocks(ids: np.ndarray) -> list[bytes]:
-    """One byte string for each block of 2048 ids (the last may be shorter)."""
-    law = fixed_law()
-    blocks = -(-len(ids) // BLOCK)
-    padded = np.zeros(blocks * BLOCK, dtype=np.uint16)
-    padded[: len(ids)] = ids
-    grid = np.ascontiguousarray(padded.reshape(blocks, BLOCK).T)
-    tail = len(ids) - (blocks - 1) * BLOCK
-    model = Model(blocks)
-    low, size = np.zeros(blocks, dtype=np.uint64), np.full(blocks, 0xFFFFFFFFFFFFFFFF, dtype=np.uint64)
-    out_lane, out_word = [], []
-
-    def emit(lanes: np.ndarray) -> None:
-        out_lane.append(lanes.astype(np.uint16))
-        out_word.append((low[lanes] >> _U(48)).astype(np.uint16))
-        low[lanes] <<= _U(16)
-        size[lanes] <<= _U(16)
-
-    for step in range(BLOCK):
-        n = blocks if step < tail else blocks - 1
-        if not n:
-            break
-        now = grid[step, :n].astype(np.int64)
-        start, width = _interval(model.predict(n), now, law)
-        unit = size[:n] >> _U(_BITS)
-        low[:n] += unit * start
-        size[:n] = unit * width
-        model.update(now)
-        while True:
-            a, r = low[:n], size[:n]
-            settled = (a ^ (a + r)) < _TOP
-            small = r < _LEAST
-            # Too small and still unsettled: cut the range at the next multiple.
-            stuck = np.flatnonzero(small & ~settled)
-            if len(stuck):
-                size[stuck] = (~low[stuck] + _U(1)) & (_LEAST - _U(1))
-            lanes = np.flatnonzero(settled | small)
-            if not len(lanes):
-                break
-            emit(lanes)
-    for _ in range(4):
-        emit(np.arange(blocks))
-    lane, word = np.concatenate(out_lane), np.concatenate(out_word)
-    order = np.argsort(lane, kind="stable")
-    data = word[order].astype("<u2").tobytes()
-    ends = np.cumsum(np.bincount(lane.astype(np.int64), minlength=blocks)) * 2
-    return [data[a:b] for a, b in zip(np.concatenate([[0], ends[:-1]]), ends, strict=True)]
-
-
-def decode_blocks(parts: list[bytes], total: int) -> np.ndarray:
-    """The ids of the blocks, `total` in all."""
-    law = fixed_law()
-    blocks = len(parts)
-    tail = total - (blocks - 1) * BLOCK
-    sizes = np.fromiter((len(p) // 2 for p in parts), dtype=np.int64, count=blocks)
-    words = np.frombuffer(b"".join(parts) + bytes(16), dtype="<u2").astype(np.uint64)
-    at = np.concatenate([[0], np.cumsum(sizes)[:-1]])
-    last = at + sizes
-    code = np.zeros(blocks, dtype=np.uint64)
-    for k in range(4):
-        code = code << _U(16) | words[at + k]
-    at = at + 4
-    low, size = np.zeros(blocks, dtype=np.uint64), np.full(blocks, 0xFFFFFFFFFFFFFFFF, dtype=np.uint64)
-    grid = np.zeros((BLOCK, blocks), dtype=np.uint16)
-    model = Model(blocks)
-    for step in range(BLOCK):
-        n = blocks if step < tail else blocks - 1
-        if not n:
-            break
-        said = model.predict(n)
-        p2, p1, p0, end2, end1, end0 = said
-        unit = size[:n] >> _U(_BITS)
-        value = np.minimum((code[:n] - low[:n]) // unit, _U((1 << _BITS) - 1))
-        found = np.where(value < end2, p2, np.where(value < end1, p1, p0)).astype(np.int64)
-        lost = np.flatnonzero(value >= end0)
-        if len(lost):
-            rest = _U(1 << _BITS) - end0[lost]
-            inner = value[lost] - end0[lost]
-            guess = np.searchsorted(law, ((inner << _U(20)) // rest), side="right") - 1
-            # Rounding may put the id one further.
-            ahead = (law[np.minimum(guess + 1, VOCABULARY)] * rest >> _U(20)) <= inner
-            found[lost] = guess + ahead
-        start, width = _interval(said, found, law)
-        low[:n] += unit * start
-        size[:n] = unit * width
-        grid[step, :n] = found
-        model.update(found)
-        while True:
-            a, r = low[:n], size[:n]
-            settled = (a ^ (a + r)) < _TOP
-            small = r < _LEAST
-            stuck = np.flatnonzero(small & ~settled)
-            if len(stuck):
-                size[stuck] = (~low[stuck] + _U(1)) & (_LEAST - _U(1))
-            lanes = np.flatnonzero(settled | small)
-            if not len(lanes):
-                break
-            more = np.where(at[lanes] < last[lanes], words[np.minimum(at[lanes], len(words) - 1)], _U(0))
-            code[lanes] = code[lanes] << _U(16) | more
-            at[lanes] += 1
-            low[lanes] <<= _U(16)
-            size[lanes] <<= _U(16)
-    return grid.T.reshape(-1)[:total]
+BLOCK = LANES * STEPS
+#: Bytes of text that are split and merged at once; a longer text goes in parts.
+STRETCH = 4_000_000
+#: No piece crosses from a letter to a space.
+_SAFE = re.compile(r"(?<=[A-Za-z]) ")
 
 
 class IdWriter:
-    """Streams ids into a file; holds one group of blocks at most."""
+    """Streams ids into a file; holds one block at most."""
 
-    def __init__(self, store, path: str, lanes: int = LANES):
-        self.out, self.room = store.open_output_stream(path, compression=None), lanes * BLOCK
+    def __init__(self, store, path: str, block: int = BLOCK):
+        self.out, self.block = store.open_output_stream(path, compression=None), block
         self.out.write(MAGIC)
         self.at, self.held, self.count, self.total = len(MAGIC), [], 0, 0
-        self.groups: list[tuple[int, int]] = []
-        self.docs: list[tuple[int, int, int]] = []
-
-    def add(self, doc_id: int | None, ids: np.ndarray) -> None:
-        self.docs.append((doc_id or 0, doc_id is None, len(ids)))
+        self.places: list[tuple[int, int]] = []
+        self.docs: list[np.ndarray] = []
+
+    def add(self, doc_ids: list[int | None], sizes: np.ndarray, ids: np.ndarray) -> None:
+        """Documents, their numbers of ids, and the ids one after another."""
+        rows = np.empty((len(doc_ids), 3), dtype="<i8")
+        rows[:, 0], rows[:, 1], rows[:, 2] = [d or 0 for d in doc_ids], [d is None for d in doc_ids], sizes
+        self.docs.append(rows)
         self.held.append(ids)
         self.count += len(ids)
         self.total += len(ids)
-        if self.count >= self.room:
-            every = np.concatenate(self.held)
-            while len(every) >= self.room:
-                self._group(every[: self.room])
-                every = every[self.room :]
-            self.held, self.count = [every], len(every)
-
-    def _group(self, ids: np.ndarray) -> None:
-        parts = encode_blocks(ids)
-        heads = []
-        for k, part in enumerate(parts):
-            block = ids[k * BLOCK : (k + 1) * BLOCK]
-            heads.append(struct.pack("<III", len(block), len(part), zlib.crc32(block.astype("<u4").tobytes())))
-        data = struct.pack("<IQ", len(parts), len(ids)) + b"".join(heads) + b"".join(parts)
+        if self.count >= self.block:
+            every, at = np.concatenate(self.held), 0
+            while len(every) - at >= self.block:
+                self._write(every[at : at + self.block])
+                at += self.block
+            self.held, self.count = [every[at:].copy()], len(every) - at
+
+    def _write(self, ids: np.ndarray) -> None:
+        data = encode_block(ids)
         self.out.write(data)
-        self.groups.append((self.at, len(data)))
+        self.places.append((self.at, len(data)))
         self.at += len(data)
 
     def close(self) -> int:
         """Writes what is left and the directory; returns the number of ids."""
         if self.count:
-            self._group(np.concatenate(self.held))
-        docs = np.array(self.docs, dtype="<i8").reshape(-1, 3)
-        index = zstandard.ZstdCompressor(level=3).compress(docs.tobytes()) if len(docs) else b""
-        table = b"".join(struct.pack("<QQ", *g) for g in self.groups)
-        self.out.write(index + table + struct.pack("<QQQ", len(docs), len(index), len(self.groups)) + MAGIC)
+            self._write(np.concatenate(self.held))
+        rows = sum(len(d) for d in self.docs)
+        index = zstandard.ZstdCompressor(level=3).compress(np.concatenate(self.docs).tobytes()) if rows else b""
+        table = b"".join(struct.pack("<QQ", *place) for place in self.places)
+        self.out.write(index + table + struct.pack("<QQQ", rows, len(index), len(self.places)) + MAGIC)
         self.out.close()
         return self.total
 
 
 def read_ids(path: str):
-    """(doc_id, ids) of each document of a file, in order; one group is in memory at a time."""
+    """(doc_id, ids) of each document of a file, in order; a block and a document are in memory at a time."""
     store, inner = open_store(path)
     with store.open_input_file(inner) as f:
         size = f.size()
         f.seek(size - 32)
-        n_docs, index_bytes, n_groups = struct.unpack("<QQQ", f.read(24))
+        n_docs, index_bytes, n_blocks = struct.unpack("<QQQ", f.read(24))
         if f.read(8) != MAGIC:
             raise ValueError(f"{path} is not a file of ids")
-        f.seek(size - 32 - 16 * n_groups - index_bytes)
+        f.seek(size - 32 - 16 * n_blocks - index_bytes)
         index = f.read(index_bytes)
-        groups = [struct.unpack("<QQ", f.read(16)) for _ in range(n_groups)]
+        places = iter([struct.unpack("<QQ", f.read(16)) for _ in range(n_blocks)])
         docs = np.frombuffer(zstandard.ZstdDecompressor().decompress(index), "<i8").reshape(-1, 3) if n_docs else np.zeros((0, 3))
         held, at = np.zeros(0, dtype=np.uint16), 0
-        waiting = iter(groups)
         for doc_id, is_null, n in docs.tolist():
-            while len(held) - at < n:
-                where, length = next(waiting)
+            parts, wanted = [], n
+            while wanted > len(held) - at:
+                parts.append(held[at:])
+                wanted -= len(held) - at
+                where, length = next(places)
                 f.seek(where)
-                held, at = np.concatenate([held[at:], _read_group(f.read(length), path)]), 0
-            yield (None if is_null else doc_id), held[at : at + n]
-            at += n
-
-
-def _read_group(data: bytes, path: str) -> np.ndarray:
-    count, total = struct.unpack_from("<IQ", data)
-    heads = np.frombuffer(data, "<u4", 3 * count, 12).reshape(count, 3)
-    ends = np.cumsum(heads[:, 1].astype(np.int64)) + 12 + 12 * count
-    ids = decode_blocks([data[e - n : e] for e, n in zip(ends, heads[:, 1], strict=True)], total)
-    for k, crc in enumerate(heads[:, 2].tolist()):
-        if zlib.crc32(ids[k * BLOCK : (k + 1) * BLOCK].astype("<u4").tobytes()) != crc:
-            raise ValueError(f"{path}: block {k} of a group is damaged")
-    return ids
-
-
-_INNER_SPACE = re.compile(r"(?!^ )\s|^ ?$")
-_AFTER_SPACE = re.compile(r"(?:^|\s)[ \n]|\s$")
-_AFTER_MARK = re.compile(r"(?:^|[\W_])[.,]")
-_END = np.array([END_ID], dtype="<u2").tobytes()
-
-
-class PieceEncoder:
-    """The library's ids of whole texts, with the ids of pieces kept.
-
-    The library splits texts before it merges, and no split crosses from a character that isn't white space to a space.
-    So a text is cut at such spaces and each different piece is encoded once. Pieces next to other white space stay
-    together.
-    """
-
-    def __init__(self, path: str, keep: int = 250_000):
-        from tokenizers import Tokenizer
-
-        self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
-        self.keep, self.known = keep, {}
-        (self.feed,) = self.library.encode("\n", add_special_tokens=False).ids
-
-    def pieces(self, text: str) -> list[str]:
-        if "\0" in text or _AFTER_SPACE.search(text):
-            return self._spaced(text)
-        cut = text.replace(" ", "\0 ").replace("\n", "\0\n")
-        # A full stop or comma after a letter or digit starts a run of marks of its own.
-        if not _AFTER_MARK.search(text):
-            cut = cut.replace(".", "\0.").replace(",", "\0,")
-        return cut.split("\0")
-
-    @staticmethod
-    def _spaced(text: str) -> list[str]:
-        """Pieces of a text in which white space meets white space: it stays with the word after it."""
-        first, *rest = text.split(" ")
-        joined, held = [], ""
-        for piece in (first, *(" " + x for x in rest)):
-            held += piece
-            if held and not held[-1].isspace():
-                joined.append(held)
-                held = ""
-        return [*joined, held] if held else joined
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        cut = [self.pieces(t) for t in texts]
-        known = self.known
-        if len(known) > self.keep:
-            known.clear()
-        new = list(set().union(*cut).difference(known))
-        # Line feeds stand between pieces: one is split from what surrounds it and has an id of its own.
-        plain = [p for p in new if not _INNER_SPACE.search(p)]
-        other = [p for p in new if _INNER_SPACE.search(p)]
-        for at in range(0, len(plain), 500):
-            part = plain[at : at + 500]
-            ids = np.array(self.library.encode("\n".join([*part, ""]), add_special_tokens=False).ids, dtype="<u2")
-            ends = np.flatnonzero(ids == self.feed)
-            if len(ends) != len(part):
-                raise ValueError("the tokenizer doesn't split at line feeds")
-            start = 0
-            for piece, end in zip(part, ends.tolist(), strict=True):
-                known[piece] = ids[start:end].tobytes()
-                start = end + 1
-        for piece, done in zip(other, self.library.encode_batch(other, add_special_tokens=False), strict=True):
-            known[piece] = np.array(done.ids, dtype="<u2").tobytes()
-        get = known.__getitem__
-        return [np.frombuffer(b"".join([*map(get, pieces), _END]), dtype="<u2") for pieces in cut]
-
-
-@lru_cache(maxsize=2)
-def encoder_of(path: str) -> PieceEncoder:
-    """One encoder for each worker process: tasks that follow find its pieces."""
-    return PieceEncoder(path)
+                try:
+                    held, at = decode_block(f.read(length)), 0
+                except ValueError as damage:
+                    raise ValueError(f"{path}: {damage}, at byte {where}") from None
+            parts.append(held[at : at + wanted])
+            at += wanted
+            yield (None if is_null else doc_id), parts[0] if len(parts) == 1 else np.concatenate(parts)
+
+
+def _stretches(batch: pa.RecordBatch):
+    """Places of rows that are taken together: about STRETCH bytes of text; a longer text is alone."""
+    sizes = pc.binary_length(batch.column(1)).fill_null(0).to_numpy(zero_copy_only=False)
+    start, held = 0, 0
+    for k, size in enumerate(sizes.tolist()):
+        if k > start and held + size > STRETCH:
+            yield start, k
+            start, held = k, 0
+        held += size
+    if len(sizes):
+        yield start, len(sizes)
+
+
+def _encoded(encoder, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Ids of texts with their ends, and the texts' numbers of ids; one very long text is cut where no piece is."""
+    if len(texts) > 1 or len(texts[0].as_py() or "") <= STRETCH:
+        return encoder.encode(texts, END_ID)
+    text, parts, at = texts[0].as_py(), [], 0
+    while at < len(text):
+        cut = _SAFE.search(text, min(at + STRETCH, len(text)))
+        upto = cut.start() if cut else len(text)
+        found, _ = encoder.encode(pa.array([text[at:upto]]), END_ID)
+        parts.append(found if upto == len(text) else found[:-1])
+        at = upto
+    ids = np.concatenate(parts)
+    return ids, np.array([len(ids)])
 
 
 def write_files(docs: DataFrame, folder: str, tokenizer: str, partitions: int | None = None) -> DataFrame:
@@ -387,10 +153,10 @@ def write_files(docs: DataFrame, folder: str, tokenizer: str, partitions: int |
         encoder, writer = encoder_of(tokenizer), None
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1)
-            for at in range(0, len(ids), 512):
+            for start, stop in _stretches(batch):
                 writer = writer or IdWriter(store, f"{root}/{name}")
-                for doc_id, found in zip(ids[at : at + 512], encoder.encode(texts.slice(at, 512).to_pylist()), strict=True):
-                    writer.add(doc_id, found)
+                found, sizes = _encoded(encoder, texts.slice(start, stop - start))
+                writer.add(ids[start:stop], sizes, found)
         if writer:
             yield pa.RecordBatch.from_pydict({"part": pa.array([task.partitionId()], pa.int32()), "file": [name], "n": pa.array([writer.close()], pa.int64())})
 
@@ -420,8 +186,7 @@ def read_files(spark: SparkSession, files: DataFrame, folder: str) -> DataFrame:
     # One row for each file: the files before it are summed in one task.
     upto = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     placed = files.withColumn("before", F.coalesce(F.sum("n").over(upto), F.lit(0))).select("file", "before")
-    n = max(1, files.count())
-    return placed.repartition(n, "file").mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return placed.repartition(max(1, files.count())).mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def round_trip(docs: DataFrame, tokenizer: str, partitions: int | None = None) -> DataFrame:

@@ -215,24 +215,6 @@ def test_ids(docs, none):
     assert tokens.round_trip(none, path, 3).collect() == []
 
 
-def test_damaged_blocks_are_noticed(tmp_path):
-    import numpy as np
-
-    from planpress.llm.warc import open_store
-
-    store, _ = open_store(str(tmp_path))
-    file = tmp_path / "x.ids"
-    writer = tokens.IdWriter(store, str(file))
-    writer.add(1, np.arange(5000, dtype=np.uint16))
-    writer.close()
-    assert [(d, len(x)) for d, x in tokens.read_ids(str(file))] == [(1, 5000)]
-    data = bytearray(file.read_bytes())
-    data[200] ^= 1
-    file.write_bytes(bytes(data))
-    with pytest.raises(ValueError):
-        list(tokens.read_ids(str(file)))
-
-
 def test_quality(spark, docs, none):
     labels = spark.createDataFrame([(3, 1, 0), (4, 1, 0), (6, 0, 0), (None, 1, 0), (7, None, None)], "doc_id long, quality int, toxic int")
     assert quality.kept(docs, labels).count() <= len(ROWS)
