@@ -11,6 +11,7 @@ Defined results: a null text counts as empty and has no ids; equal texts have eq
 
 from __future__ import annotations
 
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -30,7 +31,7 @@ def _values(column: pa.BinaryArray) -> list[bytes]:
 class PieceEncoder:
     """The library's ids of whole texts, with the ids of pieces kept: those of some hundred thousand."""
 
-    def __init__(self, path: str, keep: int = 400_000):
+    def __init__(self, path: str, keep: int = 600_000):
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -95,7 +96,7 @@ class PieceEncoder:
     def _learn(self, new: list[bytes]) -> list[bytes]:
         """Ask the library's model to merge pieces."""
         merge, names = self.library.model.tokenize, self.names
-        found = [np.array([token.id for token in merge(p.decode("latin-1").translate(names))], "<u2").tobytes() for p in new]
+        found = [array("H", [token.id for token in merge(p.decode("latin-1").translate(names))]).tobytes() for p in new]
         self.known.update(zip(new, found, strict=True))
         return found
 
@@ -126,7 +127,7 @@ class PieceEncoder:
         for k, ids in zip(missing, self._learn([kinds[k] for k in missing]), strict=True):
             coded[k] = ids
         sizes = np.fromiter(map(len, coded), dtype=np.int64, count=len(coded)) // 2
-        flat = np.frombuffer(b"".join([*coded, np.array([end_id], "<u2").tobytes()]), dtype="<u2")
+        flat = np.frombuffer(b"".join([*coded, array("H", [end_id]).tobytes()]), dtype=np.uint16)
         # Pieces before the end of each text, then the end id as one more piece.
         upto = np.searchsorted(offsets[:-1], ends[1:])
         which = np.insert(which.astype(np.int64), upto, len(coded))

@@ -19,14 +19,14 @@ import zlib
 import numpy as np
 
 VOCABULARY = 1 << 16
-#: Lanes of a block and steps of a lane at most: a million ids in a block.
-LANES, STEPS = 2048, 512
+#: Lanes of a block and steps of a lane at most: two million ids in a block.
+LANES, STEPS = 4096, 512
 #: Steps between lessons.
 STRIDE = 4
 #: The whole range has 2^28 parts; order 0 counts in 2^18, and the fixed law has the last 2^20 parts.
 _WHOLE, _COUNTS, _LAW = 28, 18, 20
 _NEW = (1 << _WHOLE) - (1 << _LAW)
-_CONTEXTS = 1 << 18
+_CONTEXTS = 1 << 17
 _DIGIT, _TOP = np.uint64(16), np.uint64(44)
 _LEAST = np.uint64(1 << 44)
 _U = np.uint64
