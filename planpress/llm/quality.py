@@ -6,17 +6,23 @@ weight plus a Gumbel number is a document's key, and the k largest keys are kept
 
 The raw model counts every document. The target model counts labelled documents that are good and not toxic, up to a
 documented bound. n-grams are counted once per document, so that a text which repeats itself doesn't look like a
-common one, and a document is judged without its own share of the counts. Ratios that chance explains, by less than z
-standard deviations, are taken as one: most n-grams are rare, and their noise would drown the few that tell. The sum
-over a document's n-grams is divided by the root of their number, so long documents are treated like short ones. z and
-the number k of documents to keep are fitted on the labelled sample: k counts the documents whose log weight is above
-the cut that separates good from bad best.
+common one, and a document is judged without its own share of the counts. Both kinds of evidence count, n-grams that the
+target has too often and too rarely; ratios that chance explains, by less than z standard deviations, are taken as one:
+most n-grams are rare, and their noise would drown the few that tell. The models are set on one scale by the median
+ratio of the n-grams that the target commonly has, so that what both share weighs nothing. A document's log weight is the
+sum over its n-grams, tempered to the noise of `TYPICAL` n-grams: the noise of a sum grows with its root, and a long
+document would otherwise be sampled more sharply than a short one.
+
+The keys' Gumbel numbers have scale one, so documents near the edge are drawn by chance in proportion to their weights.
+The number k of documents to keep is a parameter, as a share of all; by default z and k are fitted on the labelled sample: k is
+the number of documents whose log weight is above the cut that separates good from bad best.
 
 Features are words, pairs of words, beginnings of words, and the shapes of tokens and of pairs of tokens.
 
-Defined results: a null or empty text has no features and log weight zero; repeated rows have equal weights and, as
-copies, equal keys; without labelled good text every document is kept; a document without an id gets its key from its
-text; an empty table gives an empty result; extra columns are kept by `kept_documents` and ignored by `kept`.
+Defined results: a null or empty text has no features and log weight zero; repeated rows have equal weights and keys
+and stay or go together, so that ties at the edge may make the sample larger than k; without labelled good text every
+document is kept; a document without an id gets its key from its text; an empty table gives an empty result; extra
+columns, whatever their names, are kept by `kept_documents` and ignored by `kept`.
 """
 
 from __future__ import annotations
@@ -32,6 +38,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from planpress.llm.names import unused
 from planpress.session import sliced, stage
 
 BUCKETS = 1 << 18
@@ -41,8 +48,12 @@ LABELLED = 50_000
 PRIOR = 1.0
 #: Deviations to choose from.
 DEVIATIONS = (1.5, 2.0, 2.5, 3.0, 3.5, 4.0, 5.0, 6.0)
-#: Log weights are multiplied by this before Gumbel noise is added.
-SHARPNESS = 100.0
+#: n-grams of the document whose log weight is the plain sum.
+TYPICAL = 1000.0
+#: Buckets of a row of counts on their way, and rows that one bucket's counts are spread over first.
+WIDTH, SPREAD = 256, 16
+#: Keys at the edge of the sample that are looked at one by one.
+EDGE = 4096
 SEED = 20
 #: Tokens a task remembers.
 MEMORY = 400_000
@@ -141,9 +152,10 @@ def labelled_sample(labels: DataFrame, bound: int = LABELLED) -> dict[int, bool]
 def count_models(docs: DataFrame, target_ids: set[int], buckets: int = BUCKETS) -> tuple[np.ndarray, np.ndarray]:
     """Counts of raw and target n-grams: `buckets` numbers each, whatever the input."""
     shared = docs.sparkSession.sparkContext.broadcast(target_ids)
-    width = 4096
 
     def run(batches):
+        from pyspark import TaskContext
+
         features, raw, target = Features(buckets), np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
         for batch in sliced(batches, 64):
             doc, found, _ = features(batch.column(1).to_pylist())
@@ -151,19 +163,30 @@ def count_models(docs: DataFrame, target_ids: set[int], buckets: int = BUCKETS)
             raw += np.bincount(found, minlength=buckets)
             target += np.bincount(found[mine[doc]], minlength=buckets)
         if raw.any():
-            pieces = [(k, raw[k : k + width].tobytes(), target[k : k + width].tobytes()) for k in range(0, buckets, width)]
-            at, a, b = zip(*pieces, strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(a, pa.binary()), pa.array(b, pa.binary())], names=["at", "raw", "target"])
-
-    def add(table: pa.Table) -> pa.Table:
-        sums = [sum(np.frombuffer(x.as_py(), np.int64) for x in table.column(name)).tobytes() for name in ("raw", "target")]
-        return pa.table({"at": table.column("at")[:1], "raw": pa.array(sums[:1], pa.binary()), "target": pa.array(sums[1:], pa.binary())})
-
-    kind = "at int, raw binary, target binary"
+            yield rows_of(TaskContext.get().partitionId() % SPREAD, {k: (raw[k : k + WIDTH], target[k : k + WIDTH]) for k in range(0, buckets, WIDTH)})
+
+    def rows_of(spread: int, sums: dict) -> pa.RecordBatch:
+        columns = [pa.array([k for k in sums], pa.int32()), pa.array([spread] * len(sums), pa.int32())]
+        columns += [pa.array([both[j].tobytes() for both in sums.values()], pa.binary()) for j in (0, 1)]
+        return pa.RecordBatch.from_arrays(columns, names=["at", "spread", "raw", "target"])
+
+    def add(batches):
+        """Sums of what comes by, range by range: at most two numbers a bucket are held."""
+        sums = {}
+        for batch in batches:
+            for at, raw, target in zip(*(batch.column(c).to_pylist() for c in ("at", "raw", "target")), strict=True):
+                mine = sums.setdefault(at, (np.zeros(WIDTH, np.int64), np.zeros(WIDTH, np.int64)))
+                mine[0][:] += np.frombuffer(raw, np.int64)
+                mine[1][:] += np.frombuffer(target, np.int64)
+        if sums:
+            yield rows_of(0, sums)
+
+    kind = "at int, spread int, raw binary, target binary"
     raw, target = np.zeros(buckets, np.int64), np.zeros(buckets, np.int64)
-    for r in docs.select("doc_id", "text").mapInArrow(run, kind).groupBy("at").applyInArrow(add, kind).collect():
-        raw[r["at"] : r["at"] + width] = np.frombuffer(r["raw"], np.int64)
-        target[r["at"] : r["at"] + width] = np.frombuffer(r["target"], np.int64)
+    parts = docs.select("doc_id", "text").mapInArrow(run, kind)
+    for r in parts.repartition("at", "spread").mapInArrow(add, kind).repartition("at").mapInArrow(add, kind).collect():
+        raw[r["at"] : r["at"] + WIDTH] = np.frombuffer(r["raw"], np.int64)
+        target[r["at"] : r["at"] + WIDTH] = np.frombuffer(r["target"], np.int64)
     return raw, target
 
 
@@ -200,12 +223,12 @@ class Judge:
         apart = (expected - seen) / np.sqrt(expected + 1)
         worth = times * np.log((seen + PRIOR) / (expected + PRIOR))
         sizes = np.bincount(doc, weights=times, minlength=len(texts))
-        sums = [np.bincount(doc, weights=np.where(apart > z, worth, 0.0), minlength=len(texts)) for z in self.z]
-        return np.stack(sums, axis=1) / np.sqrt(sizes + 25)[:, None], sizes.astype(np.int64)
+        sums = [np.bincount(doc, weights=np.where(np.abs(apart) > z, worth, 0.0), minlength=len(texts)) for z in self.z]
+        return np.stack(sums, axis=1) / np.sqrt((sizes + 25) / TYPICAL)[:, None], sizes.astype(np.int64)
 
 
-def weights(docs: DataFrame, judge: Judge) -> DataFrame:
-    """docs with log_weight (of the judge's first z) and n_features."""
+def weights(docs: DataFrame, judge: Judge, names: tuple[str, str] = ("log_weight", "n_features")) -> DataFrame:
+    """docs with two more columns, named by `names`: log weights (of the judge's first z) and numbers of n-grams."""
     shared = docs.sparkSession.sparkContext.broadcast(judge)
     at, key = docs.columns.index("text"), docs.columns.index("doc_id")
 
@@ -215,10 +238,10 @@ def weights(docs: DataFrame, judge: Judge) -> DataFrame:
             found, sizes = shared.value(features, batch.column(key).to_pylist(), batch.column(at).to_pylist())
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns, pa.array(np.ascontiguousarray(found[:, 0])), pa.array(sizes)],
-                names=[*batch.schema.names, "log_weight", "n_features"],
+                names=[*batch.schema.names, *names],
             )
 
-    more = [T.StructField("log_weight", T.DoubleType()), T.StructField("n_features", T.LongType())]
+    more = [T.StructField(names[0], T.DoubleType()), T.StructField(names[1], T.LongType())]
     return docs.mapInArrow(run, T.StructType([*docs.schema.fields, *more]))
 
 
@@ -238,25 +261,36 @@ def best_cut(scores: list[tuple[float, bool]]) -> tuple[float, float]:
     return float(cuts[best]), float(lost[best] + let[best])
 
 
-def top_k(scored: DataFrame, k: int, step: float = 1 / 64) -> DataFrame:
-    """The k rows with the largest keys, exactly: whole bins of keys first, then a part of the bin at the edge.
+def least_key(scored: DataFrame, key: str, k: int, bins: int = 4096) -> float | None:
+    """The k-th largest key; None where there are no more than k.
 
-    Bins are counted, so no more than a few thousand rows come to the driver; only the bin at the edge is ordered, by
-    key and then by identity.
+    Rows are counted in bins, then those of the bin at the edge in finer ones, until few different keys are left to look
+    at: nothing is sorted, and what comes to the driver doesn't grow with the rows.
     """
-    span = 4096
-    binned = scored.withColumn("__bin", F.floor(F.least(F.greatest(F.col("key"), F.lit(-span * 1.0)), F.lit(span * 1.0)) / step))
-    kept, edge, left = 0, None, 0
-    for r in sorted(binned.groupBy("__bin").agg(F.count(F.lit(1)).alias("n")).collect(), key=lambda r: -r["__bin"]):
-        if kept + r.n > k:
-            edge, left = r["__bin"], k - kept
-            break
-        kept += r.n
-    if edge is None:
-        return binned.drop("__bin")
-    above = binned.where(F.col("__bin") > edge).drop("__bin")
-    part = binned.where(F.col("__bin") == edge).orderBy(F.col("key").desc(), "doc_id").limit(left).drop("__bin")
-    return above.unionByName(part)
+    left, rows, whole = k, scored.select(F.col(key).alias("key")), True
+    while True:
+        ends = rows.agg(F.min("key").alias("low"), F.max("key").alias("high"), F.count("key").alias("n")).first()
+        if ends.n <= left:
+            return None if whole else ends.low
+        if ends.low == ends.high:
+            return ends.low
+        if ends.n <= EDGE:
+            return sorted((r.key for r in rows.collect()), reverse=True)[left - 1]
+        width = (ends.high - ends.low) / bins
+        found = F.floor((F.col("key") - ends.low) / width)
+        for r in sorted(rows.groupBy(found.alias("bin")).count().collect(), key=lambda r: -r["bin"]):
+            if r["count"] >= left:
+                break
+            left -= r["count"]
+        rows, whole = rows.where(found == r["bin"]), False
+
+
+def top_k(scored: DataFrame, k: int, key: str = "key") -> DataFrame:
+    """The rows with the k largest keys, and any that tie with the last of them."""
+    if k <= 0:
+        return scored.limit(0)
+    least = least_key(scored, key, k)
+    return scored if least is None else scored.where(F.col(key) >= least)
 
 
 def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, buckets: int = BUCKETS) -> tuple[Judge, float]:
@@ -284,17 +318,23 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, buckets: int
     return judge, cut
 
 
-def kept(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, sharpness: float = SHARPNESS, seed: int = SEED) -> DataFrame:
-    """The resampled documents, with log_weight, n_features and key."""
+def _sampled(docs: DataFrame, labels: DataFrame, bound: int, share: float | None, seed: int, names: list[str], columns: list) -> DataFrame:
+    """The sample of docs with its log weights, numbers of n-grams and keys under these names; `columns` are staged."""
+    weight, features, key = names
     judge, cut = fit(docs, labels, bound)
-    scored = weights(docs, judge).withColumn("key", sharpness * F.col("log_weight") + gumbel(F.col("doc_id"), F.col("text"), seed))
-    narrow = stage(scored.select("doc_id", "log_weight", "n_features", "key", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash")), "quality_scores")
-    return top_k(narrow, narrow.where(F.col("log_weight") >= cut).count())
+    scored = weights(docs, judge, (weight, features)).withColumn(key, F.col(weight) + gumbel(F.col("doc_id"), F.col("text"), seed))
+    held = stage(scored.select(*columns), "quality_scores")
+    k = held.where(F.col(weight) >= cut).count() if share is None else round(share * held.count())
+    return top_k(held, k, key)
 
 
-def kept_documents(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, sharpness: float = SHARPNESS, seed: int = SEED) -> DataFrame:
+def kept(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, share: float | None = None, seed: int = SEED) -> DataFrame:
+    """The resampled documents, with log_weight, n_features and key. share: of all documents, or as fitted."""
+    names = ["log_weight", "n_features", "key"]
+    return _sampled(docs.select("doc_id", "text"), labels, bound, share, seed, names, ["doc_id", *names])
+
+
+def kept_documents(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, share: float | None = None, seed: int = SEED) -> DataFrame:
     """docs without the rejected rows: the columns of docs."""
-    judge, cut = fit(docs, labels, bound)
-    scored = weights(docs, judge).withColumn("key", sharpness * F.col("log_weight") + gumbel(F.col("doc_id"), F.col("text"), seed))
-    held = stage(scored, "quality_documents")
-    return top_k(held, held.where(F.col("log_weight") >= cut).count()).select(*docs.columns)
+    names = unused(docs, "log_weight", "n_features", "key")
+    return _sampled(docs, labels, bound, share, seed, names, [*docs.columns, *names]).select(*docs.columns)
