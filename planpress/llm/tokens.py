@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from planpress.llm.pieces import encoder_of
 from planpress.llm.rangecoder import LANES, STEPS, decode_block, encode_block
-from planpress.llm.warc import open_store
+from planpress.llm.warc import open_store, qualified
 from planpress.session import scratch, stage
 
 MAGIC = b"PPIDS2\0\0"
@@ -191,5 +191,5 @@ def read_files(spark: SparkSession, files: DataFrame, folder: str) -> DataFrame:
 
 def round_trip(docs: DataFrame, tokenizer: str, partitions: int | None = None) -> DataFrame:
     """Write the ids of docs, then read the files back."""
-    folder = scratch(docs.sparkSession, "ids")
+    folder = qualified(docs.sparkSession, scratch(docs.sparkSession, "ids"))
     return read_files(docs.sparkSession, write_files(docs, folder, tokenizer, partitions), folder)

@@ -1,23 +1,30 @@
 """WARC records in seekable Zstandard bundles.
 
-A bundle is a plain .warc.zst file: records are grouped into frames that decompress on their own, and a last,
-skippable frame lists the compressed and uncompressed size of each (the public seekable format). The index maps a
+A bundle is a plain .warc.zst file: it begins with a warcinfo record, records are grouped into frames that decompress on
+their own, and a last, skippable frame lists the compressed and uncompressed size of each (the public seekable format). The index maps a
 record identifier to its bundle, frame and the offset inside the frame, so one record costs one frame.
 
 Files carry the attempt that wrote them and the index, committed by Spark, names only those of attempts that
 succeeded; what a lost executor leaves behind is never read.
 
-Defined results: a null html is an empty payload; a null url becomes an empty target; a null page_id is written as the
-empty identifier and read back as null; repeated rows each get a record; an empty table gives no bundle and an empty
-result; extra columns are ignored.
+Records have the fields that the format wants of them: a response holds an HTTP response with the payload as its body, a
+revisit names its profile and the response's identifier. Identifiers follow from page and payload, so a revisit can name
+what another task writes.
+
+Defined results: a null html is an empty payload; a null url becomes an empty target; line ends and other control
+characters of a url are percent-encoded, the payload is kept byte by byte; a null page_id has no page header and is read back as null; rows
+that repeat page and payload are written each time, under one identifier as the same record; an empty table gives no
+bundle and an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import re
 import struct
 import uuid
+from datetime import UTC, datetime
 
 import pyarrow as pa
 import pyarrow.fs as pafs
@@ -30,9 +37,13 @@ from planpress.session import scratch, stage
 FRAME_BYTES = 256 << 10
 BUNDLE_BYTES = 64 << 20
 SALTS = 32
+#: Tasks that read bundles at most.
+READERS = 100_000
 # Fixed values of the seekable format: the skippable frame's magic, the footer's magic.
 SKIPPABLE = 0x184D2A5E
 SEEKABLE = 0x8F92EAB1
+# Fixed value: the profile of a revisit whose payload is the same.
+IDENTICAL = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 INDEX = "page_id long, bundle string, frame long, offset long, length long"
 RECORD = pa.schema(
@@ -47,36 +58,56 @@ RECORD = pa.schema(
 
 
 def open_store(path: str) -> tuple[pafs.FileSystem, str]:
-    """The file system of a path, plain or with a scheme."""
+    """The file system of a path with a scheme; one without is local, see `qualified`."""
     return pafs.FileSystem.from_uri(path) if "://" in path or path.startswith("file:") else (pafs.LocalFileSystem(), path)
 
 
+def qualified(spark: SparkSession, path: str) -> str:
+    """path with the scheme of the session's default file system, as Spark's own writers understand it."""
+    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    whole = hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).makeQualified(hadoop).toString()
+    return re.sub(r"^file:/+", "file:///", whole)
+
+
 def digest_of(payload: bytes) -> str:
     """SHA-1 in upper-case base32, as WARC headers have it."""
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 
 
-def record_bytes(page_id: int | None, url: str, payload: bytes, digest: str, refers_to: int | None) -> bytes:
+def identifier(page_id: int | None, digest: str) -> str:
+    """The record identifier of a page with a payload."""
+    return f"<{uuid.uuid5(uuid.NAMESPACE_URL, f'page:{page_id}:{digest}').urn}>"
+
+
+def _record(fields: list[tuple[str, str]], block: bytes) -> bytes:
+    lines = ["WARC/1.1", *(f"{name}: {value}" for name, value in fields), f"Content-Length: {len(block)}"]
+    return "\r\n".join(lines).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
+
+
+def info_bytes(name: str, date: str) -> bytes:
+    """The record that a bundle begins with."""
+    block = b"format: WARC File Format 1.1\r\n"
+    fields = [("WARC-Type", "warcinfo"), ("WARC-Record-ID", f"<{uuid.uuid5(uuid.NAMESPACE_URL, f'bundle:{name}').urn}>")]
+    return _record([*fields, ("WARC-Date", date), ("WARC-Filename", name), ("Content-Type", "application/warc-fields")], block)
+
+
+def record_bytes(page_id: int | None, url: str, payload: bytes, digest: str, refers_to: int | None, date: str) -> bytes:
     """A response with its payload, or a revisit that names the response."""
-    kind = "response" if refers_to is None else "revisit"
-    body = payload if refers_to is None else b""
-    head = [
-        "WARC/1.1",
-        f"WARC-Type: {kind}",
-        f"WARC-Record-ID: <urn:page:{'' if page_id is None else page_id}>",
-        "WARC-Target-URI: " + url.replace("\r", "%0D").replace("\n", "%0A"),
-        f"WARC-Payload-Digest: sha1:{digest}",
-        f"X-Payload-Length: {len(payload)}",
-        "Content-Type: text/html; charset=utf-8",
-        f"Content-Length: {len(body)}",
-    ]
+    target = re.sub(r"[\x00-\x20\x7f]", lambda m: f"%{ord(m[0]):02X}", url)
+    fields = [("WARC-Type", "response" if refers_to is None else "revisit"), ("WARC-Record-ID", identifier(page_id, digest))]
+    fields += [("WARC-Date", date), ("WARC-Target-URI", target), ("WARC-Payload-Digest", f"sha1:{digest}")]
+    if page_id is not None:
+        fields.append(("X-Page-ID", str(page_id)))
+    fields.append(("X-Payload-Length", str(len(payload))))
+    http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
     if refers_to is not None:
-        head.insert(3, f"WARC-Refers-To: <urn:page:{refers_to}>")
-    return "\r\n".join(head).encode() + b"\r\n\r\n" + body + b"\r\n\r\n"
+        # An identical payload has the digest of the response.
+        fields += [("WARC-Refers-To", identifier(refers_to, digest)), ("X-Refers-To-Page", str(refers_to)), ("WARC-Profile", IDENTICAL)]
+    return _record([*fields, ("Content-Type", "application/http;msgtype=response")], http + (payload if refers_to is None else b""))
 
 
 def parse_record(data: memoryview | bytes, at: int) -> tuple[dict[str, str], bytes, int]:
-    """Headers, body and the offset of the next record."""
+    """Headers, body (of an HTTP block its payload) and the offset of the next record."""
     data = bytes(data) if not isinstance(data, bytes) else data
     end = data.index(b"\r\n\r\n", at)
     lines = data[at:end].decode().split("\r\n")
@@ -85,6 +116,8 @@ def parse_record(data: memoryview | bytes, at: int) -> tuple[dict[str, str], byt
     head = dict(x.split(": ", 1) for x in lines[1:])
     start = end + 4
     stop = start + int(head["Content-Length"])
+    if head["Content-Type"].startswith("application/http"):
+        start = data.index(b"\r\n\r\n", start, stop) + 4
     return head, data[start:stop], stop + 4
 
 
@@ -188,6 +221,7 @@ def linked(pages: DataFrame, least: int = 0) -> DataFrame:
 
 def write_bundles(rows: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES, bundle_bytes: int = BUNDLE_BYTES) -> DataFrame:
     """Write the bundles and return the staged index."""
+    date = datetime.now(UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
 
     def write(batches):
         from pyspark import TaskContext
@@ -203,7 +237,8 @@ def write_bundles(rows: DataFrame, folder: str, frame_bytes: int = FRAME_BYTES,
                 if writer is None:
                     name = f"{stem}-{made:04d}.warc.zst"
                     writer, made = BundleWriter(store, f"{root}/{name}", frame_bytes), made + 1
-                record = record_bytes(page_id, url, payload, digest_of(payload), refers_to)
+                    writer.add(info_bytes(name, date))
+                record = record_bytes(page_id, url, payload, digest_of(payload), refers_to, date)
                 out.append((page_id, name, *writer.add(record)))
                 if writer.size >= bundle_bytes:
                     writer.close()
@@ -227,11 +262,13 @@ def read_bundles(spark: SparkSession, bundles: DataFrame, folder: str) -> DataFr
             for name in batch.column(0).to_pylist():
                 reader, out = BundleReader(f"{folder}/{name}"), []
                 for head, body in reader.records():
-                    page = head["WARC-Record-ID"][10:-1]
+                    if head["WARC-Type"] == "warcinfo":
+                        continue
+                    page = head.get("X-Page-ID")
                     kind, digest = head["WARC-Type"], head["WARC-Payload-Digest"][5:]
                     if kind == "response" and (digest_of(body) != digest or len(body) != int(head["X-Payload-Length"])):
                         raise ValueError(f"{name}: the payload of page {page} is damaged")
-                    refers = head["WARC-Refers-To"][10:-1] if kind == "revisit" else None
+                    refers = head.get("X-Refers-To-Page")
                     out.append((int(page) if page else None, int(head["X-Payload-Length"]), digest, kind, int(refers) if refers else None))
                     if len(out) >= 4096:
                         yield pa.RecordBatch.from_pylist([dict(zip(RECORD.names, x, strict=True)) for x in out], RECORD)
@@ -244,12 +281,13 @@ def read_bundles(spark: SparkSession, bundles: DataFrame, folder: str) -> DataFr
     return bundles.select("bundle").mapInArrow(read, kinds)
 
 
-def archive(pages: DataFrame, folder: str | None = None, least: int = 0) -> tuple[DataFrame, DataFrame, str]:
+def archive(pages: DataFrame, folder: str | None = None, least: int = 0, bundle_bytes: int = BUNDLE_BYTES) -> tuple[DataFrame, DataFrame, str]:
     """Index, distinct bundles and the folder of the archives written from pages."""
-    folder = folder or scratch(pages.sparkSession, "warc")
-    index = write_bundles(linked(pages, least), folder)
+    folder = qualified(pages.sparkSession, folder or scratch(pages.sparkSession, "warc"))
+    index = write_bundles(linked(pages, least), folder, bundle_bytes=bundle_bytes)
     bundles = index.groupBy("bundle").agg(F.count(F.lit(1)).alias("records"))
-    return index, bundles.repartition("bundle"), folder
+    # Rows are dealt one by one: a task reads one bundle, or a few where there are very many.
+    return index, bundles.repartition(max(1, min(bundles.count(), READERS))), folder
 
 
 def fetch(index: DataFrame, folder: str, page_ids: list[int]) -> list[tuple[int, str, bytes]]:
