@@ -18,6 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from planpress.llm.names import unused
 from planpress.session import stage
 
 WEIGHTS = (5, 2, 1)
@@ -135,12 +136,20 @@ def mix(docs: DataFrame, seed: int = 7, weights=WEIGHTS, limit: int = LIMIT) ->
 
 
 def mixed_documents(docs: DataFrame, seed: int = 7, weights=WEIGHTS, limit: int = LIMIT) -> DataFrame:
-    """The mix itself: every document as often as it is emitted, with its own columns."""
-    kept = [c for c in docs.columns if c not in ("doc_id", "source")]
-    rows = docs.select("doc_id", "source", words_of(F.col("text")).alias("size"), F.struct(*kept).alias("__row"))
-    copies = plan_copies(rows, seed, weights, limit)
-    return (
-        copies.where(F.col("copies") > 0)
-        .withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))))
-        .select(*[F.col(c) if c in ("doc_id", "source") else F.col(f"__row.{c}") for c in docs.columns])
-    )
+    """The mix itself: every document as often as it is emitted, with its own columns.
+
+    Copies are planned on narrow rows; texts move once, to meet them. Rows that are the same in all columns are one row
+    with the sum of their copies.
+    """
+    identity, times, copies = unused(docs, "identity", "times", "copies")
+    whole = F.xxhash64(*docs.columns)
+    records = stage(docs.select("doc_id", "source", words_of(F.col("text")).alias("size"), whole.alias("identity")), "mix_rows")
+    planned = plan_copies(records, seed, weights, limit).groupBy("doc_id", "identity")
+    found = planned.agg(F.count(F.lit(1)).alias("n"), F.sum("copies").alias("c")).where("c > 0")
+    found = found.select(F.col("doc_id").alias("d"), F.col("identity").alias(identity), F.col("n").alias(times), F.col("c").alias(copies))
+    rows = docs.withColumn(identity, whole)
+    met = rows.join(found, (rows[identity] == found[identity]) & rows["doc_id"].eqNullSafe(found["d"]))
+    met = met.select(*[rows[c] for c in rows.columns], times, copies)
+    same = met.where(F.col(times) > 1).dropDuplicates(["doc_id", identity])
+    emitted = met.where(F.col(times) == 1).unionByName(same)
+    return emitted.select(*docs.columns, F.explode(F.sequence(F.lit(1).cast("long"), F.col(copies))).alias(times)).drop(times)
