@@ -5,7 +5,8 @@ gives the longest run ending there that some item has. A run of ten words, or a
 words inside are marked. Spans beyond the length limit are removed; documents that are mostly such spans go.
 
 The items are broadcast, but only in automata of a checked size: beyond `max_words` they are split by item over several
-automata, each with a narrow pass of its own that adds its marks; one automaton at a time is on the driver.
+automata, each with a narrow pass of its own that adds its marks and is staged before the next; one automaton at a time is
+on the driver or in a task.
 
 Defined results: a null text has no words; an item without words matches nothing; repeated rows and equal item_ids are
 handled row by row (an item_id is listed once); an empty table of documents gives an empty result and an empty
@@ -20,7 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planpress.session import sliced
+from planpress.llm.names import unused
+from planpress.session import sliced, stage
 
 WINDOW = 10
 #: Words of items in one automaton, about 200 bytes each in memory.
@@ -172,29 +174,31 @@ def united(spans) -> list[tuple[int, int]]:
     return [tuple(x) for x in out]
 
 
-MARKED = "__starts array<int>, __ends array<int>, __items array<string>"
+MARKS = (("starts", "array<int>"), ("ends", "array<int>"), ("items", "array<string>"))
 
 
 def marked(docs: DataFrame, benchmark: DataFrame, finish, schema, window: int = WINDOW, max_words: int = MAX_WORDS) -> DataFrame:
     """docs (with a text column) with the marks of all automata, through finish(batch, starts, ends, items).
 
-    Each automaton has a narrow pass of its own, none holds two; the last pass also finishes, so one automaton is one
-    pass and nothing is carried along.
+    One automaton is one narrow pass. Where the items need several, each pass but the last is staged, so neither the driver nor a
+    task ever holds two of them.
     """
     spark = docs.sparkSession
     at = docs.columns.index("text")
-    none = [F.array().cast(kind).alias(name) for name, kind in (x.split() for x in MARKED.split(", "))]
-    made = list(benchmark_parts(benchmark, max_words))
-    out = docs if len(made) == 1 else docs.select("*", *none)
-    carried = out.schema
-    for number, part in enumerate(made):
-        shared = spark.sparkContext.broadcast(ItemAutomaton(part, window))
-        last = number == len(made) - 1
-
-        def run(batches, shared=shared, last=last):
+    names = unused(docs, *(name for name, _ in MARKS))
+    parts = benchmark_parts(benchmark, max_words)
+    part, after, carried = next(parts), next(parts, None), False
+    out = docs
+    while True:
+        shared, last = spark.sparkContext.broadcast(ItemAutomaton(part, window)), after is None
+        if not carried and not last:
+            out, carried = docs.select("*", *[F.array().cast(kind).alias(n) for n, (_, kind) in zip(names, MARKS, strict=True)]), True
+        fields = out.columns
+
+        def run(batches, shared=shared, last=last, carried=carried, fields=fields):
             for batch in sliced(batches):
                 found = [shared.value.match(words_of(t.as_py())) for t in batch.column(at)]
-                if len(made) > 1:
+                if carried:
                     old = zip(*(batch.column(k).to_pylist() for k in range(batch.num_columns - 3, batch.num_columns)), strict=True)
                     found = [(united([*zip(a, b, strict=True), *spans]), ids | set(c)) for (spans, ids), (a, b, c) in zip(found, old, strict=True)]
                     batch = pa.RecordBatch.from_arrays(batch.columns[:-3], names=batch.schema.names[:-3])
@@ -204,10 +208,13 @@ def marked(docs: DataFrame, benchmark: DataFrame, finish, schema, window: int =
                     yield finish(batch, starts, ends, items)
                 else:
                     marks = [pa.array(starts, pa.list_(pa.int32())), pa.array(ends, pa.list_(pa.int32())), pa.array(items, pa.list_(pa.string()))]
-                    yield pa.RecordBatch.from_arrays([*batch.columns, *marks], names=carried.names)
+                    yield pa.RecordBatch.from_arrays([*batch.columns, *marks], names=fields)
 
-        out = out.mapInArrow(run, schema if last else carried)
-    return out
+        if last:
+            return out.mapInArrow(run, schema)
+        out = stage(out.mapInArrow(run, out.schema), "decontamination_marks")
+        shared.destroy()
+        part, after = after, next(parts, None)
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, max_words: int = MAX_WORDS) -> DataFrame:
