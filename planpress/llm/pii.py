@@ -22,6 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from planpress.llm.names import unused
 from planpress.session import stage
 
 KINDS = ("email", "ip", "card", "phone")
@@ -272,15 +273,12 @@ def detect(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataF
 
 def sanitise(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> DataFrame:
     """docs with identifiers generalised to their kind, as in [EMAIL], and disclosing terms removed."""
-    spans = (
-        detect(docs, support, small).where(F.size("span_list") > 0).groupBy("text_hash", "n_chars").agg(F.first("span_list").alias("__spans"))
-    )
+    digest, length, digest2, length2, found, clean = unused(docs, "digest", "length", "digest_", "length_", "found", "clean")
+    spans = detect(docs, support, small).where(F.size("span_list") > 0).groupBy("text_hash", "n_chars").agg(F.first("span_list")).toDF(digest2, length2, found)
     text = F.coalesce(F.col("text"), F.lit(""))
-    keyed = docs.withColumn("__hash", F.xxhash64(text)).withColumn("__len", F.length(text))
-    joined = keyed.join(
-        spans, (F.col("__hash") == F.col("text_hash")) & (F.col("__len") == F.col("n_chars") if "n_chars" not in docs.columns else F.col("__len") == spans["n_chars"]), "left"
-    )
-    order = F.array_sort(F.transform("__spans", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"))))
+    keyed = docs.withColumns({digest: F.xxhash64(text), length: F.length(text)})
+    joined = keyed.join(spans, (F.col(digest) == F.col(digest2)) & (F.col(length) == F.col(length2)), "left")
+    order = F.array_sort(F.transform(found, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"))))
     zero = F.struct(F.lit("").alias("out"), F.lit(0).cast("bigint").alias("at"))
     tag = lambda s: F.when(s["kind"] == "term", F.lit("")).otherwise(F.concat(F.lit("["), F.upper(s["kind"]), F.lit("]")))
     cut = lambda a, b: F.call_function("substring", F.col("text"), (a + 1).cast("int"), F.greatest(b - a, F.lit(0)).cast("int"))
@@ -288,7 +286,5 @@ def sanitise(docs: DataFrame, support: int = SUPPORT, small: int = SMALL) -> Dat
         F.struct(F.concat(a["out"], cut(a["at"], s["start"]), tag(s)).alias("out"), s["end"].alias("at"))
     )
     done = lambda a: F.concat(a["out"], F.call_function("substring", F.col("text"), (a["at"] + 1).cast("int")))
-    clean = F.when(F.size("__spans") > 0, F.aggregate(order, zero, step, done)).otherwise(F.col("text"))
-    return joined.withColumn("__clean", clean).select(
-        *[F.col("__clean").alias("text") if c == "text" else docs[c] for c in docs.columns]
-    )
+    rest = F.when(F.size(found) > 0, F.aggregate(order, zero, step, done)).otherwise(F.col("text"))
+    return joined.withColumn(clean, rest).select(*[F.col(clean).alias("text") if c == "text" else keyed[c] for c in docs.columns])

@@ -1,8 +1,11 @@
 """Nulls, empty and long texts, ties, repeated rows, empty tables, and columns with clashing names."""
 
 import hashlib
+import re
 
+import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from planpress.llm import decontaminate, digests, mixing, pii, quality, sharding, simhash, substrings, tokens, warc
 from tests.llm import brute
@@ -23,16 +26,19 @@ ROWS = [
     (10, "999.1.1.1 1234567890123 +12 12", "u", 9),
     (-5, "negative id", "u", 9),
 ]
-#: Names that the operators use inside.
+#: Names that the operators use or used inside.
+CLASHES = (
+    "fp", "size", "slot", "at", "key", "rank", "page", "low", "root", "log_weight", "n_features", "bin", "__bin", "shard", "virtual_slot", "__slot", "__shard",
+    "part", "starts", "ends", "items", "__starts", "__ends", "__items", "text_hash", "digest", "length", "found", "clean", "__hash", "__len", "__spans", "__clean",
+    "identity", "times", "copies", "__row", "__copy", "class", "bucket", "before", "id", "u", "v", "sketch", "bands", "node",
+)
 SCHEMA = "doc_id long, text string, source string, n_chars long"
 
 
 @pytest.fixture(scope="module")
 def docs(spark):
-    from pyspark.sql import functions as F
-
     rows = spark.createDataFrame(ROWS, SCHEMA)
-    return rows.repartition(3).withColumns({c: F.lit(1) for c in ("fp", "size", "slot", "at", "key", "rank", "page", "low", "root")})
+    return rows.repartition(3).withColumns({c: F.lit(1) for c in CLASHES})
 
 
 @pytest.fixture(scope="module")
@@ -61,6 +67,9 @@ def test_terms_that_disclose(spark):
     assert f"term:{rows[0][1].index('please')}" not in got[0]
     clean = {r.doc_id: r.text for r in pii.sanitise(df).collect()}
     assert "zorbax" not in clean[0] and "[EMAIL]" in clean[0] and clean[10] == rows[6][1]
+    odd = df.withColumns({c: F.lit(1) for c in CLASHES})
+    again = pii.sanitise(odd)
+    assert again.columns == odd.columns and {r.doc_id: r.text for r in again.collect()} == clean
 
 
 def test_long_runs_without_a_match(spark):
@@ -77,7 +86,34 @@ def test_sharding(docs, none):
         assert sorted(held) == list(range(len(held)))
     assert sharding.place(none, 4).collect() == []
     kept = sharding.assign(docs, 4)
-    assert kept.columns == [*docs.columns, "shard"] and kept.count() == len(ROWS)
+    assert kept.columns == [*docs.columns, "shard_"] and kept.count() == len(ROWS)
+    assert {r.shard_ for r in kept.collect()} <= set(range(4)) and {r.shard for r in kept.collect()} == {1}
+    where = {(r.doc_id, r.text_crc32): r.shard for r in rows}
+    assert all(where[r.doc_id, brute.crc(r.text)] == r.shard_ for r in kept.collect())
+
+
+def test_map_is_edited(spark, docs):
+    """The map table keeps its versions; another number of shards makes the next one, the same makes none."""
+    from planpress.session import scratch
+
+    path = scratch(spark, "maps")
+    many = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("some text").alias("text"))
+    first = {r.doc_id: r for r in sharding.place(many, 5, path).collect()}
+    again = {r.doc_id: r for r in sharding.place(many, 5, path).collect()}
+    assert first == again and {r.map_version for r in first.values()} == {1}
+    grown = {r.doc_id: r for r in sharding.place(many, 6, path).collect()}
+    assert {r.map_version for r in grown.values()} == {2}
+    moved = [d for d in first if first[d].shard != grown[d].shard]
+    assert 0 < len(moved) < 900
+    assert sharding.SlotMap.load(spark, path, 1).shards == 5 and sharding.SlotMap.load(spark, path).shards == 6
+
+
+def test_hot_null_ids_spread(spark):
+    rows = spark.range(2000).select(F.lit(None).cast("long").alias("doc_id"), F.concat(F.lit("text "), "id").alias("text"))
+    got = sharding.place(rows, 4).collect()
+    assert len({r.virtual_slot for r in got}) > 1000
+    for held in brute.grouped((r.shard, r.slot) for r in got).values():
+        assert sorted(held) == list(range(len(held)))
 
 
 def test_slot_maps(spark):
@@ -106,6 +142,69 @@ def test_warc(spark):
     assert sorted(warc.fetch(index, folder, [3, 6])) == [(3, "response", b"x" * 300_000), (6, "revisit", b"")]
 
 
+def strict_records(data):
+    """Records of a WARC file by the grammar alone: (fields, block); raises where a field that must be there isn't."""
+    out, at = [], 0
+    while at < len(data):
+        end = data.index(b"\r\n\r\n", at)
+        version, *lines = data[at:end].split(b"\r\n")
+        assert version == b"WARC/1.1"
+        fields = {}
+        for line in lines:
+            name, value = line.decode().split(":", 1)
+            assert name not in fields and value.startswith(" ")
+            fields[name] = value.strip()
+        for name in ("WARC-Record-ID", "Content-Length", "WARC-Date", "WARC-Type"):
+            assert name in fields
+        assert re.fullmatch(r"<urn:uuid:[0-9a-f-]{36}>", fields["WARC-Record-ID"])
+        assert re.fullmatch(r"\d{4}-\d\d-\d\dT\d\d:\d\d:\d\dZ", fields["WARC-Date"])
+        stop = end + 4 + int(fields["Content-Length"])
+        assert data[stop : stop + 4] == b"\r\n\r\n"
+        out.append((fields, data[end + 4 : stop]))
+        at = stop + 4
+    return out
+
+
+def test_warc_is_strict(spark):
+    """The files as another reader sees them: plain multi-frame Zstandard, then records by the grammar."""
+    import zstandard
+
+    pages = [(k, f"http://h/{k}\x01 \n", "same" if k % 3 == 0 else f"page\x00 {k}\r\n\r\nWARC/1.1") for k in range(40)] + [(None, "u", "no id")]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string").repartition(3)
+    index, _, folder = warc.archive(df)
+    ids, payloads, refers = [], {}, []
+    for (name,) in index.select("bundle").distinct().collect():
+        store, inner = warc.open_store(f"{folder}/{name}")
+        packed = store.open_input_stream(inner, compression=None).read()
+        data = zstandard.ZstdDecompressor().stream_reader(packed, read_across_frames=True).read()
+        first, *records = strict_records(data)
+        assert first[0]["WARC-Type"] == "warcinfo"
+        for fields, block in records:
+            assert not re.search(r"[\x00-\x20]", fields["WARC-Target-URI"]) and fields["Content-Type"] == "application/http;msgtype=response"
+            head, body = block.split(b"\r\n\r\n", 1)
+            assert head.startswith(b"HTTP/1.1 200 ")
+            ids.append(fields["WARC-Record-ID"])
+            if fields["WARC-Type"] == "revisit":
+                assert fields["WARC-Profile"].endswith("/identical-payload-digest") and not body
+                refers.append((fields["WARC-Refers-To"], fields["WARC-Payload-Digest"]))
+            else:
+                payloads[fields["WARC-Record-ID"]] = fields["WARC-Payload-Digest"]
+                assert fields["WARC-Payload-Digest"] == "sha1:" + warc.digest_of(body)
+    assert len(ids) == len(set(ids)) == 41 and len(refers) == 13
+    assert all(payloads[to] == digest for to, digest in refers)
+
+
+def test_bundles_are_read_by_many_tasks(spark):
+    import os
+
+    pages = [(k, "u", os.urandom(40_000).hex()) for k in range(64)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string").repartition(12)
+    _, bundles, _ = warc.archive(df, bundle_bytes=100_000)
+    count = lambda batches: (pa.RecordBatch.from_pydict({"n": [b.num_rows]}) for b in batches if b.num_rows)
+    sizes = [r.n for r in bundles.mapInArrow(count, "n long").collect()]
+    assert sum(sizes) > 8 and max(sizes) <= 2
+
+
 def test_simhash(docs, none):
     rows = simhash.components(docs).collect()
     assert len(rows) == len(ROWS)
@@ -157,6 +256,10 @@ def test_mixing(docs, none):
         assert r.size == size[r.doc_id] and r.target == pytest.approx(want[r.source]) and r.taken <= 3 * r.size
     assert mixing.mix(none).collect() == []
     assert mixing.mixed_documents(docs).columns == docs.columns
+    # Emitted as often as planned, repeated rows together.
+    wanted = brute.grouped((r.doc_id, r.copies) for r in rows)
+    emitted = brute.grouped((r.doc_id, r.text) for r in mixing.mixed_documents(docs).collect())
+    assert {d: sum(x) for d, x in wanted.items() if sum(x)} == {d: len(x) for d, x in emitted.items()}
 
 
 @pytest.mark.parametrize("sizes", [{"a": 5, "b": 0, None: 100}, {"a": 1}, {"a": 100, "b": 1, "c": 1, "d": 1000, "e": 7}, {"a": 0}])
@@ -194,11 +297,13 @@ def test_automaton(spark, docs, none):
     extra = spark.createDataFrame([(20, "x " + " ".join(f"w{k}" for k in range(3, 20)) + " y W3 w4"), (21, " ".join(f"w{k}" for k in range(9)))], "doc_id long, text string")
     every = docs.select("doc_id", "text").unionByName(extra)
     texts_by = {r.doc_id: r.text for r in every.collect()}
+    assert len(list(decontaminate.benchmark_parts(bench, 4))) > 3
     for limit in (decontaminate.MAX_WORDS, 4):
         for r in decontaminate.scan(every, bench, max_words=limit).collect():
             assert tuple(r)[1:] == brute.leaked(texts_by[r.doc_id], [(i, t or "") for i, t in items])
     assert decontaminate.scan(none, bench).collect() == []
     assert all(not r.contaminated for r in decontaminate.scan(docs, bench.limit(0)).collect())
+    assert decontaminate.cleaned(docs, bench, max_words=4).columns == docs.columns
     kept = {r.doc_id: r.text for r in decontaminate.cleaned(extra, bench).collect()}
     assert kept == {21: texts_by[21]} or kept[20].split() == ["x", "y", "W3", "w4"]
 
