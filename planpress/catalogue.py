@@ -55,6 +55,10 @@ def prepared(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, W.
 
 
 def compressed(spark: SparkSession, sf_dir: str, name: str, family: str) -> families.Compressed:
+    """A family's pages of a workload; only plans that use facts pay for a written result and its statistics."""
+    if family in families.PLAIN:
+        workload = W.WORKLOADS[name]
+        return families.build(family, W.result(spark, sf_dir, name), None, workload, workload.order)
     df, workload, facts = prepared(spark, sf_dir, name)
     return families.build(family, df, facts, workload, workload.order)
 
@@ -170,8 +174,16 @@ def _stress_trip(name: str):
     return run
 
 
+def _stress_family(name: str, family: str):
+    def run(spark, sf_dir):
+        df, order = W.stress(spark, sf_dir, name)
+        return families.build(family, df, None, None, order).rows()
+
+    return run
+
+
 _STRESS_SQL = {
-    "wdoc": "SELECT d.lang AS lang, d.source AS source, d.doc_id AS doc_id, d.n_chars AS n_chars, quality, toxic FROM documents d LEFT JOIN labels ON d.doc_id = labels.doc_id",
+    "wdoc": "SELECT d.lang AS lang, d.source AS source, d.doc_id AS doc_id, d.n_chars AS n_chars, d.text AS text, quality, toxic FROM documents d LEFT JOIN labels ON d.doc_id = labels.doc_id",
     "wevt": "SELECT user_id, ts, event_type, value, props FROM events",
     "wpage": "SELECT page_id, url, html FROM pages",
     "wconv": "SELECT conv_id, turn, role, text FROM conversations",
@@ -179,6 +191,8 @@ _STRESS_SQL = {
 }
 for _s, _text in _STRESS_SQL.items():
     query(_text, f"rt_{_s}")(_stress_trip(_s))
+    for _family in ("WHOLE_LZ", "COLUMN_LZ", "PAGE_LZ"):
+        query(_text, f"rt_{_family.lower()}_{_s}")(_stress_family(_s, _family))
 
 
 # --- encoded values --------------------------------------------------------------------------------------------------
@@ -935,17 +949,59 @@ def st_dedup(spark, sf_dir):
     return frames.run_to_end(frames.deduplicated(frames.read_events(spark, sf_dir)).select("event_id", "user_id"), "st_dedup")
 
 
+_EVENT = ("event_id", "user_id", "ts", "event_type", "value", "props")
+
+
 @query("SELECT event_id, user_id, ts, event_type, value, props FROM events")
 def st_roundtrip(spark, sf_dir):
-    """Pages from micro-batches by a frozen plan decode to the stream's rows."""
+    """Pages from several micro-batches by a frozen plan decode to the stream's rows."""
+    return decompress(_frames(spark, sf_dir)).withColumn("ts", F.col("ts").cast("timestamp_ntz")).select(*_EVENT)
+
+
+def _frames(spark, sf_dir):
     sample = spark.read.parquet(f"{sf_dir}/events.parquet").sample(0.1, 3).withColumn("ts", F.col("ts").cast("timestamp"))
-    table = frames.compress_stream(frames.read_events(spark, sf_dir), frames.FrozenPlan.fit(sample.select("event_id", "ts", "user_id", "event_type", "value", "props")), ("user_id", "ts"))
-    return decompress(table).withColumn("ts", F.col("ts").cast("timestamp_ntz")).select("event_id", "user_id", "ts", "event_type", "value", "props")
+    return frames.compress_stream(frames.arrivals(spark, sf_dir, 3), frames.FrozenPlan.fit(sample.select(*_EVENT)), ("user_id", "ts"))
+
 
+@query("SELECT COUNT(*) AS n_rows, true AS distinct_pages, true AS found FROM events")
+def st_frames_access(spark, sf_dir):
+    """Every tuple of a stream's pages is found by its number, whatever micro-batch it came in."""
+    table = _frames(spark, sf_dir)
+    pages = table.pages.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("page_id").alias("d"), F.sum("n_rows").alias("rows")).first()
+    found = access.fetch_rows(table, spark.range(pages.rows).select(F.col("id").alias("row_no")), ["event_id"])
+    distinct = found.agg(F.count_distinct("event_id").alias("d"), F.count_distinct("row_no").alias("r"), F.count(F.lit(1)).alias("n")).first()
+    return spark.createDataFrame([(pages.rows, pages.n == pages.d, distinct.d == distinct.r == distinct.n == pages.rows)], "n_rows long, distinct_pages boolean, found boolean")
 
-@query("SELECT user_id, event_id, epoch_us(ts) - COALESCE(LAG(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id), epoch_us(ts)) AS delta_us FROM events")
+
+@query(
+    "SELECT user_id, event_id, delta_us FROM (SELECT user_id, event_id, ts, epoch_us(ts) - COALESCE(LAG(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id), epoch_us(ts)) AS delta_us"
+    " FROM events) x WHERE ts < (SELECT MAX(ts) - INTERVAL 1 HOUR FROM events)"
+)
 def st_user_deltas(spark, sf_dir):
-    return frames.run_to_end(frames.user_deltas(frames.read_events(spark, sf_dir)), "st_deltas")
+    """Events that arrive out of order over several micro-batches; the last hour still waits for its watermark."""
+    return frames.run_to_end(frames.user_deltas(frames.arrivals(spark, sf_dir)), "st_deltas")
+
+
+@query(
+    "SELECT CAST(DATE_TRUNC('day', ts) AS TIMESTAMP) AS day, COUNT(*) AS n, CAST(SUM(LENGTH(props) + LENGTH(event_type)) AS BIGINT) AS bytes_in FROM events GROUP BY 1"
+    " HAVING DATE_TRUNC('day', MIN(ts)) + INTERVAL 1 DAY <= (SELECT MAX(ts) - INTERVAL 1 HOUR FROM events)"
+)
+def st_late(spark, sf_dir):
+    """Days that the watermark has closed: what arrives for them afterwards doesn't count."""
+    return frames.run_to_end(frames.tumbling(frames.arrivals(spark, sf_dir, late=2)), "st_late")
+
+
+@query("SELECT event_id, user_id, ts, event_type, value, props FROM events")
+def st_drift(spark, sf_dir):
+    """A plan fitted on other values is replaced once a batch's bytes a row show it; all rows come back."""
+    ev = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp")).select(*_EVENT)
+    narrow = ev.where("event_id < 50").withColumns({"event_type": F.lit("view"), "props": F.lit("{}"), "value": F.lit(1.0)})
+    tables = frames.compress_drifting(frames.arrivals(spark, sf_dir, 3), frames.FrozenPlan.fit(narrow), ("user_id", "ts"), limit=1.02)
+    rows = [decompress(t) for _, t in tables]
+    out = rows[0]
+    for more in rows[1:]:
+        out = out.unionByName(more)
+    return out.withColumn("ts", F.col("ts").cast("timestamp_ntz")).select(*_EVENT)
 
 
 @query("SELECT event_id, event_type, CAST(DENSE_RANK() OVER (ORDER BY event_type) - 1 AS BIGINT) AS code FROM events")

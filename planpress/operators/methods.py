@@ -281,6 +281,25 @@ ENCODE = {k[4:]: f for k, f in globals().items() if k.startswith("enc_")}
 DECODE = {k[4:]: f for k, f in globals().items() if k.startswith("dec_")}
 
 
+#: Methods that give a single value without its neighbours; those of the second set keep patches by position.
+SINGLE = frozenset(DECODE) - {"delta_rows"}
+PATCHED = frozenset({"offset", "calendar", "dictionary", "affix_int", "nibble", "char_code"})
+
+
+def side_at(op, side: bytes, positions: np.ndarray) -> bytes:
+    """What goes with some values of a block: their patches, or their spaces."""
+    if op.method == "suppress_spaces":
+        return P.join_parts(*(pack_codes(codes_at(x, positions)) for x in P.split_parts(side, 2)))
+    if op.method not in PATCHED:
+        return side
+    places, texts = unpack_patches(side)
+    if not len(places):
+        return side
+    at = np.minimum(np.searchsorted(places, positions), len(places) - 1)
+    own = np.flatnonzero(places[at] == positions)
+    return pack_patches(own, [texts[k] for k in at[own].tolist()])
+
+
 # --- coarse codecs ---------------------------------------------------------------------------------------------------
 
 
@@ -326,6 +345,14 @@ def code_at(data: bytes, position: int, planes: bool = False) -> int:
     return P.unpack_at(data[at + 1 :], data[at], position)
 
 
+def codes_at(data: bytes, positions: np.ndarray, planes: bool = False) -> np.ndarray:
+    """Some codes of pack_codes(): a few one by one, more by array operations."""
+    if len(positions) < 8:
+        return np.array([code_at(data, k, planes) for k in positions.tolist()], dtype=np.uint64).view(np.int64)
+    count, at = P.read_varint(data, 0)
+    return P.planes_at(data[at + 1 :], data[at], count, positions) if planes else P.unpack_bits_at(data[at + 1 :], data[at], positions)
+
+
 def pack_plain(v: Vector, kind: str) -> bytes:
     """A vector that no method has touched: numbers as they are in memory, strings with lengths."""
     if isinstance(v, list):
@@ -341,6 +368,13 @@ def unpack_plain(data: bytes, kind: str) -> Vector:
     return np.frombuffer(data, "<i4" if kind in ("int32", "date") else "<i8", count, at).astype(np.int64)
 
 
+def plain_at(data: bytes, kind: str, positions: np.ndarray) -> Vector:
+    if kind in ("string", "binary"):
+        return P.strings_at(data, positions)
+    count, at = P.read_varint(data, 0)
+    return np.frombuffer(data, "<i4" if kind in ("int32", "date") else "<i8", count, at)[positions].astype(np.int64)
+
+
 # --- first rows of runs ----------------------------------------------------------------------------------------------
 
 

@@ -47,6 +47,19 @@ def unpack_at(data: bytes, width: int, position: int) -> int:
     return window >> (-last % 8) & ((1 << width) - 1)
 
 
+def unpack_bits_at(data: bytes, width: int, positions: np.ndarray) -> np.ndarray:
+    """Some codes, by array operations over the nine bytes that each can touch."""
+    if width == 0 or not len(positions):
+        return np.zeros(len(positions), dtype=np.int64)
+    raw = np.frombuffer(data + bytes(9), np.uint8)
+    first = positions.astype(np.int64) * width
+    at, shift = first >> 3, (first & 7).astype(np.uint64)
+    window = np.ascontiguousarray(raw[at[:, None] + np.arange(8)]).view(">u8").reshape(-1).astype(np.uint64)
+    # numpy shifts by less than the word's width only.
+    tail = (raw[at + 8].astype(np.uint64) << shift) >> np.uint64(8)
+    return ((window << shift | tail) >> np.uint64(64 - width)).view(np.int64)
+
+
 def pack_planes(values: np.ndarray, width: int) -> bytes:
     """Codes of whole bytes, plane by plane: like bytes stand together for a codec that follows."""
     size = (width + 7) // 8
@@ -66,6 +79,13 @@ def plane_at(data: bytes, width: int, count: int, position: int) -> int:
     return int.from_bytes(bytes(data[k * count + position] for k in range(size)), "big")
 
 
+def planes_at(data: bytes, width: int, count: int, positions: np.ndarray) -> np.ndarray:
+    raw, out = np.frombuffer(data, np.uint8), np.zeros(len(positions), np.uint64)
+    for k in range((width + 7) // 8):
+        out = out << np.uint64(8) | raw[k * count + positions].astype(np.uint64)
+    return out.view(np.int64)
+
+
 def bitmap(flags: np.ndarray) -> bytes:
     return np.packbits(flags).tobytes()
 
@@ -117,7 +137,8 @@ def pack_strings(values: list[bytes]) -> bytes:
     return head + lengths + b"".join(values)
 
 
-def unpack_strings(data: bytes) -> list[bytes]:
+def _string_places(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and sizes of packed strings."""
     count, at = read_varint(data, 0)
     flag, at = data[at], at + 1
     if flag & 1:
@@ -126,5 +147,15 @@ def unpack_strings(data: bytes) -> list[bytes]:
     else:
         n = (count * (flag >> 1) + 7) // 8
         sizes, at = unpack_bits(data[at : at + n], flag >> 1, count), at + n
-    ends = (np.cumsum(sizes) + at).tolist()
-    return [data[e - s : e] for s, e in zip(sizes.tolist(), ends, strict=True)]
+    return np.cumsum(sizes) - sizes + at, sizes
+
+
+def unpack_strings(data: bytes) -> list[bytes]:
+    starts, sizes = _string_places(data)
+    return [data[a : a + n] for a, n in zip(starts.tolist(), sizes.tolist(), strict=True)]
+
+
+def strings_at(data: bytes, positions: np.ndarray) -> list[bytes]:
+    """Some strings: all lengths are read, of the bytes only these."""
+    starts, sizes = _string_places(data)
+    return [data[a : a + n] for a, n in zip(starts[positions].tolist(), sizes[positions].tolist(), strict=True)]

@@ -5,9 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from planpress.plans.execute import PAGE_ROWS, CompressedTable, decompress, fetch
-
-PART_SHIFT = 32
+from planpress.plans.execute import PAGE_ROWS, PART_SHIFT, CompressedTable, decompress, fetch
 
 
 def part_directory(table: CompressedTable) -> DataFrame:

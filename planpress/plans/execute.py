@@ -24,8 +24,12 @@ from planpress.operators import packing as P
 from planpress.plans.plan import BlockSchema, CompressionPlan, Operator, parse_plan
 
 PAGE_ROWS = 4096
+#: Methods whose codes are strings.
+TEXT_CODES = frozenset({"suppress_zeros", "nibble", "char_code", "huffman", "arithmetic"})
 #: Rows of a page whose blocks reach over whole columns: one stream of the general tool for each.
 CHAIN_ROWS = 1 << 18
+#: A page's number holds its place within its part below this bit, the part above.
+PART_SHIFT = 20
 
 
 def kind_of(t: T.DataType) -> str:
@@ -224,12 +228,49 @@ class PageCodec:
         shared = [op.columns[0] for op in self.plan.ops if op.kind == "coarse" and len(op.columns) > 1 and set(op.columns) & set(needed)]
         return list(dict.fromkeys([*needed, *shared, *runs]))
 
+    def decode_at(self, blobs: dict[str, bytes], n: int, wanted: list[str], slots: np.ndarray) -> dict[str, pa.Array]:
+        """The wanted columns at some rows: a block that no coarse codec holds gives its values one by one."""
+        whole = [c for c in self._needed(wanted) if self.plan.of_column(c, "coarse") or any(op.method not in M.SINGLE for op in self.plan.of_column(c, "value"))]
+        known = self.decode(blobs, n, [c for c in whole if c in wanted]) if any(c in wanted for c in whole) else {}
+        runs = {c: np.flatnonzero(M.unpack_starts(blobs[f"__starts_{k}"], n)) for k, op in enumerate(self.run_ops()) for c in op.columns if c in self._needed(wanted)}
+        want = to_arrow_schema(self.schema)
+        out = {}
+        for c in wanted:
+            if c in whole:
+                out[c] = known[c].take(pa.array(slots))
+            else:
+                out[c] = from_vector(*self._values_at(c, blobs, n, slots, runs), self.kinds[c], want.field(c).type)
+        return out
+
+    def _values_at(self, c: str, blobs: dict[str, bytes], n: int, slots: np.ndarray, runs: dict[str, np.ndarray]):
+        """Values and nulls of a column at some rows, and before them those that it refers to."""
+        kind, ops = self.kinds[c], self.plan.of_column(c, "value")
+        if self.plan.of_column(c, "coarse") or any(op.method not in M.SINGLE for op in ops):
+            vector, nulls = to_vector(self.decode(blobs, n, [c])[c], kind)
+            return _take(vector, slots), nulls[slots]
+        positions = slots
+        if c in runs:
+            positions = np.searchsorted(runs[c], slots, side="right") - 1
+        null, *sides, body = P.split_parts(blobs[c], len(ops) + 2)
+        coded = [op for op in ops if op.method not in ("identity", "suppress_spaces")]
+        if coded and coded[-1].method in TEXT_CODES:
+            v = P.strings_at(body, positions)
+        else:
+            v = M.codes_at(body, positions) if coded else M.plain_at(body, kind, positions)
+        for k in range(len(ops) - 1, -1, -1):
+            op = ops[k]
+            before = any(o.method not in ("identity", "suppress_spaces") for o in ops[:k])
+            ref = self._values_at(op.get("ref"), blobs, n, runs[c][positions] if c in runs else slots, runs)[0] if op.get("ref") else None
+            v = M.DECODE[op.method](v, op, "code" if before else kind, M.side_at(op, sides[k], positions), ref)
+        count = len(runs[c]) if c in runs else n
+        nulls = P.flags_of(null, count)[positions] if null else np.zeros(len(slots), dtype=bool)
+        return v, nulls
+
     def _decode_column(self, c, blob, known, n, runs, first):
         kind, ops = self.kinds[c], self.plan.of_column(c, "value")
         null, *sides, body = P.split_parts(blob, len(ops) + 2)
         coded = [op for op in ops if op.method not in ("identity", "suppress_spaces")]
-        text_out = {"suppress_zeros", "nibble", "char_code", "huffman", "arithmetic"}
-        if coded and coded[-1].method in text_out:
+        if coded and coded[-1].method in TEXT_CODES:
             v = P.unpack_strings(body)
         elif coded:
             v = M.unpack_codes(body, self._planes(c))
@@ -337,7 +378,7 @@ def execute(
     def run(batches):
         from pyspark import TaskContext
 
-        base = TaskContext.get().partitionId() << 32
+        base = TaskContext.get().partitionId() << PART_SHIFT
         for number, table in enumerate(cut_pages(batches, size)):
             columns = [c.combine_chunks() for c in table.columns]
             columns = [c.chunk(0) if isinstance(c, pa.ChunkedArray) else c for c in columns]
@@ -402,7 +443,8 @@ def verify(table: CompressedTable, df: DataFrame) -> DataFrame:
 
 
 def fetch(table: CompressedTable, rows: DataFrame, columns: list[str] | None = None) -> DataFrame:
-    """The tuples at (page_id, slot) pairs: only their pages are read, and of those only the wanted columns.
+    """The tuples at (page_id, slot) pairs: only their pages are read, of those only the wanted columns, and of a column
+    only the asked values, unless a codec over the whole page holds them.
 
     The pairs are spread to their pages by a join, so few or many may be asked for.
     """
@@ -414,10 +456,10 @@ def fetch(table: CompressedTable, rows: DataFrame, columns: list[str] | None = N
     def run(batches):
         for batch in batches:
             for row in batch.to_pylist():
-                found = codec.decode({c: row[f"b:{c}"] for c in blobs}, row["n_rows"], wanted)
-                slots = pa.array(row["slots"], pa.int32())
-                page = pa.array([row["page_id"]] * len(slots), pa.int64())
-                values = [page, slots, *(found[c].take(slots).cast(fields.field(c).type) for c in wanted)]
+                slots = np.array(row["slots"], dtype=np.int64)
+                found = codec.decode_at({c: row[f"b:{c}"] for c in blobs}, row["n_rows"], wanted, slots)
+                page = pa.array(np.full(len(slots), row["page_id"]), pa.int64())
+                values = [page, pa.array(slots, pa.int32()), *(found[c].cast(fields.field(c).type) for c in wanted)]
                 yield pa.RecordBatch.from_arrays(values, schema=fields)
 
     asked = rows.groupBy("page_id").agg(F.collect_list(F.col("slot").cast("int")).alias("slots"))

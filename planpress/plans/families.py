@@ -6,8 +6,9 @@ FINE_COLUMN_LZ adds the tool per column; the NOGROUP forms drop grouping and sor
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from planpress.operators.packing import width_of
 from planpress.plans.execute import CHAIN_ROWS, CompressedTable, execute
@@ -17,7 +18,12 @@ from planpress.sources.workloads import Workload
 
 FAMILIES = ("WHOLE_LZ", "COLUMN_LZ", "FINE", "FINE_COLUMN_LZ", "FINE_NOGROUP", "FINE_COLUMN_LZ_NOGROUP")
 ROW = "__row"
-DELIMITER = "\u001f"
+#: Rows of a page of the general tool's page form, and of a device's own page compression.
+TEXT_PAGES = {"PAGE_LZ": 1024, "DEVICE_PAGE": 80}
+#: Families that need nothing to be known.
+PLAIN = frozenset({"NONE", "WHOLE_LZ", "COLUMN_LZ", "PAGE_LZ", "DEVICE_PAGE"})
+# Cells are delimited by one control character, another escapes; a null is an escape that no text has.
+DELIMITER, ESCAPE, NULL = "\u001f", "\u001e", "\u001eN"
 
 O = Operator.of  # noqa: E741
 
@@ -67,20 +73,53 @@ def plan_column_lz(df: DataFrame) -> CompressionPlan:
     return CompressionPlan(tuple(O("lz77", c, granularity="COLUMN") for c in df.columns))
 
 
+def _text(c: str, t: T.DataType) -> Column:
+    """A cell as the text that a general tool sees; every text leads back to its value."""
+    column = F.col(f"`{c}`")
+    if isinstance(t, T.BinaryType):
+        return F.base64(column)
+    if isinstance(t, (T.ArrayType, T.StructType, T.MapType)):
+        return F.to_json(F.struct(column.alias("x")), {"ignoreNullFields": "false"})
+    if isinstance(t, T.TimestampType):
+        return F.unix_micros(column).cast("string")
+    return column.cast("string")
+
+
+def _value(text: Column, t: T.DataType, null: Column) -> Column:
+    if isinstance(t, T.BinaryType):
+        return F.unbase64(text)
+    if isinstance(t, (T.ArrayType, T.StructType, T.MapType)):
+        return F.when(~null, F.from_json(text, T.StructType([T.StructField("x", t)]))["x"])
+    if isinstance(t, T.TimestampType):
+        return F.timestamp_micros(text.cast("long"))
+    return text.cast(t)
+
+
 def as_text_rows(df: DataFrame) -> DataFrame:
-    """One text for each row: what a general tool sees."""
-    texts = [F.coalesce(F.replace(F.col(c).cast("string"), F.lit("\\"), F.lit("\\\\")), F.lit("\\N")) for c in df.columns]
-    return df.select(F.concat_ws(DELIMITER, *texts).alias(ROW))
+    """One text for each row: what a general tool sees. The delimiter and the escape within a cell are escaped."""
+    cells = []
+    for f in df.schema.fields:
+        safe = F.replace(F.replace(_text(f.name, f.dataType), F.lit(ESCAPE), F.lit(ESCAPE + "0")), F.lit(DELIMITER), F.lit(ESCAPE + "1"))
+        cells.append(F.when(F.col(f"`{f.name}`").isNull(), F.lit(NULL)).otherwise(safe))
+    return df.select(F.concat_ws(DELIMITER, *cells).alias(ROW))
 
 
-def from_text_rows(rows: DataFrame, schema) -> DataFrame:
-    parts = F.split(F.col(ROW), DELIMITER, -1)
-    cell = lambda k: F.when(parts[k] == "\\N", None).otherwise(F.replace(parts[k], F.lit("\\\\"), F.lit("\\")))
-    return rows.select(*[cell(k).cast(f.dataType).alias(f.name) for k, f in enumerate(schema.fields)])
+def from_text_rows(rows: DataFrame, schema: T.StructType) -> DataFrame:
+    """The rows again, with other columns of `rows` kept. No escape is part of a cell, so two replacements undo them."""
+    parts, out = F.split(F.col(ROW), DELIMITER, -1), [c for c in rows.columns if c != ROW]
+    for k, f in enumerate(schema.fields):
+        null = parts[k] == NULL
+        plain = F.replace(F.replace(F.when(~null, parts[k]), F.lit(ESCAPE + "1"), F.lit(DELIMITER)), F.lit(ESCAPE + "0"), F.lit(ESCAPE))
+        out.append(_value(plain, f.dataType, null).alias(f.name))
+    return rows.select(*out)
 
 
 def as_text_columns(df: DataFrame) -> DataFrame:
-    return df.select(*[F.col(c).cast("string").alias(c) for c in df.columns])
+    return df.select(*[_text(f.name, f.dataType).alias(f.name) for f in df.schema.fields])
+
+
+def from_text_columns(texts: DataFrame, schema: T.StructType) -> DataFrame:
+    return texts.select(*[_value(F.col(f"`{f.name}`"), f.dataType, F.col(f"`{f.name}`").isNull()).alias(f.name) for f in schema.fields])
 
 
 def row_plan(page_bytes: str = "RELATION", backend: str = "deflate") -> CompressionPlan:
@@ -91,7 +130,7 @@ class Compressed:
     """A compressed result with the way back to its own rows."""
 
     def __init__(self, table: CompressedTable, back, raw: DataFrame):
-        self.table, self._back, self._raw = table, back, raw
+        self.table, self._back, self.schema = table, back, raw.schema
 
     def rows(self) -> DataFrame:
         return self._back()
@@ -106,6 +145,16 @@ def sorted_rows(df: DataFrame, order: tuple[str, ...]) -> DataFrame:
     return in_order(df, order)
 
 
+def fetched(family: str, built: Compressed, rows: DataFrame, columns: list[str] | None = None) -> DataFrame:
+    """row_no and columns of the tuples with these numbers, from any family's pages."""
+    from planpress.plans.access import fetch_rows
+
+    if family in TEXT_PAGES:
+        found = from_text_rows(fetch_rows(built.table, rows, [ROW], TEXT_PAGES[family]), built.schema)
+        return found.select("row_no", *columns) if columns else found
+    return fetch_rows(built.table, rows, columns)
+
+
 def build(
     family: str,
     df: DataFrame,
@@ -121,12 +170,12 @@ def build(
         return Compressed(table, lambda: decompress(table), df)
     if family in ("WHOLE_LZ", "PAGE_LZ", "DEVICE_PAGE"):
         plan = row_plan({"WHOLE_LZ": "RELATION"}.get(family, "PAGE_COLUMN"), "fixed" if family == "DEVICE_PAGE" else "deflate")
-        rows = {"WHOLE_LZ": CHAIN_ROWS, "PAGE_LZ": 1024, "DEVICE_PAGE": 80}[family]
+        rows = {"WHOLE_LZ": CHAIN_ROWS, **TEXT_PAGES}[family]
         table = execute(plan, as_text_rows(sorted_rows(df, order)), None, rows)
         return Compressed(table, lambda: from_text_rows(decompress(table), df.schema), df)
     if family == "COLUMN_LZ":
         table = execute(plan_column_lz(df), as_text_columns(sorted_rows(df, order)), None)
-        return Compressed(table, lambda: decompress(table).select(*[F.col(f.name).cast(f.dataType) for f in df.schema.fields]), df)
+        return Compressed(table, lambda: from_text_columns(decompress(table), df.schema), df)
     plan = plan_fine(df, facts, workload, "NOGROUP" not in family, "COLUMN_LZ" in family)
     table = execute(plan, df, order)
     return Compressed(table, lambda: decompress(table), df)

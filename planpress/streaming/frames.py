@@ -10,11 +10,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from planpress.plans.execute import CompressedTable, execute
+from planpress.plans.execute import PART_SHIFT, CompressedTable, execute
 from planpress.plans.knowledge import facts_from_data
 from planpress.plans.families import value_operators
 from planpress.plans.plan import CompressionPlan, Operator, parse_plan
-from planpress.session import scratch
+from planpress.session import scratch, stage
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -56,6 +56,29 @@ def read_events(spark: SparkSession, folder: str, files: int = 1) -> DataFrame:
     return source.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def arrivals(spark: SparkSession, folder: str, files: int = 4, minutes: int = 30, late: int = 0) -> DataFrame:
+    """Events as a stream of several files, one for each micro-batch, as they arrive: up to `minutes` out of order.
+
+    With `late`, a last file brings the events of the first days again, so many days' worth, long after their time.
+    """
+    out = scratch(spark, "arrivals")
+    ev = spark.read.parquet(f"{folder}/events.parquet")
+    ends = ev.agg(F.min("ts").alias("low"), F.max("ts").alias("high")).first()
+    span = (ends.high - ends.low) / files
+    jitter = F.pmod(F.xxhash64("event_id"), F.lit(minutes * 60)).cast("int")
+    arrived = ev.withColumn("arrived", F.col("ts") + F.make_dt_interval(secs=jitter))
+    for k in range(files):
+        low, high = ends.low + k * span, ends.low + (k + 1) * span
+        part = arrived if k == 0 else arrived.where(F.col("arrived") >= F.lit(low))
+        part = part if k == files - 1 else part.where(F.col("arrived") < F.lit(high))
+        part.drop("arrived").coalesce(1).write.mode("append").parquet(out)
+    if late:
+        old = ev.where(F.col("ts") < F.lit(ends.low) + F.make_dt_interval(days=F.lit(late)))
+        old.withColumn("event_id", F.col("event_id") + F.lit(10**12)).coalesce(1).write.mode("append").parquet(out)
+    source = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(out)
+    return source.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """All that is there now, through a file sink (append) or memory, and back as a table."""
     spark = stream.sparkSession
@@ -69,18 +92,62 @@ def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     return spark.table(table)
 
 
+#: A page's part holds the task below this bit, the number of the micro-batch above.
+BATCH_SHIFT = 16
+
+
+def _numbered(pages: DataFrame, number: int) -> DataFrame:
+    """Pages of a micro-batch under numbers that no other batch has, in the order of the batches."""
+    task = F.shiftright("page_id", PART_SHIFT)
+    fits = F.assert_true(task < (1 << BATCH_SHIFT), F.lit("too many tasks in a micro-batch"))
+    return pages.withColumn("page_id", F.coalesce(fits.cast("long"), F.col("page_id") + F.lit(number << (BATCH_SHIFT + PART_SHIFT))))
+
+
 def compress_stream(stream: DataFrame, frozen: FrozenPlan, order: tuple[str, ...], name: str = "frames") -> CompressedTable:
     """Pages of each micro-batch under its number: a batch that runs again replaces its own pages."""
     spark, out = stream.sparkSession, scratch(stream.sparkSession, name)
 
     def write(batch: DataFrame, number: int) -> None:
-        frozen.compress(batch, order).pages.write.mode("overwrite").parquet(f"{out}/batch_id={number}")
+        _numbered(frozen.compress(batch, order).pages, number).write.mode("overwrite").parquet(f"{out}/batch_id={number}")
 
     check = scratch(spark, f"{name}_check")
     stream.writeStream.foreachBatch(write).option("checkpointLocation", check).trigger(availableNow=True).start().awaitTermination()
     return frozen.table(spark.read.parquet(out).drop("batch_id"))
 
 
+def compress_drifting(stream: DataFrame, frozen: FrozenPlan, order: tuple[str, ...], limit: float = 1.5, name: str = "drift") -> list[tuple[int, CompressedTable]]:
+    """Pages of a stream whose values may leave the plan's estimates: (first batch, table) for each plan in turn.
+
+    The drift of a batch is its bytes a row over those of the batch that the plan was fitted for or first met. Beyond
+    `limit` the plan is fitted anew, on that batch, and holds from there on; the plan of a batch is written beside its
+    pages, so a batch that runs again finds the plan that it had.
+    """
+    spark, out = stream.sparkSession, scratch(stream.sparkSession, name)
+    plans, base = {0: frozen}, {}
+
+    def bytes_a_row(table: CompressedTable) -> float:
+        row = table.stats().first()
+        return row.compressed_bytes / max(1, row.n_rows)
+
+    def write(batch: DataFrame, number: int) -> None:
+        held = stage(batch, f"{name}_batch")
+        first = max(k for k in plans if k <= number)
+        done = stage_pages(plans[first].compress(held, order))
+        now = bytes_a_row(done)
+        if now > limit * base.setdefault(first, now):
+            plans[number] = FrozenPlan.fit(held)
+            done = stage_pages(plans[number].compress(held, order))
+            base[number], first = bytes_a_row(done), number
+        _numbered(done.pages, number).write.mode("overwrite").parquet(f"{out}/plan_of={first}/batch_id={number}")
+
+    def stage_pages(table: CompressedTable) -> CompressedTable:
+        return CompressedTable(stage(table.pages, f"{name}_pages"), table.plan, table.schema)
+
+    check = scratch(spark, f"{name}_check")
+    stream.writeStream.foreachBatch(write).option("checkpointLocation", check).trigger(availableNow=True).start().awaitTermination()
+    return [(k, plan.table(spark.read.parquet(f"{out}/plan_of={k}").drop("batch_id"))) for k, plan in sorted(plans.items())]
+
+
 def tumbling(stream: DataFrame) -> DataFrame:
     """Events and bytes in for each day."""
     size = F.octet_length("props") + F.octet_length("event_type")
@@ -108,21 +175,39 @@ def deduplicated(stream: DataFrame) -> DataFrame:
 
 
 DELTAS = "user_id long, event_id long, delta_us long"
+#: Days after which a silent user's state is dropped; the next event then starts anew.
+FORGET_DAYS = 30
+
 
+def user_deltas(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
+    """Microseconds since the same user's event before, in event time.
 
-def user_deltas(stream: DataFrame) -> DataFrame:
-    """Microseconds since the same user's event before, carried over micro-batches in the state."""
+    Events wait in the state until the watermark has passed them and leave it in order, whatever micro-batch they came
+    in; later than the watermark they are late data and dropped by the engine. A user's state is the last event and those
+    of one delay, and goes when the user has been silent for FORGET_DAYS.
+    """
 
     def step(key, frames, state):
-        last = state.get[0] if state.exists else None
-        rows = pd.concat(list(frames)).sort_values(["us", "event_id"])
-        before = rows["us"].shift(1)
-        before.iloc[0] = rows["us"].iloc[0] if last is None else last
-        state.update((int(rows["us"].iloc[-1]),))
-        yield pd.DataFrame({"user_id": rows["user_id"], "event_id": rows["event_id"], "delta_us": (rows["us"] - before).astype("int64")})
-
-    plain = stream.select("user_id", "event_id", F.unix_micros("ts").alias("us"))
-    return plain.groupBy("user_id").applyInPandasWithState(step, DELTAS, "last long", "append", "NoTimeout")
+        last, held = (state.get[0], list(zip(state.get[1], state.get[2], strict=True))) if state.exists else (None, [])
+        mark = state.getCurrentWatermarkMs()
+        for frame in frames:
+            held += zip(frame["us"].tolist(), frame["event_id"].tolist(), strict=True)
+        held.sort()
+        ready = [x for x in held if x[0] < mark * 1000]
+        held, out = held[len(ready) :], []
+        for us, event_id in ready:
+            out.append((key[0], event_id, 0 if last is None else us - last))
+            last = us
+        if held or last // 1000 + FORGET_DAYS * 86_400_000 > mark:
+            state.update((last, [us for us, _ in held], [event_id for _, event_id in held]))
+            state.setTimeoutTimestamp(max(mark + 1, held[0][0] // 1000 if held else last // 1000 + FORGET_DAYS * 86_400_000))
+        else:
+            state.remove()
+        yield pd.DataFrame(out, columns=["user_id", "event_id", "delta_us"]).astype("int64")
+
+    plain = stream.withWatermark("ts", delay).select("user_id", "event_id", "ts", F.unix_micros("ts").alias("us"))
+    state = "last long, waiting_us array<long>, waiting_ids array<long>"
+    return plain.groupBy("user_id").applyInPandasWithState(step, DELTAS, state, "append", "EventTimeTimeout")
 
 
 def enriched(stream: DataFrame, table: DataFrame) -> DataFrame:
