@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -74,6 +75,54 @@ for _name, _workload in W.WORKLOADS.items():
         ORACLE[_key] = _workload.sql
 
 
+_STATISTICS: dict[tuple[str, str], dict[str, knowledge.ColumnFacts]] = {}
+
+
+def statistics(spark: SparkSession, sf_dir: str, part: str) -> tuple[dict[str, knowledge.ColumnFacts], int]:
+    """Statistics of a base table, gathered once, as ANALYZE TABLE would."""
+    key = (spark.sparkContext.applicationId, sf_dir, part)
+    if key not in _STATISTICS:
+        facts = knowledge.facts_from_data(W.run_sql(spark, sf_dir, W.PARTS.get(part, f"SELECT * FROM {part}")))
+        _STATISTICS[key] = facts.columns, facts.rows
+    return _STATISTICS[key]
+
+
+def known_before(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, knowledge.Facts, W.Workload]:
+    """A workload's rows in their order, not yet run, with what its text, the tables' statistics and their keys tell."""
+    workload = W.WORKLOADS[name]
+    tables, rows = {}, 0
+    for part in (*W.PARTS, *W.TABLES):
+        if re.search(rf"\b{part}\b", workload.body) and part not in ("lineitem", "orders", "supplier", "customer"):
+            columns, n = statistics(spark, sf_dir, part)
+            tables, rows = tables | columns, max(rows, n)
+    df = W.result(spark, sf_dir, name).orderBy(*workload.order)
+    facts = knowledge.facts_from_query(df, tables, W.KEYS, rows)
+    leading = [f for f in facts.fds if f.lhs == facts.order[0] and f.origin == "keys"]
+    fd = (leading[0].lhs, leading[0].rhs) if leading else None
+    return W.result(spark, sf_dir, name), facts, W.Workload(name, workload.body, facts.order, fd, () if fd else facts.order)
+
+
+def _query_facts(name: str, column_lz: bool):
+    def run(spark, sf_dir):
+        df, facts, known = known_before(spark, sf_dir, name)
+        return decompress(execute(families.plan_fine(df, facts, known, column_lz=column_lz), df, facts.order))
+
+    return run
+
+
+for _name in ("x21_bounded", *W.SEVENTEEN):
+    query(W.WORKLOADS[_name].sql, f"rt_query_facts_{_name.removesuffix('_bounded')}")(_query_facts(_name, False))
+
+
+@query("SELECT 'l_shipdate' AS paired, 's_suppkey' AS leads, 2 AS dependents, 's_suppkey,o_orderdate' AS delivered, true AS shipdate_by_calendar")
+def know_before_execution(spark, sf_dir):
+    """What a query's text and the tables tell of the supplier result, and the method that follows for a date."""
+    df, facts, known = known_before(spark, sf_dir, X)
+    methods = [op.method for op in families.value_operators(facts, "l_shipdate")]
+    row = (facts.pairs[0].column, known.fd[0], len(known.fd[1]), ",".join(facts.order), methods == ["calendar"])
+    return spark.createDataFrame([row], "paired string, leads string, dependents int, delivered string, shipdate_by_calendar boolean")
+
+
 def _supplier(letter: str):
     def run(spark, sf_dir):
         df, workload, facts = prepared(spark, sf_dir, X)
@@ -502,11 +551,31 @@ def know_pair_from_query(spark, sf_dir):
     return spark.createDataFrame([(p.column, p.ref, p.months) for p in knowledge.pairs_from_query(df)], "column_name string, ref string, months int")
 
 
-@query("SELECT 'l_linenumber' AS column_name, CAST(2 AS DOUBLE) AS low, CAST(5 AS DOUBLE) AS high")
+@query(
+    "SELECT * FROM (VALUES ('l_linenumber', 2.0::DOUBLE, 5.0::DOUBLE), ('l_discount', 5.0::DOUBLE, 7.0::DOUBLE), ('l_year', 1997.0::DOUBLE, 1998.0::DOUBLE),"
+    " ('l_shipdate', CAST(DATE '1997-01-01' - DATE '1970-01-01' AS DOUBLE), CAST(DATE '1998-12-31' - DATE '1970-01-01' AS DOUBLE))) t(column_name, low, high)"
+)
 def know_ranges_from_query(spark, sf_dir):
-    df = W.run_sql(spark, sf_dir, "SELECT l_orderkey, l_linenumber FROM lineitem WHERE l_linenumber >= 2 AND l_linenumber <= 5")
-    found = knowledge.ranges_from_query(df)
-    return spark.createDataFrame([(c, low, high) for c, (low, high) in found.items()], "column_name string, low double, high double")
+    """Bounds in block units: numbers, cents, days, and the years of those days; a choice of two bounds tells nothing."""
+    body = (
+        "SELECT l_linenumber, l_discount, l_shipdate, CAST(YEAR(l_shipdate) AS INT) AS l_year, l_tax FROM li WHERE l_linenumber >= 2 AND l_linenumber < 6"
+        " AND l_discount BETWEEN 0.045 AND 0.075 AND l_shipdate >= DATE '1997-01-01' AND l_shipdate < DATE '1999-01-01' AND (l_tax > 0.05 OR l_quantity < 3)"
+    )
+    found = knowledge.ranges_from_query(W.run_sql(spark, sf_dir, _with_parts(body)))
+    return spark.createDataFrame([(c, float(low), float(high)) for c, (low, high) in found.items()], "column_name string, low double, high double")
+
+
+@query("SELECT * FROM (VALUES ('p_size', '3,9,14')) t(column_name, members)")
+def know_values_from_query(spark, sf_dir):
+    df = W.run_sql(spark, sf_dir, "SELECT p_partkey, p_size FROM part WHERE p_size IN (14, 3, 9)")
+    return spark.createDataFrame([(c, ",".join(map(str, v))) for c, v in knowledge.values_from_query(df).items()], "column_name string, members string")
+
+
+@query("SELECT * FROM (VALUES ('c_custkey', 'c_name,c_acctbal,n_name')) t(lhs, rhs)")
+def know_fds_from_query(spark, sf_dir):
+    """Dependencies of a result that no one declared: from keys and the joins of the plan."""
+    found = knowledge.fds_from_query(W.result(spark, sf_dir, "w10"), W.KEYS)
+    return spark.createDataFrame([(f.lhs, ",".join(f.rhs)) for f in found], "lhs string, rhs string")
 
 
 @query(

@@ -216,61 +216,214 @@ def fds_of_keys(columns: list[str], keys: dict[str, tuple[str, ...]], equal: lis
 
 # --- from the query --------------------------------------------------------------------------------------------------
 
-_BOUND = re.compile(r"\((\w+)#\d+L? (<=|>=|<|>|=) (?:cast\()?(-?[0-9.]+)")
-_PAIR = re.compile(r"\((\w+)#\d+ < (?:cast\()?(?:(\w+)#\d+ \+ (?:INTERVAL )?'?(\d+)'? (?:MONTH|month)|add_months\((\w+)#\d+, (\d+)\))")
+_ATTRIBUTE = r"(\w+)#(\d+)L?"
+_LITERAL = r"(-?\d+(?:\.\d+)?(?:E-?\d+)?|\d{4}-\d\d-\d\d(?: \d\d:\d\d:\d\d(?:\.\d+)?)?)"
+_BOUND = re.compile(rf"\(?{_ATTRIBUTE} (<=|>=|<|>|=) {_LITERAL}\)?")
+_MEMBERS = re.compile(rf"{_ATTRIBUTE} (?:IN|INSET) \(?([^()]*)\)")
+_PAIR = re.compile(rf"\({_ATTRIBUTE} < (?:cast\()?(?:{_ATTRIBUTE} \+ (?:INTERVAL )?'?(\d+)'? (?:MONTH|month)|add_months\({_ATTRIBUTE}, (\d+)\))")
+_EQUAL = re.compile(rf"\({_ATTRIBUTE} = {_ATTRIBUTE}\)")
+#: Expressions that a column's bounds carry over: as it is, a timestamp's date, a date's year.
+_ALIAS = {
+    "same": re.compile(rf"(?<![\w(]){_ATTRIBUTE} AS {_ATTRIBUTE}"),
+    "date": re.compile(rf"cast\({_ATTRIBUTE} as date\) AS {_ATTRIBUTE}"),
+    "year": re.compile(rf"year\((?:cast\()?{_ATTRIBUTE}(?: as date\))?\) AS {_ATTRIBUTE}"),
+}
+
+
+def _optimised(df: DataFrame):
+    """The optimised plan; None in a session without one to look into, such as a remote one."""
+    query = getattr(df, "_jdf", None)
+    return None if query is None else query.queryExecution().optimizedPlan()
 
 
 def _constraints(df: DataFrame) -> str:
-    plan = df._jdf.queryExecution().optimizedPlan()
-    return plan.constraints().mkString("\n")
+    plan = _optimised(df)
+    return "" if plan is None else plan.constraints().mkString("\n")
+
+
+def _conjuncts(text: str) -> list[str]:
+    """The parts of a condition that all must hold."""
+    text, depth, start, out = text.strip(), 0, 0, []
+    if text.startswith("("):
+        for k, c in enumerate(text):
+            depth += (c == "(") - (c == ")")
+            if depth == 0:
+                if k == len(text) - 1:
+                    inner = _conjuncts(text[1:-1])
+                    return inner if len(inner) > 1 else [text]
+                break
+    depth = 0
+    for k, c in enumerate(text):
+        depth += (c == "(") - (c == ")")
+        if depth == 0 and text.startswith(" AND ", k):
+            out += _conjuncts(text[start:k])
+            start = k + 5
+    return [*out, *_conjuncts(text[start:])] if out else [text]
+
+
+def _day(literal: str) -> int:
+    import datetime
+
+    return (datetime.date.fromisoformat(literal[:10]) - datetime.date(1970, 1, 1)).days
+
+
+def _bound(sign: str, literal: str, kind: str) -> tuple[float | None, float | None] | None:
+    """Low and high of a column of a kind, in block units; bounds of whole numbers are drawn in."""
+    dated = bool(re.match(r"\d{4}-\d\d-\d\d", literal))
+    if kind in ("string", "binary", "timestamp") or dated != (kind == "date"):
+        return None
+    if dated:
+        value, whole = _day(literal), len(literal) == 10 or literal.endswith(" 00:00:00")
+        # A date of which a timestamp is compared: the day itself may hold, unless it begins at the bound.
+        low = value + 1 if sign == ">" and len(literal) == 10 else value
+        high = value - 1 if sign == "<" and whole else value
+    else:
+        value = float(literal) * (10 ** int(kind[8:-1]) if kind.startswith("decimal") else 1)
+        step = 0 if kind == "double" else 1
+        low, high = value + (step if sign == ">" else 0), value - (step if sign == "<" else 0)
+    return (low if sign in (">", ">=", "=") else None, high if sign in ("<", "<=", "=") else None)
+
+
+def _narrowed(a: tuple, b: tuple | None) -> tuple:
+    pick = lambda f, x, y: x if y is None else y if x is None else f(x, y)
+    return a if b is None else (pick(max, a[0], b[0]), pick(min, a[1], b[1]))
+
+
+def lineage(df: DataFrame) -> dict[str, tuple[str, str]]:
+    """Output column to how it follows from a base column (same, date, or year) and that column's name."""
+    plan = _optimised(df)
+    if plan is None:
+        return {}
+    text = plan.toString()
+    made = {new: (how, name, old) for how, pattern in _ALIAS.items() for name, old, _, new in pattern.findall(text)}
+    out = {}
+    for name, number in re.findall(_ATTRIBUTE, plan.output().mkString(",")):
+        how, base, at = "same", name, number
+        while at in made:
+            step, base, at = made[at]
+            how = step if step != "same" and how != "year" else how
+        out[name] = (how, base)
+    return out
 
 
 def ranges_from_query(df: DataFrame) -> dict[str, tuple[float | None, float | None]]:
-    """Bounds of output columns that the predicates imply; empty where the session has no plan to look into."""
-    try:
-        text = _constraints(df)
-    except Exception:  # noqa: BLE001  a remote session: declared facts are used alone
+    """Bounds of output columns that the predicates imply, in block units.
+
+    Predicates on a base column count for a date or a year that is drawn from it. Only conditions that every row of the
+    column has passed are looked at: constraints of the result, and filters over the column's own relation.
+    """
+    plan = _optimised(df)
+    if plan is None:
         return {}
-    out: dict[str, tuple[float | None, float | None]] = {}
-    for c, sign, number in _BOUND.findall(text):
-        low, high = out.get(c, (None, None))
-        value = float(number)
-        if sign in (">", ">=", "="):
-            low = value if low is None else max(low, value)
-        if sign in ("<", "<=", "="):
-            high = value if high is None else min(high, value)
-        out[c] = (low, high)
-    return {c: b for c, b in out.items() if c in df.columns}
+    text = plan.toString()
+    said: dict[str, list[tuple[str, str]]] = {}
+    conditions = _constraints(df).split("\n")
+    for line in re.findall(r"Filter (.*)", text):
+        conditions += _conjuncts(line)
+    for condition in conditions:
+        if m := _BOUND.fullmatch(condition.strip()):
+            said.setdefault(m[2], []).append((m[3], m[4]))
+    made = {new: (how, old) for how, pattern in _ALIAS.items() for _, old, _, new in pattern.findall(text)}
+
+    def of(number: str, kind: str) -> tuple:
+        found = (None, None)
+        for sign, literal in said.get(number, ()):
+            found = _narrowed(found, _bound(sign, literal, kind))
+        if number in made:
+            how, old = made[number]
+            if how == "year":
+                import datetime
+
+                days = of(old, "date")
+                found = _narrowed(found, tuple(None if d is None else (datetime.date(1970, 1, 1) + datetime.timedelta(days=int(d))).year for d in days))
+            else:
+                found = _narrowed(found, of(old, "date" if how == "date" else kind))
+        return found
+
+    kinds = {f.name: kind_of(f.dataType) for f in df.schema.fields}
+    found = {name: of(number, kinds[name]) for name, number in re.findall(_ATTRIBUTE, plan.output().mkString(",")) if name in kinds}
+    return {name: ends for name, ends in found.items() if ends != (None, None)}
+
+
+def values_from_query(df: DataFrame) -> dict[str, tuple[str, ...]]:
+    """The few values that a list in a predicate leaves to a text or whole-number column."""
+    kinds = {f.name: kind_of(f.dataType) for f in df.schema.fields}
+    out = {}
+    for c, _, members in _MEMBERS.findall(_constraints(df)):
+        found = sorted({x.strip() for x in members.split(",") if x.strip()})
+        if kinds.get(c) == "string":
+            out[c] = tuple(found)
+        elif kinds.get(c) in ("int32", "int64") and all(re.fullmatch(r"-?\d+", x) for x in found):
+            out[c] = tuple(sorted(map(int, found)))
+    return out
 
 
 def pairs_from_query(df: DataFrame) -> tuple[PairFact, ...]:
     """Date columns that the predicates keep within months of another one."""
-    try:
-        text = _constraints(df)
-    except Exception:  # noqa: BLE001
-        return ()
-    found = {(a, b or d, int(n or m)) for a, b, n, d, m in _PAIR.findall(text)}
+    found = {(a, b or d, int(n or m)) for a, _, b, _, n, d, _, m in _PAIR.findall(_constraints(df))}
     return tuple(PairFact(a, b, n) for a, b, n in sorted(found) if a in df.columns and b in df.columns)
 
 
 def order_from_query(df: DataFrame) -> tuple[str, ...]:
     """The leading columns of the plan's output order."""
-    try:
-        text = df._jdf.queryExecution().optimizedPlan().outputOrdering().mkString("\n")
-    except Exception:  # noqa: BLE001
-        return ()
+    plan = _optimised(df)
+    text = "" if plan is None else plan.outputOrdering().mkString("\n")
     return tuple(m for m in re.findall(r"^(\w+)#\d+L? ASC", text, re.M))
 
 
 def keys_from_query(df: DataFrame) -> list[set[str]]:
     """Column sets that the plan knows to be unique."""
-    try:
-        text = df._jdf.queryExecution().optimizedPlan().distinctKeys().mkString("\n")
-    except Exception:  # noqa: BLE001
-        return []
+    plan = _optimised(df)
+    text = "" if plan is None else plan.distinctKeys().mkString("\n")
     return [set(re.findall(r"(\w+)#\d+", line)) for line in text.split("\n") if "#" in line]
 
 
+def equalities_from_query(df: DataFrame) -> list[tuple[str, str]]:
+    """Columns that inner and semi joins of the plan make equal; a name that stands for several columns is left out."""
+    plan = _optimised(df)
+    text = "" if plan is None else plan.toString()
+    numbers: dict[str, set[str]] = {}
+    for name, number in re.findall(_ATTRIBUTE, text):
+        numbers.setdefault(name, set()).add(number)
+    joins = "\n".join(line for line in text.split("\n") if re.search(r"Join (Inner|LeftSemi)\b", line))
+    return sorted({(a, b) for a, _, b, _ in _EQUAL.findall(joins) if len(numbers[a]) == len(numbers[b]) == 1})
+
+
+def fds_from_query(df: DataFrame, keys: dict[str, tuple[str, ...]]) -> tuple[FD, ...]:
+    """Dependencies of the result: declared keys of the tables, the joins' equalities, and keys that the plan knows."""
+    out = list(fds_of_keys(list(df.columns), keys, equalities_from_query(df)))
+    for unique in keys_from_query(df):
+        if len(unique) == 1 and (rest := tuple(c for c in df.columns if c not in unique)):
+            out.append(FD(next(iter(unique)), rest, "distinct"))
+    return tuple(out)
+
+
+def facts_from_query(df: DataFrame, tables: dict[str, ColumnFacts], keys: dict[str, tuple[str, ...]], rows: int) -> Facts:
+    """What is known of a result before it exists: its text's predicates, keys and order over the tables' statistics.
+
+    Statistics of a base column bound the result's column of the same name and type, predicates bound it further. What is
+    only estimated, such as the number of rows, makes no plan wrong: values that weren't foreseen are patched.
+    """
+    ranges, members, origin = ranges_from_query(df), values_from_query(df), lineage(df)
+    columns = {}
+    for f in df.schema.fields:
+        how, name = origin.get(f.name, ("same", f.name))
+        kind, base = kind_of(f.dataType), None if how == "year" else tables.get(name)
+        known = replace(base, name=f.name, runs=None) if base is not None and base.kind == kind else ColumnFacts(f.name, kind)
+        if base is None and kind.startswith("decimal"):
+            known = replace(known, alphabet="0123456789.-")
+        if f.name in ranges and kind != "double":
+            low, high = ranges[f.name]
+            low = known.low if low is None else int(low) if known.low is None else max(int(low), known.low)
+            high = known.high if high is None else int(high) if known.high is None else min(int(high), known.high)
+            values = known.values and tuple(v for v in known.values if (low is None or v >= low) and (high is None or v <= high))
+            known = replace(known, low=low, high=high, values=values or None, distinct=len(values) if values else known.distinct)
+        if f.name in members:
+            known = replace(known, values=members[f.name], distinct=len(members[f.name]))
+        columns[f.name] = known
+    return Facts(rows, columns, pairs_from_query(df), fds_from_query(df, keys), order_from_query(df), exact=False)
+
+
 def raw_bytes(df: DataFrame, convention: str = "text") -> DataFrame:
     """Uncompressed size: canonical texts, or the usual binary widths."""
     parts = []
