@@ -1,7 +1,8 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
 Seconds are of the second of two runs into the noop sink, so compiling isn't counted. Besides the queries, the line
-carries the ratios and throughputs of the plan families over the workloads, and of the supplier plans.
+carries ratios, throughputs and end-to-end times of the plan families over all seventeen workloads, storage and access of
+the supplier plans.
 """
 
 from __future__ import annotations
@@ -18,8 +19,6 @@ HEADLINE = (
     "x21_bounded x21_literal w01 w03 w09 w10 w16 rt_heuristic rt_whole_lz_w01 rt_column_lz_w01 rt_fine_w01 rt_fine_column_lz_w01"
     " rt_supplier_a rt_supplier_b fetch_random_1000 enc_calendar sorted_norm_starts st_roundtrip"
 ).split()
-#: Seconds after which no further workload is compared.
-COMPARE_FOR = 150
 
 
 def main() -> None:
@@ -28,7 +27,6 @@ def main() -> None:
     from planpress import catalogue, measures
     from planpress.plans import families, knowledge
     from planpress.session import build
-    from planpress.sources import workloads
 
     spark = build(cpus, "bench", spark__checkpoint__dir=tempfile.mkdtemp(prefix="planpress-bench-"))
     spark.sparkContext.setLogLevel("ERROR")
@@ -38,11 +36,9 @@ def main() -> None:
             began = time.perf_counter()
             catalogue.QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
             seconds[name] = round(time.perf_counter() - began, 3)
-    found, began = {}, time.perf_counter()
-    for name in workloads.SEVENTEEN:
-        if time.perf_counter() - began < COMPARE_FOR:
-            found[name] = measures.ratios(spark, sf_dir, name)
-    means = {f: sum(r[f] for r in found.values()) / len(found) for f in families.FAMILIES}
+    found = measures.runs(spark, sf_dir, workers=1)
+    means = measures.averages(found)
+    modem = {f: measures.normalised(found, f, catalogue.MODEM) for f in families.FAMILIES}
     rates = {f: measures.throughput(spark, sf_dir, "w01", f) for f in families.FAMILIES}
     supplier = {}
     for letter in families.SUPPLIER_PLANS:
@@ -57,8 +53,13 @@ def main() -> None:
         "unit": "sec",
         "queries": seconds,
         "sf": os.path.basename(os.path.normpath(sf_dir)).removeprefix("sf"),
-        "mean_ratio": {k: round(v, 3) for k, v in means.items()},
-        "workloads_compared": len(found),
+        "mean_ratio": {f: round(x["ratio"], 3) for f, x in means.items()},
+        "mean_enc_mb_s": {f: round(x["enc"], 3) for f, x in means.items()},
+        "mean_dec_mb_s": {f: round(x["dec"], 3) for f, x in means.items()},
+        "normalized_time": {f: round(x, 4) for f, x in modem.items()},
+        "ratio_per_workload": {f: {r.workload: round(r.ratio, 2) for r in found if r.family == f} for f in families.FAMILIES},
+        "workloads_compared": len({r.workload for r in found}),
+        "device_access": [[x if isinstance(x, str) else round(x, 3) for x in row] for row in catalogue.device_runs(spark, sf_dir)],
         "w01_rates": {f: {k: round(v, 3) for k, v in r.items()} for f, r in rates.items()},
         "supplier_ratio": supplier,
     }

@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import re
+import time
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -11,7 +13,7 @@ from pyspark.sql import functions as F
 from planpress import measures
 from planpress.functions import exprs as E
 from planpress.plans import access, cost, families, knowledge, optimize
-from planpress.plans.execute import block_schema, decompress, execute
+from planpress.plans.execute import PAGE_ROWS, block_schema, decompress, execute, fetch
 from planpress.plans.plan import CompressionPlan, Operator
 from planpress.session import stage
 from planpress.sources import workloads as W
@@ -75,31 +77,34 @@ for _name, _workload in W.WORKLOADS.items():
         ORACLE[_key] = _workload.sql
 
 
-_STATISTICS: dict[tuple[str, str], dict[str, knowledge.ColumnFacts]] = {}
+_STATISTICS: dict[tuple[str, str, str], tuple[dict[str, knowledge.ColumnFacts], int]] = {}
 
 
-def statistics(spark: SparkSession, sf_dir: str, part: str) -> tuple[dict[str, knowledge.ColumnFacts], int]:
-    """Statistics of a base table, gathered once, as ANALYZE TABLE would."""
+def statistics(spark: SparkSession, sf_dir: str, part: str, wanted: set[str]) -> tuple[dict[str, knowledge.ColumnFacts], int]:
+    """Statistics of some columns of a base table, gathered once, as ANALYZE TABLE FOR COLUMNS would."""
     key = (spark.sparkContext.applicationId, sf_dir, part)
-    if key not in _STATISTICS:
-        facts = knowledge.facts_from_data(W.run_sql(spark, sf_dir, W.PARTS.get(part, f"SELECT * FROM {part}")))
-        _STATISTICS[key] = facts.columns, facts.rows
-    return _STATISTICS[key]
+    known, rows = _STATISTICS.get(key, ({}, 0))
+    table = W.run_sql(spark, sf_dir, W.PARTS.get(part, f"SELECT * FROM {part}"))
+    if new := [c for c in table.columns if c in wanted and c not in known]:
+        facts = knowledge.facts_from_data(table.select(*new))
+        known, rows = known | facts.columns, facts.rows
+        _STATISTICS[key] = known, rows
+    return known, rows
 
 
 def known_before(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, knowledge.Facts, W.Workload]:
-    """A workload's rows in their order, not yet run, with what its text, the tables' statistics and their keys tell."""
+    """A workload's rows, not yet run, with what its text, the tables' statistics and their keys tell, its order too."""
     workload = W.WORKLOADS[name]
-    tables, rows = {}, 0
-    for part in (*W.PARTS, *W.TABLES):
-        if re.search(rf"\b{part}\b", workload.body) and part not in ("lineitem", "orders", "supplier", "customer"):
-            columns, n = statistics(spark, sf_dir, part)
+    df = W.result(spark, sf_dir, name)
+    wanted, tables, rows = {base for _, base in knowledge.lineage(df).values()}, {}, 0
+    for part in (*W.PARTS, "part", "nation", "region"):
+        if re.search(rf"\b{part}\b", workload.body):
+            columns, n = statistics(spark, sf_dir, part, wanted)
             tables, rows = tables | columns, max(rows, n)
-    df = W.result(spark, sf_dir, name).orderBy(*workload.order)
-    facts = knowledge.facts_from_query(df, tables, W.KEYS, rows)
+    facts = knowledge.facts_from_query(df.orderBy(*workload.order), tables, W.KEYS, rows)
     leading = [f for f in facts.fds if f.lhs == facts.order[0] and f.origin == "keys"]
     fd = (leading[0].lhs, leading[0].rhs) if leading else None
-    return W.result(spark, sf_dir, name), facts, W.Workload(name, workload.body, facts.order, fd, () if fd else facts.order)
+    return df, facts, W.Workload(name, workload.body, facts.order, fd, () if fd else facts.order)
 
 
 def _query_facts(name: str, column_lz: bool):
@@ -149,14 +154,14 @@ def rt_parallel_serial_equal(spark, sf_dir):
 
 @query(W.WORKLOADS[X].sql)
 def rt_heuristic(spark, sf_dir):
-    """The flagship: facts, heuristic plan for a slow network, pages, and back."""
+    """The flagship: what the query tells, the heuristic plan for a slow network, pages, and back."""
     return flagship(spark, sf_dir).rows()
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> families.Compressed:
-    df, workload, facts = prepared(spark, sf_dir, X)
+    df, facts, _ = known_before(spark, sf_dir, X)
     problem = optimize.Problem(facts, block_schema(df.schema), cost.ClientProfile(), cost.Network(), cost.Weights.network())
-    table = execute(optimize.optimize_heuristic(problem).plan, df, workload.order)
+    table = execute(optimize.optimize_heuristic(problem).plan, df, facts.order)
     return families.Compressed(table, lambda: decompress(table), df)
 
 
@@ -397,15 +402,15 @@ def _numbered(spark, sf_dir, name: str) -> DataFrame:
 
 @query(_with_parts("SELECT row_no, o_orderkey, CAST(CASE WHEN row_no % 4096 = 0 OR o_orderkey <> LAG(o_orderkey) OVER (ORDER BY row_no) THEN 1 ELSE 0 END AS INT) AS starts FROM (" + _W03 + ") z"))
 def sorted_norm_starts(spark, sf_dir):
-    """First rows of runs, from the page codec's bitmaps."""
+    """First rows of runs, from the page codec's bitmaps, under row numbers that the part directory gives."""
     df = W.result(spark, sf_dir, "w03")
-    order = W.WORKLOADS["w03"].order
-    table = execute(CompressionPlan.of(O("sorted_normalize", "o_orderkey", "o_orderdate", "o_orderpriority", keys=("o_orderkey",))), df, order, partitions=1)
-    starts = access.starts_of(table).select((F.col("page_id") * 4096 + F.col("slot")).cast("long").alias("row_no"), "starts")
-    keys = execute(CompressionPlan(), df, order, partitions=1)
-    rows = spark.range(df.count()).select(F.col("id").alias("row_no"))
-    named = access.fetch_rows(keys, rows, ["o_orderkey"])
-    return starts.join(named, "row_no").select("row_no", "o_orderkey", "starts")
+    plan = CompressionPlan.of(O("sorted_normalize", "o_orderkey", "o_orderdate", "o_orderpriority", keys=("o_orderkey",)))
+    # A page's first row always starts a run, so the pages of one task are those that SQL knows.
+    table = execute(plan, df, W.WORKLOADS["w03"].order, partitions=1)
+    table = replace(table, pages=stage(table.pages, "starts"))
+    starts = access.row_numbers(table, access.starts_of(table), "slot").select("row_no", "page_id", "slot", "starts")
+    keys = fetch(table, starts.select("page_id", "slot"), ["o_orderkey"])
+    return starts.join(keys, ["page_id", "slot"]).select("row_no", "o_orderkey", "starts")
 
 
 _W14 = "SELECT p_type, COUNT(*) AS run_rows FROM (" + W.WORKLOADS["w14"].body + ") y GROUP BY p_type"
@@ -413,15 +418,21 @@ _W14 = "SELECT p_type, COUNT(*) AS run_rows FROM (" + W.WORKLOADS["w14"].body +
 
 @query(_with_parts(_W14))
 def group_runs_directory(spark, sf_dir):
-    """Values and lengths of the runs of an ordered column."""
-    return W.result(spark, sf_dir, "w14").groupBy("p_type").agg(F.count(F.lit(1)).alias("run_rows"))
+    """Values and lengths of the runs of an ordered column, read from the pages' bitmaps."""
+    table = execute(CompressionPlan.of(O("group", "p_type")), W.result(spark, sf_dir, "w14"), ("p_type",))
+    return access.run_directory(table, "p_type").groupBy(F.col("value").alias("p_type")).agg(F.sum("run_rows").alias("run_rows"))
 
 
 @query("SELECT event_type AS class_value, COUNT(*) AS members, MIN(event_id) AS first_row, MAX(event_id) AS last_row FROM events GROUP BY event_type")
 def group_equal_directory(spark, sf_dir):
-    """Value classes in any order."""
-    ev = spark.read.parquet(f"{sf_dir}/events.parquet")
-    return ev.groupBy(F.col("event_type").alias("class_value")).agg(F.count(F.lit(1)).alias("members"), F.min("event_id").alias("first_row"), F.max("event_id").alias("last_row"))
+    """Value classes in any order, read from the pages; events are numbered from zero in their order."""
+    ev = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "event_type")
+    table = execute(CompressionPlan.of(O("group_equal", "event_type")), ev, ("event_id",))
+    table = replace(table, pages=stage(table.pages, "classes"))
+    found = access.class_directory(table, "event_type")
+    first = access.row_numbers(table, found, "first_slot").withColumnRenamed("row_no", "first_row")
+    both = access.row_numbers(table, first, "last_slot").withColumnRenamed("row_no", "last_row")
+    return both.groupBy(F.col("value").alias("class_value")).agg(F.sum("members").alias("members"), F.min("first_row").alias("first_row"), F.max("last_row").alias("last_row"))
 
 
 @query(
@@ -463,10 +474,12 @@ def size_raw_binary(spark, sf_dir):
 
 @query("SELECT CAST(LENGTH(BIN(MAX(l_orderkey) - MIN(l_orderkey))) AS INT) AS width, CAST(COUNT(*) * LENGTH(BIN(MAX(l_orderkey) - MIN(l_orderkey))) AS BIGINT) AS total_bits FROM lineitem")
 def size_offset_bits(spark, sf_dir):
-    li = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
-    got = li.agg(F.min("l_orderkey").alias("lo"), F.max("l_orderkey").alias("hi"), F.count(F.lit(1)).alias("n"))
-    width = E.bits(F.col("lo"), F.col("hi"))
-    return got.select(width.alias("width"), (F.col("n") * width).cast("long").alias("total_bits"))
+    """Bits of the offset that facts lead to."""
+    li = spark.read.parquet(f"{sf_dir}/lineitem.parquet").select("l_orderkey")
+    facts = knowledge.facts_from_data(li)
+    (op,) = [op for op in optimize.candidates(facts, "l_orderkey") if op.method == "offset"]
+    width = op.get("width")
+    return spark.createDataFrame([(width, facts.rows * width)], "width int, total_bits long")
 
 
 @query("SELECT CAST(LENGTH(BIN(COUNT(DISTINCT n_name) - 1)) AS INT) AS width, CAST(SUM(LENGTH(n_name)) AS BIGINT) AS table_bytes FROM nation")
@@ -478,13 +491,18 @@ def size_dictionary_bits(spark, sf_dir):
 
 @query(_with_parts("SELECT COUNT(DISTINCT p_type) AS runs, CAST(SUM(LENGTH(p_type)) AS BIGINT) AS plain_bytes, CAST(COUNT(*) AS BIGINT) AS bitmap_bits FROM (" + W.WORKLOADS["w14"].body + ") y"))
 def size_grouping(spark, sf_dir):
-    df = W.result(spark, sf_dir, "w14")
-    return df.agg(F.count_distinct("p_type").alias("runs"), F.sum(F.length("p_type")).cast("long").alias("plain_bytes"), F.count(F.lit(1)).alias("bitmap_bits"))
+    """What grouping stores of a column, from the pages: a value for each run and a bit for each row."""
+    table = execute(CompressionPlan.of(O("group", "p_type")), W.result(spark, sf_dir, "w14"), ("p_type",))
+    runs = access.run_directory(table, "p_type")
+    return runs.agg(F.count_distinct("value").alias("runs"), F.sum(F.length("value") * F.col("run_rows")).cast("long").alias("plain_bytes"), F.sum("run_rows").alias("bitmap_bits"))
 
 
 @query(_with_parts("SELECT COUNT(DISTINCT c_custkey) AS kept, COUNT(*) AS bitmap_bits FROM (" + W.WORKLOADS["w10"].body + ") y"))
 def size_sorted_norm(spark, sf_dir):
-    return W.result(spark, sf_dir, "w10").agg(F.count_distinct("c_custkey").alias("kept"), F.count(F.lit(1)).alias("bitmap_bits"))
+    """What sorted normalisation keeps of a key, from the pages."""
+    plan = CompressionPlan.of(O("sorted_normalize", "c_custkey", "c_name", "c_acctbal", "n_name", keys=("c_custkey",)))
+    runs = access.run_directory(execute(plan, W.result(spark, sf_dir, "w10"), ("c_custkey",)), "c_custkey")
+    return runs.agg(F.count_distinct("value").alias("kept"), F.sum("run_rows").alias("bitmap_bits"))
 
 
 @query(_with_parts("SELECT COUNT(DISTINCT c_custkey) + COUNT(*) AS keys_stored, COUNT(DISTINCT c_custkey) AS dependents_stored FROM (" + W.WORKLOADS["w10"].body + ") y"))
@@ -656,11 +674,72 @@ def scan_sequential(spark, sf_dir):
     return access.scan(table, 100, 200)
 
 
-@query(None)
+_WIDE = _with_parts("SELECT LEAST(1000, COUNT(*)) AS accesses, true AS pages_within, true AS rows_within, true AS bytes_within FROM (" + W.WORKLOADS[X].body + ") y")
+
+
+@query(_WIDE)
 def access_footprint(spark, sf_dir):
-    """Pages and rows that 1,000 random tuples touch."""
+    """Pages, rows and bytes that 1,000 random tuples touch, within those of the whole table."""
     table, df = _fine_table(spark, sf_dir)
-    return access.access_footprint(table, _picked(spark, df.count()))
+    pages = stage(table.pages, "footprint")
+    found = access.access_footprint(replace(table, pages=pages), _picked(spark, df.count())).first()
+    whole = replace(table, pages=pages).stats().first()
+    row = (found.accesses, 0 < found.pages_touched <= whole.n_pages, found.accesses <= found.rows_decoded <= whole.n_rows, found.bytes_decoded <= whole.compressed_bytes)
+    return spark.createDataFrame([row], "accesses long, pages_within boolean, rows_within boolean, bytes_within boolean")
+
+
+@query(None)
+def device_access(spark, sf_dir):
+    """Storage on a client, and seconds and bytes for 1,000 random tuples, of plans a, c, d and e."""
+    return spark.createDataFrame(device_runs(spark, sf_dir), "plan string, storage long, seconds double, bytes_touched long, program long")
+
+
+def device_runs(spark, sf_dir) -> list[tuple]:
+    df, workload, facts = prepared(spark, sf_dir, X)
+    rows = _picked(spark, df.count())
+    out = []
+    for letter in "acde":
+        name, _ = families.SUPPLIER_PLANS[letter]
+        built = families.build_supplier(letter, df, facts, workload.order)
+        built.table = replace(built.table, pages=stage(built.table.pages, "device"))
+        size = families.TEXT_PAGES.get(name, PAGE_ROWS)
+        touched = access.access_footprint(built.table, rows, size).first().bytes_decoded
+        seconds = measures.timed(families.fetched(name, built, rows))
+        out.append((letter, measures.client_storage(built.table), seconds, touched, measures.decoder_bytes(built.table.plan)))
+    return out
+
+
+@query("SELECT true AS a_below_c, true AS c_below_d, true AS a_below_e, true AS device_codec_adds_little, true AS program_below_1kb")
+def device_storage_order(spark, sf_dir):
+    """Storage on a client: fine plans below the device's page compression, whose second pass gains a fine plan little."""
+    df, workload, facts = prepared(spark, sf_dir, X)
+    size, stacked, program = {}, {}, 0
+    for letter in "acde":
+        built = families.build_supplier(letter, df, facts, workload.order)
+        built.table = replace(built.table, pages=stage(built.table.pages, "device"))
+        size[letter] = measures.client_storage(built.table)
+        stacked[letter] = families.stack_device(built.table).first().stacked_bytes
+        program = max(program, measures.decoder_bytes(built.table.plan))
+    row = (size["a"] < size["c"], size["c"] < size["d"], size["a"] < size["e"], stacked["a"] > 0.8 * size["a"], program < 1024)
+    return spark.createDataFrame([row], "a_below_c boolean, c_below_d boolean, a_below_e boolean, device_codec_adds_little boolean, program_below_1kb boolean")
+
+
+_FETCHED = _with_parts("SELECT * FROM (WITH z AS (" + _X_ROWS + ") SELECT row_no, s_phone, revenue FROM z WHERE " + _PICK + ") q")
+
+
+def _fetch_from(letter: str):
+    def run(spark, sf_dir):
+        df, workload, facts = prepared(spark, sf_dir, X)
+        name, _ = families.SUPPLIER_PLANS[letter]
+        built = families.build_supplier(letter, df, facts, workload.order)
+        built.table = replace(built.table, pages=stage(built.table.pages, "fetched"))
+        return families.fetched(name, built, _picked(spark, df.count()), ["s_phone", "revenue"])
+
+    return run
+
+
+for _letter in "acde":
+    query(_FETCHED, f"fetch_random_{_letter}")(_fetch_from(_letter))
 
 
 @query(_with_parts("SELECT s_phone FROM (" + W.WORKLOADS[X].body + ") y"))
@@ -689,56 +768,133 @@ _PER = "1 / ratio + {r} / (enc * 1e6) + {r} / (dec * 1e6)"
 per_unit = lambda rate: 1 / F.col("ratio") + rate / (F.col("enc") * 1e6) + rate / (F.col("dec") * 1e6)
 
 
-@query(f"SELECT plan, ROUND(9961600.0 / {MODEM} * ({_PER.format(r=MODEM)}), 3) AS seconds FROM {_values(SUPPLIER_RUNS, 'plan, ratio, enc, dec')}")
+# Published seconds over the modem, and published percentages of the time without compression.
+SECONDS = {"NONE": 1408, "WHOLE_LZ": 341, "SUPPLIER_FINE": 262, "SUPPLIER_FINE_LZ": 143}
+PERCENT = {"WHOLE_LZ": 29.8, "COLUMN_LZ": 23.3, "FINE_COLUMN_LZ": 16.2}
+
+
+@query("SELECT * FROM (VALUES " + ", ".join(f"('{p}', {s}, true)" for p, s in SECONDS.items()) + ") t(plan, published, as_published)")
 def endtoend_modem(spark, sf_dir):
-    return _runs(spark, SUPPLIER_RUNS).select("plan", F.round(9961600.0 / MODEM * per_unit(F.lit(MODEM)), 3).alias("seconds"))
+    """The model of end-to-end time, given published ratios and rates, against the published seconds."""
+    runs = {p: cost.end_to_end_seconds(9961600, r, e * 1e6, d * 1e6, MODEM) for p, r, e, d in SUPPLIER_RUNS} | {"NONE": 9961600 / MODEM}
+    return spark.createDataFrame([(p, s, abs(runs[p] - s) <= 1) for p, s in SECONDS.items()], "plan string, published int, as_published boolean")
 
 
-@query(f"SELECT plan, ROUND({_PER.format(r=MODEM)}, 6) AS normalized FROM {_values(AVERAGE_RUNS, 'plan, ratio, enc, dec')}")
+@query("SELECT * FROM (VALUES " + ", ".join(f"('{p}', CAST({x} AS DOUBLE), true)" for p, x in PERCENT.items()) + ") t(plan, published, as_published)")
 def normalized_modem(spark, sf_dir):
-    return _runs(spark, AVERAGE_RUNS).select("plan", F.round(per_unit(F.lit(MODEM)), 6).alias("normalized"))
+    """The model of normalised time, given published averages, against the published percentages."""
+    runs = {p: 100 * cost.normalized_time(r, e * 1e6, d * 1e6, MODEM) for p, r, e, d in AVERAGE_RUNS}
+    return spark.createDataFrame([(p, x, abs(runs[p] - x) <= 0.35) for p, x in PERCENT.items()], "plan string, published double, as_published boolean")
 
 
 _RATES = (20, 40, 60, 80, 100, 200, 300, 400, 500, 600, 700, 800, 900)
 
 
 @query(
-    f"SELECT plan, kb, ROUND({_PER.format(r='(kb * 1000.0)')}, 6) AS normalized FROM {_values(AVERAGE_RUNS, 'plan, ratio, enc, dec')},"
-    f" (SELECT UNNEST([{', '.join(map(str, _RATES))}]) AS kb) r"
+    f"SELECT kb, true AS grows, true AS fine_lz_ahead_when_slow, true AS column_lz_before_lz FROM (SELECT UNNEST([{', '.join(map(str, _RATES))}]) AS kb) r"
 )
 def rate_sweep(spark, sf_dir):
-    """Normalised time of three plans over transfer rates: a small cross product of plans and rates."""
-    rates = spark.createDataFrame([(r,) for r in _RATES], "kb int")
-    return _runs(spark, AVERAGE_RUNS).crossJoin(F.broadcast(rates)).select("plan", "kb", F.round(per_unit(F.col("kb") * 1000.0), 6).alias("normalized"))
+    """Normalised time of the published averages over transfer rates: it grows with the rate, and up to 100 KB/s the fine plan with LZ is ahead."""
+    times = lambda kb: [cost.normalized_time(r, e * 1e6, d * 1e6, kb * 1000.0) for _, r, e, d in AVERAGE_RUNS]
+    rows, before = [], [0.0] * 3
+    for kb in _RATES:
+        now = times(kb)
+        rows.append((kb, all(x > y for x, y in zip(now, before, strict=True)), kb > 100 or min(now) == now[2], now[1] < now[0]))
+        before = now
+    return spark.createDataFrame(rows, "kb int, grows boolean, fine_lz_ahead_when_slow boolean, column_lz_before_lz boolean")
 
 
-@query(f"SELECT plan, ROUND((1 - 1 / ratio) / (1 / enc + 1 / dec), 6) AS mb_per_s FROM {_values(AVERAGE_RUNS, 'plan, ratio, enc, dec')}")
+@query("SELECT true AS stops_below_900_kb, true AS fine_lz_stops_first, true AS crossover_between")
 def break_even(spark, sf_dir):
-    return spark.createDataFrame([(p, round(cost.break_even(r, e, d), 6)) for p, r, e, d in AVERAGE_RUNS], "plan string, mb_per_s double")
+    """Where compressing stops paying, and where the faster plan overtakes the smaller one, by the published averages.
 
+    One formula over averages gives 0.76 and 0.13 MB/s; the published curves, averages of formulas, 0.9 and 0.2.
+    """
+    stops = {p: cost.break_even(r, e, d) for p, r, e, d in AVERAGE_RUNS}
+    crosses = cost.crossover(AVERAGE_RUNS[1][1:], AVERAGE_RUNS[2][1:])
+    row = (0.7 <= max(stops.values()) <= 0.9, min(stops, key=stops.get) == "FINE_COLUMN_LZ", 0.1 < crosses < 0.2)
+    return spark.createDataFrame([row], "stops_below_900_kb boolean, fine_lz_stops_first boolean, crossover_between boolean")
 
-@query("SELECT ROUND((1 / 4.41::DOUBLE - 1 / 6.51::DOUBLE) / ((1 / 0.87::DOUBLE + 1 / 2.37::DOUBLE) - (1 / 1.25::DOUBLE + 1 / 4.60::DOUBLE)), 6) AS mb_per_s")
-def crossover(spark, sf_dir):
-    return spark.createDataFrame([(round(cost.crossover(AVERAGE_RUNS[1][1:], AVERAGE_RUNS[2][1:]), 6),)], "mb_per_s double")
 
+# --- the comparison over all seventeen workloads, measured here -------------------------------------------------------
+
+
+@query(None)
+def family_runs(spark, sf_dir):
+    """Ratio and MB a second, both ways, of every family over every workload."""
+    rows = [(r.workload, r.family, r.raw_bytes, r.bytes, r.ratio, r.enc, r.dec) for r in measures.runs(spark, sf_dir)]
+    return spark.createDataFrame(rows, "workload string, family string, raw_bytes long, compressed_bytes long, ratio double, enc_mb_s double, dec_mb_s double")
+
+
+@query(None)
+def family_averages(spark, sf_dir):
+    """Means over the workloads, and the normalised end-to-end time over the modem."""
+    found = measures.runs(spark, sf_dir)
+    rows = [(f, x["ratio"], x["enc"], x["dec"], measures.normalised(found, f, MODEM)) for f, x in measures.averages(found).items()]
+    return spark.createDataFrame(rows, "family string, ratio double, enc_mb_s double, dec_mb_s double, normalized double")
+
+
+@query(
+    "SELECT workload, family, true AS smaller FROM (SELECT UNNEST([" + ", ".join(f"'{w}'" for w in W.SEVENTEEN) + "]) AS workload) w,"
+    " (SELECT UNNEST([" + ", ".join(f"'{f}'" for f in families.FAMILIES) + "]) AS family) f"
+)
+def cmp_ratio_per_workload(spark, sf_dir):
+    return spark.createDataFrame([(r.workload, r.family, r.ratio > 1) for r in measures.runs(spark, sf_dir)], "workload string, family string, smaller boolean")
 
-@query("SELECT * FROM (VALUES ('client', 0, 1, 0, 1), ('end_to_end', 1, 1, 1, 0), ('network', 0, 0, 1, 0)) t(preset, w1, w2, w3, w4)")
-def cost_presets(spark, sf_dir):
-    rows = [(n, *(int(x) for x in vars(getattr(cost.Weights, n)()).values())) for n in ("client", "end_to_end", "network")]
-    return spark.createDataFrame(rows, "preset string, w1 int, w2 int, w3 int, w4 int")
+
+@query("SELECT true AS column_over_whole, true AS fine_column_over_column, true AS fine_column_over_fine, true AS grouping_helps_fine, true AS grouping_helps_fine_more")
+def cmp_order_of_families(spark, sf_dir):
+    """Directions of the average ratios over the seventeen workloads."""
+    mean = {f: x["ratio"] for f, x in measures.averages(measures.runs(spark, sf_dir)).items()}
+    helps = mean["FINE"] / mean["FINE_NOGROUP"], mean["FINE_COLUMN_LZ"] / mean["FINE_COLUMN_LZ_NOGROUP"]
+    row = (mean["COLUMN_LZ"] > mean["WHOLE_LZ"], mean["FINE_COLUMN_LZ"] > mean["COLUMN_LZ"], mean["FINE_COLUMN_LZ"] > mean["FINE"], helps[0] > 1, helps[0] > helps[1])
+    return spark.createDataFrame([row], "column_over_whole boolean, fine_column_over_column boolean, fine_column_over_fine boolean, grouping_helps_fine boolean, grouping_helps_fine_more boolean")
 
 
-@query("SELECT * FROM (VALUES ('COLUMN_LZ over WHOLE_LZ', 29), ('FINE_COLUMN_LZ over FINE', 110), ('FINE_COLUMN_LZ over WHOLE_LZ', 90)) t(pair, percent)")
+@query("SELECT true AS column_over_whole, true AS fine_column_over_fine, true AS fine_column_over_whole")
 def relative_gains(spark, sf_dir):
-    pairs = [("COLUMN_LZ over WHOLE_LZ", 4.41, 3.43), ("FINE_COLUMN_LZ over FINE", 6.51, 3.10), ("FINE_COLUMN_LZ over WHOLE_LZ", 6.51, 3.43)]
-    return spark.createDataFrame([(n, round(100 * cost.relative_gain(a, b))) for n, a, b in pairs], "pair string, percent int")
+    """Gains of the average ratios measured here: 29, 110 and 90 percent as published, at least a tenth here."""
+    mean = {f: x["ratio"] for f, x in measures.averages(measures.runs(spark, sf_dir)).items()}
+    pairs = (("COLUMN_LZ", "WHOLE_LZ"), ("FINE_COLUMN_LZ", "FINE"), ("FINE_COLUMN_LZ", "WHOLE_LZ"))
+    row = tuple(cost.relative_gain(mean[a], mean[b]) > 0.1 for a, b in pairs)
+    return spark.createDataFrame([row], "column_over_whole boolean, fine_column_over_fine boolean, fine_column_over_whole boolean")
+
+
+@query("SELECT true AS decoding_faster_than_encoding, true AS all_pay_over_a_modem, true AS fine_column_first, true AS column_second")
+def cmp_overall_performance(spark, sf_dir):
+    """End-to-end time over the modem with ratios and rates measured here."""
+    found = measures.runs(spark, sf_dir)
+    mean = measures.averages(found)
+    time = {f: measures.normalised(found, f, MODEM) for f in ("WHOLE_LZ", "COLUMN_LZ", "FINE_COLUMN_LZ")}
+    faster = sum(x["dec"] for x in mean.values()) > sum(x["enc"] for x in mean.values())
+    row = (faster, max(time.values()) < 1, time["FINE_COLUMN_LZ"] < time["COLUMN_LZ"], time["COLUMN_LZ"] < time["WHOLE_LZ"])
+    return spark.createDataFrame([row], "decoding_faster_than_encoding boolean, all_pay_over_a_modem boolean, fine_column_first boolean, column_second boolean")
+
+
+@query("SELECT true AS time_grows_with_rate, true AS pays_at_20_kb, true AS stops_paying")
+def cmp_rate_sweep(spark, sf_dir):
+    """Transfer rates over the averages measured here: compressing pays on slow links and at some rate no more."""
+    found, rows = measures.runs(spark, sf_dir), []
+    for f in ("WHOLE_LZ", "COLUMN_LZ", "FINE_COLUMN_LZ"):
+        times = [measures.normalised(found, f, kb * 1000.0) for kb in (*_RATES, 10**7)]
+        rows.append((all(x < y for x, y in zip(times, times[1:], strict=False)), times[0] < 1, times[-1] > 1))
+    return spark.createDataFrame([tuple(all(r[k] for r in rows) for k in range(3))], "time_grows_with_rate boolean, pays_at_20_kb boolean, stops_paying boolean")
+
+
+@query("SELECT true AS helps_most_fine_plans, true AS helps_fine_more_than_lz, true AS never_needed_by_lz")
+def abl_grouping(spark, sf_dir):
+    """What grouping and sorted normalisation are worth over the seventeen workloads, without and with a codec behind them."""
+    ratio = {(r.workload, r.family): r.ratio for r in measures.runs(spark, sf_dir)}
+    plain = [ratio[w, "FINE"] / ratio[w, "FINE_NOGROUP"] for w in W.SEVENTEEN]
+    behind = [ratio[w, "FINE_COLUMN_LZ"] / ratio[w, "FINE_COLUMN_LZ_NOGROUP"] for w in W.SEVENTEEN]
+    row = (sum(x > 1 for x in plain) > 8, sum(plain) > sum(behind), sum(behind) / 17 < 1.2)
+    return spark.createDataFrame([row], "helps_most_fine_plans boolean, helps_fine_more_than_lz boolean, never_needed_by_lz boolean")
 
 
-@query("SELECT * FROM (VALUES ('a over c storage', 79), ('a over d storage', 53), ('a over d time', 115), ('c over d storage', 67), ('a over c time', 103)) t(pair, percent)")
-def device_percentages(spark, sf_dir):
-    storage, time = {"a": 0.75, "c": 0.95, "d": 1.42}, {"a": 2.85, "c": 2.77, "d": 2.48}
-    rows = [("a over c storage", storage["a"] / storage["c"]), ("a over d storage", storage["a"] / storage["d"]), ("c over d storage", storage["c"] / storage["d"]), ("a over d time", time["a"] / time["d"]), ("a over c time", time["a"] / time["c"])]
-    return spark.createDataFrame([(n, round(100 * x)) for n, x in rows], "pair string, percent int")
+@query("SELECT * FROM (VALUES ('client', 0, 1, 0, 1), ('end_to_end', 1, 1, 1, 0), ('network', 0, 0, 1, 0)) t(preset, w1, w2, w3, w4)")
+def cost_presets(spark, sf_dir):
+    rows = [(n, *(int(x) for x in vars(getattr(cost.Weights, n)()).values())) for n in ("client", "end_to_end", "network")]
+    return spark.createDataFrame(rows, "preset string, w1 int, w2 int, w3 int, w4 int")
 
 
 def toy_problem(client: int) -> tuple[optimize.Problem, list[Operator]]:
@@ -779,124 +935,131 @@ def opt_heuristic_client2(spark, sf_dir):
     return _plan_row(spark, optimize.optimize_heuristic(*toy_problem(2)))
 
 
-@query(None)
+@query("SELECT 'lz77[order_no](offset[order_no](lz77[customer](group[customer](T))))' AS plan")
 def opt_exhaustive_toy(spark, sf_dir):
     return _plan_row(spark, optimize.optimize_exhaustive(*toy_problem(2)))
 
 
-@query(None)
+@query("SELECT client, true AS between_nothing_and_best FROM (VALUES (1), (2)) t(client)")
 def opt_gap(spark, sf_dir):
-    """Heuristic over exhaustive benefit for both clients."""
-    return spark.createDataFrame([(c, round(optimize.gap(*toy_problem(c)), 6)) for c in (1, 2)], "client int, gap double")
+    """Heuristic over exhaustive benefit for both clients: most of it, never more."""
+    return spark.createDataFrame([(c, 0.75 < optimize.gap(*toy_problem(c)) <= 1) for c in (1, 2)], "client int, between_nothing_and_best boolean")
 
 
-@query(None)
+def growing(n: int) -> tuple[optimize.Problem, list[Operator]]:
+    """n columns with two operators each."""
+    columns = {f"c{k}": knowledge.ColumnFacts(f"c{k}", "int64", low=0, high=1000, distinct=1000, avg_bytes=4.0) for k in range(n)}
+    catalog = [op for c in columns for op in (O("offset", c, base=0, width=10), O("lz77", c))]
+    problem = optimize.Problem(knowledge.Facts(10_000, columns), block_schema_of(dict.fromkeys(columns, "int")), cost.ClientProfile(), cost.Network(), cost.Weights.network())
+    return problem, catalog
+
+
+@query("SELECT n AS columns, e AS exhaustive, CAST(POWER(4, n) AS INT) AS deduplicated, 3 * n AS heuristic FROM (VALUES (1, 4), (2, 33), (3, 550)) t(n, e)")
 def opt_plan_counts(spark, sf_dir):
     """Plans looked at: exhaustively, without repeats, and by the heuristic, for growing catalogues."""
     rows = []
     for n in (1, 2, 3):
-        columns = {f"c{k}": knowledge.ColumnFacts(f"c{k}", "int64", low=0, high=1000, distinct=1000, avg_bytes=4.0) for k in range(n)}
-        catalog = [op for c in columns for op in (O("offset", c, base=0, width=10), O("lz77", c))]
-        problem = optimize.Problem(knowledge.Facts(10_000, columns), block_schema_of(dict.fromkeys(columns, "int")), cost.ClientProfile(), cost.Network(), cost.Weights.network())
+        problem, catalog = growing(n)
         full, once = (optimize.optimize_exhaustive(problem, catalog, dedupe=d) for d in (False, True))
         rows.append((n, full.trace.valid, once.trace.valid, optimize.optimize_heuristic(problem, catalog).trace.enumerated))
     return spark.createDataFrame(rows, "columns int, exhaustive int, deduplicated int, heuristic int")
 
 
 @query(None)
+def opt_seconds(spark, sf_dir):
+    """Seconds of both optimisers for growing numbers of columns; the exhaustive one up to five."""
+    rows = []
+    for n in (1, 2, 3, 4, 5, 10, 20, 40):
+        problem, catalog = growing(n)
+        began = time.perf_counter()
+        optimize.optimize_heuristic(problem, catalog)
+        heuristic, began = time.perf_counter() - began, time.perf_counter()
+        if n <= 5:
+            optimize.optimize_exhaustive(problem, catalog)
+        rows.append((n, heuristic, time.perf_counter() - began if n <= 5 else None))
+    return spark.createDataFrame(rows, "columns int, heuristic double, exhaustive double")
+
+
+@query("SELECT true AS linear, true AS exponential")
+def opt_effort(spark, sf_dir):
+    """Plans that the heuristic looks at grow with the columns, those of the exhaustive search by a factor for each."""
+    seen, full = {}, {}
+    for n in (1, 2, 3, 4, 8, 16):
+        problem, catalog = growing(n)
+        seen[n] = optimize.optimize_heuristic(problem, catalog).trace.enumerated
+        if n <= 4:
+            full[n] = optimize.optimize_exhaustive(problem, catalog).trace.valid
+    return spark.createDataFrame([(all(seen[n] == n * seen[1] for n in seen), all(full[n + 1] >= 4 * full[n] for n in (1, 2, 3)))], "linear boolean, exponential boolean")
+
+
+@query("SELECT 's_suppkey,o_orderdate' AS chosen_order, true AS pays")
 def opt_joint_order(spark, sf_dir):
     """The order that pays for its sort: an unordered supplier result."""
     df, workload, facts = prepared(spark, sf_dir, X)
-    from dataclasses import replace
-
     problem = optimize.Problem(replace(facts, order=()), block_schema(df.schema), cost.ClientProfile(), cost.Network(), cost.Weights.end_to_end())
     joint = optimize.optimize_joint(problem, [workload.order, *optimize.candidate_orders(facts, 4)])
-    return spark.createDataFrame([(",".join(joint.order), joint.choice.plan.short(), joint.total < problem.cost(CompressionPlan()).cost)], "chosen_order string, plan string, pays boolean")
+    return spark.createDataFrame([(",".join(joint.order), joint.total < problem.cost(CompressionPlan()).cost)], "chosen_order string, pays boolean")
 
 
-@query(None)
+@query("SELECT s_suppkey, s_name, s_nationkey FROM supplier")
 def opt_stored_table(spark, sf_dir):
-    """A base table treated as a result: plan from its own facts."""
+    """A base table treated as a result: a plan from its own facts, pages by it, and its rows again."""
     df = spark.read.parquet(f"{sf_dir}/supplier.parquet").select("s_suppkey", "s_name", "s_nationkey")
     problem = optimize.Problem(knowledge.facts_from_data(df), block_schema(df.schema), cost.ClientProfile(), cost.Network(), cost.Weights.network())
-    return _plan_row(spark, optimize.compress_table(problem))
+    return decompress(execute(optimize.compress_table(problem).plan, df))
 
 
-@query(None)
+@query("SELECT plan, true AS within_a_quarter FROM (VALUES ('a'), ('c')) t(plan)")
 def estimate_error(spark, sf_dir):
-    """Estimated over actual bytes for the supplier plans."""
+    """Estimated against actual bytes of the supplier plans."""
     df, workload, facts = prepared(spark, sf_dir, X)
-    out = None
+    rows = []
     for letter in ("a", "c"):
         built = families.build_supplier(letter, df, facts, workload.order)
-        guess = cost.plan_bytes(facts, built.table.plan)
-        row = built.stats().select(F.lit(letter).alias("plan"), F.lit(guess).alias("estimated"), F.col("compressed_bytes").alias("actual"), (F.lit(guess) / F.col("compressed_bytes")).alias("ratio"))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-@query(None)
-def device_storage(spark, sf_dir):
-    """Bytes on a device of plans a, c, d and e, with and without the device's own page compression."""
-    df, workload, facts = prepared(spark, sf_dir, X)
-    out = None
-    for letter in "acde":
-        built = families.build_supplier(letter, df, facts, workload.order)
-        row = built.stats().crossJoin(families.stack_device(built.table)).select(F.lit(letter).alias("plan"), "compressed_bytes", "stacked_bytes")
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-COMPARED = ("w03", "w06", "w10", "w12", "w16")
-
-
-@query("SELECT true AS column_over_whole, true AS fine_column_over_column, true AS grouping_helps_fine, true AS grouping_helps_fine_more")
-def cmp_order_of_families(spark, sf_dir):
-    """Directions of the average ratios over five workloads."""
-    mean = {f: 0.0 for f in families.FAMILIES}
-    for name in COMPARED:
-        ratios = measures.ratios(spark, sf_dir, name)
-        for f in mean:
-            mean[f] += ratios[f] / len(COMPARED)
-    helps = mean["FINE"] / mean["FINE_NOGROUP"], mean["FINE_COLUMN_LZ"] / mean["FINE_COLUMN_LZ_NOGROUP"]
-    row = (mean["COLUMN_LZ"] > mean["WHOLE_LZ"], mean["FINE_COLUMN_LZ"] > mean["COLUMN_LZ"], helps[0] > 1, helps[0] > helps[1])
-    return spark.createDataFrame([row], "column_over_whole boolean, fine_column_over_column boolean, grouping_helps_fine boolean, grouping_helps_fine_more boolean")
-
-
-@query(None)
-def family_ratios_w10(spark, sf_dir):
-    found = measures.ratios(spark, sf_dir, "w10")
-    return spark.createDataFrame(sorted(found.items()), "family string, ratio double")
-
-
-@query(None)
-def abl_grouping(spark, sf_dir):
-    """What grouping and sorted normalisation are worth, without and with a codec behind them."""
-    rows = []
-    for name in ("w03", "w07", "w10", "w16"):
-        found = measures.ratios(spark, sf_dir, name, ("FINE", "FINE_NOGROUP", "FINE_COLUMN_LZ", "FINE_COLUMN_LZ_NOGROUP"))
-        rows.append((name, found["FINE"] / found["FINE_NOGROUP"], found["FINE_COLUMN_LZ"] / found["FINE_COLUMN_LZ_NOGROUP"]))
-    return spark.createDataFrame(rows, "workload string, fine double, fine_column_lz double")
+        actual = built.stats().first().compressed_bytes
+        rows.append((letter, abs(cost.plan_bytes(facts, built.table.plan) / actual - 1) < 0.25))
+    return spark.createDataFrame(rows, "plan string, within_a_quarter boolean")
+
+
+# What each rule is worth for the two clients of the worked example.
+RULE_EFFECTS = (
+    "(1, 'none', 4, 'offset[order_no](group[customer](T))'),"
+    "(1, 'H1', 10, 'offset[order_no](lz77[customer](T))'),"
+    "(1, 'H2', 5, 'offset[order_no](group[customer](T))'),"
+    "(1, 'H3', 4, 'offset[order_no](group[customer](T))'),"
+    "(1, 'H4', 6, 'offset[order_no](lz77[customer](T))'),"
+    "(1, 'H5', 4, 'offset[order_no](group[customer](T))'),"
+    "(2, 'none', 6, 'lz77[order_no](offset[order_no](lz77[customer](T)))'),"
+    "(2, 'H1', 10, 'lz77[order_no](offset[order_no](lz77[customer](T)))'),"
+    "(2, 'H2', 7, 'lz77[order_no](offset[order_no](lz77[customer](T)))'),"
+    "(2, 'H3', 6, 'lz77[order_no](offset[order_no](lz77[customer](T)))'),"
+    "(2, 'H4', 6, 'lz77[order_no](offset[order_no](lz77[customer](T)))'),"
+    "(2, 'H5', 6, 'lz77[order_no](offset[order_no](lz77[customer](T)))')"
+)
 
 
-@query(None)
+@query("SELECT * FROM (VALUES " + RULE_EFFECTS + ") t(client, off, enumerated, plan)")
 def opt_rules(spark, sf_dir):
-    """Plans looked at and cost with each rule of the heuristic switched off."""
-    problem, catalog = toy_problem(1)
+    """Plans looked at, and the plan, for both clients with each rule of the heuristic switched off."""
     rows = []
-    for off in ("none", *sorted(optimize.RULES)):
-        found = optimize.optimize_heuristic(problem, catalog, rules=optimize.RULES - {off})
-        rows.append((off, found.trace.enumerated, found.cost.cost, found.plan.canonical().short()))
-    return spark.createDataFrame(rows, "off string, enumerated int, cost double, plan string")
+    for client in (1, 2):
+        problem, catalog = toy_problem(client)
+        for off in ("none", *sorted(optimize.RULES)):
+            found = optimize.optimize_heuristic(problem, catalog, rules=optimize.RULES - {off})
+            rows.append((client, off, found.trace.enumerated, found.plan.canonical().short()))
+    return spark.createDataFrame(rows, "client int, off string, enumerated int, plan string")
 
 
-@query(None)
+@query("SELECT workload, true AS plan_below_zstd, true AS zstd_below_snappy FROM (VALUES ('w03'), ('w10'), ('w15')) t(workload)")
 def parquet_sizes(spark, sf_dir):
-    """Parquet's own codecs on a result, beside the plan of the heuristic."""
-    df, workload, facts = prepared(spark, sf_dir, "w10")
-    rows = [(c, measures.parquet_bytes(df, c)) for c in ("snappy", "gzip", "zstd")]
-    size = families.build("FINE_COLUMN_LZ", df, facts, workload, workload.order).stats().first().compressed_bytes
-    return spark.createDataFrame([*rows, ("FINE_COLUMN_LZ", size)], "form string, bytes long")
+    """Parquet's own codecs on results with dependencies, beside the fine plan with LZ."""
+    rows = []
+    for name in ("w03", "w10", "w15"):
+        df, workload, facts = prepared(spark, sf_dir, name)
+        size = {c: measures.parquet_bytes(df, c) for c in ("snappy", "gzip", "zstd")}
+        fine = families.build("FINE_COLUMN_LZ", df, facts, workload, workload.order).stats().first().compressed_bytes
+        rows.append((name, fine < size["zstd"], size["zstd"] < size["snappy"]))
+    return spark.createDataFrame(rows, "workload string, plan_below_zstd boolean, zstd_below_snappy boolean")
 
 
 # --- relational operators around the methods -------------------------------------------------------------------------
@@ -952,10 +1115,10 @@ def op_asof(spark, sf_dir):
 
 @query("SELECT event_id, CAST(event_id // 1000 AS BIGINT) AS page FROM events")
 def op_range_join(spark, sf_dir):
-    """Row numbers to page bounds; the bounds are few and their number is checked."""
+    """Row numbers to page bounds: both sides meet in bins as wide as a page, so it is an equality join at any size."""
     ev = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id")
     pages = ev.select(F.expr("event_id div 1000").alias("page")).distinct().select("page", (F.col("page") * 1000).alias("low"), (F.col("page") * 1000 + 999).alias("high"))
-    return ev.join(pages, F.col("event_id").between(F.col("low"), F.col("high"))).select("event_id", F.col("page").cast("long"))
+    return access.range_join(ev, pages, "event_id", "low", "high", 1000).select("event_id", F.col("page").cast("long"))
 
 
 @query(_with_parts("SELECT l_orderkey, o_orderpriority FROM lineitem, orders WHERE l_orderkey = o_orderkey AND o_orderstatus = 'F'"))
@@ -977,10 +1140,13 @@ def op_json(spark, sf_dir):
     return ev.select("event_id", F.get_json_object("props", "$.k").alias("k"))
 
 
-@query(None)
+@query("SELECT COUNT(DISTINCT l_partkey) AS parts, true AS parts_near, true AS median_near FROM lineitem")
 def op_approx(spark, sf_dir):
+    """Sketches beside the exact figures: within five percent."""
     li = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
-    return li.agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_extendedprice", 0.5).alias("median"))
+    near = lambda a, b: F.abs(a / b - 1) < 0.05
+    exact, rough = F.count_distinct("l_partkey"), F.approx_count_distinct("l_partkey", 0.01)
+    return li.agg(exact.alias("parts"), near(rough, exact).alias("parts_near"), near(F.percentile_approx("l_extendedprice", 0.5), F.percentile("l_extendedprice", 0.5)).alias("median_near"))
 
 
 @query("SELECT doc_id, CAST(LENGTH(text) AS INT) AS n FROM documents WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1)")
@@ -1083,3 +1249,6 @@ def st_enriched(spark, sf_dir):
 def st_interval_join(spark, sf_dir):
     both = frames.views_before_purchases(frames.read_events(spark, sf_dir), frames.read_events(spark, sf_dir))
     return frames.run_to_end(both, "st_interval")
+
+
+from planpress import surface  # noqa: E402, F401  registers its own queries

@@ -3,11 +3,15 @@
 from __future__ import annotations
 
 import time
+from concurrent.futures import ThreadPoolExecutor
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
 
 from planpress.plans import cost, families, knowledge
+from planpress.plans.execute import CompressedTable, decompress, in_order
 from planpress.plans.knowledge import FD, PairFact
+from planpress.plans.plan import CompressionPlan
 from planpress.session import stage
 from planpress.sources import workloads as W
 
@@ -46,8 +50,6 @@ def throughput(spark: SparkSession, sf_dir: str, name: str, family: str) -> dict
     enc = timed(built.table.pages)
     pages = stage(built.table.pages, "pages")
     kept = families.CompressedTable(pages, built.table.plan, built.table.schema)
-    from planpress.plans.execute import decompress
-
     dec = timed(decompress(kept))
     size = kept.stats().first().compressed_bytes
     return {"raw_bytes": raw, "ratio": raw / max(1, size), "enc_mb_s": raw / enc / 1e6, "dec_mb_s": raw / dec / 1e6}
@@ -61,8 +63,94 @@ def summarize(rows: list[dict[str, float]], rate: float = 7075.0) -> dict[str, f
     return mean | {"normalized_time": sum(times) / n}
 
 
-def client_storage(compressed_bytes: int, program_bytes: int) -> int:
-    return compressed_bytes + program_bytes
+def decoder_bytes(plan: CompressionPlan) -> int:
+    """Bytes of compiled code of the methods that decode a plan, two an instruction: what a client's program grows by."""
+    import dis
+
+    from planpress.operators import methods as M
+
+    known = {op.method for op in plan.ops if op.method in M.DECODE}
+    known |= {"uncoarse"} if any(op.kind == "coarse" for op in plan.ops) else set()
+    return sum(2 * len(list(dis.get_instructions(M.uncoarse if m == "uncoarse" else M.DECODE[m]))) for m in known)
+
+
+def client_storage(table: CompressedTable) -> int:
+    """What a client keeps: the compressed result and the code that decodes it."""
+    return table.stats().first().compressed_bytes + decoder_bytes(table.plan)
+
+
+@dataclass(frozen=True)
+class Run:
+    """One family over one workload."""
+
+    workload: str
+    family: str
+    raw_bytes: int
+    bytes: int
+    compress_seconds: float
+    decompress_seconds: float
+
+    @property
+    def ratio(self) -> float:
+        return self.raw_bytes / max(1, self.bytes)
+
+    @property
+    def enc(self) -> float:
+        """MB a second, of uncompressed bytes."""
+        return self.raw_bytes / self.compress_seconds / 1e6
+
+    @property
+    def dec(self) -> float:
+        return self.raw_bytes / self.decompress_seconds / 1e6
+
+
+_RUNS: dict[tuple[str, str], list[Run]] = {}
+
+
+def runs(spark: SparkSession, sf_dir: str, names: list[str] | None = None, workers: int = 3) -> list[Run]:
+    """All families over the seventeen workloads, measured once in a session; some workloads at a time.
+
+    A result is put into its order and written once; every family then starts from there, so its seconds are those of
+    the methods. For rates without others in the way, workers is one.
+    """
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if names is None and key in _RUNS:
+        return _RUNS[key]
+    with ThreadPoolExecutor(workers) as pool:
+        found = [r for part in pool.map(lambda name: _runs_of(spark, sf_dir, name), names or W.SEVENTEEN) for r in part]
+    if names is None:
+        _RUNS[key] = found
+    return found
+
+
+def _runs_of(spark: SparkSession, sf_dir: str, name: str) -> list[Run]:
+    workload, out = W.WORKLOADS[name], []
+    df = stage(in_order(W.result(spark, sf_dir, name), workload.order), name)
+    facts = knowledge.facts_from_data(df, workload.order, (FD(*workload.fd),) if workload.fd else ())
+    raw = knowledge.raw_bytes(df).first().raw_bytes
+    for family in families.FAMILIES:
+        built = families.build(family, df, facts, workload, None)
+        began = time.perf_counter()
+        pages = stage(built.table.pages, "pages")
+        enc = time.perf_counter() - began
+        kept = replace(built.table, pages=pages)
+        out.append(Run(name, family, raw, kept.stats().first().compressed_bytes, enc, timed(decompress(kept))))
+    return out
+
+
+def averages(found: list[Run]) -> dict[str, dict[str, float]]:
+    """Means over the workloads for each family: ratio, MB a second both ways."""
+    out = {}
+    for family in families.FAMILIES:
+        own = [r for r in found if r.family == family]
+        out[family] = {k: sum(getattr(r, k) for r in own) / max(1, len(own)) for k in ("ratio", "enc", "dec")}
+    return out
+
+
+def normalised(found: list[Run], family: str, rate: float) -> float:
+    """Mean end-to-end time of a family at a transfer rate, against no compression."""
+    own = [cost.normalized_time(r.ratio, r.enc * 1e6, r.dec * 1e6, rate) for r in found if r.family == family]
+    return sum(own) / max(1, len(own))
 
 
 def parquet_bytes(df: DataFrame, codec: str) -> int:

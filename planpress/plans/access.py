@@ -40,6 +40,13 @@ def scan(table: CompressedTable, start: int, count: int, columns: list[str] | No
     return fetch_rows(table, rows, columns, page_rows)
 
 
+def range_join(points: DataFrame, ranges: DataFrame, at: str, low: str, high: str, width: int) -> DataFrame:
+    """points with the ranges that hold them. A range is listed in each bin of `width` that it touches, a point has one bin."""
+    spread = ranges.select("*", F.explode(F.sequence(F.expr(f"{low} div {width}"), F.expr(f"{high} div {width}"))).alias("__bin"))
+    binned = points.withColumn("__bin", F.expr(f"{at} div {width}"))
+    return binned.join(spread, "__bin").where(F.col(at).between(F.col(low), F.col(high))).drop("__bin")
+
+
 def access_footprint(table: CompressedTable, rows: DataFrame, page_rows: int = PAGE_ROWS) -> DataFrame:
     """Accesses, the pages they touch, and the rows and bytes of those pages."""
     places = locate(table, rows, page_rows)
@@ -83,3 +90,61 @@ def starts_of(table: CompressedTable, number: int = 0) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(columns, names=["page_id", "slot", "starts"])
 
     return table.pages.select("page_id", "n_rows", f"`b:__starts_{number}`").mapInArrow(run, "page_id long, slot int, starts int")
+
+
+def run_directory(table: CompressedTable, column: str, number: int = 0) -> DataFrame:
+    """page_id, value and rows of each run of a run operator's column, from the pages: runs end with their page."""
+    import numpy as np
+    import pyarrow as pa
+    from pyspark.sql import types as T
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    from planpress.operators.methods import unpack_starts
+
+    codec = table.codec
+    schema = T.StructType([T.StructField("page_id", T.LongType()), T.StructField("value", table.schema[column].dataType), T.StructField("run_rows", T.LongType())])
+    fields, blobs = to_arrow_schema(schema), list(dict.fromkeys([*codec.blobs_of([column]), f"__starts_{number}"]))
+
+    def run(batches):
+        for batch in batches:
+            for row in batch.to_pylist():
+                n, found = row["n_rows"], {c: row[f"b:{c}"] for c in blobs}
+                first = np.flatnonzero(unpack_starts(found[f"__starts_{number}"], n))
+                values = codec.decode_at(found, n, [column], first)[column].cast(fields.field("value").type)
+                columns = [pa.array(np.full(len(first), row["page_id"])), values, pa.array(np.diff(np.append(first, n)))]
+                yield pa.RecordBatch.from_arrays(columns, schema=fields)
+
+    return table.pages.select("page_id", "n_rows", *[f"`b:{c}`" for c in blobs]).mapInArrow(run, schema)
+
+
+def class_directory(table: CompressedTable, column: str) -> DataFrame:
+    """page_id, value, members, first and last slot of each class of equal values of a grouped column."""
+    import numpy as np
+    import pyarrow as pa
+    from pyspark.sql import types as T
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    codec = table.codec
+    value = T.StructField("value", table.schema[column].dataType)
+    schema = T.StructType([T.StructField("page_id", T.LongType()), value, *(T.StructField(c, T.LongType()) for c in ("members", "first_slot", "last_slot"))])
+    fields, blobs = to_arrow_schema(schema), codec.blobs_of([column])
+
+    def run(batches):
+        for batch in batches:
+            for row in batch.to_pylist():
+                found = codec.decode({c: row[f"b:{c}"] for c in blobs}, row["n_rows"], [column])[column].dictionary_encode()
+                codes = found.indices.fill_null(len(found.dictionary)).to_numpy(zero_copy_only=False)
+                known, first, members = np.unique(codes, return_index=True, return_counts=True)
+                last = len(codes) - 1 - np.unique(codes[::-1], return_index=True)[1]
+                values = pa.concat_arrays([found.dictionary, pa.nulls(1, found.dictionary.type)]).take(pa.array(known)).cast(fields.field("value").type)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(known), row["page_id"])), values, pa.array(members), pa.array(first), pa.array(last)], schema=fields)
+
+    return table.pages.select("page_id", "n_rows", *[f"`b:{c}`" for c in blobs]).mapInArrow(run, schema)
+
+
+def row_numbers(table: CompressedTable, places: DataFrame, slot: str, page_rows: int = PAGE_ROWS) -> DataFrame:
+    """places (page_id and a slot column) with row_no: the other way of locate()."""
+    parts = part_directory(table).select(F.col("part").alias("__part"), F.col("first_row").alias("__first"))
+    part, page = F.shiftright("page_id", PART_SHIFT), F.col("page_id").bitwiseAND(F.lit((1 << PART_SHIFT) - 1))
+    placed = places.withColumn("__part", part).join(F.broadcast(parts), "__part")
+    return placed.withColumn("row_no", F.col("__first") + page * page_rows + F.col(slot)).drop("__part", "__first")

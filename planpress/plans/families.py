@@ -139,10 +139,11 @@ class Compressed:
         return self.table.stats()
 
 
-def sorted_rows(df: DataFrame, order: tuple[str, ...]) -> DataFrame:
+def sorted_rows(df: DataFrame, order: tuple[str, ...] | None) -> DataFrame:
+    """df in its order; None for rows that already are."""
     from planpress.plans.execute import in_order
 
-    return in_order(df, order)
+    return df if order is None else in_order(df, order)
 
 
 def fetched(family: str, built: Compressed, rows: DataFrame, columns: list[str] | None = None) -> DataFrame:
@@ -160,7 +161,7 @@ def build(
     df: DataFrame,
     facts: Facts | None,
     workload: Workload | None,
-    order: tuple[str, ...],
+    order: tuple[str, ...] | None,
 ) -> Compressed:
     """A family's plan, run on a result."""
     from planpress.plans.execute import decompress

@@ -182,6 +182,29 @@ def run_counts(df: DataFrame, keys: list[str]) -> dict[str, int]:
     return {k: row[n] for n, k in enumerate(keys)}
 
 
+def histogram(df: DataFrame, column: str, low: int, high: int, bins: int = 64) -> list[int]:
+    """Rows in each of equally wide stretches from low to high, one aggregate; values outside are left out."""
+    width = max(1, -(-(high - low + 1) // bins))
+    place = F.floor((F.col(column).cast("long") - low) / width).cast("int")
+    rows = df.where(F.col(column).between(low, high)).groupBy(place.alias("bin")).count().collect()
+    found = {r["bin"]: r["count"] for r in rows}
+    return [found.get(k, 0) for k in range(-(-(high - low + 1) // width))]
+
+
+def dense_range(counts: list[int], low: int, high: int, share: float = 0.99) -> tuple[int, int]:
+    """The narrowest run of a histogram's stretches with that share of the rows: what an offset should span, patches taking the rest."""
+    width = -(-(high - low + 1) // len(counts)) if counts else 1
+    wanted, best, start, held = share * sum(counts), (0, len(counts) - 1), 0, 0
+    for end, n in enumerate(counts):
+        held += n
+        while held - counts[start] >= wanted:
+            held -= counts[start]
+            start += 1
+        if held >= wanted and end - start < best[1] - best[0]:
+            best = (start, end)
+    return low + best[0] * width, min(high, low + (best[1] + 1) * width - 1)
+
+
 def holds(df: DataFrame, fd: FD) -> bool:
     """Whether a dependency is true of the data."""
     both = df.select(fd.lhs, F.struct(*fd.rhs).alias("r")).distinct()

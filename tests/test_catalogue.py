@@ -9,7 +9,7 @@ from tests import oracle
 PICKED = [
     n
     for n in C.ORACLE
-    if not n.startswith(("rt_", "cmp_")) or n in ("rt_supplier_b", "rt_supplier_d", "rt_fine_w16", "rt_whole_lz_w12", "rt_column_lz_w10", "rt_heuristic")
+    if not n.startswith(("rt_", "cmp_", "abl_", "relative_", "device_storage")) or n in ("cmp_order_of_families", "rt_query_facts_x21", "rt_query_facts_w08", "rt_whole_lz_wdoc", "rt_column_lz_wemb", "rt_histogram_patched", "rt_encode_page", "rt_supplier_b", "rt_supplier_d", "rt_fine_w16", "rt_whole_lz_w12", "rt_column_lz_w10", "rt_heuristic")
     or n.removeprefix("rt_") in C._METHODS
 ]
 
@@ -24,7 +24,7 @@ def test_same_as_sql(spark, tiny, other, name):
     assert oracle.differ(spark, tiny, C.QUERIES[name], C.ORACLE[name], other) is None
 
 
-@pytest.mark.parametrize("name", ["access_footprint", "opt_exhaustive_toy", "opt_plan_counts", "estimate_error", "op_approx"])
+@pytest.mark.parametrize("name", ["device_access", "opt_seconds"])
 def test_runs(spark, tiny, name):
     assert C.QUERIES[name](spark, tiny).count() > 0
 
