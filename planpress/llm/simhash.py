@@ -8,7 +8,8 @@ For t = 2 and m = 3 the chain starts with an equal segment and the next one diff
 halves is equal too: the key of a candidate is a segment with half of its neighbour, about 32 bits, and the rest of the
 chain is checked on the pair. In general the first segment differs in at most t//m bits; its variants are listed.
 
-Copies share a fingerprint and are one vertex from the start, so no group is ever expanded into its pairs.
+Copies share a fingerprint and are one vertex from the start, and a bucket of fingerprints gives fewer links than it has
+members, so no group is ever expanded into its pairs.
 
 For keeping one document of each group, fingerprints of the sets of single words serve as the net: editing a word
 changes one feature in place of five. Copies with a tail cut off or added lie farther apart, so texts meet as well if
@@ -187,6 +188,61 @@ def links(points: DataFrame, t: int = 2, m: int = 3) -> DataFrame:
     return left.join(right, ["chain", "key"]).where((F.col("u") < F.col("v")) & near).select("u", "v").distinct()
 
 
+def _spanning(keys: np.ndarray, fps: np.ndarray, t: int, m: int):
+    """Links that join all members of a bucket that its links join, one fewer than the members at most.
+
+    The bucket's chain must keep its second budget before the full distance is taken. Works in strips of members against
+    those before them, so memory is linear.
+    """
+    parts, second = segments(m), 2 * t // m
+    k = int(keys[0] >> 48) // (second + 1)
+    (a, wa), (b, wb) = parts[k], parts[(k + 1) % m]
+    head = np.uint64(((1 << wa) - 1 << a) | ((1 << wb) - 1 << b))
+    root, us, vs = np.arange(len(fps)), [], []
+    for at in range(0, len(fps), 256):
+        apart = fps[at : at + 256, None] ^ fps[None, : at + 256]
+        row, col = np.nonzero(np.bitwise_count(apart & head) <= second)
+        keep = col < row + at
+        row, col = row[keep], col[keep]
+        near = np.bitwise_count(apart[row, col]) <= t
+        row, col = row[near] + at, col[near]
+        # The first of each member's neighbours in every component that it touches.
+        for one in np.unique(row).tolist():
+            others = col[np.searchsorted(row, one) : np.searchsorted(row, one, side="right")]
+            found, first = np.unique(root[others], return_index=True)
+            for other, place in zip(found.tolist(), first.tolist(), strict=True):
+                own = root[one]
+                if own == other:
+                    continue
+                us.append(others[place])
+                vs.append(one)
+                if own == one:
+                    # Members come in order, so none but itself can belong to it yet.
+                    root[one] = other
+                else:
+                    root[root == own] = other
+    if us:
+        yield fps[us].view(np.int64), fps[vs].view(np.int64)
+
+
+def spanning_links(points: DataFrame, t: int = 2, m: int = 3) -> DataFrame:
+    """(u, v), u < v: links within distance t that lead to the same components as all of them.
+
+    Distinct fingerprints that share a chain's key meet in a bucket, which gives fewer links than it has members however
+    dense it is. m must exceed t, so that chains start with an equal segment.
+    """
+    if m <= t:
+        raise ValueError("chains must start with an equal segment")
+    store, _ = chain_keys(F.col("fp"), t, m)
+    keys = points.select("fp", F.explode(store).alias("k")).select((F.shiftleft(F.col("k.chain").cast("long"), 48) + F.col("k.key")).alias("key"), "fp")
+
+    def run(batches):
+        for u, v in _by_key(batches, lambda keys, fps: _spanning(keys, fps.view(np.uint64), t, m)):
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v))], names=["u", "v"])
+
+    return keys.repartition("key").sortWithinPartitions("key", "fp").mapInArrow(run, "u long, v long").distinct()
+
+
 def connect(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, root): the least node that each one reaches, by alternating large and small stars.
 
@@ -229,7 +285,7 @@ def components(docs: DataFrame, n: int = 3, t: int = 2, m: int = 3) -> DataFrame
     """doc_id, fingerprint and the smallest doc_id that links lead to."""
     fps = fingerprints(docs, n)
     points = stage(fps.groupBy("fp").agg(F.min("doc_id").alias("low")), "simhash_points")
-    rooted = with_roots(points, links(points.select("fp"), t, m))
+    rooted = with_roots(points, spanning_links(points.select("fp"), t, m))
     # A component's least doc_id, once per fingerprint; fingerprints are as many as different texts at most.
     low = rooted.groupBy("root").agg(F.min("low").alias("component_id"))
     named = stage(rooted.join(low, "root").select("fp", "component_id"), "simhash_named")
