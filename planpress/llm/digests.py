@@ -2,7 +2,8 @@
 
 Byte triplets inside a sliding window of five bytes are hashed into 128 buckets. A bucket is written with two bits: how
 many of the three quartiles of all bucket counts it exceeds. A length code and the ratios of the quartiles go in front.
-Two digests are compared by a difference score that is cut off at a bound, so a likeness from 0 to 1 follows.
+Two digests are compared by a difference score that is cut off at a bound, so a likeness from 0 to 1 follows. The length code
+has eight steps for each doubling and grows up to four gigabytes.
 
 The edited text of a document ends with the beginning of the next document, by falling doc_id. One range exchange
 brings neighbours together; only the documents at the edges of partitions, two for each, meet in a second step.
@@ -26,6 +27,8 @@ from planpress.session import stage
 BUCKETS = 128
 #: Differences of bodies, length codes and quartile ratios add up; unrelated texts reach the bound.
 BOUND = 160
+#: Length codes for each doubling of the bytes: the largest code stands for four gigabytes.
+LENGTHS = 8
 #: Documents are digested together up to so many bytes.
 CHUNK = 1 << 20
 # Offsets of the second and third byte of each triplet from the window's first byte.
@@ -63,7 +66,7 @@ def digest_all(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     q1, q2, q3 = (ordered[:, BUCKETS * k // 4 - 1] for k in (1, 2, 3))
     codes = sum((counts > q[:, None]).astype(np.uint8) for q in (q1, q2, q3))
     sizes = np.fromiter(map(len, texts), dtype=np.float64, count=len(texts))
-    length = np.minimum(255, (16 * np.log2(sizes + 1)).astype(np.int64))
+    length = np.minimum(255, (LENGTHS * np.log2(sizes + 1)).astype(np.int64))
     top = np.maximum(q3, 1)
     ratios = (q1 * 15 // top).clip(0, 15) * 16 + (q2 * 15 // top).clip(0, 15)
     return codes, length, ratios
@@ -80,7 +83,7 @@ def hex_of(codes: np.ndarray, length: np.ndarray, ratios: np.ndarray) -> list[st
 def likeness(a: tuple, b: tuple) -> np.ndarray:
     """1 for equal digests, 0 at the bound or beyond."""
     body = np.abs(a[0].astype(np.int64) - b[0].astype(np.int64)).sum(1)
-    length = np.minimum(np.abs(a[1] - b[1]), 32)
+    length = np.minimum(2 * np.abs(a[1] - b[1]), 32)
     ratio = np.abs((a[2] >> 4) - (b[2] >> 4)) + np.abs((a[2] & 15) - (b[2] & 15))
     return 1.0 - np.minimum(body + length + ratio, BOUND) / BOUND
 
