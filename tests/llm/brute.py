@@ -2,9 +2,11 @@
 
 import base64
 import hashlib
+import math
 import re
+import struct
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import xxhash
 
@@ -145,8 +147,70 @@ def crc(text):
     return zlib.crc32((text or "").encode())
 
 
+def counted(sets):
+    """In how many of the sets each thing is."""
+    out = Counter()
+    for x in sets:
+        out.update(set(x))
+    return out
+
+
 def grouped(pairs):
     out = defaultdict(list)
     for k, v in pairs:
         out[k].append(v)
     return out
+
+
+def digest(text):
+    """Quartile digest of a text, byte by byte: (bucket codes, length code, the two quartile ratios)."""
+    data, counts = text.encode(), [0] * 128
+    spread = [(b * 0x9E3779B97F4A7C15 & (1 << 64) - 1) >> 31 & 0xFFFFFFFF for b in range(256)]
+    for salt, (second, third) in enumerate(((1, 2), (1, 3), (2, 4))):
+        for k in range(len(data) - third):
+            h = spread[data[k]] * 3 + spread[data[k + second]] * 0x85EBCA6B + spread[data[k + third]] * 0xC2B2AE35 + 0x27D4EB2F * salt & 0xFFFFFFFF
+            h ^= h >> 15
+            counts[(h * 0x2C1B3C6D & 0xFFFFFFFF) >> 25] += 1
+    q1, q2, q3 = (sorted(counts)[k] for k in (31, 63, 95))
+    codes = [(c > q1) + (c > q2) + (c > q3) for c in counts]
+    ratios = tuple(min(15, q * 15 // max(1, q3)) for q in (q1, q2))
+    return codes, min(255, int(8 * math.log2(len(data) + 1))), ratios
+
+
+def digest_hex(found):
+    codes, length, (a, b) = found
+    body = [codes[k] << 6 | codes[k + 1] << 4 | codes[k + 2] << 2 | codes[k + 3] for k in range(0, 128, 4)]
+    return bytes([length, a * 16 + b, *body]).hex()
+
+
+def digest_likeness(one, other):
+    gap = sum(abs(a - b) for a, b in zip(one[0], other[0], strict=True)) + min(32, 2 * abs(one[1] - other[1])) + sum(abs(a - b) for a, b in zip(one[2], other[2], strict=True))
+    return 1 - min(160, gap) / 160
+
+
+def gumbel(doc_id, seed):
+    """The number that a document's id draws, from the same hash."""
+    h = xxhash.xxh64_intdigest(str(doc_id).encode(), 42)
+    h = xxhash.xxh64_intdigest(struct.pack("<i", seed), h)
+    h -= (h >> 63) << 64
+    return -math.log(-math.log((h % (1 << 40) + 0.5) / (1 << 40)))
+
+
+def cut(text, items, window=10):
+    """text without the words that occurring windows cover and what stands between them, one run after another."""
+    words = [(m.start(), m.end()) for m in re.finditer(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower(text))]
+    mine = [lower(text)[a:b] for a, b in words]
+    hit = set()
+    for _, item in items:
+        w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower(item))
+        n = min(window, len(w))
+        grams = {tuple(w[k : k + n]) for k in range(len(w) - n + 1)} if n else set()
+        for k in range(len(mine) - n + 1) if n else ():
+            if tuple(mine[k : k + n]) in grams:
+                hit.update(range(k, k + n))
+    out, at = [], 0
+    for k in sorted(hit):
+        if k - 1 not in hit:
+            out.append(text[at : words[k][0]])
+        at = words[k][1]
+    return "".join([*out, text[at:]]), len(hit), len(mine)

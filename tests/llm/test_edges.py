@@ -227,6 +227,28 @@ def test_pigeonring_finds_all_links(spark):
         assert {tuple(r) for r in simhash.links(df, t, m).collect()} == want
 
 
+def test_spanning_links_join_what_all_links_join(spark):
+    """Few links even in a dense ball, and the components of all of them."""
+    import random
+    from itertools import combinations
+
+    rnd = random.Random(9)
+    centre = rnd.getrandbits(64)
+    ball = {centre ^ 1 << a ^ 1 << b for a, b in combinations(range(64), 2) if rnd.random() < 0.3} | {centre}
+    chain = [rnd.getrandbits(64)]
+    for _ in range(60):
+        chain.append(chain[-1] ^ 1 << rnd.randrange(64) ^ 1 << rnd.randrange(64))
+    points = ball | set(chain) | {rnd.getrandbits(64) for _ in range(200)}
+    want = brute.roots({p: p for p in points}, lambda a, b: (a ^ b).bit_count() <= 2)
+    signed = {p: p - (1 << 64) if p >> 63 else p for p in points}
+    df = spark.createDataFrame([(x,) for x in signed.values()], "fp long")
+    made = [tuple(x % (1 << 64) for x in r) for r in simhash.spanning_links(df).collect()]
+    assert all((u ^ v).bit_count() <= 2 for u, v in made) and len(made) < 6 * len(points)
+    linked = set(made)
+    got = brute.roots({p: p for p in points}, lambda a, b: (a, b) in linked or (b, a) in linked)
+    assert got == want
+
+
 def test_one_of_each(spark, docs):
     words = [f"word{k}" for k in range(200)]
     near = [*words[:100], "other", *words[101:]]

@@ -53,19 +53,19 @@ def test_simhash(spark, tiny, docs):
 
 
 def test_quartile_digest(spark, tiny, docs):
-    from planpress.llm import digests
-
     rows = {r.doc_id: r for r in Q.op6_quartile_digest(spark, tiny).collect()}
     order = sorted(docs, reverse=True)
-    one = lambda t: digests.hex_of(*digests.digest_all([t.encode()]))[0]
+    found = {d: brute.digest(docs[d].text) for d in docs}
     for d, nxt in zip(order, order[1:] + order[:1], strict=True):
         text, after, r = docs[d].text, docs[nxt].text, rows[d]
-        changed = digests.edited(text, after)
+        half = len(text) // 2
+        changed = text[: len(text) - half] + after[:half]
+        other = brute.digest(changed)
         assert r.n_chars == len(text)
         assert r.edited_sha256 == hashlib.sha256(changed.encode()).hexdigest()
-        assert (r.fingerprint, r.edited_fingerprint) == (one(text), one(changed))
-        assert r.near_edited == digests.compare(r.fingerprint, r.edited_fingerprint)
-        assert r.near_next == digests.compare(r.fingerprint, rows[nxt].fingerprint)
+        assert (r.fingerprint, r.edited_fingerprint) == (brute.digest_hex(found[d]), brute.digest_hex(other))
+        assert r.near_edited == pytest.approx(brute.digest_likeness(found[d], other))
+        assert r.near_next == pytest.approx(brute.digest_likeness(found[d], found[nxt]))
     mean = lambda k: sum(r[k] for r in rows.values()) / len(rows)
     assert mean("near_edited") > mean("near_next") + 0.1
 
