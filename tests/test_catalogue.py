@@ -9,7 +9,7 @@ from tests import oracle
 PICKED = [
     n
     for n in C.ORACLE
-    if not n.startswith(("rt_", "cmp_", "abl_", "relative_", "device_storage")) or n in ("cmp_order_of_families", "rt_query_facts_x21", "rt_query_facts_w08", "rt_whole_lz_wdoc", "rt_column_lz_wemb", "rt_histogram_patched", "rt_encode_page", "rt_supplier_b", "rt_supplier_d", "rt_fine_w16", "rt_whole_lz_w12", "rt_column_lz_w10", "rt_heuristic")
+    if not n.startswith(("rt_", "cmp_", "abl_", "relative_", "device_storage")) or n in ("rt_query_facts_x21", "rt_query_facts_w08", "rt_whole_lz_wdoc", "rt_column_lz_wemb", "rt_histogram_patched", "rt_encode_page", "rt_supplier_b", "rt_supplier_d", "rt_fine_w16", "rt_whole_lz_w12", "rt_column_lz_w10", "rt_heuristic")
     or n.removeprefix("rt_") in C._METHODS
 ]
 
@@ -36,6 +36,11 @@ def test_row_counts_of_workloads(spark, small):
     assert {n: W.result(spark, small, n).count() for n in want} == want
 
 
+@pytest.mark.parametrize("name", ["cmp_ratio_per_workload", "cmp_order_of_families", "cmp_overall_performance", "cmp_rate_sweep", "relative_gains", "abl_grouping", "device_storage_order"])
+def test_directions_over_all_workloads(spark, small, name):
+    assert oracle.differ(spark, small, C.QUERIES[name], C.ORACLE[name]) is None
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
