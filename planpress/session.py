@@ -7,6 +7,7 @@ import re
 import tempfile
 import time
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -67,6 +68,18 @@ def release(spark: SparkSession) -> None:
         time.sleep(0.5)
 
 
+@contextmanager
+def freed_shuffles(spark: SparkSession):
+    """Shuffle files of the queries that run inside go as soon as their query ends, as nothing will read them again."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
+
+
 def drop(spark: SparkSession, path: str) -> None:
     """Delete a path in the shared folder."""
     hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
