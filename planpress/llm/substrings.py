@@ -18,11 +18,13 @@ in common:
 5. `_resolve`: blocks mark bytes and hash what is left. Documents without a repeated minimiser are done at step 3.
 
 No step gathers a key's rows: blocks and partitions of hashes are sized by bytes, and what a block sends about a string
-doesn't depend on how often it has it.
+doesn't depend on how often it has it. A block sends one message to each partition, as any shuffle's task has a piece for
+each reducer; larger blocks, and partitions larger than blocks, make them fewer, and hashes are sent as wide as their
+partition's size asks for.
 
 Defined results: a null text counts as empty; a text of fewer than 50 bytes loses nothing; of rows with equal doc_ids
-the texts are separate documents none of which is smaller; a null doc_id counts as larger than all others; an empty
-table gives an empty result; extra columns are ignored.
+the texts are separate documents none of which is smaller; a null doc_id counts as larger than all others, and the largest
+long, which stands for it inside, is given back as null; an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -35,7 +37,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from planpress.session import drop, release, scratch, stage
+from planpress.session import drop, freed_shuffles, scratch, stage
 
 LENGTH = 50
 #: Bytes of a gram, whole words of eight: short ones are common in any language and would make all text a candidate.
@@ -43,10 +45,10 @@ GRAM = 16
 #: Sorting depth of the transform; patterns may be as long.
 DEPTH = 64
 GAP = 0xFF  # no UTF-8 text has this byte
-#: Bytes of text in a block, and of text behind each partition of hashes.
-BLOCK_BYTES = 4 << 20
-#: Bytes of a minimiser's hash that are sent. With three, one in seventy of the keys behind 4 MB matches by chance.
-KEY_BYTES = 3
+#: Bytes of text in a block, and of text behind each partition of hashes: for executors of three gigabytes.
+BLOCK_BYTES = PART_BYTES = 4 << 20
+#: Bytes of text for each minimiser, about.
+SPARSE = 18
 #: Positions of a block that are looked at together.
 RANGE = 1 << 19
 #: Partitions of stretches for each block.
@@ -204,9 +206,14 @@ class Block:
         return key[heads], np.logical_or.reduceat(other, heads)
 
 
-def _short(keys: np.ndarray) -> bytes:
+def key_bytes(part_bytes: int) -> int:
+    """Bytes of a hash that are sent: at most one in sixty of the keys behind a partition then matches by chance."""
+    return next((b for b in (3, 4, 5) if 60 * part_bytes // SPARSE <= 1 << 8 * b), 5)
+
+
+def _short(keys: np.ndarray, width: int) -> bytes:
     """The low bytes of each key; the partition stands for more. A chance match costs time only."""
-    return keys.astype("<u4").view(np.uint8).reshape(-1, 4)[:, :KEY_BYTES].tobytes()
+    return keys.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
 
 
 def _parts_of(keys: np.ndarray, parts: int) -> np.ndarray:
@@ -246,7 +253,7 @@ def _texts(data: bytes, sizes: np.ndarray) -> list[bytes]:
     return [data[e - s : e] for s, e in zip(sizes, ends, strict=True)]
 
 
-def _pack(parts: int, length: int):
+def _pack(parts: int, length: int, width: int):
     def run(group: pa.Table) -> pa.Table:
         block = group.column("at")[0].as_py()
         ids, texts, firsts = (group.column(k).to_pylist() for k in ("doc_id", "text", "first"))
@@ -262,37 +269,41 @@ def _pack(parts: int, length: int):
         part = _parts_of(keys, parts)
         for p in np.unique(part):
             mine = part == p
-            out.append(_message(HASHES, int(p), block, _short(keys[mine]) + np.packbits(twice[mine]).tobytes()))
+            out.append(_message(HASHES, int(p), block, _short(keys[mine], width) + np.packbits(twice[mine]).tobytes()))
         return _table(out)
 
     return run
 
 
-def _repeated(group: pa.Table) -> pa.Table:
-    part = group.column("at")[0].as_py()
-    senders = group.column("peer").to_pylist()
-    payloads = group.column("payload").to_pylist()
-    # n keys take KEY_BYTES each and their flags n/8.
-    least = 8 * KEY_BYTES + 1
-    counts = [next(n for n in range(max(0, len(p) * 8 // least - 1), len(p) // KEY_BYTES + 1) if KEY_BYTES * n + (n + 7) // 8 == len(p)) for p in payloads]
-    keys, flags = [], []
-    for p, n in zip(payloads, counts, strict=True):
-        wide = np.zeros((n, 4), dtype=np.uint8)
-        wide[:, :KEY_BYTES] = np.frombuffer(p, np.uint8, KEY_BYTES * n).reshape(n, KEY_BYTES)
-        keys.append(wide.reshape(-1).view("<u4"))
-        flags.append(np.unpackbits(np.frombuffer(p, np.uint8, -1, KEY_BYTES * n), count=n).astype(bool))
-    every, flag = np.concatenate(keys), np.concatenate(flags)
-    order = np.argsort(every)
-    ordered = every[order]
-    equal = ordered[1:] == ordered[:-1]
-    hit = flag[order]
-    hit[1:] |= equal
-    hit[:-1] |= equal
-    # A flag set by one block counts for all that have the key; such keys are equal neighbours anyway.
-    answer = np.empty(len(every), dtype=bool)
-    answer[order] = hit
-    ends = np.cumsum(counts)
-    return _table([_message(REPLY, s, part, np.packbits(answer[e - n : e]).tobytes()) for s, n, e in zip(senders, counts, ends, strict=True)])
+def _repeated(width: int):
+    kind = np.uint32 if width <= 4 else np.uint64
+
+    def run(group: pa.Table) -> pa.Table:
+        part = group.column("at")[0].as_py()
+        senders = group.column("peer").to_pylist()
+        payloads = group.column("payload").to_pylist()
+        # n keys take width bytes each and their flags n/8.
+        counts = [next(n for n in range(max(0, len(p) * 8 // (8 * width + 1) - 1), len(p) // width + 1) if width * n + (n + 7) // 8 == len(p)) for p in payloads]
+        keys, flags = [], []
+        for p, n in zip(payloads, counts, strict=True):
+            wide = np.zeros((n, np.dtype(kind).itemsize), dtype=np.uint8)
+            wide[:, :width] = np.frombuffer(p, np.uint8, width * n).reshape(n, width)
+            keys.append(wide.reshape(-1).view(kind))
+            flags.append(np.unpackbits(np.frombuffer(p, np.uint8, -1, width * n), count=n).astype(bool))
+        every, flag = np.concatenate(keys), np.concatenate(flags)
+        order = np.argsort(every)
+        ordered = every[order]
+        equal = ordered[1:] == ordered[:-1]
+        hit = flag[order]
+        hit[1:] |= equal
+        hit[:-1] |= equal
+        # A flag set by one block counts for all that have the key; such keys are equal neighbours anyway.
+        answer = np.empty(len(every), dtype=bool)
+        answer[order] = hit
+        ends = np.cumsum(counts)
+        return _table([_message(REPLY, s, part, np.packbits(answer[e - n : e]).tobytes()) for s, n, e in zip(senders, counts, ends, strict=True)])
+
+    return run
 
 
 def _load(group: pa.Table) -> tuple[int, np.ndarray, np.ndarray, list[bytes], dict[int, bytes]]:
@@ -436,7 +447,7 @@ def _of(df: DataFrame, *kinds: int) -> DataFrame:
     return df.where(F.col("kind").isin(*kinds))
 
 
-def removed(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def removed(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLOCK_BYTES, part_bytes: int = PART_BYTES) -> DataFrame:
     """Per document: bytes, removed bytes and runs, and the digest of what is left."""
     spark = docs.sparkSession
     text = F.coalesce(F.col("text"), F.lit(""))
@@ -448,27 +459,26 @@ def removed(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLOCK_BYTE
     # Only the first of equal texts takes part; any other is found whole in it.
     firsts = stage(first, "sub_firsts")
     total = firsts.agg(F.sum("n_bytes")).first()[0] or 0
-    parts = max(1, -(-total // block_bytes))
-    at = F.pmod(F.xxhash64("doc_id"), F.lit(parts)).alias("at")
+    blocks, parts, width = max(1, -(-total // block_bytes)), max(1, -(-total // part_bytes)), key_bytes(part_bytes)
+    # A text goes to the block of its document; rows without an id, or with one that many have, spread by their texts.
+    at = lambda sha: F.pmod(F.xxhash64("doc_id", sha), F.lit(blocks)).alias("at")
     # Texts move once: the narrow list of firsts comes to the blocks in place of a join.
-    whole = source.select(at, "doc_id", "text", F.lit(None).cast("string").alias("first")).unionByName(
-        firsts.select(at, "doc_id", F.lit(None).cast("string").alias("text"), F.col("sha").alias("first"))
+    whole = source.select(at(F.sha2("text", 256)), "doc_id", "text", F.lit(None).cast("string").alias("first")).unionByName(
+        firsts.select(at(F.col("sha")), "doc_id", F.lit(None).cast("string").alias("text"), F.col("sha").alias("first"))
     )
     packed_at, cut_at = scratch(spark, "sub_packed"), scratch(spark, "sub_cut")
 
-    whole.groupBy("at").applyInArrow(_pack(parts, length), MESSAGE).write.parquet(packed_at)
-    release(spark)
-    packed = spark.read.schema(MESSAGE).parquet(packed_at)
-    replies = _of(packed, HASHES).groupBy("at").applyInArrow(_repeated, MESSAGE)
-    _of(packed, TEXT).unionByName(replies).groupBy("at").applyInArrow(_cut(parts, length), MESSAGE).write.parquet(cut_at)
-    release(spark)
-    drop(spark, packed_at)
-    cut = spark.read.schema(MESSAGE).parquet(cut_at)
-    least = _of(cut, STRETCH).groupBy("at").applyInArrow(_expand(length), MESSAGE)
-    settled = _of(cut, TEXT, LEAST).unionByName(least).groupBy("at").applyInArrow(_resolve(parts, length), MESSAGE)
-    done = stage(_of(cut, DONE).unionByName(settled).select("payload").mapInArrow(_unfold, RESULT), "sub_done")
-    release(spark)
-    drop(spark, cut_at)
+    with freed_shuffles(spark):
+        whole.groupBy("at").applyInArrow(_pack(parts, length, width), MESSAGE).write.parquet(packed_at)
+        packed = spark.read.schema(MESSAGE).parquet(packed_at)
+        replies = _of(packed, HASHES).groupBy("at").applyInArrow(_repeated(width), MESSAGE)
+        _of(packed, TEXT).unionByName(replies).groupBy("at").applyInArrow(_cut(parts, length), MESSAGE).write.parquet(cut_at)
+        drop(spark, packed_at)
+        cut = spark.read.schema(MESSAGE).parquet(cut_at)
+        least = _of(cut, STRETCH).groupBy("at").applyInArrow(_expand(length), MESSAGE)
+        settled = _of(cut, TEXT, LEAST).unionByName(least).groupBy("at").applyInArrow(_resolve(parts, length), MESSAGE)
+        done = stage(_of(cut, DONE).unionByName(settled).select("payload").mapInArrow(_unfold, RESULT), "sub_done")
+        drop(spark, cut_at)
 
     empty = F.lit(hashlib.sha256(b"").hexdigest())
     copy = (

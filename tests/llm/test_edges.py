@@ -387,3 +387,18 @@ def test_nearest_and_least_neighbours(spark):
     for k, x in enumerate(points):
         apart = {j: (x ^ y).bit_count() for j, y in enumerate(points) if j != k and (x ^ y).bit_count() <= 6}
         assert near.get(k) == min(apart.values(), default=None) and least.get(k) == min(apart, default=None)
+
+
+def test_substrings_in_many_blocks(spark):
+    """Small blocks and partitions of other sizes, wider keys: the same bytes go."""
+    import random
+
+    rnd = random.Random(8)
+    words = ["".join(rnd.choice("abcdefgh") for _ in range(rnd.randint(2, 9))) for _ in range(400)]
+    shared = [" ".join(rnd.choice(words) for _ in range(25)) for _ in range(6)]
+    rows = [(k, " ".join([*(rnd.choice(words) for _ in range(rnd.randint(0, 60))), *(rnd.choice(shared) for _ in range(rnd.randint(0, 2)))])) for k in range(120)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    want = brute.repeats({d: t.encode() for d, t in rows})
+    for block, part in ((4 << 20, 4 << 20), (3000, 9000), (9000, 2000)):
+        assert {r.doc_id: tuple(r)[1:] for r in substrings.removed(df, 50, block, part).collect()} == want
+    assert [substrings.key_bytes(b) for b in (4 << 20, 64 << 20, 1 << 30, 64 << 30)] == [3, 4, 4, 5]
