@@ -2,10 +2,8 @@
 
 from __future__ import annotations
 
-import gc
 import re
 import tempfile
-import time
 import uuid
 from contextlib import contextmanager
 
@@ -57,17 +55,6 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def release(spark: SparkSession) -> None:
-    """Let Spark's cleaner drop the shuffle files of frames that nothing refers to any more.
-
-    Plans refer to each other through the cleaner's own queue, so one collection frees what the next one finds.
-    """
-    for _ in range(2):
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.5)
-
-
 @contextmanager
 def freed_shuffles(spark: SparkSession):
     """Shuffle files of the queries that run inside go as soon as their query ends, as nothing will read them again."""
