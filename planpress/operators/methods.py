@@ -34,6 +34,18 @@ def text_of(value: int | bytes, kind: str) -> bytes:
     return str(int(value)).encode()
 
 
+def texts_of(v: Vector, kind: str) -> list[bytes]:
+    """All values' texts; decimals and whole numbers are written by array operations."""
+    if not isinstance(v, np.ndarray) or not (kind.startswith("decimal") or kind in ("int32", "int64")):
+        return [text_of(x, kind) for x in v]
+    scale = int(kind[8:-1]) if kind.startswith("decimal") else 0
+    if not scale:
+        return [str(x).encode() for x in v.tolist()]
+    unit = 10**scale
+    whole, rest = np.divmod(np.abs(v), unit)
+    return [b"%s%d.%0*d" % (b"-" if n else b"", a, scale, b) for n, a, b in zip((v < 0).tolist(), whole.tolist(), rest.tolist(), strict=True)]
+
+
 def value_of(text: bytes, kind: str) -> int | bytes:
     """The inverse of text_of."""
     if kind in ("string", "binary"):
@@ -173,14 +185,18 @@ def dec_dictionary(v, op, kind, side, ref):
 
 
 def enc_affix_int(v, op, kind, ref):
-    prefix, digits = op.get("prefix").encode(), op.get("digits")
+    prefix, digits, known = op.get("prefix").encode(), op.get("digits"), {}
     codes, bad = np.zeros(len(v), dtype=np.int64), np.zeros(len(v), dtype=bool)
     for k, x in enumerate(v):
-        tail = x[len(prefix) :]
-        if x.startswith(prefix) and tail.isdigit() and len(tail) < 19 and prefix + str(int(tail)).rjust(digits, "0").encode() == x:
-            codes[k] = int(tail)
-        else:
+        code = known.get(x)
+        if code is None:
+            tail = x[len(prefix) :]
+            fits = x.startswith(prefix) and tail.isdigit() and len(tail) < 19 and prefix + str(int(tail)).rjust(digits, "0").encode() == x
+            code = known[x] = int(tail) if fits else -1
+        if code < 0:
             bad[k] = True
+        else:
+            codes[k] = code
     return codes, _patch(v, bad, kind)
 
 
@@ -193,16 +209,21 @@ _HEX = b"0123456789abcde"
 
 
 def enc_nibble(v, op, kind, ref):
-    """Half a byte for each character; the last half byte of odd lengths is filled with f."""
+    """Half a byte for each character; the last half byte of odd lengths is filled with f.
+
+    A page's texts are translated together; only where some have other characters they are looked at one by one.
+    """
     table = bytes.maketrans(op.get("alphabet").encode(), _HEX[: len(op.get("alphabet"))])
-    allowed, out, bad = op.get("alphabet").encode(), [], np.zeros(len(v), dtype=bool)
-    for k, x in enumerate(v):
-        text = text_of(x, kind)
-        if text.translate(None, allowed):
-            bad[k], text = True, b""
-        code = text.translate(table)
-        out.append(bytes.fromhex((code + b"f" * (len(code) & 1)).decode()))
-    return out, _patch(v, bad, kind)
+    allowed = op.get("alphabet").encode()
+    texts, bad = texts_of(v, kind), np.zeros(len(v), dtype=bool)
+    if b"".join(texts).translate(None, allowed):
+        bad = np.fromiter((bool(t.translate(None, allowed)) for t in texts), dtype=bool, count=len(texts))
+        texts = [b"" if wrong else t for t, wrong in zip(texts, bad.tolist(), strict=True)]
+    # No alphabet has the byte that marks a half to be filled.
+    halves = b"".join([t + b"\xff" if len(t) & 1 else t for t in texts])
+    whole = bytes.fromhex(halves.translate(table).replace(b"\xff", b"f").decode())
+    ends = np.cumsum(np.fromiter((len(t) + 1 >> 1 for t in texts), dtype=np.int64, count=len(texts))).tolist()
+    return [whole[a:b] for a, b in zip([0, *ends], ends, strict=False)], _patch(v, bad, kind)
 
 
 def dec_nibble(v, op, kind, side, ref):
