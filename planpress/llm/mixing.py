@@ -4,9 +4,9 @@ Within a source every document expects target/size copies. The documents are lai
 expected copies are prefix-summed, one random offset is added, and a document is emitted once for each whole number
 that its stretch crosses. Falling size keeps the words taken within about one document of the target.
 
-The prefix sum is exact without a window over a source: documents fall into (source, size class, bucket) cells, the
-cells of a source are few whatever its rows (classes times 1021 buckets), and a rank within the cell is added to the
-rows of the cells before it.
+The prefix sum is exact without a window over a source: documents fall into (source, size class, bucket) cells, and a rank
+within the cell is added to the rows of the source's larger classes and of the class's earlier buckets. A hot source's
+window is its classes, a few hundred, a hot class's its 1021 buckets, and a cell holds a thousandth of a class.
 
 Defined results: a null text has size 0 and is never taken; a null source is a source of its own, last in order; a
 source whose documents are all empty has target 0; repeated rows are separate documents; an empty table gives an empty
@@ -89,19 +89,18 @@ def plan_copies(records: DataFrame, seed: int = 7, weights=WEIGHTS, limit: int =
         "bucket", F.coalesce(F.pmod(F.col("doc_id"), F.lit(BUCKETS)), F.lit(0)).cast("int")
     )
     cells = celled.groupBy("source", "class", "bucket").agg(F.count(F.lit(1)).alias("rows"))
-    run = Window.partitionBy("source").orderBy(F.col("class").desc(), "bucket").rowsBetween(Window.unboundedPreceding, -1)
+    # Rows of the larger classes of a source, then of the earlier buckets of a class: neither sum sees more than a thousand or so.
+    larger = Window.partitionBy("source").orderBy(F.col("class").desc()).rowsBetween(Window.unboundedPreceding, -1)
+    earlier = Window.partitionBy("source", "class").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     goals = targets(records, weights, limit)
+    classes = cells.groupBy("source", "class").agg(F.sum("rows").alias("rows")).withColumn("above", F.coalesce(F.sum("rows").over(larger), F.lit(0)))
+    classes = classes.join(goals, classes["source"].eqNullSafe(goals["source"])).select(
+        classes["source"].alias("s"), F.col("class").alias("c"), "above", "source_size", "target"
+    )
     starts = (
-        cells.withColumn("before", F.coalesce(F.sum("rows").over(run), F.lit(0)))
-        .join(goals, cells["source"].eqNullSafe(goals["source"]))
-        .select(
-            cells["source"].alias("s"),
-            F.col("class").alias("c"),
-            F.col("bucket").alias("b"),
-            "before",
-            "source_size",
-            "target",
-        )
+        cells.withColumn("within", F.coalesce(F.sum("rows").over(earlier), F.lit(0)))
+        .join(classes, F.col("source").eqNullSafe(F.col("s")) & (F.col("class") == F.col("c")))
+        .select("s", "c", F.col("bucket").alias("b"), (F.col("above") + F.col("within")).alias("before"), "source_size", "target")
     )
     rank = Window.partitionBy("source", "class", "bucket").orderBy("doc_id", "size")
     ranked = celled.withColumn("rank", F.row_number().over(rank))
