@@ -8,10 +8,11 @@ The raw model counts every document. The target model counts labelled documents
 documented bound. n-grams are counted once per document, so that a text which repeats itself doesn't look like a
 common one, and a document is judged without its own share of the counts. Both kinds of evidence count, n-grams that the
 target has too often and too rarely; ratios that chance explains, by less than z standard deviations, are taken as one:
-most n-grams are rare, and their noise would drown the few that tell. The models are set on one scale by the median
-ratio of the n-grams that the target commonly has, so that what both share weighs nothing. A document's log weight is the
-sum over its n-grams, tempered to the noise of `TYPICAL` n-grams: the noise of a sum grows with its root, and a long
-document would otherwise be sampled more sharply than a short one.
+most n-grams are rare, and their noise would drown the few that tell. The models are set on one scale twice: by the median
+ratio of the n-grams that the target commonly has, so that what both share weighs nothing, and by a constant for each
+n-gram, the median of the labelled good documents, so that good text weighs nothing however long it is. A document's log
+weight is the sum over its n-grams, tempered to the noise of `TYPICAL` n-grams: the noise of a sum grows with its root, and
+a long document would otherwise be sampled more sharply than a short one.
 
 The keys' Gumbel numbers have scale one, so documents near the edge are drawn by chance in proportion to their weights.
 The number k of documents to keep is a parameter, as a share of all; by default z and k are fitted on the labelled sample: k is
@@ -47,9 +48,11 @@ LABELLED = 50_000
 #: Prior count of a ratio.
 PRIOR = 1.0
 #: Deviations to choose from.
-DEVIATIONS = (1.5, 2.0, 2.5, 3.0, 3.5, 4.0, 5.0, 6.0)
+DEVIATIONS = (2.0, 3.0, 4.0, 5.0, 6.0, 7.0, 8.0, 10.0)
 #: n-grams of the document whose log weight is the plain sum.
 TYPICAL = 1000.0
+#: n-grams from which a good document tells the constant of an n-gram.
+LONG = 500
 #: Buckets of a row of counts on their way, and rows that one bucket's counts are spread over first.
 WIDTH, SPREAD = 256, 16
 #: Keys at the edge of the sample that are looked at one by one.
@@ -207,12 +210,17 @@ def gumbel(doc_id: Column, text: Column, seed: int = SEED) -> Column:
     return -F.log(-F.log(uniform))
 
 
+def root_of(sizes: np.ndarray) -> np.ndarray:
+    """How much wider than that of a typical document the noise of documents with so many n-grams is."""
+    return np.sqrt((sizes + 25) / TYPICAL)
+
+
 class Judge:
-    """The fitted models: two arrays of `buckets` counts, whatever the input, and the share and z."""
+    """The fitted models: two arrays of `buckets` counts, whatever the input, and the share, the z and their constants."""
 
     def __init__(self, raw: np.ndarray, target: np.ndarray, members: set[int], z: tuple[float, ...]):
         self.raw, self.target, self.members, self.z = raw.astype(np.int64), target.astype(np.int64), members, z
-        self.share = target_share(raw, target)
+        self.share, self.drift = target_share(raw, target), (0.0,) * len(z)
 
     def __call__(self, features: Features, ids: list[int | None], texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Log weights, a row for each document and a column for each z, and the documents' numbers of n-grams."""
@@ -223,8 +231,8 @@ class Judge:
         apart = (expected - seen) / np.sqrt(expected + 1)
         worth = times * np.log((seen + PRIOR) / (expected + PRIOR))
         sizes = np.bincount(doc, weights=times, minlength=len(texts))
-        sums = [np.bincount(doc, weights=np.where(np.abs(apart) > z, worth, 0.0), minlength=len(texts)) for z in self.z]
-        return np.stack(sums, axis=1) / np.sqrt((sizes + 25) / TYPICAL)[:, None], sizes.astype(np.int64)
+        sums = [np.bincount(doc, weights=np.where(np.abs(apart) > z, worth, 0.0), minlength=len(texts)) - d * sizes for z, d in zip(self.z, self.drift, strict=True)]
+        return np.stack(sums, axis=1) / root_of(sizes)[:, None], sizes.astype(np.int64)
 
 
 def weights(docs: DataFrame, judge: Judge, names: tuple[str, str] = ("log_weight", "n_features")) -> DataFrame:
@@ -245,13 +253,12 @@ def weights(docs: DataFrame, judge: Judge, names: tuple[str, str] = ("log_weight
     return docs.mapInArrow(run, T.StructType([*docs.schema.fields, *more]))
 
 
-def best_cut(scores: list[tuple[float, bool]]) -> tuple[float, float]:
+def best_cut(scores: np.ndarray, kept: np.ndarray) -> tuple[float, float]:
     """The cut with the least sum of the two error rates, and that sum; minus infinity without both kinds.
 
     Between two neighbouring weights the cut is the one of the better kind of error: just above the bad one.
     """
-    good = np.sort([s for s, g in scores if g])
-    bad = np.sort([s for s, g in scores if not g])
+    good, bad = np.sort(scores[kept]), np.sort(scores[~kept])
     if not len(good) or not len(bad):
         return -np.inf, 1.0
     cuts = np.unique(np.concatenate([good, bad, [-np.inf]]))
@@ -307,14 +314,23 @@ def fit(docs: DataFrame, labels: DataFrame, bound: int = LABELLED, buckets: int
             batch = batch.filter(pa.array([d in sample for d in batch.column(0).to_pylist()], pa.bool_()))
             if batch.num_rows:
                 ids = batch.column(0).to_pylist()
-                found, _ = judge(features, ids, batch.column(1).to_pylist())
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(found.tolist(), pa.list_(pa.float64()))], names=["doc_id", "w"])
+                found, sizes = judge(features, ids, batch.column(1).to_pylist())
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(found.tolist(), pa.list_(pa.float64())), pa.array(sizes)], names=["doc_id", "w", "n"])
 
     # One row for each document of the bounded sample.
-    rows = docs.select("doc_id", "text").mapInArrow(score, "doc_id long, w array<double>").collect()
-    options = [(*best_cut([(r.w[k], sample[r.doc_id]) for r in rows]), z) for k, z in enumerate(DEVIATIONS)]
-    cut, _, z = min(options, key=lambda x: (x[1], x[2]))
-    judge.z = (z,)
+    rows = docs.select("doc_id", "text").mapInArrow(score, "doc_id long, w array<double>, n long").collect()
+    if not rows:
+        judge.z, judge.drift = DEVIATIONS[:1], (0.0,)
+        return judge, -np.inf
+    good = np.array([sample[r.doc_id] for r in rows])
+    sizes = np.array([r.n for r in rows], dtype=np.float64)
+    sums = np.array([r.w for r in rows]) * root_of(sizes)[:, None]
+    telling = good & (sizes >= LONG)
+    drift = np.median(sums[telling] / sizes[telling, None], axis=0) if telling.any() else np.zeros(len(DEVIATIONS))
+    scores = (sums - drift * sizes[:, None]) / root_of(sizes)[:, None]
+    options = [(*best_cut(scores[:, k], good), z, d) for k, (z, d) in enumerate(zip(DEVIATIONS, drift.tolist(), strict=True))]
+    cut, _, z, d = min(options, key=lambda x: (x[1], x[2]))
+    judge.z, judge.drift = (z,), (d,)
     return judge, cut
 
 

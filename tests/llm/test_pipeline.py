@@ -45,7 +45,8 @@ def test_quality(spark, tiny, stages):
             seen, expected = target[g] - own, judge.share * (raw[g] - 1)
             if abs(expected - seen) > judge.z[0] * (expected + 1) ** 0.5:
                 total += times * brute.math.log((seen + 1) / (expected + 1))
-        weight[d] = total / ((sum(found.values()) + 25) / quality.TYPICAL) ** 0.5
+        n = sum(found.values())
+        weight[d] = (total - judge.drift[0] * n) / ((n + 25) / quality.TYPICAL) ** 0.5
     k = sum(w >= cut for w in weight.values())
     key = {d: w + brute.gumbel(d, quality.SEED) for d, w in weight.items()}
     assert sorted(rows(stages[1])) == sorted(sorted(key, key=key.get)[-k:])

@@ -69,13 +69,30 @@ def test_models_and_weights(corpus):
             if abs(expected - seen) / math.sqrt(expected + 1) > z:
                 total += times * math.log((seen + 1) / (expected + 1))
         n = sum(grams.values())
-        weight = total / math.sqrt((n + 25) / quality.TYPICAL)
+        weight = (total - judge.drift[0] * n) / math.sqrt((n + 25) / quality.TYPICAL)
         assert got[d].n_features == n and got[d].log_weight == pytest.approx(weight, abs=1e-9)
         scores.append((weight, good.get(d)))
     tried = [(sum(g is True and w < c for w, g in scores) / len(members) + sum(g is False and w >= c for w, g in scores) / (len(good) - len(members))) for c in [cut, *(w for w, _ in scores)]]
     assert tried[0] == pytest.approx(min(tried))
 
 
+def test_length_does_not_tell(spark):
+    """Good text weighs about nothing, short or long; text that the target never has weighs against a document."""
+    import random
+
+    rnd = random.Random(6)
+    words = [f"w{rnd.randrange(4000)}x" for _ in range(4000)]
+    text = lambda n, bad: " ".join(rnd.choice(words) + ("!!" if bad and rnd.random() < 0.3 else "") for _ in range(n))
+    rows = [(k, text(30 * 2 ** (k % 8), k % 4 == 3)) for k in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    labels = spark.createDataFrame([(k, int(k % 4 != 3), 0) for k in range(0, 600, 3)], "doc_id long, quality int, toxic int")
+    kept = {r.doc_id for r in quality.kept(docs, labels).collect()}
+    for size in range(8):
+        mine = [k for k in range(600) if k % 8 == size]
+        share = sum(k in kept for k in mine) / len(mine)
+        assert share < 0.1 if size % 4 == 3 else share > 0.9
+
+
 def test_both_kinds_of_evidence(spark):
     """What the target has too often speaks for a document, what it has too rarely against it."""
     common = " ".join(f"common{k}" for k in range(30))
@@ -83,7 +100,7 @@ def test_both_kinds_of_evidence(spark):
     labels = spark.createDataFrame([(k, int(k < 40 or k >= 80), 0) for k in range(0, 400, 2)], "doc_id long, quality int, toxic int")
     docs = spark.createDataFrame([*rows, (1000, common + " praised"), (1001, common), (1002, common + " scorned")], "doc_id long, text string")
     judge, _ = quality.fit(docs, labels)
-    judge.z = (1.5,)
+    judge.z, judge.drift = (1.5,), (0.0,)
     # The target has every second document, but all that praise.
     judge.target[[g for g in ngrams("praised praised")]] = 40
     w = {r.doc_id: r.log_weight for r in quality.weights(docs, judge).collect()}
