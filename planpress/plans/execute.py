@@ -9,7 +9,9 @@ A page holds one binary column for each column of the result and one for each ru
 
 from __future__ import annotations
 
+import functools
 import json
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -151,8 +153,8 @@ class PageCodec:
     def run_ops(self) -> list[Operator]:
         return [op for op in self.plan.ops if op.kind == "run"]
 
-    def encode(self, columns: list[pa.Array]) -> dict[str, bytes]:
-        """The binary columns of one page."""
+    def encode(self, columns: list[pa.Array], pool: ThreadPoolExecutor | None = None) -> dict[str, bytes]:
+        """The binary columns of one page. With a pool the columns, which don't wait for each other, are done side by side."""
         kinds, n = self.kinds, len(columns[0])
         vectors, nulls, out, index = {}, {}, {}, {}
         for c, array in zip(self.names, columns, strict=True):
@@ -163,8 +165,13 @@ class PageCodec:
             out[f"__starts_{k}"] = M.pack_starts(starts, coarse)
             for c in op.columns:
                 index[c] = np.flatnonzero(starts)
-        for c in self.names:
-            out[c] = self._encode_column(c, vectors, nulls, index.get(c), kinds)
+        each = lambda c: self._encode_column(c, vectors, nulls, index.get(c), kinds)
+        out |= dict(zip(self.names, (pool.map if pool else map)(each, self.names), strict=True))
+        single = [op for op in self.plan.ops if op.kind == "coarse" and len(op.columns) == 1]
+        if pool and not any(op.kind == "coarse" and len(op.columns) > 1 for op in self.plan.ops):
+            chains = {op.columns[0]: [o for o in single if o.columns == op.columns] for op in single}
+            squeeze = lambda c: functools.reduce(M.coarse, chains[c], out[c])
+            return out | dict(zip(chains, pool.map(squeeze, chains), strict=True))
         for op in self.plan.ops:
             if op.kind == "coarse":
                 if len(op.columns) > 1:
@@ -368,7 +375,11 @@ def execute(
     mode: str = "pipelined",
     partitions: int | None = None,
 ) -> CompressedTable:
-    """Compress df. order=None keeps rows where they are."""
+    """Compress df. order=None keeps rows where they are.
+
+    mode is pipelined (all operators of a page after each other), serial (each operator on its own, over decoded pages) or
+    bushy (the branches of a plan side by side, which pays where a task has several cores). All give the same bytes.
+    """
     plan.check(block_schema(df.schema))
     rows = df if order is None else in_order(df, order, partitions)
     codec = PageCodec(plan, df.schema)
@@ -379,13 +390,11 @@ def execute(
         from pyspark import TaskContext
 
         base = TaskContext.get().partitionId() << PART_SHIFT
+        pool = ThreadPoolExecutor(len(plan.branches()) or 1) if mode == "bushy" else None
         for number, table in enumerate(cut_pages(batches, size)):
             columns = [c.combine_chunks() for c in table.columns]
             columns = [c.chunk(0) if isinstance(c, pa.ChunkedArray) else c for c in columns]
-            if mode == "serial":
-                blobs = encode_serially(codec, columns)
-            else:
-                blobs = codec.encode(columns)
+            blobs = encode_serially(codec, columns) if mode == "serial" else codec.encode(columns, pool)
             values = [[base + number], [table.num_rows], *([blobs[f.name[2:]]] for f in fields if f.name.startswith("b:"))]
             yield pa.RecordBatch.from_arrays([pa.array(v, f.type) for v, f in zip(values, fields, strict=True)], schema=fields)
 

@@ -7,9 +7,9 @@ from pyspark.sql import functions as F
 from planpress.catalogue import query
 from planpress.functions import exprs as E
 from planpress.functions import udfs
-from planpress.plans import knowledge
-from planpress.plans.execute import decompress, execute, read_compressed, write_compressed
-from planpress.plans.plan import CompressionPlan, Operator
+from planpress.plans import cost, families, knowledge
+from planpress.plans.execute import decompress, execute, read_compressed, verify, write_compressed
+from planpress.plans.plan import CompressionPlan, Operator, parse_plan
 from planpress.session import scratch, stage
 from planpress.sources import pagesource
 from planpress.sources import workloads as W
@@ -47,6 +47,91 @@ def rt_histogram_patched(spark, sf_dir):
     return decompress(execute(CompressionPlan.of(O("offset", "user_id", base=low, width=(high - low).bit_length())), df, ("event_id",)))
 
 
+# --- plans -----------------------------------------------------------------------------------------------------------
+
+_SUPPLIER = CompressionPlan.of(
+    O("sorted_normalize", "s_suppkey", "n_name", "s_phone", keys=["s_suppkey"]),
+    O("offset", "s_suppkey", base=0),
+    O("calendar", "l_shipdate", ref="o_orderdate", months=3),
+    O("nibble", "revenue", alphabet="0123456789."),
+    O("lz77", "revenue", granularity="COLUMN"),
+)
+
+
+@query("SELECT 'lz77[revenue](nibble[revenue](calendar[l_shipdate](offset[s_suppkey](sorted_normalize[s_suppkey,n_name,s_phone](T)))))' AS plan, true AS reads_back")
+def plan_text(spark, sf_dir):
+    """A plan's text form and its parser."""
+    return spark.createDataFrame([(_SUPPLIER.short(), parse_plan(_SUPPLIER.render()) == _SUPPLIER)], "plan string, reads_back boolean")
+
+
+@query("SELECT * FROM (VALUES (0, 1), (3, 4)) t(early, late)")
+def plan_precedence(spark, sf_dir):
+    """Operators whose order matters: those that share a column."""
+    return spark.createDataFrame(sorted(_SUPPLIER.precedence()), "early int, late int")
+
+
+@query("SELECT true AS moved_is_equal, false AS turned_is_equal")
+def plan_equivalence(spark, sf_dir):
+    """Operators without a common column may change places, others not."""
+    a, b, c, d, e = _SUPPLIER.ops
+    moved, turned = CompressionPlan.of(d, a, c, b, e), CompressionPlan.of(a, b, c, e, d)
+    return spark.createDataFrame([(_SUPPLIER.equivalent(moved), _SUPPLIER.equivalent(turned))], "moved_is_equal boolean, turned_is_equal boolean")
+
+
+@query("SELECT * FROM (VALUES ('l_shipdate,o_orderdate'), ('n_name,s_phone,s_suppkey'), ('revenue')) t(branch)")
+def plan_branches(spark, sf_dir):
+    return spark.createDataFrame([(",".join(b),) for b in _SUPPLIER.branches()], "branch string")
+
+
+@query(W.WORKLOADS["w10"].sql)
+def rt_bushy(spark, sf_dir):
+    """Rows from the bushy mode, after it gave the pipelined mode's bytes."""
+    df = stage(W.result(spark, sf_dir, "w10"), "bushy")
+    ops = [O("sorted_normalize", "c_custkey", "c_name", "c_acctbal", "n_name", keys=("c_custkey",)), *(O("lz77", c) for c in df.columns)]
+    bushy, other = (execute(CompressionPlan.of(*ops), df, ("c_custkey",), mode=m, partitions=1) for m in ("bushy", "pipelined"))
+    if not bushy.pages.exceptAll(other.pages).isEmpty():
+        raise AssertionError("bushy and pipelined pages differ")
+    return decompress(bushy)
+
+
+@query(W.WORKLOADS["w10"].sql)
+def rt_none_w10(spark, sf_dir):
+    """Pages without any operator."""
+    return families.build("NONE", W.result(spark, sf_dir, "w10"), None, None, ("c_custkey",)).rows()
+
+
+@query("SELECT true AS ok, CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
+def verify_round_trip(spark, sf_dir):
+    df = stage(W.result(spark, sf_dir, "w10"), "verified")
+    return verify(_packed(spark, sf_dir), df)
+
+
+@query(
+    "SELECT true AS nothing_costs_nothing, true AS compressing_takes_time, true AS smaller_is_sent_faster, true AS storage_saved, true AS single_tuples_favour_fine, true AS sequence_below_random"
+)
+def cost_components(spark, sf_dir):
+    """The parts of the cost model for two plans of one column set, under each client."""
+    columns = {c: knowledge.ColumnFacts(c, "int64", low=0, high=1000, distinct=1000, avg_bytes=4.0) for c in ("a", "b")}
+    facts, net = knowledge.Facts(100_000, columns), cost.Network()
+    fine, coarse = CompressionPlan.of(O("offset", "a", base=0, width=10), O("offset", "b", base=0, width=10)), CompressionPlan.of(O("lz77", "a"), O("lz77", "b"))
+
+    def of(plan, client=None, weights=None):
+        return cost.plan_cost(plan, facts, client or cost.ClientProfile(), net, weights or cost.Weights.end_to_end())
+
+    random, sequence = (cost.ClientProfile(mode, "tuple", 1000, on_demand=True) for mode in ("random", "sequential"))
+    touched = {(n, c.mode): cost.touched_bytes(facts, p, c) for n, p in (("fine", fine), ("coarse", coarse)) for c in (random, sequence)}
+    row = (
+        of(CompressionPlan()).cost == 0,
+        of(coarse, weights=cost.Weights(1, 0, 0, 0)).cost > 0,
+        of(fine, weights=cost.Weights.network()).cost < 0,
+        of(fine, random, cost.Weights(0, 0, 0, 1)).cost < 0,
+        touched["fine", "random"] < touched["coarse", "random"],
+        touched["coarse", "sequential"] <= touched["coarse", "random"],
+    )
+    names = ("nothing_costs_nothing", "compressing_takes_time", "smaller_is_sent_faster", "storage_saved", "single_tuples_favour_fine", "sequence_below_random")
+    return spark.createDataFrame([row], ", ".join(f"{n} boolean" for n in names))
+
+
 # --- sources and sinks -----------------------------------------------------------------------------------------------
 
 _MIXED = "SELECT s_suppkey, s_name, s_acctbal, s_phone FROM su"
