@@ -39,13 +39,14 @@ def main() -> None:
     found = measures.runs(spark, sf_dir, workers=1)
     means = measures.averages(found)
     modem = {f: measures.normalised(found, f, catalogue.MODEM) for f in families.FAMILIES}
-    rates = {f: measures.throughput(spark, sf_dir, "w01", f) for f in families.FAMILIES}
+    rates = {r.family: {"raw_bytes": r.raw_bytes, "ratio": r.ratio, "enc_mb_s": r.enc, "dec_mb_s": r.dec} for r in found if r.workload == "w01"}
     supplier = {}
     for letter in families.SUPPLIER_PLANS:
         df, workload, facts = catalogue.prepared(spark, sf_dir, "x21_bounded")
         raw = knowledge.raw_bytes(df).first().raw_bytes
         size = families.build_supplier(letter, df, facts, workload.order).stats().first().compressed_bytes
         supplier[letter] = round(raw / size, 3)
+    device = catalogue.device_runs(spark, sf_dir)
     spark.stop()
     line = {
         "metric": "headline_seconds",
@@ -59,7 +60,7 @@ def main() -> None:
         "normalized_time": {f: round(x, 4) for f, x in modem.items()},
         "ratio_per_workload": {f: {r.workload: round(r.ratio, 2) for r in found if r.family == f} for f in families.FAMILIES},
         "workloads_compared": len({r.workload for r in found}),
-        "device_access": [[x if isinstance(x, str) else round(x, 3) for x in row] for row in catalogue.device_runs(spark, sf_dir)],
+        "device_access": [[x if isinstance(x, str) else round(x, 3) for x in row] for row in device],
         "w01_rates": {f: {k: round(v, 3) for k, v in r.items()} for f, r in rates.items()},
         "supplier_ratio": supplier,
     }
