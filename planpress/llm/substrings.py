@@ -9,18 +9,21 @@ reached, so lengths come out in growing order and the expansion stops at 50. Wha
 and the least doc_id of each such group decides.
 
 Between tasks, strings meet by the least hash of the 16-byte grams in a window (its minimiser), which equal windows have
-in common:
+in common. A window also has at least 17 bytes before that gram, or 18 after it, and the gram with those is what has to be
+repeated: two or three words of a language are in many documents without any string of 50 bytes in common.
 
-1. `_pack`: texts, each different one once, form blocks; a block sends the hashes of its minimisers.
+1. `_pack`: texts, each different one once, form blocks; a block sends the hashes of its lengthened minimisers.
 2. `_repeated`: hashes seen in two documents are answered, a bit each, to the blocks that sent them.
-3. `_cut`: blocks send the stretches around repeated minimisers, each different one once with its least doc_id.
-4. `_expand`: the transform above gives every window of the stretches its least doc_id.
+3. `_cut`: blocks send the stretches around repeated ones, each different one once with its least doc_id, and keep where
+   they are.
+4. `_expand`: the transform above gives every window of the stretches its least doc_id, one share of a partition after the
+   other, as runs of equal ones.
 5. `_resolve`: blocks mark bytes and hash what is left. Documents without a repeated minimiser are done at step 3.
 
 No step gathers a key's rows: blocks and partitions of hashes are sized by bytes, and what a block sends about a string
-doesn't depend on how often it has it. A block sends one message to each partition, as any shuffle's task has a piece for
-each reducer; larger blocks, and partitions larger than blocks, make them fewer, and hashes are sent as wide as their
-partition's size asks for.
+doesn't depend on how often it has it. A block sends one message to each partition and step, as any shuffle's task has a
+piece for each reducer, so messages grow with the square of the input, and their time beside that of the bytes in them
+matters; larger blocks and partitions make them fewer. Hashes are sent as wide as their partition's size asks for.
 
 Defined results: a null text counts as empty; a text of fewer than 50 bytes loses nothing; of rows with equal doc_ids
 the texts are separate documents none of which is smaller; a null doc_id counts as larger than all others, and the largest
@@ -33,6 +36,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -46,17 +50,18 @@ GRAM = 16
 DEPTH = 64
 GAP = 0xFF  # no UTF-8 text has this byte
 #: Bytes of text in a block, and of text behind each partition of hashes: for executors of three gigabytes.
-BLOCK_BYTES = PART_BYTES = 4 << 20
-#: Bytes of text for each minimiser, about.
-SPARSE = 18
+BLOCK_BYTES = 4 << 20
+PART_BYTES = 16 << 20
+#: Bytes of text for each lengthened minimiser, about.
+SPARSE = 9
 #: Positions of a block that are looked at together.
-RANGE = 1 << 19
-#: Partitions of stretches for each block.
-FINER = 4
+RANGE = 1 << 17
+#: Bytes of text behind the stretches that are sorted together.
+SHARE_BYTES = 1 << 20
 NULL_ID = 2**63 - 1
 
 MESSAGE = "kind int, at long, peer long, payload binary"
-TEXT, HASHES, REPLY, STRETCH, DONE, LEAST = range(6)
+TEXT, HASHES, REPLY, STRETCH, DONE, LEAST, PLACES = range(7)
 _U8 = np.uint64
 
 
@@ -148,8 +153,21 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U8(32))
 
 
+#: Low bits of a key are of the lengthened gram, those above of the gram alone: they choose partitions.
+_LOW = _U8((1 << 40) - 1)
+#: Low bits of a gram's value that tell its place in a range, so that the leftmost of equal ones is the least.
+_PLACE = _U8((1 << 24) - 1)
+
+
+def _lengthened(words: np.ndarray, at: np.ndarray, seed: np.ndarray, low: int, size: int) -> np.ndarray:
+    """Hashes of `size` bytes from low on, by words of eight of which the last may overlap."""
+    for k in [*range(0, size - 8, 8), size - 8] if size >= 8 else []:
+        seed = _mix(seed * _U8(0x94D049BB133111EB) + words[at + (low + k)])
+    return seed
+
+
 class Block:
-    """The texts of a block side by side, and the runs of windows with one minimiser.
+    """The texts of a block side by side, and the runs of windows with one minimiser on one side of them.
 
     Positions are looked at in ranges, so memory beyond the texts doesn't grow with the block or with a long text.
     """
@@ -160,17 +178,18 @@ class Block:
         self.data = bytes([GAP]).join(texts) + bytes([GAP]) * (GRAM + length)
         total = int(self.starts[-1] + self.sizes[-1]) if len(texts) else 0
         parts = [self._runs(at, min(at + RANGE, total), length) for at in range(0, total, RANGE)]
-        kinds = (np.int32, np.int64, np.int64, np.uint64)
+        kinds = (np.int32, np.int64, np.int64, np.int64, np.uint64)
         joined = [np.concatenate([p[k] for p in parts]) if parts else np.zeros(0, kind) for k, kind in enumerate(kinds)]
-        self.run_doc, self.run_from, self.run_to, self.run_key = joined
+        self.run_doc, self.run_from, self.run_to, self.run_gram, self.run_key = joined
 
     def _runs(self, low: int, high: int, length: int) -> tuple[np.ndarray, ...]:
-        """Runs of the windows that start in [low, high): document, first byte, end, and key."""
+        """Runs of the windows that start in [low, high): document, first byte, end, place of the minimiser, and key."""
         count = high - low + length - GRAM
-        least = np.zeros(count, dtype=np.uint64)
+        gram = np.zeros(count, dtype=np.uint64)
         for at in range(low, low + GRAM, 8):
             word = np.ndarray((count,), dtype="<u8", buffer=self.data, offset=at, strides=(1,))
-            least = _mix(least * _U8(0x94D049BB133111EB) + word)
+            gram = _mix(gram * _U8(0x94D049BB133111EB) + word)
+        least = (gram & ~_PLACE) | np.arange(count, dtype=np.uint64)
         width, want = 1, length - GRAM + 1
         while width * 2 <= want:
             least = np.minimum(least[:-width], least[width:])
@@ -184,31 +203,41 @@ class Block:
         doc = np.repeat(np.arange(near.start, near.stop, dtype=np.int32), windows)
         ends = np.cumsum(windows)
         place = np.arange(len(doc), dtype=np.int32) + np.repeat((first - low - (ends - windows)).astype(np.int32), windows)
-        value = least[place]
+        chosen = (least[place] & _PLACE).astype(np.int32)
+        # Every window has `before` bytes before its minimiser or `after` bytes after it.
+        before = (length - GRAM + 1) // 2
+        after = length - GRAM - before + 1
+        early = chosen - place >= before
         new = np.ones(len(place), dtype=bool)
-        new[1:] = (value[1:] != value[:-1]) | (doc[1:] != doc[:-1])
+        new[1:] = (chosen[1:] != chosen[:-1]) | (early[1:] != early[:-1]) | (doc[1:] != doc[:-1])
         heads = np.flatnonzero(new)
         tails = np.append(heads[1:], len(place))[: len(heads)] - 1
-        key = _mix(value[heads] + _U8(0x632BE59BD9B4E019))
-        return doc[heads], place[heads].astype(np.int64) + low, place[tails].astype(np.int64) + low + length, key
-
-    def keys(self) -> tuple[np.ndarray, np.ndarray]:
-        """Different minimisers in order, and whether two documents of the block have it."""
+        at, early = chosen[heads].astype(np.int64) + low, early[heads]
+        alone = _mix(gram[chosen[heads]] + _U8(0x632BE59BD9B4E019))
+        words = np.ndarray((len(self.data) - 7,), dtype="<u8", buffer=self.data, strides=(1,))
+        longer = np.empty(len(heads), dtype=np.uint64)
+        longer[early] = _lengthened(words, at[early], alone[early], -before, before)
+        longer[~early] = _lengthened(words, at[~early], ~alone[~early], GRAM, after)
+        key = (alone & ~_LOW) | (_mix(longer) & _LOW)
+        return doc[heads], place[heads].astype(np.int64) + low, place[tails].astype(np.int64) + low + length, at, key
+
+    def keys(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Different keys in order, whether two documents of the block have it, and each run's place among them."""
         if not len(self.run_key):
-            return self.run_key, np.zeros(0, dtype=bool)
-        order = np.lexsort((self.run_doc, self.run_key))
+            return self.run_key, np.zeros(0, dtype=bool), np.zeros(0, dtype=np.int64)
+        order = np.argsort(self.run_key)
         key, doc = self.run_key[order], self.run_doc[order]
         new = np.ones(len(key), dtype=bool)
         new[1:] = key[1:] != key[:-1]
         heads = np.flatnonzero(new)
-        other = np.zeros(len(key), dtype=bool)
-        other[1:] = ~new[1:] & (doc[1:] != doc[:-1])
-        return key[heads], np.logical_or.reduceat(other, heads)
+        index = np.empty(len(key), dtype=np.int64)
+        index[order] = np.cumsum(new) - 1
+        return key[heads], np.minimum.reduceat(doc, heads) != np.maximum.reduceat(doc, heads), index
 
 
 def key_bytes(part_bytes: int) -> int:
-    """Bytes of a hash that are sent: at most one in sixty of the keys behind a partition then matches by chance."""
-    return next((b for b in (3, 4, 5) if 60 * part_bytes // SPARSE <= 1 << 8 * b), 5)
+    """Bytes of a hash that are sent: at most one in thirty of the keys behind a partition then matches by chance."""
+    return next((b for b in (3, 4, 5) if 30 * part_bytes // SPARSE <= 1 << 8 * b), 5)
 
 
 def _short(keys: np.ndarray, width: int) -> bytes:
@@ -217,7 +246,14 @@ def _short(keys: np.ndarray, width: int) -> bytes:
 
 
 def _parts_of(keys: np.ndarray, parts: int) -> np.ndarray:
-    return (keys >> _U8(40)) % _U8(parts)
+    return ((keys >> _U8(40)) % _U8(parts)).astype(np.int64)
+
+
+def _by_part(part: np.ndarray) -> list[tuple[int, np.ndarray]]:
+    """Each partition with the places that have it, in order."""
+    order = np.argsort(part, kind="stable")
+    heads = np.flatnonzero(np.diff(part[order], prepend=-1))
+    return list(zip(part[order[heads]].tolist(), np.split(order, heads[1:]), strict=True)) if len(order) else []
 
 
 # --- messages --------------------------------------------------------------------------------------------------------
@@ -256,20 +292,18 @@ def _texts(data: bytes, sizes: np.ndarray) -> list[bytes]:
 def _pack(parts: int, length: int, width: int):
     def run(group: pa.Table) -> pa.Table:
         block = group.column("at")[0].as_py()
-        ids, texts, firsts = (group.column(k).to_pylist() for k in ("doc_id", "text", "first"))
+        ids, firsts = (group.column(k).to_pylist() for k in ("doc_id", "first"))
         # A row with `first` names the document, with its text's digest, that stands for all equal texts.
         kept = {(d, sha) for d, sha in zip(ids, firsts, strict=True) if sha is not None}
-        coded = ((d, t.encode()) for d, t in zip(ids, texts, strict=True) if t is not None)
-        rows = sorted((d, t) for d, t in coded if (d, hashlib.sha256(t).hexdigest()) in kept)
+        coded = zip(ids, group.column("text").cast(pa.binary()).to_pylist(), strict=True)
+        rows = sorted((d, t) for d, t in coded if t is not None and (d, hashlib.sha256(t).hexdigest()) in kept)
         texts = [t for _, t in rows]
         ids = np.array([d for d, _ in rows], dtype="<i8")
         sizes = np.array([len(t) for t in texts], dtype="<i8")
         out = [_message(TEXT, block, -1, _pack_arrays(ids, sizes, b"".join(texts), level=6))]
-        keys, twice = Block(texts, length).keys()
-        part = _parts_of(keys, parts)
-        for p in np.unique(part):
-            mine = part == p
-            out.append(_message(HASHES, int(p), block, _short(keys[mine], width) + np.packbits(twice[mine]).tobytes()))
+        keys, twice, _ = Block(texts, length).keys()
+        for p, mine in _by_part(_parts_of(keys, parts)):
+            out.append(_message(HASHES, p, block, _short(keys[mine], width) + np.packbits(twice[mine]).tobytes()))
         return _table(out)
 
     return run
@@ -306,41 +340,47 @@ def _repeated(width: int):
     return run
 
 
-def _load(group: pa.Table) -> tuple[int, np.ndarray, np.ndarray, list[bytes], dict[int, bytes]]:
-    """A block's ids, sizes and texts, and the payloads of the other messages by sender."""
+def _load(group: pa.Table, but: int | None = None) -> tuple[int, np.ndarray, np.ndarray, list[bytes], dict[int, bytes]]:
+    """A block's ids, sizes and texts, and the payloads of the other messages, except one kind's, by sender."""
     replies, text = {}, None
     for row in group.to_pylist():
         if row["kind"] == TEXT:
             text = row["payload"]
-        else:
+        elif row["kind"] != but:
             replies[row["peer"]] = row["payload"]
     ids, sizes, data = _unpack_arrays(text)
     sizes = np.frombuffer(sizes, "<i8")
     return group.column("at")[0].as_py(), np.frombuffer(ids, "<i8"), sizes, _texts(data, sizes), replies
 
 
-def _stretches(block: Block, wanted: np.ndarray, parts: int) -> dict[int, dict[bytes, list[int]]]:
-    """By partition: the different stretches of the wanted runs, each with its runs, in order of appearance."""
+def _stretches(block: Block, wanted: np.ndarray, shares: int) -> dict[int, dict[bytes, list[int]]]:
+    """By share: the different stretches of the wanted runs, each with the first runs of its places.
+
+    Runs next to each other with one minimiser, one for each side of it, are one stretch.
+    """
     out: dict[int, dict[bytes, list[int]]] = {}
     chosen = np.flatnonzero(wanted)
-    places = (_parts_of(block.run_key[chosen], parts), block.run_from[chosen], block.run_to[chosen], chosen)
+    new = np.ones(len(chosen), dtype=bool)
+    new[1:] = (np.diff(chosen) > 1) | (np.diff(block.run_gram[chosen]) != 0)
+    heads = np.flatnonzero(new)
+    first, last = chosen[heads], chosen[np.append(heads[1:], len(chosen))[: len(heads)] - 1]
+    places = (_parts_of(block.run_key[first], shares), block.run_from[first], block.run_to[last], first)
     data = block.data
-    for part, start, stop, run in zip(*(x.tolist() for x in places), strict=True):
-        out.setdefault(part, {}).setdefault(data[start:stop], []).append(run)
+    for share, start, stop, run in zip(*(x.tolist() for x in places), strict=True):
+        out.setdefault(share, {}).setdefault(data[start:stop], []).append(run)
     return out
 
 
-def _cut(parts: int, length: int):
+def _cut(parts: int, finer: int, length: int):
     def run(group: pa.Table) -> pa.Table:
         at, ids, sizes, texts, replies = _load(group)
         block = Block(texts, length)
-        keys, _ = block.keys()
-        part = _parts_of(keys, parts)
+        keys, _, index = block.keys()
         repeated = np.zeros(len(keys), dtype=bool)
-        for p, payload in replies.items():
-            mine = np.flatnonzero(part == p)
-            repeated[mine] = np.unpackbits(np.frombuffer(payload, np.uint8), count=len(mine)).astype(bool)
-        wanted = repeated[np.searchsorted(keys, block.run_key)]
+        for p, mine in _by_part(_parts_of(keys, parts)):
+            if p in replies:
+                repeated[mine] = np.unpackbits(np.frombuffer(replies[p], np.uint8), count=len(mine)).astype(bool)
+        wanted = repeated[index]
         touched = np.zeros(len(texts), dtype=bool)
         touched[block.run_doc[wanted]] = True
         out = []
@@ -351,17 +391,24 @@ def _cut(parts: int, length: int):
             out.append(_message(DONE, at, -1, _pack_arrays(ids[done], sizes[done], zeros, zeros, shas)))
         left = np.flatnonzero(touched)
         if len(left):
-            # The block that is left holds the touched documents alone, so its runs are numbered anew.
-            kept = [texts[k] for k in left]
-            rest = Block(kept, length)
-            bits = np.isin(rest.run_key, keys[repeated])
-            out.append(_message(TEXT, at, -1, _pack_arrays(ids[left], sizes[left], b"".join(kept))))
-            out.append(_message(LEAST, at, -2, np.packbits(bits).tobytes()))
-            owner = ids[left][rest.run_doc].tolist()
-            for p, found in _stretches(rest, bits, parts * FINER).items():
-                lens = np.fromiter(map(len, found), dtype="<i4", count=len(found))
-                least = np.array([min(owner[r] for r in runs) for runs in found.values()], dtype="<i8")
-                out.append(_message(STRETCH, p, at, _pack_arrays(lens, least, b"".join(found))))
+            out.append(_message(TEXT, at, -1, _pack_arrays(ids[left], sizes[left], b"".join(texts[k] for k in left))))
+            number = np.cumsum(touched) - 1
+            moved = np.cumsum(sizes[left] + 1) - sizes[left] - 1 - block.starts[left]  # the touched documents side by side
+            shares = _stretches(block, wanted, parts * finer)
+            mine: dict[int, list[int]] = {}
+            for share in sorted(shares):
+                mine.setdefault(share % parts, []).append(share)
+            for p, own in mine.items():
+                found = [runs for share in own for runs in shares[share].values()]
+                counts = np.fromiter(map(len, found), dtype="<i4", count=len(found))
+                runs = np.fromiter((r for x in found for r in x), dtype=np.int64, count=int(counts.sum()))
+                doc = number[block.run_doc[runs]]
+                least = np.minimum.reduceat(ids[left][doc], np.cumsum(counts) - counts).astype("<i8")
+                lens = np.fromiter((len(x) for share in own for x in shares[share]), dtype="<i4", count=len(found))
+                heads = np.array([[share, len(shares[share])] for share in own], dtype="<i8")
+                out.append(_message(STRETCH, p, at, _pack_arrays(heads, lens, least, b"".join(x for share in own for x in shares[share]))))
+                # Where they are stays with the block.
+                out.append(_message(PLACES, at, p, _pack_arrays(lens, counts, doc.astype("<i4"), (block.run_from[runs] + moved[doc]).astype("<i8"))))
         return _table(out)
 
     return run
@@ -370,57 +417,66 @@ def _cut(parts: int, length: int):
 def _expand(length: int):
     def run(group: pa.Table) -> pa.Table:
         part = group.column("at")[0].as_py()
-        number: dict[bytes, int] = {}
-        owner: list[int] = []
-        sent = []
-        for peer, payload in zip(group.column("peer").to_pylist(), group.column("payload").to_pylist(), strict=True):
-            lens, least, data = _unpack_arrays(payload)
-            where = []
-            for stretch, low in zip(_texts(data, np.frombuffer(lens, "<i4").astype(np.int64)), np.frombuffer(least, "<i8"), strict=True):
-                k = number.setdefault(stretch, len(owner))
-                if k == len(owner):
-                    owner.append(int(low))
-                else:
-                    owner[k] = min(owner[k], int(low))
-                where.append(k)
-            sent.append((peer, where))
-        found = least_owner(list(number), np.array(owner, dtype=np.int64), length)
-        return _table([_message(LEAST, peer, part, _pack_arrays(np.concatenate([found[k] for k in where]).astype("<i8"))) for peer, where in sent])
+        peers = group.column("peer").to_pylist()
+        shares: dict[int, list[tuple[int, list[bytes], list[int]]]] = {}
+        for k, payload in enumerate(group.column("payload").to_pylist()):
+            heads, lens, least, data = _unpack_arrays(payload)
+            strings = _texts(data, np.frombuffer(lens, "<i4").astype(np.int64))
+            lows, at = np.frombuffer(least, "<i8").tolist(), 0
+            for share, n in np.frombuffer(heads, "<i8").reshape(-1, 2).tolist():
+                shares.setdefault(share, []).append((k, strings[at : at + n], lows[at : at + n]))
+                at += n
+        values: list[list[np.ndarray]] = [[] for _ in peers]
+        counts: list[list[np.ndarray]] = [[] for _ in peers]
+        for share in sorted(shares):
+            sent = shares.pop(share)
+            owner: dict[bytes, int] = {}
+            for _, strings, lows in sent:
+                for string, low in zip(strings, lows, strict=True):
+                    if owner.setdefault(string, low) > low:
+                        owner[string] = low
+            found = dict(zip(owner, least_owner(list(owner), np.fromiter(owner.values(), np.int64, len(owner)), length), strict=True))
+            for k, strings, _ in sent:
+                all_least = np.concatenate([found[x] for x in strings])
+                heads = np.flatnonzero(np.concatenate([[True], all_least[1:] != all_least[:-1]]))
+                values[k].append(all_least[heads])
+                counts[k].append(np.diff(np.append(heads, len(all_least))).astype("<i4"))
+        return _table([_message(LEAST, p, part, _pack_arrays(np.concatenate(v), np.concatenate(n))) for p, v, n in zip(peers, values, counts, strict=True)])
 
     return run
 
 
-def _resolve(parts: int, length: int):
+def _spread(least: np.ndarray, lens: np.ndarray, counts: np.ndarray, owner: np.ndarray, begins: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Where removed stretches open and close, by the least doc_id of each window of the stretches and their places."""
+    windows = lens.astype(np.int64) - length + 1
+    heads = np.cumsum(windows) - windows
+    which = np.repeat(np.arange(len(lens)), counts)
+    low, high = np.minimum.reduceat(least, heads)[which], np.maximum.reduceat(least, heads)[which]
+    # All windows of a stretch go, and they are next to each other; or some of them do.
+    whole, some = high < owner, np.flatnonzero((low < owner) & (high >= owner))
+    n = windows[which[some]]
+    inside = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+    hit = least[np.repeat(heads[which[some]], n) + inside] < np.repeat(owner[some], n)
+    places = (np.repeat(begins[some], n) + inside)[hit]
+    return np.concatenate([begins[whole], places]), np.concatenate([begins[whole] + lens[which[whole]], places + length])
+
+
+def _resolve(length: int):
     def run(group: pa.Table) -> pa.Table:
-        at, ids, sizes, texts, replies = _load(group)
-        block = Block(texts, length)
-        wanted = np.unpackbits(np.frombuffer(replies.pop(-2), np.uint8), count=len(block.run_key)).astype(bool)
-        owner, begins = ids[block.run_doc].tolist(), block.run_from.tolist()
-        opened, closed = [], []
-        for p, found in _stretches(block, wanted, parts * FINER).items():
-            least = np.frombuffer(_unpack_arrays(replies[p])[0], "<i8")
-            counts = np.fromiter(map(len, found), dtype=np.int64, count=len(found)) - length + 1
-            heads = np.cumsum(counts) - counts
-            bounds = (np.minimum.reduceat(least, heads), np.maximum.reduceat(least, heads), heads, counts)
-            for runs, (low, high, head, count) in zip(found.values(), zip(*(x.tolist() for x in bounds), strict=True), strict=True):
-                for r in runs:
-                    if low >= owner[r]:
-                        continue
-                    if high < owner[r]:
-                        # All windows of the run go, and they are next to each other.
-                        opened.append(begins[r])
-                        closed.append(begins[r] + count - 1 + length)
-                    else:
-                        hit = np.flatnonzero(least[head : head + count] < owner[r]) + begins[r]
-                        opened += hit.tolist()
-                        closed += (hit + length).tolist()
-        change = np.zeros(len(block.data) + 1, dtype=np.int32)
-        np.add.at(change, np.array(opened, dtype=np.int64), 1)
-        np.add.at(change, np.array(closed, dtype=np.int64), -1)
-        gone = np.cumsum(change)[:-1] > 0
-        data = np.frombuffer(block.data, dtype=np.uint8)
+        at, ids, sizes, texts, replies = _load(group, PLACES)
+        data = np.frombuffer(bytes([GAP]).join(texts), dtype=np.uint8)
+        change = np.zeros(len(data) + 1, dtype=np.int32)
+        for row in group.filter(pc.equal(group.column("kind"), PLACES)).to_pylist():
+            lens, counts, doc, begins = (np.frombuffer(x, t) for x, t in zip(_unpack_arrays(row["payload"]), ("<i4", "<i4", "<i4", "<i8"), strict=True))
+            values, times = _unpack_arrays(replies[row["peer"]])
+            least = np.repeat(np.frombuffer(values, "<i8"), np.frombuffer(times, "<i4"))
+            opened, closed = _spread(least, lens, counts, ids[doc], begins, length)
+            np.add.at(change, opened, 1)
+            np.add.at(change, closed, -1)
+        gone = np.cumsum(change, dtype=np.int32)[:-1] > 0
         removed, spans, shas = [], [], []
-        for start, size in zip(block.starts, sizes, strict=True):
+        starts = np.cumsum(sizes + 1) - sizes - 1
+        for start, size in zip(starts.tolist(), sizes.tolist(), strict=True):
             mask = gone[start : start + size]
             removed.append(int(mask.sum()))
             spans.append(int(mask[:1].sum() + (mask[1:] & ~mask[:-1]).sum()))
@@ -460,6 +516,7 @@ def removed(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLOCK_BYTE
     firsts = stage(first, "sub_firsts")
     total = firsts.agg(F.sum("n_bytes")).first()[0] or 0
     blocks, parts, width = max(1, -(-total // block_bytes)), max(1, -(-total // part_bytes)), key_bytes(part_bytes)
+    finer = max(1, part_bytes // SHARE_BYTES)
     # A text goes to the block of its document; rows without an id, or with one that many have, spread by their texts.
     at = lambda sha: F.pmod(F.xxhash64("doc_id", sha), F.lit(blocks)).alias("at")
     # Texts move once: the narrow list of firsts comes to the blocks in place of a join.
@@ -472,11 +529,11 @@ def removed(docs: DataFrame, length: int = LENGTH, block_bytes: int = BLOCK_BYTE
         whole.groupBy("at").applyInArrow(_pack(parts, length, width), MESSAGE).write.parquet(packed_at)
         packed = spark.read.schema(MESSAGE).parquet(packed_at)
         replies = _of(packed, HASHES).groupBy("at").applyInArrow(_repeated(width), MESSAGE)
-        _of(packed, TEXT).unionByName(replies).groupBy("at").applyInArrow(_cut(parts, length), MESSAGE).write.parquet(cut_at)
+        _of(packed, TEXT).unionByName(replies).groupBy("at").applyInArrow(_cut(parts, finer, length), MESSAGE).write.parquet(cut_at)
         drop(spark, packed_at)
         cut = spark.read.schema(MESSAGE).parquet(cut_at)
         least = _of(cut, STRETCH).groupBy("at").applyInArrow(_expand(length), MESSAGE)
-        settled = _of(cut, TEXT, LEAST).unionByName(least).groupBy("at").applyInArrow(_resolve(parts, length), MESSAGE)
+        settled = _of(cut, TEXT, PLACES).unionByName(least).groupBy("at").applyInArrow(_resolve(length), MESSAGE)
         done = stage(_of(cut, DONE).unionByName(settled).select("payload").mapInArrow(_unfold, RESULT), "sub_done")
         drop(spark, cut_at)
 

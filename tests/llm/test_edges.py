@@ -402,3 +402,18 @@ def test_substrings_in_many_blocks(spark):
     for block, part in ((4 << 20, 4 << 20), (3000, 9000), (9000, 2000)):
         assert {r.doc_id: tuple(r)[1:] for r in substrings.removed(df, 50, block, part).collect()} == want
     assert [substrings.key_bytes(b) for b in (4 << 20, 64 << 20, 1 << 30, 64 << 30)] == [3, 4, 4, 5]
+
+
+def test_short_common_words_are_no_candidates():
+    """A gram of 16 bytes that two texts share is no candidate without the bytes around it; any window of 50 is."""
+    import random
+
+    import numpy as np
+
+    rnd = random.Random(8)
+    word = lambda n: bytes(rnd.choices(b"abcdefghij klmnopqrst", k=n))
+    for n, shared in ((30, False), (50, True), (51, True), (120, True)):
+        for _ in range(50):
+            common = word(n)
+            one, two = (substrings.Block([word(rnd.randrange(90)) + end + common + end + word(80)]) for end in (b"!", b"?"))
+            assert bool(np.intersect1d(one.run_key, two.run_key).size) == shared
