@@ -82,3 +82,15 @@ def test_frozen_plan_survives_its_text(spark, tiny):
     sample = spark.read.parquet(f"{tiny}/events.parquet").select("event_id", "event_type", "value")
     frozen = FrozenPlan.fit(sample)
     assert FrozenPlan.from_json(frozen.to_json()) == frozen
+
+
+def test_complete_results_come_from_files(spark, tiny):
+    """Several batches, each of which replaces the result; the driver holds none of it."""
+    from planpress.streaming import frames
+
+    kept = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(kept)
+    out = frames.run_to_end(frames.sessions(frames.arrivals(spark, tiny)), "sessions_in_files", "complete")
+    assert out.inputFiles() and spark.conf.get(kept) == before
+    want = C.QUERIES["st_session"](spark, tiny)
+    assert out.count() == want.count() and out.exceptAll(want).isEmpty()
