@@ -94,3 +94,18 @@ def test_complete_results_come_from_files(spark, tiny):
     assert out.inputFiles() and spark.conf.get(kept) == before
     want = C.QUERIES["st_session"](spark, tiny)
     assert out.count() == want.count() and out.exceptAll(want).isEmpty()
+
+
+def test_comparisons_measure_for_themselves(spark, tiny, monkeypatch):
+    """A comparison doesn't go by what another query of the session measured."""
+    seen = []
+
+    def measured(spark, sf_dir, name):
+        seen.append(name)
+        return [measures.Run(name, f, 1000, 100, 0.001, 0.001) for f in families.FAMILIES]
+
+    monkeypatch.setattr(measures, "_runs_of", measured)
+    folder = f"{tiny}/."
+    for name in ("cmp_ratio_per_workload", "cmp_overall_performance", "cmp_rate_sweep"):
+        C.QUERIES[name](spark, folder)
+    assert len(seen) == 3 * 17
